@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pairforge.llm import simhash
+from pairforge.llm import packing, simhash, toxicity
 
 QUERIES = {
+    "op4_curve_packing": packing.op4_curve_packing,
+    "op9_noisy_channel_toxicity": toxicity.op9_noisy_channel_toxicity,
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
 }
 ORACLE_SQL: dict[str, str] = {}
