@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
-from pairforge.llm import packing, simhash, toxicity
+from pairforge.llm import decontam, linededup, packing, simhash, toxicity
 
 QUERIES = {
+    "op2_site_spread_lines": linededup.op2_site_spread_lines,
     "op4_curve_packing": packing.op4_curve_packing,
+    "op8_latent_decontamination": decontam.op8_latent_decontamination,
     "op9_noisy_channel_toxicity": toxicity.op9_noisy_channel_toxicity,
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
 }
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op2_site_spread_lines": linededup.OP2_SQL,
+}
