@@ -11,6 +11,8 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
+from unicodedata import is_normalized
 
 import numpy as np
 import pyarrow as pa
@@ -27,61 +29,135 @@ DIMS, BITS = 4, 8
 SIZE = 2048
 END_ID = 1
 TOKENIZER_FILE = "word_bpe_49k.json"
-CACHE_WORDS = 400_000
-_ODD_SPACE = tuple("\x1c\x1d\x1e\x1f")
+CACHE_WORDS = 500_000
+_PLAIN_END = "\u0250"  # letters below lower-case alike everywhere
+
+
+def _byte_symbols() -> dict[int, str]:
+    """The printable symbol that byte-level tokenizers write for each byte: itself where printable, else the next free code."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in shown]
+    return {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(rest)}
+
+
+_BYTE_SYMBOLS = _byte_symbols()
+_ODD = tuple("\x1c\x1d\x1e\x1fΣİ")
+
+
+class _WordIndex(dict):
+    """Word -> row; a word not seen yet gets the next row and is noted as new."""
+
+    def __init__(self):
+        super().__init__()
+        self.new: list[str] = []
+
+    def __missing__(self, word: str) -> int:
+        self[word] = row = len(self)
+        self.new.append(word)
+        return row
 
 
 class WordCachedEncoder:
-    """Token ids of whole texts, each distinct whitespace-delimited word encoded once per task.
+    """Token ids of whole texts, each distinct whitespace-delimited word encoded once.
 
-    Right for tokenizers that lower-case and whose pre-tokenizer never joins across white space.
-    Texts with the four control characters that Python alone counts as white space take the
-    tokenizer's own path; two letters whose lower case depends on more than the letter are left to it.
+    Right for tokenizers that lower-case and whose pre-tokenizer keeps white space, runs of letters
+    and runs of punctuation apart. So a word of letters with one comma or full stop is its letters'
+    ids and the mark's. Texts with the four control characters that Python alone counts as white
+    space, or with two letters whose lower case is not one fixed letter, take the tokenizer's own path.
+    The cache starts afresh when it holds `cap` words.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, cap: int = CACHE_WORDS):
         self.tok = Tokenizer.from_file(path)
+        self.cap = cap
         self._reset()
 
     def _reset(self) -> None:
-        self.at: dict[str, int] = {}
-        self.flat = np.empty(1 << 20, np.uint16)
-        self.bounds = np.zeros(CACHE_WORDS + 1, np.int64)
-
-    def _learn(self, words: list[str]) -> None:
-        e = self.tok.encode(" ".join(words), add_special_tokens=False)
-        lens = np.fromiter(map(len, words), np.int64, len(words))
-        starts = np.cumsum(lens + 1) - lens - 1
-        at = np.fromiter((o[0] for o in e.offsets), np.int64, len(e.ids))
-        counts = np.bincount(np.searchsorted(starts, at, "right") - 1, minlength=len(words))
-        i = len(self.at)
-        a, n = int(self.bounds[i]), len(at)
-        if a + n > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.empty(max(n, len(self.flat)), np.uint16)])
-        self.flat[a : a + n] = e.ids
-        self.bounds[i + 1 : i + 1 + len(words)] = a + np.cumsum(counts)
-        self.at.update(zip(words, range(i, i + len(words))))
-
-    def encode(self, text: str) -> np.ndarray:
-        if any(c in text for c in _ODD_SPACE):
-            return np.array(self.tok.encode(text, add_special_tokens=False).ids, np.uint16)
-        words = (text if "Σ" in text or "İ" in text else text.lower()).split()
-        new = [w for w in dict.fromkeys(words) if w not in self.at]
-        if len(self.at) + len(new) > CACHE_WORDS:
-            self._reset()
-            new = list(dict.fromkeys(words))
-            if len(new) > CACHE_WORDS:
-                return np.array(self.tok.encode(text, add_special_tokens=False).ids, np.uint16)
-        if new:
-            self._learn(new)
-        if not words:
-            return np.empty(0, np.uint16)
-        i = np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
-        a, n = self.bounds[i], self.bounds[i + 1] - self.bounds[i]
-        total = int(n.sum())
-        at = np.repeat(a - (np.cumsum(n) - n), n) + np.arange(total)
+        self.at = _WordIndex()
+        self.flat = np.empty(1 << 16, np.uint16)
+        self.used = 0
+        self.first = np.zeros(1 << 12, np.int64)
+        self.size = np.zeros(1 << 12, np.int64)
+
+    def _store(self, rows: np.ndarray, sizes: np.ndarray, ids: np.ndarray) -> None:
+        if self.used + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat[: self.used], np.empty(max(len(ids), self.used), np.uint16)])
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.first[rows] = self.used + np.cumsum(sizes) - sizes
+        self.size[rows] = sizes
+        self.used += len(ids)
+
+    def _take(self, rows: np.ndarray) -> np.ndarray:
+        n = self.size[rows]
+        at = np.repeat(self.first[rows] - (np.cumsum(n) - n), n)
+        at += np.arange(len(at))
         return self.flat[at]
 
+    def _letters(self, words: list[str]) -> None:
+        """Words of letters alone: one pre-token each, so the model sees them directly, as byte symbols."""
+        tokenize, ids, sizes = self.tok.model.tokenize, [], []
+        for w in words:
+            got = [t.id for t in tokenize(w if w.isascii() else "".join(map(_BYTE_SYMBOLS.__getitem__, w.encode())))]
+            ids += got
+            sizes.append(len(got))
+        self._store(np.fromiter(map(self.at.__getitem__, words), np.int64, len(words)), np.array(sizes, np.int64), np.array(ids, np.uint16))
+
+    def _learn(self) -> None:
+        new, self.at.new = self.at.new, []
+        letters, whole, base = [], [], []
+        for w in new:
+            if w.isalpha() and (w.isascii() or max(w) < _PLAIN_END and is_normalized("NFC", w)):
+                letters.append(w)
+            elif w[-1] in ",." and w[:-1].isalpha():
+                base.append(w)
+            else:
+                whole.append(w)
+        stems = [self.at[w[:-1]] for w in base]
+        mark = [self.at[w[-1]] for w in base]
+        for w in self.at.new:
+            (letters if w.isalpha() and (w.isascii() or max(w) < _PLAIN_END and is_normalized("NFC", w)) else whole).append(w)
+        self.at.new = []
+        if len(self.at) > len(self.first):
+            grow = max(len(self.at), 2 * len(self.first)) - len(self.first)
+            self.first, self.size = (np.concatenate([x, np.zeros(grow, np.int64)]) for x in (self.first, self.size))
+        if letters:
+            self._letters(letters)
+        if whole:
+            e = self.tok.encode(" ".join(whole), add_special_tokens=False)
+            lens = np.fromiter(map(len, whole), np.int64, len(whole))
+            starts = np.cumsum(lens + 1) - lens - 1
+            at = np.array(e.offsets, np.int64).reshape(-1, 2)[:, 0]
+            sizes = np.bincount(np.searchsorted(starts, at, "right") - 1, minlength=len(whole))
+            self._store(np.fromiter(map(self.at.__getitem__, whole), np.int64, len(whole)), sizes, np.array(e.ids, np.uint16))
+        if base:
+            parts = np.stack([np.array(stems), np.array(mark)], 1)
+            self._store(np.fromiter(map(self.at.__getitem__, base), np.int64, len(base)), self.size[parts].sum(1), self._take(parts.ravel()))
+
+    def encode_many(self, texts: list[str | None]) -> list[np.ndarray]:
+        if len(self.at) > self.cap:
+            self._reset()
+        words: list[str] = []
+        ends, odd = [], {}
+        for i, t in enumerate(texts):
+            if t:
+                if any(c in t for c in _ODD):
+                    odd[i] = np.array(self.tok.encode(t, add_special_tokens=False).ids, np.uint16)
+                else:
+                    words += t.lower().split()
+            ends.append(len(words))
+        rows = np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
+        if self.at.new:
+            self._learn()
+        ids = self._take(rows)
+        tokens = np.r_[0, np.cumsum(self.size[rows])][np.r_[0, ends]]
+        return [odd.get(i, ids[tokens[i] : tokens[i + 1]]) for i in range(len(texts))]
+
+
+@lru_cache(1)
+def _encoder(path: str) -> WordCachedEncoder:
+    """One per Python worker, so that its tasks share the cache."""
+    return WordCachedEncoder(path)
+
 
 def projection(vocab: int, dims: int = DIMS, seed: int = 20) -> np.ndarray:
     """Fixed random signs per token id."""
@@ -124,17 +200,16 @@ def tokenize(docs: DataFrame, tokenizer: str | None = None, end_id: int = END_ID
     kind = src.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = WordCachedEncoder(tokenizer or _tokenizer_assets.path(TOKENIZER_FILE))
+        enc = _encoder(tokenizer or _tokenizer_assets.path(TOKENIZER_FILE))
         if enc.tok.get_vocab_size() > 1 << 16:
             raise ValueError("ids are stored as 16 bits")
         signs = projection(enc.tok.get_vocab_size())
         at = TaskContext.get().partitionId() << 40
         for b in batches:
             texts = b.column(1)
-            for lo in range(0, b.num_rows, 512):
+            for lo in range(0, b.num_rows, 256):
                 ids, means = [], []
-                for t in texts.slice(lo, 512).to_pylist():
-                    e = enc.encode(t) if t else np.empty(0, np.uint16)
+                for e in enc.encode_many(texts.slice(lo, 256).to_pylist()):
                     if len(e):
                         u, c = np.unique(e, return_counts=True)
                         means.append(c @ signs[u] / np.sqrt((c.astype(np.float64) ** 2).sum()))
@@ -143,7 +218,7 @@ def tokenize(docs: DataFrame, tokenizer: str | None = None, end_id: int = END_ID
                     ids.append(np.append(e, np.uint16(end_id)))
                 cell = np.minimum((1 << BITS) - 1, (1 << BITS) / (1 + np.exp(-1.702 * np.array(means)))).astype(np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.arange(at, at + len(ids))), b.column(0).slice(lo, 512), pa.array([len(e) for e in ids], pa.int64()), pa.array(hilbert_index(cell)), pa.array([e.astype("<u2").tobytes() for e in ids], pa.binary())],
+                    [pa.array(np.arange(at, at + len(ids))), b.column(0).slice(lo, 256), pa.array([len(e) for e in ids], pa.int64()), pa.array(hilbert_index(cell)), pa.array([e.astype("<u2").tobytes() for e in ids], pa.binary())],
                     ["rid", "doc_id", "n", "key", "ids"],
                 )
                 at += len(ids)
