@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
-from pairforge.llm import decontam, linededup, packing, simhash, toxicity
+from pairforge.llm import decontam, language, licenses, linededup, packing, simhash, toxicity
 
 QUERIES = {
     "op2_site_spread_lines": linededup.op2_site_spread_lines,
     "op4_curve_packing": packing.op4_curve_packing,
+    "op5_diagonal_license_scan": licenses.op5_diagonal_license_scan,
+    "op6_centroid_language": language.op6_centroid_language,
     "op8_latent_decontamination": decontam.op8_latent_decontamination,
     "op9_noisy_channel_toxicity": toxicity.op9_noisy_channel_toxicity,
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
 }
 ORACLE_SQL: dict[str, str] = {
     "op2_site_spread_lines": linededup.OP2_SQL,
+    "op5_diagonal_license_scan": licenses.OP5_SQL,
 }
