@@ -14,7 +14,7 @@ The benchmark is taken in blocks of `block` items, which bounds what tasks are s
 from __future__ import annotations
 
 import math
-import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -26,22 +26,26 @@ from pyspark.sql import functions as F
 from pairforge.llm.textio import documents, table
 from pairforge.session import ship_package, staged
 
-WORD = re.compile(r"[^\W_]+")
-RANK = 64
+_WORD_BYTES = bytes(i if i > 127 or chr(i).isalnum() else 32 for i in range(256))
+RANK = 40
 PASSAGE = 64
-SCALES = ((24, 24), (64, 64), (1 << 30, 160))  # items of at most so many words: window length
-COSINE = 0.45
+SCALES = ((24, 36), (64, 72), (1 << 30, 160))  # items of at most so many words: window length
+COSINE = 0.6
+MASS = 0.4  # of the item's latent vector that a window must cover
 SURE, LIKELY, ANSWER = 0.8, 0.6, 0.75
 ANSWER_WORDS = 8
 BLOCK = 5_000
-SPAN = 4096  # words projected at a time
+MAX_DF = 0.05  # words in more of the passages are left out of retrieval (not of verification)
+MIN_STOP = 100  # and in more passages than this
+BATCH_WORDS = 1 << 17
 
 
-def words_of(text: str | None) -> list[str]:
-    return WORD.findall(text.lower()) if text else []
+def words_of(text: str | None) -> list[bytes]:
+    """Lower-cased runs of ASCII letters and digits and of other characters, as UTF-8."""
+    return text.lower().encode("utf-8", "replace").translate(_WORD_BYTES).split() if text else []
 
 
-def lcs(a: np.ndarray, b: np.ndarray) -> int:
+def lcs(a: np.ndarray, b: list[int]) -> int:
     """Length of the longest common subsequence; 0 matches nothing. One big integer holds a row."""
     place: dict[int, int] = {}
     for i, w in enumerate(a.tolist()):
@@ -49,7 +53,7 @@ def lcs(a: np.ndarray, b: np.ndarray) -> int:
     place.pop(0, None)
     full = (1 << len(a)) - 1
     v = full
-    for w in b.tolist():
+    for w in b:
         m = place.get(w)
         if m:
             u = v & m
@@ -65,10 +69,15 @@ class Index:
     items: list[np.ndarray]
     word_vec: np.ndarray
     item_vec: np.ndarray
+    item_norm: np.ndarray
     cosine: float
 
+    def __post_init__(self):
+        self.live = self.word_vec.any(1)
+        self.times = [Counter(x.tolist()) for x in self.items]
 
-def _encoded(docs: DataFrame, vocab: dict[str, int]) -> DataFrame:
+
+def _encoded(docs: DataFrame, vocab: dict[bytes, int]) -> DataFrame:
     src = docs.select("doc_id", "text")
     kind = src.schema["doc_id"].dataType.simpleString()
 
@@ -107,6 +116,15 @@ def _batched(b: pa.RecordBatch, limit: int = 1 << 19) -> Iterator[tuple[np.ndarr
         yield np.concatenate(words), np.concatenate(where), base
 
 
+def _run_sums(x: np.ndarray, first: np.ndarray) -> np.ndarray:
+    """Sums of runs of rows, given where each run begins."""
+    total = np.zeros((len(x) + 1, x.shape[1]), x.dtype)
+    np.cumsum(x, axis=0, out=total[1:])
+    ends = total[np.r_[first[1:], len(x)]]
+    ends[1:] -= total[first[1:]]
+    return ends
+
+
 def _passage_counts(encoded: DataFrame, size: int) -> tuple[np.ndarray, int]:
     """Passages that hold each word, and passages in all."""
 
@@ -114,7 +132,8 @@ def _passage_counts(encoded: DataFrame, size: int) -> tuple[np.ndarray, int]:
         df = np.zeros(size, np.int64)
         for b in batches:
             for w, p, n in _batched(b):
-                df += np.bincount(np.unique(p * size + w) % size, minlength=size)
+                key = np.sort(p * size + w)
+                df += np.bincount(key[np.r_[True, key[1:] != key[:-1]]] % size, minlength=size) if len(key) else 0
                 df[0] += n
         at = np.flatnonzero(df)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(df[at])], ["w", "n"])
@@ -137,18 +156,19 @@ def _latent_words(encoded: DataFrame, idf: np.ndarray, rank: int, seed: int = 8)
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out = np.zeros((size, rank))
         for b in batches:
-            for w, p, n in _batched(b, 1 << 17):
+            for w, p, n in _batched(b):
+                kept = idf[w] > 0
+                w, p = w[kept], p[kept]
                 if not len(w):
                     continue
                 first = np.flatnonzero(np.r_[True, p[1:] != p[:-1]])
-                y = np.add.reduceat(weighted[w], first, axis=0)
-                sq = np.bincount(p, idf[w] ** 2, n)[p[first]]
-                y /= np.maximum(sq, 1e-9)[:, None]  # passages of unit length
+                y = _run_sums(weighted[w], first)
+                y /= np.bincount(p, idf[w] ** 2, n)[p[first]].astype(np.float32)[:, None]  # passages of unit length
                 order = np.argsort(w, kind="stable")
                 ws = w[order]
                 head = np.flatnonzero(np.r_[True, ws[1:] != ws[:-1]])
                 line = np.repeat(np.arange(len(first)), np.diff(np.r_[first, len(p)]))
-                out[ws[head]] += np.add.reduceat(y[line[order]], head, axis=0)
+                out[ws[head]] += _run_sums(y[line[order]], head)
         at = np.flatnonzero(out.any(1))
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array((out[at] * idf[at, None]).tolist(), pa.list_(pa.float64()))], ["w", "v"])
 
@@ -165,9 +185,10 @@ def _latent_words(encoded: DataFrame, idf: np.ndarray, rank: int, seed: int = 8)
     return u[:, ok] / s[ok]
 
 
-def build_index(encoded: DataFrame, items: list[tuple[object, list[str]]], vocab: dict[str, int], rank: int = RANK, cosine: float = COSINE) -> Index:
+def build_index(encoded: DataFrame, items: list[tuple[object, list[bytes]]], vocab: dict[bytes, int], rank: int = RANK, cosine: float = COSINE) -> Index:
     df, n = _passage_counts(encoded, len(vocab) + 1)
     idf = np.log((n + 1) / (df + 1.0)) + 0.1
+    idf[(df > MAX_DF * n) & (df > MIN_STOP)] = 0
     idf[0] = 0
     vec = _latent_words(encoded, idf, rank)
     vec = (vec * idf[:, None]).astype(np.float32)
@@ -175,43 +196,55 @@ def build_index(encoded: DataFrame, items: list[tuple[object, list[str]]], vocab
         vec = np.zeros((len(idf), 1), np.float32)
     ids = [np.array([vocab[w] for w in ws], np.int32) for _, ws in items]
     iv = np.array([vec[i].sum(0) for i in ids])
-    iv /= np.maximum(np.linalg.norm(iv, axis=1, keepdims=True), 1e-12)
-    return Index([i for i, _ in items], ids, vec, iv.astype(np.float32), cosine)
-
-
-def _search(ids: np.ndarray, index: Index, classes: list[tuple[int, np.ndarray]]) -> dict[int, tuple[float, float, bool, int]]:
-    """Best match per item: cosine, common share, answer found, first word of the window."""
-    best: dict[int, tuple[float, float, bool, int]] = {}
-    n = len(ids)
-    pad = max(w for w, _ in classes)
-    for base in range(0, max(n, 1), SPAN):
-        part = ids[base : base + SPAN + 2 * pad]
-        if not part.any():
-            continue
-        run = np.zeros((len(part) + 1, index.word_vec.shape[1]), np.float32)
-        np.cumsum(index.word_vec[part], axis=0, out=run[1:])
-        for w, which in classes:
-            step = max(1, w // 2)
-            lo = np.arange(0, max(1, min(len(part), SPAN + w)), step)
-            hi = np.minimum(lo + w, len(part))
-            v = run[hi] - run[lo]
-            v /= np.maximum(np.linalg.norm(v, axis=1, keepdims=True), 1e-12)
-            cos = v @ index.item_vec[which].T
-            for i, j in zip(*np.nonzero(cos >= index.cosine)):
-                k = int(which[j])
-                item = index.items[k]
-                a, b = max(0, base + int(lo[i]) - w // 2), base + int(hi[i]) + w // 2
-                text = ids[a:b]
-                if np.count_nonzero(np.isin(item, text)) < LIKELY * len(item):
-                    continue
-                share = lcs(item, text) / len(item)
-                if share < LIKELY:
-                    continue
-                answer = item[-ANSWER_WORDS:]
-                found = lcs(answer, text) >= ANSWER * len(answer)
-                got = (share, float(cos[i, j]), bool(found), a)
-                if k not in best or got > best[k]:
-                    best[k] = got
+    norm = np.linalg.norm(iv, axis=1)
+    return Index([i for i, _ in items], ids, vec, (iv / np.maximum(norm, 1e-12)[:, None]).astype(np.float32), norm, cosine)
+
+
+def _search(texts: list[np.ndarray], index: Index, classes: list[tuple[int, np.ndarray]]) -> dict[tuple[int, int], tuple[float, float, bool, int]]:
+    """(text, item) -> best common share, cosine, answer found, first word of the window."""
+    best: dict[tuple[int, int], tuple[float, float, bool, int]] = {}
+    sizes = np.array([len(t) for t in texts], np.int64)
+    ends = np.cumsum(sizes)
+    ids = np.concatenate(texts) if texts else np.empty(0, np.int32)
+    at = np.flatnonzero(index.live[ids])
+    if len(at) < 2:
+        return best
+    run = np.zeros((len(at) + 1, index.word_vec.shape[1]), np.float32)
+    np.cumsum(index.word_vec[ids[at]], axis=0, out=run[1:])
+    for w, which in classes:
+        step = max(1, w // 2)
+        per = np.maximum(1, -(-sizes // step))
+        of = np.repeat(np.arange(len(texts)), per)
+        lo = (ends - sizes)[of] + (np.arange(len(of)) - np.repeat(np.cumsum(per) - per, per)) * step
+        hi = np.minimum(lo + w, ends[of])
+        i, j = np.searchsorted(at, lo), np.searchsorted(at, hi)
+        full = np.flatnonzero(j - i >= 2)
+        v = run[j[full]] - run[i[full]]
+        norm = np.sqrt(np.einsum("ij,ij->i", v, v))
+        strong = norm >= MASS * index.item_norm[which].min()
+        full, v, norm = full[strong], v[strong], norm[strong]
+        cos = v @ index.item_vec[which].T
+        x, y = np.nonzero((cos >= (MASS * index.item_norm[which]).astype(np.float32)) & (cos >= index.cosine * norm[:, None]))
+        seen = -1
+        for a, b in zip(x.tolist(), y.tolist()):
+            if a != seen:
+                seen, d = a, int(of[full[a]])
+                begin = int(ends[d] - sizes[d])
+                first = max(begin, int(lo[full[a]]) - w // 2)
+                text = ids[first : min(int(ends[d]), int(hi[full[a]]) + w // 2)].tolist()
+                words = set(text)
+            k = int(which[b])
+            item, times = index.items[k], index.times[k]
+            if sum([times[t] for t in times.keys() & words]) < LIKELY * len(item):
+                continue
+            share = lcs(item, text) / len(item)
+            if share < LIKELY:
+                continue
+            answer = item[-ANSWER_WORDS:]
+            found = lcs(answer, text) >= ANSWER * len(answer)
+            got = (share, float(cos[a, b] / norm[a]), bool(found), first - begin)
+            if (d, k) not in best or got > best[d, k]:
+                best[d, k] = got
     return best
 
 
@@ -247,17 +280,22 @@ def _matches(encoded: DataFrame, index: Index, kind: str, schema: str) -> DataFr
         which = np.array([i for i, x in enumerate(index.items) if below < len(x) <= most], np.int64)
         below = most
         if len(which):
-            classes.append((max(w, 2 * max(len(index.items[i]) for i in which) // 2 if w == 160 else w), which))
+            classes.append((w if most < 1 << 30 else max(w, *(len(index.items[i]) for i in which)), which))
     item_type = pa.array(index.ids).type
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             at, rows = [], []
-            for i, raw in enumerate(b.column(1).to_pylist()):
-                for k, (share, cos, found, first) in _search(np.frombuffer(raw, "<i4"), index, classes).items():
-                    if share >= SURE or found:
-                        at.append(i)
-                        rows.append((index.ids[k], cos, share, found, first))
+            texts = [np.frombuffer(raw, "<i4") for raw in b.column(1).to_pylist()]
+            lo = held = 0
+            for hi in range(1, len(texts) + 1):
+                held += len(texts[hi - 1])
+                if held >= BATCH_WORDS or hi == len(texts):
+                    for (d, k), (share, cos, found, first) in _search(texts[lo:hi], index, classes).items():
+                        if share >= SURE or found:
+                            at.append(lo + d)
+                            rows.append((index.ids[k], cos, share, found, first))
+                    lo, held = hi, 0
             c = list(zip(*rows)) or [()] * 5
             yield pa.RecordBatch.from_arrays(
                 [b.column(0).take(pa.array(at, pa.int64())), pa.array(c[0], item_type), pa.array(c[1], pa.float64()), pa.array(c[2], pa.float64()), pa.array(c[3], pa.bool_()), pa.array(c[4], pa.int64())],
