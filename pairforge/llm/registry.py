@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from pairforge.llm import decontam, language, licenses, linededup, media, packing, simhash, toxicity
+from pairforge.llm import decontam, hmm, language, licenses, linededup, media, packing, simhash, toxicity
 
 QUERIES = {
     "op1_chunked_media": media.op1_chunked_media,
     "op2_site_spread_lines": linededup.op2_site_spread_lines,
+    "op3_hmm_language_model": hmm.op3_hmm_language_model,
     "op4_curve_packing": packing.op4_curve_packing,
     "op5_diagonal_license_scan": licenses.op5_diagonal_license_scan,
     "op6_centroid_language": language.op6_centroid_language,
