@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import os
 import sys
 import tempfile
@@ -97,3 +98,12 @@ def ship_package(spark: SparkSession) -> None:
         sc.addPyFile(at)
         sys.path[:] = [p for p in sys.path if not p.endswith("pairforge_pkg.zip")]
     sc._pairforge_shipped = True
+
+
+def release(spark: SparkSession) -> None:
+    """Let Spark drop the shuffle files of plans that nothing refers to any more.
+
+    They go when the driver collects its garbage, which a long job of several stages does not wait for.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
