@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pairforge.llm import decontam, hmm, language, licenses, linededup, media, packing, simhash, toxicity
+from pairforge.llm import decontam, hmm, language, licenses, linededup, media, packing, simhash, suffixdedup, toxicity
 
 QUERIES = {
     "op1_chunked_media": media.op1_chunked_media,
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_curve_packing": packing.op4_curve_packing,
     "op5_diagonal_license_scan": licenses.op5_diagonal_license_scan,
     "op6_centroid_language": language.op6_centroid_language,
+    "op7_interval_suffix_dedup": suffixdedup.op7_interval_suffix_dedup,
     "op8_latent_decontamination": decontam.op8_latent_decontamination,
     "op9_noisy_channel_toxicity": toxicity.op9_noisy_channel_toxicity,
     "op10_simhash_near_dedup": simhash.op10_simhash_near_dedup,
