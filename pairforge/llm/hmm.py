@@ -6,8 +6,9 @@ model gives every token sequence a probability, with one slot for all unseen tok
 Each Baum-Welch round runs the scaled forward-backward recursion over all training texts in parallel
 tasks; their expected counts are summed by class in Spark, and parameters come from the sums.
 
-What tasks are sent is bounded: at most max_classes x states numbers and as many words. Exact counts of
-all other tokens stay in tables and meet the texts in a join.
+What tasks are sent is bounded: at most max_classes words and max_classes x states numbers, and the
+hashes and counts of at most `max_listed` further tokens. Exact counts of all rarer tokens stay in a
+table and meet the texts in a join.
 """
 
 from __future__ import annotations
@@ -16,9 +17,12 @@ import math
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -27,6 +31,7 @@ from pairforge.session import ship_package, staged
 
 STATES = 4
 MAX_CLASSES = 1 << 15
+MAX_LISTED = 1 << 20
 ROUNDS = 3
 END = b""  # no word is empty, so this stands for the end of a text
 BATCH_TOKENS = 1 << 18
@@ -52,9 +57,8 @@ def count_tokens(docs: DataFrame) -> DataFrame:
         for b in batches:
             texts = utf8(b)
             for lo in range(0, len(texts), 256):
-                for t in texts[lo : lo + 256]:
-                    held.update(tokens_of(t))
-                if len(held) > 400_000:
+                held.update(chain.from_iterable(map(tokens_of, texts[lo : lo + 256])))
+                if len(held) > 600_000:
                     yield out()
         if held:
             yield out()
@@ -64,47 +68,93 @@ def count_tokens(docs: DataFrame) -> DataFrame:
 
 @dataclass
 class Vocabulary:
-    """Classes of the frequent tokens (0 is the shared class), their counts, and totals over all training tokens."""
+    """Classes of the frequent tokens (0 is the shared class) and their counts; hashes (sorted) and counts of
+    further tokens; totals over all training tokens."""
 
     classes: dict[bytes, int]
     counts: np.ndarray
+    hashes: np.ndarray
+    listed: np.ndarray
     total: int
     distinct: int
 
+    @property
+    def mass(self) -> float:
+        """Smoothed mass of all tokens, the unseen slot included."""
+        return self.total + 0.5 * (self.distinct + 1)
+
     @property
     def shared_mass(self) -> float:
-        """Smoothed mass of the shared class, the unseen slot included."""
+        """That of the shared class."""
         return self.total - float(self.counts[1:].sum()) + 0.5 * (self.distinct - (len(self.counts) - 1) + 1)
 
 
-def vocabulary(counts: DataFrame, max_classes: int = MAX_CLASSES) -> Vocabulary:
+def _least_count(histogram: list[tuple[int, int]], most: int) -> int:
+    """Least count such that at most `most` tokens reach it."""
+    held = 0
+    for n, tokens in sorted(histogram, reverse=True):
+        held += tokens
+        if held > most:
+            return n + 1
+    return 1
+
+
+def vocabulary(counts: DataFrame, max_classes: int = MAX_CLASSES, max_listed: int = MAX_LISTED) -> Vocabulary:
+    """Thresholds come from the histogram of counts, so no sort of all tokens is needed."""
     total, distinct = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    top = counts.orderBy(F.desc("n"), "token").limit(max_classes).collect()
-    return Vocabulary({bytes(r["token"]): i + 1 for i, r in enumerate(top)}, np.array([0] + [r["n"] for r in top], np.float64), int(total), int(distinct))
+    cap = 1 << 20  # larger counts share a bar; there are at most total / cap such tokens
+    bars = counts.groupBy(F.least("n", F.lit(cap)).alias("n")).agg(F.count("*").alias("tokens")).collect()
+    bars = [(r["n"], r["tokens"]) for r in bars]
+    classes, listed = _least_count(bars, max_classes), _least_count(bars, max_listed)
+    top = sorted((bytes(r["token"]), r["n"]) for r in counts.where(F.col("n") >= classes).collect())  # at most max_classes
+    rest = counts.where((F.col("n") < classes) & (F.col("n") >= listed)).select(F.xxhash64("token").alias("h"), "n").toArrow()  # at most max_listed
+    h, n = rest.column("h").to_numpy().view(np.uint64), rest.column("n").to_numpy()
+    order = np.argsort(h)
+    return Vocabulary({t: i + 1 for i, (t, _) in enumerate(top)}, np.array([0] + [c for _, c in top], np.float64), h[order], n[order], int(total), int(distinct))
 
 
 def encode(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
-    """doc_id, train, n_tokens, classes (little-endian 16-bit), rare (its tokens of the shared class with counts)."""
+    """rid, doc_id, train, n_tokens, classes (little-endian 16-bit), n_rare (tokens of the shared class), and of these:
+    n_listed and listed_base (count, and log10 base probability, of the listed ones), rare (the others with their counts)."""
+    if len(vocab.counts) > 1 << 16:
+        raise ValueError("classes are stored as 16 bits")
     src = docs.select("doc_id", "train", "text")
     kind = src.schema["doc_id"].dataType.simpleString()
     rare_type = pa.list_(pa.struct([("token", pa.binary()), ("n", pa.int64())]))
+    names = ["rid", "doc_id", "train", "n_tokens", "classes", "n_rare", "n_listed", "listed_base", "rare"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        get = vocab.classes.get
+        get, digest = vocab.classes.get, xxhash.xxh64_intdigest
+        logs = np.log10((vocab.listed + 0.5) / vocab.mass)
+        rid = TaskContext.get().partitionId() << 40
         for b in batches:
             texts = utf8(b)
-            for lo in range(0, len(texts), 512):
-                ids, rare, sizes = [], [], []
-                for t in texts[lo : lo + 512]:
+            for lo in range(0, len(texts), 256):
+                ids, sizes, other, owner = [], [], [], []
+                for i, t in enumerate(texts[lo : lo + 256]):
                     toks = tokens_of(t)
                     c = [get(w, 0) for w in toks]
                     sizes.append(len(c))
                     ids.append(np.array(c, "<u2").tobytes())
-                    rare.append([{"token": w, "n": n} for w, n in Counter([w for w, k in zip(toks, c) if not k]).items()])
+                    mine = [w for w, k in zip(toks, c) if not k]
+                    other += mine
+                    owner.append(len(mine))
                 n = len(ids)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, n), b.column(1).slice(lo, n), pa.array(sizes, pa.int64()), pa.array(ids, pa.binary()), pa.array(rare, rare_type)], ["doc_id", "train", "n_tokens", "classes", "rare"])
-
-    return src.mapInArrow(run, f"doc_id {kind}, train boolean, n_tokens long, classes binary, rare array<struct<token: binary, n: bigint>>")
+                of = np.repeat(np.arange(n), owner)
+                h = np.fromiter((digest(w, 42) for w in other), np.uint64, len(other))
+                at = np.minimum(np.searchsorted(vocab.hashes, h), max(len(vocab.hashes) - 1, 0))
+                hit = vocab.hashes[at] == h if len(vocab.hashes) else np.zeros(len(h), bool)
+                base = np.bincount(of[hit], logs[at[hit]], n)
+                left: list[Counter] = [Counter() for _ in range(n)]
+                for j in np.flatnonzero(~hit).tolist():
+                    left[of[j]][other[j]] += 1
+                rare = [[{"token": w, "n": m} for w, m in x.items()] for x in left]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.arange(rid, rid + n)), b.column(0).slice(lo, n), b.column(1).slice(lo, n), pa.array(sizes, pa.int64()), pa.array(ids, pa.binary()), pa.array(owner, pa.int64()),
+                     pa.array(np.bincount(of[hit], minlength=n)), pa.array(base), pa.array(rare, rare_type)], names)
+                rid += n
+
+    return src.mapInArrow(run, f"rid long, doc_id {kind}, train boolean, n_tokens long, classes binary, n_rare long, n_listed long, listed_base double, rare array<struct<token: binary, n: bigint>>")
 
 
 @dataclass
@@ -264,28 +314,27 @@ def hmm_scores(docs: DataFrame, train: str | None = None, states: int = STATES,
     docs = docs.select("doc_id", "text", F.coalesce(F.expr(train), F.lit(False)).alias("train") if train else F.lit(True).alias("train"))
     counts = staged(count_tokens(docs.where("train")), "counts")
     vocab = vocabulary(counts, max_classes)
-    texts = staged(encode(docs, vocab).withColumn("rid", F.expr("uuid()")), "encoded")
+    texts = staged(encode(docs, vocab), "encoded")
     model = first_guess(vocab, states)
     for _ in range(rounds if vocab.total else 0):
         model, _ = baum_welch_round(texts.where("train"), model)
-    n, v = vocab.total, vocab.distinct
-    log_base = np.log10((vocab.counts + 0.5) / (n + 0.5 * (v + 1)))
+    log_base = np.log10((vocab.counts + 0.5) / vocab.mass)
     log_base[0] = 0.0
 
-    paths = score_sequences(texts, model, log_base, ["rid", "doc_id", "train", "n_tokens"])
-    unseen = math.log10(0.5 / (n + 0.5 * (v + 1)))
-    share = math.log10(vocab.shared_mass / (n + 0.5 * (v + 1)))
+    kept = ["rid", "doc_id", "train", "n_tokens", "n_rare", "n_listed", "listed_base"]
+    paths = score_sequences(texts, model, log_base, kept)
     rare = texts.select("rid", F.explode("rare").alias("r")).select("rid", "r.token", F.col("r.n").alias("m"))
+    unseen = math.log10(0.5 / vocab.mass)
     rare = rare.join(counts, "token", "left").groupBy("rid").agg(
-        F.sum(F.col("m") * F.coalesce(F.log10((F.col("n") + 0.5) / F.lit(n + 0.5 * (v + 1))), F.lit(unseen))).alias("rare_base"),
-        F.sum("m").alias("n_rare"),
-        F.sum(F.when(F.col("n").isNotNull(), F.col("m")).otherwise(0)).alias("n_rare_known"),
+        F.sum(F.col("m") * F.coalesce(F.log10((F.col("n") + 0.5) / F.lit(vocab.mass)), F.lit(unseen))).alias("rare_base"),
+        F.sum(F.when(F.col("n").isNotNull(), F.col("m")).otherwise(0)).alias("rare_known"),
     )
-    out = paths.join(rare, "rid", "left").na.fill(0, ["rare_base", "n_rare", "n_rare_known"])
+    out = paths.join(rare.withColumnRenamed("rid", "_r"), F.col("rid") == F.col("_r"), "left").na.fill(0, ["rare_base", "rare_known"])
+    shared = F.col("listed_base") + F.col("rare_base")
     return out.select(
-        "doc_id", "train", "n_tokens", (F.col("n_frequent") + F.col("n_rare_known")).cast("long").alias("n_known"), F.lit(n).cast("long").alias("train_tokens"),
-        (F.col("base") + F.col("rare_base")).alias("base_score"),
-        (F.col("path_score") + F.col("rare_base") - F.col("n_rare") * F.lit(share)).alias("score"),
+        "doc_id", "train", "n_tokens", (F.col("n_frequent") + F.col("n_listed") + F.col("rare_known")).cast("long").alias("n_known"), F.lit(vocab.total).cast("long").alias("train_tokens"),
+        (F.col("base") + shared).alias("base_score"),
+        (F.col("path_score") + shared - F.col("n_rare") * F.lit(math.log10(vocab.shared_mass / vocab.mass))).alias("score"),
     )
 
 
