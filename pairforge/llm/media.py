@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairforge.llm.textio import documents, utf8
+from pairforge.llm.textio import documents, sliced, utf8
 from pairforge.session import ship_package, staged
 
 UNIT = 192
@@ -106,7 +106,7 @@ def chunk_lists(docs: DataFrame) -> DataFrame:
     kind = src.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches):
             lists = []
             for t in utf8(b):
                 data, a, got = payload_of(t), 0, []
@@ -136,7 +136,7 @@ def _flags(members: DataFrame) -> DataFrame:
 def _write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     marked = pa.list_(pa.struct([("digest", pa.binary()), ("length", pa.int32()), ("shared", pa.bool_())]))
     given_type = pa.list_(pa.struct([("digest", pa.binary()), ("bytes", pa.binary())]))
-    for b in batches:
+    for b in sliced(batches):
         col = dict(zip(b.schema.names, b.columns))
         n_bytes, heads, lists, own, given = [], [], [], [], []
         for t, marks in zip(utf8(b), col["marks"].to_pylist()):
@@ -163,7 +163,7 @@ def _write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _read_back(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rebuild each media file from its ordered list, check every digest, and measure its samples."""
-    for b in batches:
+    for b in sliced(batches):
         col = dict(zip(b.schema.names, b.columns))
         rows = []
         for head, chunks, own, fetched in zip(*(col[c].to_pylist() for c in ("head", "chunks", "own", "fetched"))):

@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairforge.llm.textio import documents, utf8
+from pairforge.llm.textio import documents, sliced, utf8
 from pairforge.session import drop_staged, release, ship_package, staged
 
 LENGTH = 200
@@ -175,7 +175,7 @@ def _list_contexts(length: int, k: int):
 
 def _cut_contexts(length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches):
             seeds, names, hot, data = [], [], [], []
             for t, wants in zip(utf8(b), b.column(1).to_pylist()):
                 for w in wants:
@@ -308,7 +308,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, seed: int = SEED, hot:
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"] + ["kept"] * with_kept
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches):
             rows = []
             for t, spans in zip(utf8(b), b.column(2).to_pylist()):
                 gone = _removed(spans, len(t))
