@@ -15,6 +15,8 @@ from pyspark.sql import DataFrame, SparkSession
 
 _PACKAGE = Path(__file__).resolve().parent
 _written: list[str] = []
+#: Arrow batches that keep a Python worker's memory small on long texts: setting -> (Spark's default, ours). Set only where still the default.
+_BATCHES = {"spark.sql.execution.arrow.maxRecordsPerBatch": ("10000", "1024"), "spark.sql.execution.arrow.maxBytesPerBatch": ("67108864b", "16m")}
 
 
 def get_spark(app: str = "pairforge", cores: str | int = "*", **conf: str) -> SparkSession:
@@ -85,6 +87,9 @@ def _sweep() -> None:
 
 def ship_package(spark: SparkSession) -> None:
     """Make this package importable in Python workers where PYTHONPATH does not have it yet."""
+    for key, (usual, ours) in _BATCHES.items():
+        if spark.conf.get(key, usual) == usual:
+            spark.conf.set(key, ours)
     root = str(_PACKAGE.parent)
     sc = spark.sparkContext
     if getattr(sc, "_pairforge_shipped", False):
