@@ -61,5 +61,6 @@ def person_keys(x: Column | str) -> Column:
 
 
 def parse_date(x: Column | str, formats: tuple[str, ...] = ("yyyy-MM-dd", "M/d/yy", "M/d/yyyy", "yyyyMMdd")) -> Column:
-    """First format that fits; null where none does."""
-    return F.coalesce(*[F.try_to_timestamp(_c(x), F.lit(f)).cast("date") for f in formats])
+    """First format that fits; null where none does. Two-digit years from 69 on are of the last century."""
+    got = F.coalesce(*[F.try_to_timestamp(_c(x), F.lit(f)).cast("date") for f in formats])
+    return F.when(_c(x).rlike(r"/\d\d$") & (F.year(got) > 2068), F.add_months(got, -1200)).otherwise(got)

@@ -152,12 +152,12 @@ def join_interval(spark, sf_dir):
     return got.select("l_id", "r_id").distinct()
 
 
-@query("SELECT o.o_orderkey, o.o_custkey, max(p.o_orderdate) AS prev_date FROM orders o LEFT JOIN orders p ON o.o_custkey = p.o_custkey AND p.o_orderdate < o.o_orderdate AND p.o_orderstatus = 'F' GROUP BY 1, 2")
+@query("SELECT o.o_orderkey, o.o_custkey, max(p.o_orderdate)::DATE::VARCHAR AS prev_date FROM orders o LEFT JOIN orders p ON o.o_custkey = p.o_custkey AND p.o_orderdate < o.o_orderdate AND p.o_orderstatus = 'F' GROUP BY 1, 2")
 def join_asof(spark, sf_dir):
     """The latest finished order of the same customer before each order: a running last value over one sort, no pairs."""
     o = read(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_orderstatus")
     w = Window.partitionBy("o_custkey").orderBy(F.col("o_orderdate").cast("timestamp").cast("long")).rangeBetween(Window.unboundedPreceding, -1)
-    return o.select("o_orderkey", "o_custkey", F.max(F.when(F.col("o_orderstatus") == "F", F.col("o_orderdate"))).over(w).alias("prev_date"))
+    return o.select("o_orderkey", "o_custkey", F.max(F.when(F.col("o_orderstatus") == "F", F.col("o_orderdate"))).over(w).cast("date").cast("string").alias("prev_date"))
 
 
 @query("SELECT c_custkey, o_orderkey FROM (SELECT c_custkey, o_orderkey, row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) AS i FROM customer JOIN orders ON o_custkey = c_custkey) WHERE i <= 2")
@@ -210,9 +210,9 @@ def agg_pivot(spark, sf_dir):
     return got.select("o_orderstatus", F.coalesce("1-URGENT", F.lit(0)).alias("urgent"), F.coalesce("5-LOW", F.lit(0)).alias("low"))
 
 
-@query("SELECT c_mktsegment, median(c_acctbal) AS med, quantile_cont(c_acctbal, 0.9) AS p90 FROM customer GROUP BY 1")
+@query("SELECT c_mktsegment, round(median(c_acctbal), 6) AS med, round(quantile_cont(c_acctbal, 0.9), 6) AS p90 FROM customer GROUP BY 1")
 def agg_percentile(spark, sf_dir):
-    return read(spark, sf_dir, "customer").groupBy("c_mktsegment").agg(F.median("c_acctbal").alias("med"), F.percentile("c_acctbal", 0.9).alias("p90"))
+    return read(spark, sf_dir, "customer").groupBy("c_mktsegment").agg(F.round(F.median("c_acctbal"), 6).alias("med"), F.round(F.percentile("c_acctbal", 0.9), 6).alias("p90"))
 
 
 @query("SELECT l_orderkey, string_agg(DISTINCT s_name, '|' ORDER BY s_name) AS people FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1")
@@ -301,9 +301,9 @@ def fn_regex(spark, sf_dir):
     return read(spark, sf_dir, "documents").select("doc_id", F.length(F.regexp_replace(F.lower("text"), r"[^\p{L}\p{N}]+", " ")).cast("long").alias("n_clean"), F.col("text").rlike("License").alias("licensed"))
 
 
-@query("SELECT o_orderkey, year(o_orderdate) AS y, date_trunc('month', o_orderdate)::DATE AS m, datediff('day', DATE '1992-01-01', o_orderdate::DATE) AS days, (o_orderdate::DATE + INTERVAL 3 MONTH)::DATE AS later FROM orders")
+@query("SELECT o_orderkey, year(o_orderdate) AS y, date_trunc('month', o_orderdate)::DATE::VARCHAR AS m, datediff('day', DATE '1992-01-01', o_orderdate::DATE) AS days, (o_orderdate::DATE + INTERVAL 3 MONTH)::DATE::VARCHAR AS later FROM orders")
 def fn_date(spark, sf_dir):
-    return read(spark, sf_dir, "orders").select("o_orderkey", F.year("o_orderdate").cast("long").alias("y"), F.trunc("o_orderdate", "month").alias("m"), F.datediff("o_orderdate", F.lit("1992-01-01").cast("date")).cast("long").alias("days"), F.add_months(F.col("o_orderdate").cast("date"), 3).alias("later"))
+    return read(spark, sf_dir, "orders").select("o_orderkey", F.year("o_orderdate").cast("long").alias("y"), F.trunc("o_orderdate", "month").cast("string").alias("m"), F.datediff("o_orderdate", F.lit("1992-01-01").cast("date")).cast("long").alias("days"), F.add_months(F.col("o_orderdate").cast("date"), 3).cast("string").alias("later"))
 
 
 @query("SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, abs(l_discount - l_tax) AS gap, l_extendedprice / l_quantity AS unit, floor(l_extendedprice)::BIGINT AS whole, greatest(l_discount, l_tax) AS top FROM lineitem")
@@ -348,40 +348,41 @@ def fn_dates_persons(spark, sf_dir):
 # Streams. Each drains what is there now.
 
 
-def _events(spark, sf_dir):
-    schema = read(spark, sf_dir, "events").schema
-    return src.stream_table(spark, f"{sf_dir}/events.parquet*", schema)
+def _at(c: str):
+    """A time as text, which every engine hands over alike."""
+    return F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias(c)
 
 
 def _batch_or_file(spark, sf_dir):
     """A stream over the events table, whether it is one file or a folder: its rows are copied to a folder of files first."""
     path = _folder(spark, "events")
-    read(spark, sf_dir, "events").repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(path)
-    return src.stream_table(spark, path, read(spark, sf_dir, "events").schema, files_per_trigger=1000)
+    e = read(spark, sf_dir, "events")
+    e.repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(path)
+    return src.stream_table(spark, path, e.schema, files_per_trigger=1000)
 
 
-@query("SELECT time_bucket(INTERVAL 1 DAY, ts) AS w_start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
+@query("SELECT time_bucket(INTERVAL 1 DAY, ts)::VARCHAR AS w_start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 def stream_tumbling(spark, sf_dir):
     got = monitor.tumbling(_batch_or_file(spark, sf_dir), "1 day", "1 hour", [F.col("event_type")], F.count("*").alias("n"))
-    return monitor.drain(got, "tumbling", "complete").select("w_start", "event_type", "n")
+    return monitor.drain(got, "tumbling", "complete").select(_at("w_start"), "event_type", "n")
 
 
-@query("SELECT w AS w_start, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS w FROM events) GROUP BY 1")
+@query("SELECT w::VARCHAR AS w_start, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS w FROM events) GROUP BY 1")
 def stream_sliding(spark, sf_dir):
     got = monitor.sliding(_batch_or_file(spark, sf_dir), "1 day", "12 hours", "1 hour", [], F.count("*").alias("n"))
-    return monitor.drain(got, "sliding", "complete").select("w_start", "n")
+    return monitor.drain(got, "sliding", "complete").select(_at("w_start"), "n")
 
 
-@query("WITH a AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS s FROM events), b AS (SELECT user_id, ts, sum(s) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM a) SELECT user_id, min(ts) AS w_start, count(*) AS n FROM b GROUP BY user_id, g")
+@query("WITH a AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS s FROM events), b AS (SELECT user_id, ts, sum(s) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM a) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS w_start, count(*) AS n FROM b GROUP BY user_id, g")
 def stream_session(spark, sf_dir):
     got = monitor.sessions(_batch_or_file(spark, sf_dir), "6 hours", "1 hour", [F.col("user_id")], F.count("*").alias("n"))
-    return monitor.drain(got, "session", "complete").select("user_id", "w_start", "n")
+    return monitor.drain(got, "session", "complete").select("user_id", _at("w_start"), "n")
 
 
-@query("SELECT time_bucket(INTERVAL 1 DAY, ts) AS w_start, count(*) AS n FROM events GROUP BY 1")
+@query("SELECT time_bucket(INTERVAL 1 DAY, ts)::VARCHAR AS w_start, count(*) AS n FROM events GROUP BY 1")
 def monitor_windows(spark, sf_dir):
     got = monitor.tumbling(_batch_or_file(spark, sf_dir), "1 day", "1 hour", [], F.count("*").alias("n"))
-    return monitor.drain(got, "monitor", "complete").select("w_start", "n")
+    return monitor.drain(got, "monitor", "complete").select(_at("w_start"), "n")
 
 
 @query()
@@ -421,11 +422,11 @@ def stream_match(spark, sf_dir):
     return spark.read.schema("l_id long, r_id long").parquet(f"{out}/batch=*")
 
 
-@query(FX + ", w AS (SELECT g.l_id, g.r_id, date_trunc('year', a.first_date)::DATE AS w FROM gold g JOIN grants a ON a.rid = l_id), n AS (SELECT *, row_number() OVER (PARTITION BY w ORDER BY md5('3,' || l_id || ',' || r_id), l_id, r_id) AS i FROM w) SELECT l_id, r_id, w AS \"window\" FROM n WHERE i <= 5")
+@query(FX + ", w AS (SELECT g.l_id, g.r_id, date_trunc('year', a.first_date)::DATE AS w FROM gold g JOIN grants a ON a.rid = l_id), n AS (SELECT *, row_number() OVER (PARTITION BY w ORDER BY md5('3,' || l_id || ',' || r_id), l_id, r_id) AS i FROM w) SELECT l_id, r_id, w::VARCHAR AS \"window\" FROM n WHERE i <= 5")
 def audit_sample(spark, sf_dir):
     l, r = X.match_tables(spark, sf_dir)
     m = X.gold_pairs(l, r).join(l.select(F.col("rid").alias("l_id"), "first_date"), "l_id")
-    return monitor.audit_sample(m, F.trunc("first_date", "year"), 5, 3).select(*PAIR, "window")
+    return monitor.audit_sample(m, F.trunc("first_date", "year"), 5, 3).select(*PAIR, F.col("window").cast("string").alias("window"))
 
 
 @query("SELECT * FROM (VALUES ('learned', 0.9, true), ('rules', 1.0, false)) t(matcher, p_hi, alarm)")

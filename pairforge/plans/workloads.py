@@ -44,6 +44,11 @@ def _titles(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     return X.match_tables(spark, sf_dir)
 
 
+def _dates_as_text(df: DataFrame) -> DataFrame:
+    """Dates as ISO text, which every engine hands over alike."""
+    return df.withColumns({f.name: F.col(f.name).cast("string") for f in df.schema.fields if f.dataType.simpleString() == "date"})
+
+
 LOW = lambda: F.lower("title")
 
 # Understanding and preparing.
@@ -152,20 +157,20 @@ def relevant_tables(spark, sf_dir):
     return spark.createDataFrame(list(got.items()), "table string, n_common long")
 
 
-@query(FX + "SELECT rid, local_code, award_number, title, first_date, last_date, person_text FROM grants")
+@query(FX + "SELECT rid, local_code, award_number, title, first_date::VARCHAR AS first_date, last_date::VARCHAR AS last_date, person_text FROM grants")
 def build_grants(spark, sf_dir):
-    return X.build_grants(spark, sf_dir).drop("person_names")
+    return _dates_as_text(X.build_grants(spark, sf_dir).drop("person_names"))
 
 
-@query(FX + "SELECT * FROM reports")
+@query(FX + "SELECT * REPLACE (first_date::VARCHAR AS first_date, last_date::VARCHAR AS last_date) FROM reports")
 def build_reports(spark, sf_dir):
-    return X.build_reports(spark, sf_dir)
+    return _dates_as_text(X.build_reports(spark, sf_dir))
 
 
-@query(FX + "SELECT accession_number AS id, title AS name, first_date AS starts, NULL::VARCHAR AS note FROM reports")
+@query(FX + "SELECT accession_number AS id, title AS name, first_date::VARCHAR AS starts, NULL::VARCHAR AS note FROM reports")
 def project_align(spark, sf_dir):
     pairs = [prepare.Correspondence("name", "title", "title"), prepare.Correspondence("starts", "first_date", "first_date"), prepare.Correspondence("note", "note", None)]
-    return prepare.align(prepare.project(X.build_reports_wide(spark, sf_dir), pairs, "right", ["accession_number"]), {"accession_number": "id"})
+    return _dates_as_text(prepare.align(prepare.project(X.build_reports_wide(spark, sf_dir), pairs, "right", ["accession_number"]), {"accession_number": "id"}))
 
 
 @query(FX + "SELECT r.rid, r.project_number FROM reports r")
@@ -194,13 +199,13 @@ def tokenise_titles(spark, sf_dir):
 
 
 @query("""
-SELECT o_orderkey AS k, coalesce(try_strptime(d, '%Y-%m-%d'), try_strptime(d, '%m/%d/%y'))::DATE AS parsed
+SELECT o_orderkey AS k, coalesce(try_strptime(d, '%Y-%m-%d'), try_strptime(d, '%m/%d/%y'))::DATE::VARCHAR AS parsed
 FROM (SELECT o_orderkey, CASE WHEN o_orderkey % 2 = 0 THEN strftime(o_orderdate, '%Y-%m-%d') ELSE strftime(o_orderdate, '%m/%d/%y') END AS d FROM orders)""")
 def parse_dates(spark, sf_dir):
     from pairforge.functions.text import parse_date
 
     d = F.when(F.col("o_orderkey") % 2 == 0, F.date_format("o_orderdate", "yyyy-MM-dd")).otherwise(F.date_format("o_orderdate", "MM/dd/yy"))
-    return read(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("k"), d.alias("d")).select("k", parse_date("d").alias("parsed"))
+    return read(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("k"), d.alias("d")).select("k", parse_date("d").cast("string").alias("parsed"))
 
 
 # Blocking.
@@ -322,7 +327,7 @@ def block_sorted(spark, sf_dir):
 
 @query()
 def block_minhash(spark, sf_dir):
-    return blocking.block_minhash(*_titles(spark, sf_dir), LOW(), 0.7)
+    return blocking.block_minhash(*_titles(spark, sf_dir), LOW(), 0.7, bands=10, rows=2)
 
 
 def _pages(spark, sf_dir):
@@ -595,11 +600,11 @@ def relabel_discrepancies(spark, sf_dir):
 
 @query()
 def explain_tree(spark, sf_dir):
-    """The decision path of each mismatch of a tree on its own training pairs."""
+    """The decision paths of the first 20 labelled pairs."""
     h, fs, _ = _training(spark, sf_dir)
     m = matchers.train(h, "decision_tree", fs.names)
-    wrong = h.withColumn("prediction", matchers.to_column(m)).where("prediction <> y").orderBy(*PAIR).limit(20).collect()
-    rows = [(x["l_id"], x["r_id"], i, s) for x in wrong for i, s in enumerate(matchers.explain_tree(m, x.asDict()))]
+    first = h.orderBy(*PAIR).limit(20).collect()
+    rows = [(x["l_id"], x["r_id"], i, s) for x in first for i, s in enumerate(matchers.explain_tree(m, x.asDict()))]
     return spark.createDataFrame(rows, "l_id long, r_id long, step int, test string")
 
 

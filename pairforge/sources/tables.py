@@ -42,7 +42,9 @@ def read_jdbc(spark: SparkSession, url: str, table: str, key: str, low: int, hig
 
 
 def stream_table(spark: SparkSession, path: str, schema: T.StructType | str, files_per_trigger: int = 1) -> DataFrame:
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    """Times without a zone are read as the session's, since watermarks need an instant."""
+    df = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    return df.withColumns({f.name: F.col(f.name).cast("timestamp") for f in df.schema.fields if f.dataType.simpleString() == "timestamp_ntz"})
 
 
 def write_version(df: DataFrame, root: str, partition_by: list[str] | None = None) -> str:
