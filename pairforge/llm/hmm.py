@@ -144,7 +144,7 @@ def encode(docs: DataFrame, vocab: Vocabulary) -> DataFrame:
                 h = np.fromiter((digest(w, 42) for w in other), np.uint64, len(other))
                 at = np.minimum(np.searchsorted(vocab.hashes, h), max(len(vocab.hashes) - 1, 0))
                 hit = vocab.hashes[at] == h if len(vocab.hashes) else np.zeros(len(h), bool)
-                base = np.bincount(of[hit], logs[at[hit]], n)
+                base = np.bincount(of[hit], logs[at[hit]], n).astype(np.float64)  # whole numbers come out of an empty input
                 left: list[Counter] = [Counter() for _ in range(n)]
                 for j in np.flatnonzero(~hit).tolist():
                     left[of[j]][other[j]] += 1

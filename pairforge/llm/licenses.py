@@ -16,7 +16,7 @@ from pairforge.llm.textio import ASCII_LOWER, ASCII_UPPER, ascii_lower, document
 
 K = 3
 SHIFT = 3  # neighbouring diagonals
-COVER = 0.8  # of a notice of at least SHORT words; shorter ones differ in a word or two and must be whole
+COVER = 0.7  # of a notice of at least SHORT words; shorter ones differ in a word or two and must be whole
 SHORT = 12
 STRETCH = 1.5
 SEPARATORS = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
