@@ -1,18 +1,20 @@
 """SimHash near-duplicates with a Gray-order hierarchical index.
 
-Fingerprints are 64 majority bits over the hashes of word shingles. Two fingerprints within two
-differing bits agree on at least two of four 16-bit blocks, so each distinct fingerprint is listed
-under its six block pairs. Under one block pair the other 32 bits are sorted by Gray rank; equal
-leading bits then lie together, and each run is one node of a tree whose masked pattern is stored
-once. The self-join walks pairs of nodes from the top, adds up differing bits, and drops a pair of
-nodes with all below it once more than two differ. A block pair that lists very many fingerprints is
-split by three further blocks of the remaining bits, of which one must agree, so no task ever holds
-an unbounded list and no link is lost.
+Fingerprints are 64 majority bits over the hashes of word shingles. Bits are cut into blocks so that two
+fingerprints within the radius agree on at least `match` of them; each distinct fingerprint is listed
+under every choice of that many blocks. The list of one choice and value is sorted by Gray rank; equal
+leading bits then lie together, and each run is one node of a tree whose masked pattern is stored once.
+The self-join walks pairs of nodes from the top, adds up differing bits, and drops a pair of nodes with
+all below it once they exceed the radius. A long list is searched breadth first from one fingerprint to
+those not yet reached, which gives a spanning forest: as many edges as fingerprints at most, and the
+same components as all pairs. Lists that would be longer still are split by further blocks of which one
+must agree, so no task holds an unbounded list and no component loses a link.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -20,20 +22,22 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairforge.llm.textio import documents, utf8
+from pairforge.llm.textio import ascii_lower, documents, sliced, utf8
 from pairforge.operators.components import connected_components
 from pairforge.session import ship_package, staged
 
 SEED = 42
-PAIRS = [(0, 1), (0, 2), (0, 3), (1, 2), (1, 3), (2, 3)]
-SUB_BITS = [(0, 11), (11, 11), (22, 10)]  # shift and width inside the 32 remaining bits
+ALL_PAIRS_UP_TO = 16  # longer lists give a spanning forest
+LEVELS = (0, 16, 32, 48, 64)
 
 
-def simhash64(text: bytes, k: int = 3) -> int:
-    """Majority bits over XXH64 of all k-word shingles of ASCII-lower-cased text; no words: 0."""
+def simhash64(text: bytes, k: int = 3, distinct: bool = False) -> int:
+    """Majority bits over XXH64 of all k-word shingles (repeats count unless distinct) of ASCII-lower-cased text; no words: 0."""
     words = text.lower().split()
     if not words:
         return 0
+    if distinct and k == 1:
+        words = list(set(words))
     flat = b" ".join(words)
     ends = np.cumsum([len(w) + 1 for w in words])
     starts = [0, *ends[:-1].tolist()]
@@ -42,21 +46,24 @@ def simhash64(text: bytes, k: int = 3) -> int:
     digest = xxhash.xxh64_intdigest
     view = memoryview(flat)
     h = np.fromiter((digest(view[a:b], SEED) for a, b in zip(starts[:n], stops[min(k, len(words)) - 1 :])), np.uint64, n)
+    if distinct and k > 1:
+        h = np.unique(h)
+        n = len(h)
     ones = np.zeros(64, np.int64)
     for i in range(0, n, 1 << 16):
         ones += np.unpackbits(h[i : i + (1 << 16)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
     return int(np.packbits(2 * ones > n, bitorder="little").view(np.uint64)[0])
 
 
-def fingerprints(docs: DataFrame, k: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per document: id, fp (the 64 bits as a signed long). Null text counts as empty."""
+def fingerprints(docs: DataFrame, k: int = 3, distinct: bool = False) -> DataFrame:
+    """One row per document: doc_id, fp (the 64 bits as a signed long). Null text counts as empty."""
     ship_package(docs.sparkSession)
-    src = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
+    src = docs.select("doc_id", "text")
     kind = src.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            fp = np.array([simhash64(t, k) for t in utf8(b)], np.uint64).view(np.int64)
+            fp = np.array([simhash64(t, k, distinct) for t in utf8(b)], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fp)], ["doc_id", "fp"])
 
     return src.mapInArrow(run, f"doc_id {kind}, fp long")
@@ -69,36 +76,77 @@ def gray_rank(x: Column) -> Column:
     return x
 
 
-def _block(fp: Column, i: int) -> Column:
-    return F.shiftrightunsigned(fp, 48 - 16 * i).bitwiseAND(F.lit(0xFFFF))
+def _gray_rank(x: np.ndarray) -> np.ndarray:
+    for s in (1, 2, 4, 8, 16, 32):
+        x = x ^ (x >> np.uint64(s))
+    return x
+
+
+def cut_bits(parts: int) -> list[tuple[int, int]]:
+    """(shift, width) of consecutive blocks of 64 bits, from the top, widths as even as can be."""
+    edges = [round(64 * i / parts) for i in range(parts + 1)]
+    return [(64 - b, b - a) for a, b in zip(edges, edges[1:])]
+
+
+class Cover:
+    """Blocks and choices of blocks for a radius: any two fingerprints within it agree on `match` blocks."""
 
+    def __init__(self, radius: int):
+        self.radius = radius
+        self.match = 2 if radius <= 2 else 3
+        self.blocks = cut_bits(radius + self.match)
+        self.choices = list(combinations(range(len(self.blocks)), self.match))
+        self.subs = cut_bits(radius + 1)  # at least one of these agrees
 
-def tree_pairs(key: np.ndarray, rest: np.ndarray, radius: int, chunk: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs i < j of equal key whose 32-bit rest differs in at most radius bits.
+    def values(self, fp: np.ndarray, which: list[tuple[int, int]]) -> np.ndarray:
+        return np.stack([(fp >> np.uint64(s)) & np.uint64((1 << w) - 1) for s, w in which])
 
-    Rows must lie sorted by key, then by the Gray rank of rest. Levels are the leading 0, 8, 16, 24
-    and 32 bits; a node is a run of equal key and leading bits.
+    def keys(self, fp: np.ndarray) -> np.ndarray:
+        """choices x fingerprints: the choice's number above the 48 bits of its block values."""
+        v = self.values(fp, self.blocks)
+        out = np.empty((len(self.choices), len(fp)), np.uint64)
+        for c, blocks in enumerate(self.choices):
+            k = np.zeros(len(fp), np.uint64)
+            for b in blocks:
+                k = k << np.uint64(self.blocks[b][1]) | v[b]
+            out[c] = k | np.uint64(c << 48)
+        return out
+
+    def first_choice(self, x: np.ndarray) -> np.ndarray:
+        """The number of the first choice of agreeing blocks, for differences x."""
+        eq = self.values(x, self.blocks) == 0
+        took = eq & (np.cumsum(eq, 0) <= self.match)
+        bits, back = np.unique((took * (1 << np.arange(len(self.blocks)))[:, None]).sum(0), return_inverse=True)
+        by_mask = {sum(1 << b for b in blocks): c for c, blocks in enumerate(self.choices)}
+        return np.array([by_mask.get(int(m), -1) for m in bits], np.int64)[back]
+
+
+def tree_pairs(group: np.ndarray, fp: np.ndarray, radius: int, chunk: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs i < j of equal group within the radius. Rows must lie sorted by group, then by Gray rank.
+
+    A node is a run of equal group and leading bits (0, 16, 32, 48 or 64 of them).
     """
-    n = len(key)
+    n = len(group)
+    none = np.empty(0, np.int64)
     if n < 2:
-        return np.empty(0, np.int64), np.empty(0, np.int64)
-    new_key = np.r_[True, key[1:] != key[:-1]]
+        return none, none
+    new_group = np.r_[True, group[1:] != group[:-1]]
     starts, pats = [], []
-    for bits in (0, 8, 16, 24, 32):
-        p = rest >> np.uint64(32 - bits)
-        first = np.flatnonzero(new_key | np.r_[True, p[1:] != p[:-1]])
+    for bits in LEVELS:
+        p = fp >> np.uint64(64 - bits) if bits else np.zeros(n, np.uint64)
+        first = np.flatnonzero(new_group | np.r_[True, p[1:] != p[:-1]])
         starts.append(first)
         pats.append(p[first])
-    below = [np.searchsorted(starts[lv + 1], np.r_[starts[lv], n]) for lv in range(4)]
+    last = len(LEVELS) - 1
+    below = [np.searchsorted(starts[lv + 1], np.r_[starts[lv], n]) for lv in range(last)]
     roots = np.arange(len(starts[0]))
-    todo = [(0, roots, roots)]
-    out_a, out_b = [], []
+    todo, out_a, out_b = [(0, roots, roots)], [none], [none]
     while todo:
         lv, a, b = todo.pop()
-        if lv == 4:
+        if lv == last:
             keep = a < b
-            out_a.append(starts[4][a[keep]])
-            out_b.append(starts[4][b[keep]])
+            out_a.append(starts[last][a[keep]])
+            out_b.append(starts[last][b[keep]])
             continue
         na, nb = below[lv][a + 1] - below[lv][a], below[lv][b + 1] - below[lv][b]
         size = na * nb
@@ -112,79 +160,106 @@ def tree_pairs(key: np.ndarray, rest: np.ndarray, radius: int, chunk: int = 1 <<
         keep = (ca <= cb) & (np.bitwise_count(pats[lv + 1][ca] ^ pats[lv + 1][cb]) <= radius)
         if keep.any():
             todo.append((lv + 1, ca[keep], cb[keep]))
-    return (np.concatenate(out_a), np.concatenate(out_b)) if out_a else (np.empty(0, np.int64), np.empty(0, np.int64))
-
-
-def _other_bits(pair: int, fp: np.ndarray) -> np.ndarray:
-    """The two 16-bit blocks outside the pair, as 32 bits."""
-    i, j = [x for x in range(4) if x not in PAIRS[pair]]
-    m = np.uint64(0xFFFF)
-    return (fp >> np.uint64(48 - 16 * i) & m) << np.uint64(16) | (fp >> np.uint64(48 - 16 * j) & m)
-
-
-def _links(radius: int):
-    def search(key, sub, fp):
-        pair = (key >> 32).astype(np.int64)
-        rest = np.empty(len(fp), np.uint64)
-        for p in np.unique(pair):
-            rest[pair == p] = _other_bits(int(p), fp[pair == p])
-        group = np.cumsum(np.r_[True, (key[1:] != key[:-1]) | (sub[1:] != sub[:-1])])
-        i, j = tree_pairs(group, rest, radius)
+    return np.concatenate(out_a), np.concatenate(out_b)
+
+
+def forest(fp: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Edges of a spanning forest of the graph of fingerprints within the radius, by index."""
+    left = np.arange(len(fp))
+    a, b = [], []
+    while len(left):
+        queue, left = [int(left[0])], left[1:]
+        while queue and len(left):
+            at = queue.pop()
+            near = np.bitwise_count(fp[left] ^ fp[at]) <= radius
+            if near.any():
+                got = left[near]
+                a.append(np.full(len(got), at))
+                b.append(got)
+                queue += got.tolist()
+                left = left[~near]
+    return (np.concatenate(a), np.concatenate(b)) if a else (np.empty(0, np.int64), np.empty(0, np.int64))
+
+
+def _search(cover: Cover, all_pairs: bool):
+    """Sorted (key, sub, fp) -> edges (a, b)."""
+
+    def solve(key, sub, fp):
+        start = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]) | (sub[1:] != sub[:-1])])
+        size = np.diff(np.r_[start, len(key)])
+        group = np.repeat(np.arange(len(start)), size)
+        few = np.ones(len(start), bool) if all_pairs else size <= ALL_PAIRS_UP_TO
+        at = np.flatnonzero((few & (size > 1))[group])
+        i, j = tree_pairs(group[at], fp[at], cover.radius)
+        i, j = at[i], at[j]
         x = fp[i] ^ fp[j]
-        eq = [(x >> np.uint64(48 - 16 * b) & np.uint64(0xFFFF)) == 0 for b in range(4)]
-        lead = np.full(len(x), -1)
-        for p in range(5, -1, -1):
-            lead[eq[PAIRS[p][0]] & eq[PAIRS[p][1]]] = p
-        first = lead == pair[i]  # each link is reported under its first block pair only
-        y = rest[i] ^ rest[j]
-        least = np.full(len(x), -1)
-        for s in range(2, -1, -1):
-            sh, w = SUB_BITS[s]
-            least[(y >> np.uint64(sh) & np.uint64((1 << w) - 1)) == 0] = s
-        return fp[i], fp[j], first & ((sub[i] < 0) | (sub[i] >> 11 == least))
+        keep = np.ones(len(i), bool)
+        if len(i):  # each is reported under its first choice, and first sub-block, only
+            least = np.argmax(cover.values(x, cover.subs) == 0, axis=0)
+            keep = (cover.first_choice(x) == key[i] >> 48) & ((sub[i] < 0) | (sub[i] >> 32 == least))
+        a, b = [fp[i[keep]]], [fp[j[keep]]]
+        for g in np.flatnonzero(~few):
+            part = fp[start[g] : start[g] + size[g]]
+            x, y = forest(part, cover.radius)
+            a.append(part[x])
+            b.append(part[y])
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(a).view(np.int64)), pa.array(np.concatenate(b).view(np.int64))], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[list[np.ndarray]] = []
-
-        def flush(cols):
-            a, b, keep = search(*cols)
-            return pa.RecordBatch.from_arrays([pa.array(a[keep].view(np.int64)), pa.array(b[keep].view(np.int64))], ["a", "b"])
-
+        rows = 0
         for b in batches:
             if not b.num_rows:
                 continue
             held.append([b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2).to_numpy().view(np.uint64)])
+            rows += b.num_rows
+            if rows < 1 << 17:
+                continue
             cols = [np.concatenate(c) for c in zip(*held)]
             last = (cols[0] == cols[0][-1]) & (cols[1] == cols[1][-1])
-            cut = int(np.argmax(last))  # the last group may go on in the next batch
+            cut = int(np.argmax(last))  # the last list may go on in the next batch
             if cut:
-                yield flush([c[:cut] for c in cols])
-                cols = [c[cut:] for c in cols]
-            held = [cols]
+                yield solve(*[c[:cut] for c in cols])
+            held = [[c[cut:] for c in cols]]
+            rows = len(cols[0]) - cut
         if held:
-            yield flush(held[0])
+            yield solve(*[np.concatenate(c) for c in zip(*held)])
 
     return run
 
 
-def near_links(fps: DataFrame, radius: int = 2, group_limit: int = 20_000) -> DataFrame:
-    """fps(fp), distinct -> (a, b): pairs of different fingerprints within radius (at most 2) bits."""
-    if not 0 <= radius <= 2:
-        raise ValueError("two of four blocks agree only up to radius 2")
-    fp = F.col("fp")
-    keys = F.array(*[F.lit(p << 32).bitwiseOR(F.shiftleft(_block(fp, i), 16)).bitwiseOR(_block(fp, j)) for p, (i, j) in enumerate(PAIRS)])
-    listed = fps.select("fp", F.explode(keys).alias("key"))
-    full = listed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
-    live = listed.join(full, "key")
-    pair = F.shiftrightunsigned("key", 32)
-    rest = F.lit(0).cast("long")
-    for p, (i, j) in enumerate(PAIRS):
-        o = [x for x in range(4) if x not in (i, j)]
-        rest = F.when(pair == p, F.shiftleft(_block(fp, o[0]), 16).bitwiseOR(_block(fp, o[1]))).otherwise(rest)
-    parts = F.array(*[F.shiftrightunsigned(F.col("rest"), s).bitwiseAND(F.lit((1 << w) - 1)).bitwiseOR(F.lit(q << 11)) for q, (s, w) in enumerate(SUB_BITS)])
-    live = live.withColumn("rest", rest).select("key", "fp", "rest", F.explode(F.when(F.col("n") > group_limit, parts).otherwise(F.array(F.lit(-1).cast("long")))).alias("sub"))
-    dealt = live.select("key", "sub", "fp", gray_rank(F.col("rest")).alias("g")).repartition("key", "sub").sortWithinPartitions("key", "sub", "g")
-    return dealt.select("key", "sub", "fp").mapInArrow(_links(radius), "a long, b long")
+def near_links(fps: DataFrame, radius: int = 2, group_limit: int = 20_000, all_pairs: bool = False) -> DataFrame:
+    """fps(fp), distinct -> (a, b): links between different fingerprints within the radius.
+
+    With all_pairs every such pair comes exactly once; without it, pairs enough for the same components.
+    Lists likely longer than group_limit (judged from one fingerprint in 64; only the layout depends on it) are split.
+    """
+    cover = Cover(radius)
+
+    def listing(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            fp = b.column(0).to_numpy().view(np.uint64)
+            for lo in range(0, len(fp), 2048):
+                x = fp[lo : lo + 2048]
+                k = cover.keys(x)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(k.ravel().view(np.int64)), pa.array(np.tile(x, len(k)).view(np.int64)), pa.array(np.tile(_gray_rank(x), len(k)).view(np.int64))], ["key", "fp", "g"]
+                )
+
+    def listed(df: DataFrame) -> DataFrame:
+        return df.select("fp").mapInArrow(listing, "key long, fp long, g long")
+
+    share = 64 if group_limit >= 640 else 1
+    sample = fps.where(F.pmod(F.xxhash64("fp"), F.lit(share)) == 0)
+    hot = staged(listed(sample).groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") * share > group_limit).select("key", F.lit(True).alias("hot")), "hot")
+    live = listed(fps)
+    if hot.take(1):
+        parts = F.array(*[F.shiftrightunsigned("fp", s).bitwiseAND(F.lit((1 << w) - 1)).bitwiseOR(F.lit(q << 32)) for q, (s, w) in enumerate(cover.subs)])
+        live = live.join(hot, "key", "left").select("key", "fp", "g", F.explode(F.when(F.col("hot"), parts).otherwise(F.array(F.lit(-1).cast("long")))).alias("sub"))
+    else:
+        live = live.withColumn("sub", F.lit(-1).cast("long"))
+    dealt = live.select("key", "sub", "fp", "g").repartition("key", "sub").sortWithinPartitions("key", "sub", "g")
+    return dealt.select("key", "sub", "fp").mapInArrow(_search(cover, all_pairs), "a long, b long")
 
 
 def simhash_components(docs: DataFrame, k: int = 3, radius: int = 2, group_limit: int = 20_000) -> DataFrame:
@@ -195,7 +270,7 @@ def simhash_components(docs: DataFrame, k: int = 3, radius: int = 2, group_limit
     component_id unless its component has no other. Other columns are ignored.
     """
     prints = staged(fingerprints(docs, k), "simhash")
-    reps = prints.groupBy("fp").agg(F.min("doc_id").alias("rep"))
+    reps = staged(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")), "reps")
     links = near_links(reps.select("fp"), radius, group_limit)
     comp = connected_components(links)
     rooted = reps.join(comp.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
@@ -204,11 +279,78 @@ def simhash_components(docs: DataFrame, k: int = 3, radius: int = 2, group_limit
     return prints.join(label, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def keep_one_per_component(docs: DataFrame, k: int = 3, radius: int = 2) -> DataFrame:
-    """The documents whose id is the least of their component; of rows that repeat that id one stays."""
-    ids = simhash_components(docs, k, radius).where("doc_id = component_id or component_id is null").select("doc_id").distinct()
-    ids = staged(ids, "keep")
-    out = docs.join(ids.withColumnRenamed("doc_id", "_keep").hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_keep")), "left_semi")
+def _shingles(text: bytes, k: int) -> np.ndarray:
+    """Sorted distinct 32-bit hashes of k-word shingles (of the whole sequence if there are fewer words)."""
+    words = text.lower().split()
+    if not words:
+        return np.empty(0, np.uint32)
+    flat = b" ".join(words)
+    ends = np.cumsum([len(w) + 1 for w in words])
+    starts, stops = [0, *ends[:-1].tolist()], (ends - 1).tolist()
+    n, view = max(1, len(words) - k + 1), memoryview(flat)
+    return np.unique(np.fromiter((xxhash.xxh32_intdigest(view[a:b]) for a, b in zip(starts[:n], stops[min(k, len(words)) - 1 :])), np.uint32, n))
+
+
+def _list_shingles(k: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in sliced(batches):
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([_shingles(t, k).tobytes() for t in utf8(b)], pa.binary())], ["node", "s"])
+
+    return run
+
+
+def _check_similarity(least: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in sliced(batches):
+            keep = []
+            for x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist()):
+                x, y = np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32)
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                whole = len(x) + len(y) - both
+                keep.append(both >= least * whole)
+            yield pa.RecordBatch.from_arrays([b.column(0).filter(pa.array(keep, pa.bool_())), b.column(1).filter(pa.array(keep, pa.bool_()))], ["a", "b"])
+
+    return run
+
+
+def near_copies(docs: DataFrame, radius: int = 6, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """doc_id, component_id: documents linked by near copies, one row per input row.
+
+    Candidates are fingerprints of distinct words within a wider radius, searched by the same index; a
+    candidate link counts if the two texts' word shingles have a Jaccard similarity of at least
+    `similarity`, checked on whole texts. Texts of the same words in the same order are always linked.
+    """
+    ship_package(docs.sparkSession)
+    words = F.concat_ws(" ", F.array_remove(F.split(ascii_lower(F.coalesce("text", F.lit(""))), r"[\x20\x09-\x0D]+"), ""))
+    named = docs.select("doc_id", words.alias("text"))
+    kind = named.schema["doc_id"].dataType.simpleString()
+    prints = fingerprints(named.select(F.struct("doc_id", F.xxhash64("text").alias("h1"), F.xxhash64(F.lit(7), "text").alias("h2")).alias("doc_id"), "text"), 1, True)
+    prints = staged(prints.select("doc_id.*", "fp"), "prints")
+    nodes = staged(prints.groupBy("fp", "h1", "h2").agg(F.min("doc_id").alias("node")), "nodes")
+    heads = staged(nodes.groupBy("fp").agg(F.min("node").alias("head"), F.count("*").alias("n")).where("head is not null"), "heads")
+    links = staged(near_links(heads.select("fp"), radius), "links").distinct()
+    a, b = (heads.select(F.col("fp").alias(x), F.col("head").alias(f"{x}_node")) for x in ("a", "b"))
+    pairs = links.join(a, "a").join(b, "b").select("a_node", "b_node")
+    same = nodes.join(heads.where("n > 1"), "fp").where("node <> head").select(F.col("head").alias("a_node"), F.col("node").alias("b_node"))
+    pairs = staged(pairs.unionByName(same).where("a_node <> b_node").distinct(), "pairs")
+    used = staged(pairs.select(F.col("a_node").alias("node")).union(pairs.select("b_node")).distinct(), "used")
+    text = docs.select(F.col("doc_id").alias("node"), "text").join(used.hint("shuffle_hash"), "node", "left_semi")
+    sets = staged(text.mapInArrow(_list_shingles(shingle), f"node {kind}, s binary"), "shingles").dropDuplicates(["node"])
+    both = pairs.join(sets.withColumnsRenamed({"node": "a_node", "s": "a_s"}), "a_node").join(sets.withColumnsRenamed({"node": "b_node", "s": "b_s"}), "b_node")
+    edges = both.select("a_node", "b_node", "a_s", "b_s").mapInArrow(_check_similarity(similarity), f"a {kind}, b {kind}")
+    comp = connected_components(edges)
+    label = nodes.join(comp.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("h1", "h2", F.coalesce("root", "node").alias("component_id"))
+    return prints.join(label, ["h1", "h2"]).select("doc_id", "component_id")
+
+
+def keep_one_per_component(docs: DataFrame, components: DataFrame | None = None) -> DataFrame:
+    """The documents whose id is the least of their component (near_copies by default), whole; of rows that repeat that id one stays.
+
+    Rows without an id stay unless their component has one.
+    """
+    comp = near_copies(docs) if components is None else components
+    ids = staged(comp.where("doc_id = component_id or component_id is null").select(F.col("doc_id").alias("_keep")).distinct(), "keep")
+    out = docs.join(ids.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_keep")), "left_semi")
     twice = docs.groupBy("doc_id").count().where("count > 1")
     return out.dropDuplicates(["doc_id"]) if twice.take(1) else out
 

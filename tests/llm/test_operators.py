@@ -479,11 +479,49 @@ def test_links_against_brute_force(spark, limit):
             fps.add(x)
     fps = sorted(fps)
     signed = [f - 2**64 if f >= 2**63 else f for f in fps]
-    got = [(r.a & (2**64 - 1), r.b & (2**64 - 1)) for r in simhash.near_links(spark.createDataFrame([(f,) for f in signed], "fp long"), group_limit=limit).collect()]
+    got = [(r.a & (2**64 - 1), r.b & (2**64 - 1)) for r in simhash.near_links(spark.createDataFrame([(f,) for f in signed], "fp long"), group_limit=limit, all_pairs=True).collect()]
     want = {frozenset((a, b)) for i, a in enumerate(fps) for b in fps[:i] if (a ^ b).bit_count() <= 2}
     assert {frozenset(p) for p in got} == want and len(got) == len(want)
 
 
+@pytest.mark.parametrize("radius,few", [(2, 2), (6, 3), (6, 16)])
+def test_forest_has_the_same_components(spark, monkeypatch, radius, few):
+    from pairforge.operators.components import connected_components
+
+    rng = random.Random(11)
+    fps = set()
+    for b in [rng.getrandbits(64) for _ in range(15)]:
+        for _ in range(25):
+            x = b
+            for i in rng.sample(range(64), rng.randint(0, radius + 1)):
+                x ^= 1 << i
+            fps.add(x)
+    fps = sorted(fps)
+    monkeypatch.setattr(simhash, "ALL_PAIRS_UP_TO", few)
+    signed = {f - 2**64 if f >= 2**63 else f: f for f in fps}
+    links = simhash.near_links(spark.createDataFrame([(f,) for f in signed], "fp long"), radius)
+    got = {r.node: r.root for r in connected_components(links).collect()}
+    want = component_brute([signed[s] for s in sorted(signed)], sorted(signed), radius)
+    assert [got.get(s, s) for s in sorted(signed)] == want
+
+
+def test_near_copies_of_whole_texts(spark):
+    rng = random.Random(12)
+    vocab = [f"w{i}" for i in range(3000)]
+    docs, want = [], {}
+    for g in range(40):
+        base = rng.choices(vocab, k=rng.randint(120, 400))
+        for c in range(1 + g % 4):
+            w = list(base)
+            for _ in range(c * len(w) // 200):  # far under a shingle similarity of 0.8
+                w[rng.randrange(len(w))] = rng.choice(vocab)
+            want[len(docs)] = len(docs) if c == 0 else want[len(docs) - 1]
+            docs.append(" ".join(w) + ("  \n" if c == 2 else ""))
+    got = {r.doc_id: r.component_id for r in simhash.near_copies(frame(spark, docs)).collect()}
+    wrong = [i for i in want if got[i] != want[i]]
+    assert len(wrong) <= 2 and not [i for i in wrong if got[i] < i and want[got[i]] != want[i]]
+
+
 def test_components_on_documents(spark):
     ts = texts(3, 80, 3, 12)
     ts += [t + " lorem" for t in ts[:30]] + ts[:10] + [None, "", "  "]
@@ -499,7 +537,7 @@ def test_near_dedup_on_awkward_rows(spark):
     kept = simhash.keep_one_per_component(d)
     assert kept.columns == d.columns
     ids = [r.doc_id for r in kept.collect()]
-    assert 2 not in ids and ids.count(7) == 1 and 1 in ids and 3 in ids and 4 not in ids
+    assert 2 not in ids and ids.count(7) == 1 and 1 in ids and 3 in ids and 4 not in ids and ids.count(None) == 1
     assert simhash.simhash_components(empty(spark)).count() == 0 and simhash.keep_one_per_component(empty(spark)).count() == 0
 
 
