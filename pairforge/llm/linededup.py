@@ -39,7 +39,8 @@ def boilerplate_lines(docs: DataFrame, min_sites: int = MIN_SITES, site_col: str
     spread: h1, h2, n_sites_estimate, exact (whether the exact count decided), first (id, key, place).
     """
     lines = _exploded(docs, site_col)
-    frequent = lines.groupBy("h1", "h2").agg(F.count("*").alias("n")).where(F.col("n") >= min_sites).select("h1", "h2")
+    # written first: a join on plain exchanges is one that adaptive execution can split where a line is very frequent
+    frequent = staged(lines.groupBy("h1", "h2").agg(F.count("*").alias("n")).where(F.col("n") >= min_sites).select("h1", "h2"), "frequent")
     at = staged(lines.join(frequent, ["h1", "h2"], "left_semi"), "lines")
     sketched = at.groupBy("h1", "h2").agg(F.hll_sketch_agg("site", lg_k).alias("sketch"), F.min(F.struct("doc_id", "k", "pos")).alias("first"))
     spread = staged(sketched.select("h1", "h2", "first", F.hll_sketch_estimate("sketch").alias("n_sites_estimate")), "spread")
