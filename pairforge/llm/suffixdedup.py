@@ -254,7 +254,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, seed: int = SEED, hot:
     kind = src.schema["doc_id"].dataType.simpleString()
     schema = f"doc_id {kind}, tag long, seed long, ctx long, first long, n int"
     listed = staged(src.mapInArrow(_list_contexts(length, seed), schema), "seeds")
-    twice = listed.groupBy("seed").agg(F.count("*").alias("c")).where("c > 1").select("seed")
+    twice = staged(listed.groupBy("seed").agg(F.count("*").alias("c")).where("c > 1").select("seed"), "twice")  # written, so that a hot seed's join can be split
     met = staged(listed.join(twice.hint("shuffle_hash"), "seed", "left_semi"), "met")
     drop_staged(listed)
     release(spark)
