@@ -124,9 +124,9 @@ def _flags(members: DataFrame) -> DataFrame:
 
     marks: the positions of chunks that occur elsewhere too, and whether this list is the one to give the bytes.
     """
-    lists = members.groupBy("h1", "h2").agg(F.min("doc_id").alias("owner"), F.count("*").alias("rows"), F.first("chunks").alias("chunks"))
+    lists = staged(members.groupBy("h1", "h2").agg(F.min("doc_id").alias("owner"), F.count("*").alias("rows"), F.first("chunks").alias("chunks")), "lists")
     each = lists.select("h1", "h2", F.posexplode("chunks").alias("pos", "c")).select("h1", "h2", "pos", F.col("c.digest").alias("digest"))
-    many = each.groupBy("digest").agg(F.count("*").alias("n"), F.min(F.struct("h1", "h2", "pos")).alias("giver")).where("n > 1")
+    many = staged(each.groupBy("digest").agg(F.count("*").alias("n"), F.min(F.struct("h1", "h2", "pos")).alias("giver")).where("n > 1"), "many")
     marked = each.join(many.select("digest", "giver"), "digest").groupBy("h1", "h2").agg(
         F.map_from_entries(F.collect_list(F.struct("pos", F.struct("h1", "h2", "pos") == F.col("giver")))).alias("marks")
     )
