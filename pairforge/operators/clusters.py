@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pairforge.operators.components import connected_components
@@ -25,10 +25,15 @@ def cardinality(matches: DataFrame) -> DataFrame:
 
 
 def one_to_one(matches: DataFrame, score: str = "score") -> DataFrame:
-    """Pairs that are each other's best by score (ties by the other id)."""
-    bl = Window.partitionBy("l_id").orderBy(F.desc(score), "r_id")
-    br = Window.partitionBy("r_id").orderBy(F.desc(score), "l_id")
-    return matches.withColumn("_a", F.row_number().over(bl)).withColumn("_b", F.row_number().over(br)).where("_a = 1 and _b = 1").drop("_a", "_b")
+    """Pairs that are each other's best by score (ties by the other id).
+
+    Best partners come from partial aggregates, so a record with very many matches is not sorted in one task.
+    """
+
+    def best(me: str, other: str) -> DataFrame:
+        return matches.groupBy(me).agg(F.min(F.struct((-F.col(score)).alias("s"), F.col(other))).alias("x")).select(me, f"x.{other}")
+
+    return matches.join(best("l_id", "r_id"), PAIR).join(best("r_id", "l_id"), PAIR).dropDuplicates(PAIR)
 
 
 def one_to_one_greedy(matches: DataFrame, score: str = "score", max_rounds: int = 50) -> DataFrame:
