@@ -147,3 +147,27 @@ def block_rule(l: DataFrame, r: DataFrame, equal: Sequence[tuple], rest: Callabl
     got = a.join(b, [f"_k{i}" for i in range(len(equal))])
     got = got.where(rest(got)) if rest else got
     return got.select(F.col("l_rid").alias("l_id"), F.col("r_rid").alias("r_id")).distinct()
+
+
+def block_canopy(l: DataFrame, r: DataFrame, attr, centers: int = 200, loose: Fraction = Fraction(1, 2), seed: int = 0, r_attr=None, tokenizer="word") -> DataFrame:
+    """Canopies: pairs whose records both lie within a loose overlap coefficient of one of `centers` left records.
+
+    Centers are picked by hash order, so the result does not depend on partitioning. Approximate: a record far from every center pairs with nothing.
+    """
+    from pairforge.operators.labels import hash_order
+
+    picked = l.orderBy(hash_order(seed, ["rid"]), "rid").limit(centers)
+    a = simjoin.coeff_pairs(*_ordered(picked, l, attr, None, tokenizer), loose).select("l_id", F.col("r_id").alias("rec"))
+    b = simjoin.coeff_pairs(*_ordered(picked, r, attr, r_attr, tokenizer), loose).select("l_id", "r_id")
+    return a.join(b, "l_id").select(F.col("rec").alias("l_id"), "r_id").distinct()
+
+
+def block_vectors(l: DataFrame, r: DataFrame, attr: str, max_distance: float, bucket: float = 2.0, tables: int = 6, seed: int = 1) -> DataFrame:
+    """Pairs of vectors within a Euclidean distance, candidates by random-projection hashing: l_id, r_id, distance. Approximate."""
+    from pyspark.ml.feature import BucketedRandomProjectionLSH
+    from pyspark.ml.functions import array_to_vector
+
+    a, b = (t.select("rid", array_to_vector(F.col(attr).cast("array<double>")).alias("v")) for t in (l, r))
+    model = BucketedRandomProjectionLSH(inputCol="v", outputCol="h", bucketLength=bucket, numHashTables=tables, seed=seed).fit(a)
+    got = model.approxSimilarityJoin(a, b, max_distance, "distance")
+    return got.select(F.col("datasetA.rid").alias("l_id"), F.col("datasetB.rid").alias("r_id"), "distance")

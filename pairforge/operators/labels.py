@@ -77,6 +77,22 @@ class LabelStore:
         return current(self.log())
 
 
+def export_batch(pairs: DataFrame, path: str) -> None:
+    """A CSV for people to fill in: pairs with whatever attributes were fetched, and an empty label."""
+    pairs.withColumn("label", F.lit("")).coalesce(1).write.option("header", True).mode("overwrite").csv(path)
+
+
+def import_batch(spark, path: str, annotator: str, round_no: int) -> DataFrame:
+    """Labels from a filled-in CSV, checked: only Yes, No and Unsure pass, in any case; empty rows are left out."""
+    got = spark.read.option("header", True).csv(path)
+    label = F.initcap(F.trim("label"))
+    rows = got.where(F.trim("label") != "").select(F.col("l_id").cast("long").alias("l_id"), F.col("r_id").cast("long").alias("r_id"), F.lit(annotator).alias("annotator"), F.lit(round_no).cast("int").alias("round"), label.alias("label"))
+    odd = [r["label"] for r in rows.where(~F.col("label").isin("Yes", "No", "Unsure")).select("label").distinct().limit(5).collect()]
+    if odd:
+        raise ValueError(f"unknown labels: {odd}")
+    return rows
+
+
 class LabelSession:
     """Rounds of labelling: each draws unseen pairs, until there are enough of one label."""
 

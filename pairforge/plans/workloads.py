@@ -330,6 +330,17 @@ def block_minhash(spark, sf_dir):
     return blocking.block_minhash(*_titles(spark, sf_dir), LOW(), 0.7, bands=10, rows=2)
 
 
+@query()
+def block_canopy(spark, sf_dir):
+    return blocking.block_canopy(*_small(spark, sf_dir), LOW(), 50)
+
+
+@query()
+def block_vectors(spark, sf_dir):
+    l, r = X.vector_pair(spark, sf_dir, below=10**9)
+    return blocking.block_vectors(l, r, "embedding", 1.2, bucket=0.5)
+
+
 def _pages(spark, sf_dir):
     p = X.page_titles(spark, sf_dir)
     return p.where("rid % 2 = 0"), p.where("rid % 2 = 1")
@@ -538,6 +549,27 @@ def idf_cosine(spark, sf_dir):
     return features.idf_cosine(X.gold_pairs(l, r), l, r, "title").select(*PAIR, F.round("idf_cosine", 9).alias("idf_cosine"), F.round("max_idf", 9).alias("max_idf"))
 
 
+@query(FX + """, bt AS (SELECT rid, tok FROM gtok UNION ALL SELECT rid, tok FROM rtok), n AS (SELECT (SELECT count(*) FROM grants WHERE title IS NOT NULL) + (SELECT count(*) FROM reports) AS n),
+idf AS (SELECT tok, ln((any_value(n.n) + 1) / (count(*) + 1)) AS idf FROM bt, n GROUP BY tok),
+m AS (SELECT g.l_id, g.r_id, max(idf) AS top FROM gold g JOIN gtok x ON x.rid = l_id JOIN rtok y ON y.rid = r_id AND y.tok = x.tok JOIN idf ON idf.tok = x.tok GROUP BY 1, 2) SELECT l_id, r_id FROM m WHERE top < 3""")
+def generic_titles(spark, sf_dir):
+    """True pairs that share only common words: similar titles must not be a rule for them."""
+    l, r = (t.withColumn("title", LOW()) for t in _titles(spark, sf_dir))
+    got = features.idf_cosine(X.gold_pairs(l, r), l, r, "title")
+    return got.where(features.generic_title(F.col("max_idf"), 3.0)).select(*PAIR)
+
+
+@query()
+def impute_own_means(spark, sf_dir):
+    """Predictions under the two imputation scopes, training means or the scored pairs' own: n, n_train, n_self, n_differ."""
+    h, fs, (l, r, c, _, log) = _training(spark, sf_dir)
+    m = W.train_model(labels.training_pairs(log, X.M1.pairs(l, r)), l, r, fs)
+    p = c.select(*PAIR)
+    a = m.predict(p, l, r).select(*PAIR, F.col("prediction").alias("a"))
+    b = m.predict(p, l, r, fit_on="self").select(*PAIR, F.col("prediction").alias("b"))
+    return a.join(b, PAIR).agg(F.count("*").alias("n"), F.sum("a").alias("n_train"), F.sum("b").alias("n_self"), F.count_if(F.col("a") != F.col("b")).alias("n_differ"))
+
+
 @query()
 def select_matcher(spark, sf_dir):
     h, fs, _ = _training(spark, sf_dir)

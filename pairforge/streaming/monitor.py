@@ -59,6 +59,11 @@ def audit_sample(pairs: DataFrame, window: Column, n: int, seed: int) -> DataFra
     return pairs.withColumn("window", window).withColumn("_n", F.row_number().over(w)).where(F.col("_n") <= n).drop("_n")
 
 
+def lateness(batch: DataFrame, seen_until: Column, ts: str = "ts") -> DataFrame:
+    """n, n_late: rows of a slice older than the point that earlier slices had reached."""
+    return batch.agg(F.count("*").alias("n"), F.count_if(F.col(ts) < seen_until).alias("n_late"))
+
+
 def alarms(accuracy: DataFrame, floor: float) -> DataFrame:
     """Rows whose precision interval lies wholly below the floor: time to go back to development."""
     return accuracy.withColumn("alarm", F.coalesce(F.col("p_hi") < floor, F.lit(False)))

@@ -216,3 +216,15 @@ def test_cross_check_and_agreement(spark):
     b = spark.createDataFrame([(1, 1, "b", 1, "Yes"), (2, 2, "b", 1, "Yes")], labels.LOG_SCHEMA)
     assert [(x.l_id, x.label_a, x.label_b) for x in labels.cross_check(a, b).collect()] == [(2, "No", "Yes")]
     assert labels.agreement(a, a).first().kappa == 1
+
+
+def test_label_batches_as_csv(spark, tmp_path):
+    pairs = spark.createDataFrame([(1, 2), (3, 4), (5, 6)], "l_id long, r_id long")
+    labels.export_batch(pairs, str(tmp_path / "out"))
+    assert spark.read.option("header", True).csv(str(tmp_path / "out")).columns == ["l_id", "r_id", "label"]
+    (tmp_path / "in.csv").write_text("l_id,r_id,label\n1,2,yes\n3,4, UNSURE \n5,6,\n")
+    got = labels.import_batch(spark, str(tmp_path / "in.csv"), "a", 2)
+    assert {(r.l_id, r.label, r.round) for r in got.collect()} == {(1, "Yes", 2), (3, "Unsure", 2)}
+    (tmp_path / "bad.csv").write_text("l_id,r_id,label\n1,2,maybe\n")
+    with pytest.raises(ValueError):
+        labels.import_batch(spark, str(tmp_path / "bad.csv"), "a", 2)
