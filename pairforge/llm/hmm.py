@@ -29,10 +29,11 @@ from pyspark.sql import functions as F
 from pairforge.llm.textio import documents, fold, utf8
 from pairforge.session import ship_package, staged
 
-STATES = 4
+STATES = 5
 MAX_CLASSES = 1 << 15
 MAX_LISTED = 1 << 20
-ROUNDS = 3
+ROUNDS = 2
+START_TEXTS, START_TOKENS, START_ROUNDS = 384, 1 << 11, 12  # for the first guess alone
 END = b""  # no word is empty, so this stands for the end of a text
 BATCH_TOKENS = 1 << 18
 
@@ -166,13 +167,27 @@ class Hmm:
     emit: np.ndarray
 
 
-def first_guess(vocab: Vocabulary, states: int, seed: int = 3) -> Hmm:
+def first_guess(vocab: Vocabulary, states: int, seqs: list[np.ndarray] = (), seed: int = 3) -> Hmm:
+    """A starting point: sticky states with perturbed base emissions, then a few rounds on some sequences.
+
+    Random states alone take many rounds over everything to part; here they part on little data first.
+    """
     rng = np.random.default_rng(seed)
     base = vocab.counts + 0.5
     base[0] = vocab.shared_mass
-    emit = base[:, None] * rng.uniform(0.2, 1.8, (len(base), states))
-    move = rng.uniform(0.5, 1.5, (states, states)) + 2 * np.eye(states)
-    return Hmm(np.full(states, 1 / states), move / move.sum(1, keepdims=True), emit / emit.sum(0))
+    base /= base.sum()
+    emit = base[:, None] * rng.uniform(0.5, 1.5, (len(base), states))
+    move = np.full((states, states), 0.02 / max(states - 1, 1)) + (0.98 - 0.02 / max(states - 1, 1)) * np.eye(states)
+    model = Hmm(np.full(states, 1 / states), move / move.sum(1, keepdims=True), emit / emit.sum(0))
+    total = sum(len(s) for s in seqs)
+    for _ in range(START_ROUNDS if total and states > 1 else 0):
+        start, moves, counts = np.full(states, 1.0), np.eye(states) * 50 + 1, np.zeros_like(emit)
+        for grid, lengths, _ in _lanes(list(seqs)):
+            got = expected_counts(model, grid, lengths)
+            start, moves, counts = start + got[0], moves + got[1], counts + got[2]
+        counts += base[:, None] * (0.1 * total / states)  # the base fills in for tokens these texts lack
+        model = Hmm(start / start.sum(), moves / moves.sum(1, keepdims=True), counts / counts.sum(0))
+    return model
 
 
 def _lanes(seqs: list[np.ndarray], width: int = 2048) -> Iterator[tuple[np.ndarray, np.ndarray, list[int]]]:
@@ -315,7 +330,8 @@ def hmm_scores(docs: DataFrame, train: str | None = None, states: int = STATES,
     counts = staged(count_tokens(docs.where("train")), "counts")
     vocab = vocabulary(counts, max_classes)
     texts = staged(encode(docs, vocab), "encoded")
-    model = first_guess(vocab, states)
+    some = texts.where("train").orderBy(F.xxhash64("classes"), "rid").select(F.substring("classes", 1, 2 * START_TOKENS).alias("c")).limit(START_TEXTS).collect()  # a bounded start; training covers all
+    model = first_guess(vocab, states, [np.frombuffer(r["c"], "<u2") for r in some])
     for _ in range(rounds if vocab.total else 0):
         model, _ = baum_welch_round(texts.where("train"), model)
     log_base = np.log10((vocab.counts + 0.5) / vocab.mass)
