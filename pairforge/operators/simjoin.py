@@ -13,18 +13,23 @@ from fractions import Fraction
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from pairforge.session import staged
+
 
 def ordered_tokens(l: DataFrame, r: DataFrame, l_tok: Column | str, r_tok: Column | str) -> tuple[DataFrame, DataFrame]:
-    """(rid, toks) of both tables, toks sorted by (frequency over both, token); empty and null sets drop out."""
+    """(rid, toks) of both tables, toks sorted by (frequency over both, token); empty and null sets drop out.
+
+    Token sets are written once, and so is their ordered form: both are read several times by a join.
+    """
 
-    def exploded(df: DataFrame, tok, side: int) -> DataFrame:
-        tok = F.col(tok) if isinstance(tok, str) else tok
-        return df.select(F.lit(side).alias("side"), "rid", F.explode(tok).alias("tok"))
+    def sets(df: DataFrame, tok, side: int) -> DataFrame:
+        return df.select(F.lit(side).alias("side"), "rid", (F.col(tok) if isinstance(tok, str) else tok).alias("t")).where(F.size("t") > 0)
 
-    both = exploded(l, l_tok, 0).unionByName(exploded(r, r_tok, 1))
-    df = both.groupBy("tok").agg(F.count("*").alias("df"))
-    ranked = both.join(df, "tok").groupBy("side", "rid").agg(F.array_sort(F.collect_list(F.struct("df", "tok"))).alias("t"))
-    ranked = ranked.select("side", "rid", F.transform("t", lambda x: x["tok"]).alias("toks"))
+    both = staged(sets(l, l_tok, 0).unionByName(sets(r, r_tok, 1)), "sets")
+    each = both.select("side", "rid", F.explode("t").alias("tok"))
+    df = each.groupBy("tok").agg(F.count("*").alias("df"))
+    ranked = each.join(df, "tok").groupBy("side", "rid").agg(F.array_sort(F.collect_list(F.struct("df", "tok"))).alias("t"))
+    ranked = staged(ranked.select("rid", F.transform("t", lambda x: x["tok"]).alias("toks"), "side"), "ordered", ["side"])
     return ranked.where("side = 0").select("rid", "toks"), ranked.where("side = 1").select("rid", "toks")
 
 

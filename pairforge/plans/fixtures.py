@@ -2,32 +2,28 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pairforge.functions.text import award_suffix, person_keys, word_tokens
 from pairforge.operators.blocking import block_overlap
 from pairforge.operators.prepare import attach_multivalue
 from pairforge.operators.rules import SureRule
+from pairforge.session import staged
 from pairforge.sources.tables import read_table
 
 
-def _order_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    li = read_table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice", "l_shipdate")
-    w = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
-    return li.withColumn("rn", F.row_number().over(w))
-
-
-def build_grants(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The repository side: one row an order, with composed award number, title, dates and folded persons."""
+def _grants(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """build_grants with lead_supp, the supplier of an order's first line. Lines are ordered inside one aggregate a table scan."""
     o = read_table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("k"), "o_custkey", F.col("o_orderdate").cast("date").alias("first_date"))
-    lines = _order_lines(spark, sf_dir)
+    li = read_table(spark, sf_dir, "lineitem")
+    lines = li.groupBy("l_orderkey").agg(F.array_sort(F.collect_list(F.struct("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"))).alias("t"), F.max("l_shipdate").cast("date").alias("last_date"))
+    lines = lines.select("l_orderkey", "last_date", F.transform("t", lambda x: x["l_partkey"]).alias("parts"), F.col("t")[0]["l_suppkey"].alias("lead_supp"))
     part = read_table(spark, sf_dir, "part").select("p_partkey", "p_name")
-    head = lines.where("rn = 1").join(part, F.col("l_partkey") == F.col("p_partkey")).select("l_orderkey", "p_name")
-    body = lines.groupBy("l_orderkey").agg(F.array_sort(F.collect_list(F.struct("rn", "l_partkey"))).alias("t"), F.max("l_shipdate").cast("date").alias("last_date"))
-    body = body.join(head, "l_orderkey", "left").select(F.col("l_orderkey").alias("k"), "last_date", F.concat_ws(" ", "p_name", F.array_join(F.transform("t", lambda x: F.concat(F.lit("part"), x["l_partkey"])), " ")).alias("t"))
+    named = lines.join(part, F.col("parts")[0] == F.col("p_partkey"), "left")
+    body = named.select(F.col("l_orderkey").alias("k"), "last_date", "lead_supp", F.concat_ws(" ", "p_name", F.array_join(F.transform("parts", lambda x: F.concat(F.lit("part"), x)), " ")).alias("t"))
     supplier = read_table(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey")
-    who = lines.join(supplier, F.col("l_suppkey") == F.col("s_suppkey")).select(F.col("l_orderkey").alias("k"), F.concat(F.lit("S"), "s_suppkey", F.lit(", N"), "s_nationkey").alias("person"))
+    who = li.select("l_orderkey", "l_suppkey").join(supplier, F.col("l_suppkey") == F.col("s_suppkey")).select(F.col("l_orderkey").alias("k"), F.concat(F.lit("S"), "s_suppkey", F.lit(", N"), "s_nationkey").alias("person"))
     k = F.col("k")
     code = F.when(k % 4 == 1, F.concat(F.lit("ST"), F.lpad(k.cast("string"), 6, "0"))).otherwise(
         F.concat((1995 + k % 7).cast("string"), F.lit("-"), F.lpad((k % 997).cast("string"), 5, "0"), F.lit("-"), F.lpad(k.cast("string"), 6, "0"))
@@ -35,18 +31,25 @@ def build_grants(spark: SparkSession, sf_dir: str) -> DataFrame:
     base = attach_multivalue(o.join(body, "k", "left"), who, "k", "person", "person_names").withColumn("local_code", code)
     return base.select(
         k.alias("rid"), "local_code", F.concat(F.lit("10."), (200 + F.col("o_custkey") % 7).cast("string"), F.lit(" "), "local_code").alias("award_number"),
-        F.when(k % 2 == 0, F.upper("t")).otherwise(F.col("t")).alias("title"), "first_date", "last_date", "person_names", F.col("person_names_text").alias("person_text"),
+        F.when(k % 2 == 0, F.upper("t")).otherwise(F.col("t")).alias("title"), "first_date", "last_date", "person_names", F.col("person_names_text").alias("person_text"), "lead_supp",
     )
 
 
+def build_grants(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The repository side: one row an order, with composed award number, title, dates and folded persons."""
+    return _grants(spark, sf_dir).drop("lead_supp")
+
+
 def build_reports(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The agency side: one or two reports for each titled order that is kept."""
-    g = build_grants(spark, sf_dir).where("title is not null and rid % 5 <> 0").select(F.col("rid").alias("k"), "local_code", "title", F.col("first_date").alias("d"))
-    lines = _order_lines(spark, sf_dir).where("rn = 1").select(F.col("l_orderkey").alias("k"), "l_suppkey")
-    supplier = read_table(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey")
-    lead = lines.join(supplier, F.col("l_suppkey") == F.col("s_suppkey")).select("k", F.concat(F.lit("N"), "s_nationkey", F.lit(" S"), "s_suppkey").alias("lead"))
+    return _reports(_grants(spark, sf_dir), read_table(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey"))
+
+
+def _reports(grants: DataFrame, supplier: DataFrame) -> DataFrame:
+    g = grants.where("title is not null and rid % 5 <> 0").join(supplier, F.col("lead_supp") == F.col("s_suppkey"), "left")
+    g = g.select(F.col("rid").alias("k"), "local_code", "title", F.col("first_date").alias("d"), F.concat(F.lit("N"), "s_nationkey", F.lit(" S"), "s_suppkey").alias("lead"))
     k, j = F.col("k"), F.col("j")
-    g = g.join(lead, "k", "left").withColumn("j", F.explode(F.when(k % 3 == 0, F.array(F.lit(0), F.lit(1))).otherwise(F.array(F.lit(0)))))
+    g = g.withColumn("j", F.explode(F.when(k % 3 == 0, F.array(F.lit(0), F.lit(1))).otherwise(F.array(F.lit(0)))))
     low = F.lower("title")
     t = F.when(k % 7 == 0, F.regexp_replace(low, r" [^ ]+$", "")).otherwise(low)
     t = F.when(k % 11 == 0, F.concat(t, F.lit(" multistate"))).otherwise(t)
@@ -120,10 +123,13 @@ def vector_pair(spark: SparkSession, sf_dir: str, below: int = 100) -> tuple[Dat
 
 
 def match_tables(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    """Grants with a title, and reports; both with people, the person keys that either side's spelling gives."""
-    l = build_grants(spark, sf_dir).where("title is not null").withColumn("people", person_keys("person_names"))
-    r = build_reports(spark, sf_dir).withColumn("people", F.when(F.col("director").isNotNull(), person_keys(F.array("director"))))
-    return l, r
+    """Grants with a title, and reports; both with people, the person keys that either side's spelling gives.
+
+    The projected tables are written once, as a project keeps them: every later step reads them several times.
+    """
+    g = staged(_grants(spark, sf_dir).where("title is not null").withColumn("people", person_keys("person_names")), "grants")
+    r = _reports(g, read_table(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey"))
+    return g.drop("lead_supp"), staged(r.withColumn("people", F.when(F.col("director").isNotNull(), person_keys(F.array("director")))), "reports")
 
 
 def unsure_pairs(l: DataFrame, r: DataFrame, gold: DataFrame) -> DataFrame:

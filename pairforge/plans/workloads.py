@@ -272,7 +272,6 @@ def candidates_all(spark, sf_dir):
 
 def _cand(spark, sf_dir) -> tuple[DataFrame, DataFrame, DataFrame]:
     l, r = _titles(spark, sf_dir)
-    l, r = staged(l, "l"), staged(r, "r")
     return l, r, staged(W.candidates_of(l, r, [X.M1]), "c")
 
 
@@ -713,7 +712,6 @@ def _initial(spark, sf_dir, kind="decision_tree"):
 
 def _late(spark, sf_dir, negative: bool):
     l, r = _titles(spark, sf_dir)
-    l, r = staged(l, "l"), staged(r, "r")
     base, extra = X.base_slice(l), X.extra_slice(l)
     gold = staged(X.gold_pairs(l, r), "gold")
     c = staged(W.candidates_of(base, r, [X.M1]), "c")
