@@ -429,7 +429,7 @@ def audit_sample(spark, sf_dir):
     return monitor.audit_sample(m, F.trunc("first_date", "year"), 5, 3).select(*PAIR, F.col("window").cast("string").alias("window"))
 
 
-@query("SELECT * FROM (VALUES ('learned', 0.9, true), ('rules', 1.0, false)) t(matcher, p_hi, alarm)")
+@query("SELECT matcher, p_hi::DOUBLE AS p_hi, alarm FROM (VALUES ('learned', 0.9, true), ('rules', 1.0, false)) t(matcher, p_hi, alarm)")
 def monitor_alarm(spark, sf_dir):
     acc = spark.createDataFrame([("learned", 0.9), ("rules", 1.0)], "matcher string, p_hi double")
     return monitor.alarms(acc, 0.95)
