@@ -260,7 +260,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, seed: int = SEED, hot:
     release(spark)
 
     groups = staged(met.groupBy("seed", "ctx").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "tag", "first", "n")).alias("at")), "groups")
-    open_seeds = groups.groupBy("seed").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1").select("seed", (F.col("m") > hot).alias("hot"))
+    open_seeds = staged(groups.groupBy("seed").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1").select("seed", (F.col("m") > hot).alias("hot")), "open")
     wants = groups.join(open_seeds, "seed").groupBy(F.col("at.doc_id").alias("_d"), F.col("at.tag").alias("_t")).agg(F.collect_list(F.struct("seed", "ctx", "hot", "at.first", "at.n")).alias("wants"))
     tagged = src.withColumn("tag", F.crc32("text"))
     held = tagged.join(wants.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("tag") == F.col("_t")))
