@@ -28,7 +28,9 @@ def one_to_one(matches: DataFrame, score: str = "score") -> DataFrame:
     """Pairs that are each other's best by score (ties by the other id).
 
     Best partners come from partial aggregates, so a record with very many matches is not sorted in one task.
+    The matches are written first: they are read three times.
     """
+    matches = staged(matches, "scored")
 
     def best(me: str, other: str) -> DataFrame:
         return matches.groupBy(me).agg(F.min(F.struct((-F.col(score)).alias("s"), F.col(other))).alias("x")).select(me, f"x.{other}")
