@@ -13,6 +13,7 @@ must agree, so no task holds an unbounded list and no component loses a link.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -22,7 +23,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairforge.llm.textio import ascii_lower, documents, sliced, utf8
+from pairforge.llm.textio import documents, sliced, utf8
 from pairforge.operators.components import connected_components
 from pairforge.session import ship_package, staged
 
@@ -279,32 +280,79 @@ def simhash_components(docs: DataFrame, k: int = 3, radius: int = 2, group_limit
     return prints.join(label, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def _shingles(text: bytes, k: int) -> np.ndarray:
-    """Sorted distinct 32-bit hashes of k-word shingles (of the whole sequence if there are fewer words)."""
-    words = text.lower().split()
+def _shingles(words: list[bytes], k: int) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of k-word shingles (of the whole sequence if there are fewer words)."""
     if not words:
-        return np.empty(0, np.uint32)
-    flat = b" ".join(words)
-    ends = np.cumsum([len(w) + 1 for w in words])
-    starts, stops = [0, *ends[:-1].tolist()], (ends - 1).tolist()
-    n, view = max(1, len(words) - k + 1), memoryview(flat)
-    return np.unique(np.fromiter((xxhash.xxh32_intdigest(view[a:b]) for a, b in zip(starts[:n], stops[min(k, len(words)) - 1 :])), np.uint32, n))
+        return np.empty(0, np.uint64)
+    h = np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
+    n = max(1, len(words) - k + 1)
+    x = np.zeros(n, np.uint64)
+    for j in range(min(k, len(words))):
+        x = x * np.uint64(0x9E3779B97F4A7C15) + h[j : j + n]
+    for s, m in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        x = (x ^ (x >> np.uint64(s))) * np.uint64(m)
+    return np.unique(x ^ (x >> np.uint64(31)))
+
+
+def _prefix(s: np.ndarray, often: np.ndarray, least: float) -> np.ndarray:
+    """The first shingles of a set in one order of all shingles (often-seen ones last, else by hash).
+
+    Sets of Jaccard similarity `least` or more have a common one among these.
+    """
+    if len(often) and len(s):
+        late = often[np.minimum(np.searchsorted(often, s), len(often) - 1)] == s
+        s = np.concatenate([s[~late], s[late]])
+    return s[: len(s) - math.ceil(least * len(s) - 1e-9) + 1]
 
 
 def _list_shingles(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in sliced(batches):
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([_shingles(t, k).tobytes() for t in utf8(b)], pa.binary())], ["node", "s"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([_shingles(t.lower().split(), k).tobytes() for t in utf8(b)], pa.binary())], ["node", "s"])
 
     return run
 
 
+def _often_seen(keyed: DataFrame, k: int, share: int = 64, at_least: int = 4, most: int = 100_000) -> np.ndarray:
+    """Shingles of many texts, judged from one text in `share`, sorted. Only the layout of lists depends on them."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in sliced(batches):
+            for t in utf8(b):
+                yield pa.RecordBatch.from_arrays([pa.array(_shingles(t.lower().split(), k).view(np.int64))], ["g"])
+
+    seen = keyed.where(F.pmod("k", F.lit(share)) == 0).dropDuplicates(["k"]).select("text").mapInArrow(run, "g long").groupBy("g").count()
+    rows = seen.where(F.col("count") >= at_least).orderBy(F.desc("count"), "g").limit(most).collect()
+    return np.sort(np.array([r["g"] for r in rows], np.int64).view(np.uint64))
+
+
+def _text_prints(keyed: DataFrame, k: int, often: np.ndarray, least: float) -> DataFrame:
+    """doc_id, k, h1, h2 (128 bits of the words), n (distinct shingles), p (prefix), one row per row."""
+    kind = keyed.schema["doc_id"].dataType.simpleString()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in sliced(batches):
+            h, n, p = [], [], []
+            for t in utf8(b):
+                words = t.lower().split()
+                flat, s = b" ".join(words), _shingles(words, k)
+                h.append((xxhash.xxh64_intdigest(flat, 1), xxhash.xxh64_intdigest(flat, 2)))
+                n.append(len(s))
+                p.append(_prefix(s, often, least).view(np.int64))
+            h = np.array(h, np.uint64).view(np.int64).reshape(-1, 2)
+            ends = np.cumsum([0, *map(len, p)]).astype(np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(p) if p else np.empty(0, np.int64)))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(h[:, 0]), pa.array(h[:, 1]), pa.array(n, pa.int32()), lists], ["doc_id", "k", "h1", "h2", "n", "p"])
+
+    return keyed.mapInArrow(run, f"doc_id {kind}, k long, h1 long, h2 long, n int, p array<long>")
+
+
 def _check_similarity(least: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in sliced(batches):
             keep = []
             for x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist()):
-                x, y = np.frombuffer(x, np.uint32), np.frombuffer(y, np.uint32)
+                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
                 both = len(np.intersect1d(x, y, assume_unique=True))
                 whole = len(x) + len(y) - both
                 keep.append(both >= least * whole)
@@ -313,34 +361,60 @@ def _check_similarity(least: float):
     return run
 
 
-def near_copies(docs: DataFrame, radius: int = 6, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+def _list_pairs(lists: DataFrame, least: float, apart: str = "node") -> DataFrame:
+    """(a, b): distinct pairs of a list whose sizes and places in it allow the similarity, and that differ in `apart`."""
+    x, y = (lists.select("g", *[F.col(c).alias(f"{v}_{c}") for c in dict.fromkeys(("node", "n", "i", apart))]) for v in "xy")
+    both = x.join(y, "g").where((F.col("x_node") < F.col("y_node")) & (F.col(f"x_{apart}") != F.col(f"y_{apart}")))
+    both = both.where(F.least("x_n", "y_n") >= least * F.greatest("x_n", "y_n") - 1e-6)
+    both = both.where(F.least(F.expr("x_n - x_i"), F.expr("y_n - y_i")) >= least / (1 + least) * F.expr("x_n + y_n") - 1e-6)
+    return both.select(F.col("x_node").alias("a"), F.col("y_node").alias("b")).distinct()
+
+
+def near_copies(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """doc_id, component_id: documents linked by near copies, one row per input row.
 
-    Candidates are fingerprints of distinct words within a wider radius, searched by the same index; a
-    candidate link counts if the two texts' word shingles have a Jaccard similarity of at least
-    `similarity`, checked on whole texts. Texts of the same words in the same order are always linked.
+    Two texts are near copies if their sets of word shingles have a Jaccard similarity of at least
+    `similarity`; components are those of all such pairs. Each text is listed under a prefix of its set,
+    of which similar sets share one, so no pair is missed. Short lists meet in all pairs, longer ones first
+    at the member that most long lists share; then all their pairs that checked links have not joined yet.
+    Texts of the same words in the same order are always linked.
     """
     ship_package(docs.sparkSession)
-    words = F.concat_ws(" ", F.array_remove(F.split(ascii_lower(F.coalesce("text", F.lit(""))), r"[\x20\x09-\x0D]+"), ""))
-    named = docs.select("doc_id", words.alias("text"))
-    kind = named.schema["doc_id"].dataType.simpleString()
-    prints = fingerprints(named.select(F.struct("doc_id", F.xxhash64("text").alias("h1"), F.xxhash64(F.lit(7), "text").alias("h2")).alias("doc_id"), "text"), 1, True)
-    prints = staged(prints.select("doc_id.*", "fp"), "prints")
-    nodes = staged(prints.groupBy("fp", "h1", "h2").agg(F.min("doc_id").alias("node")), "nodes")
-    heads = staged(nodes.groupBy("fp").agg(F.min("node").alias("head"), F.count("*").alias("n")).where("head is not null"), "heads")
-    links = staged(near_links(heads.select("fp"), radius), "links").distinct()
-    a, b = (heads.select(F.col("fp").alias(x), F.col("head").alias(f"{x}_node")) for x in ("a", "b"))
-    pairs = links.join(a, "a").join(b, "b").select("a_node", "b_node")
-    same = nodes.join(heads.where("n > 1"), "fp").where("node <> head").select(F.col("head").alias("a_node"), F.col("node").alias("b_node"))
-    pairs = staged(pairs.unionByName(same).where("a_node <> b_node").distinct(), "pairs")
-    used = staged(pairs.select(F.col("a_node").alias("node")).union(pairs.select("b_node")).distinct(), "used")
-    text = docs.select(F.col("doc_id").alias("node"), "text").join(used.hint("shuffle_hash"), "node", "left_semi")
-    sets = staged(text.mapInArrow(_list_shingles(shingle), f"node {kind}, s binary"), "shingles").dropDuplicates(["node"])
-    both = pairs.join(sets.withColumnsRenamed({"node": "a_node", "s": "a_s"}), "a_node").join(sets.withColumnsRenamed({"node": "b_node", "s": "b_s"}), "b_node")
-    edges = both.select("a_node", "b_node", "a_s", "b_s").mapInArrow(_check_similarity(similarity), f"a {kind}, b {kind}")
+    keyed = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("k"), "text")
+    prints = staged(_text_prints(keyed, shingle, _often_seen(keyed, shingle), similarity), "prints")
+    rows = prints.select("h1", "h2", "n", F.posexplode("p").alias("i", "g"))
+    shared = rows.groupBy("g").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo <> hi").select("g")
+    node = F.unhex(F.concat(*[F.lpad(F.hex(h), 16, "0") for h in ("h1", "h2")])).alias("node")
+    rows = staged(rows.join(staged(shared, "shared"), "g", "left_semi").groupBy("g", "h1", "h2").agg(F.min("n").alias("n"), F.min("i").alias("i")).select("g", node, "n", "i"), "rows")
+    lists = staged(rows.join(rows.groupBy("g").agg(F.count("*").alias("c")), "g"), "lists")
+    few, many = lists.where(F.col("c") <= ALL_PAIRS_UP_TO), lists.where(F.col("c") > ALL_PAIRS_UP_TO)
+    lead = many.join(many.groupBy("node").agg(F.sum("c").alias("w")), "node").groupBy("g").agg(F.max(F.struct("w", "node", "n")).alias("m"))
+    star = many.join(lead, "g").where("node <> m.node").where(F.least("n", "m.n") >= similarity * F.greatest("n", "m.n") - 1e-6)
+    pairs = staged(_list_pairs(few, similarity).unionByName(star.select(F.least("node", "m.node").alias("a"), F.greatest("node", "m.node").alias("b"))).distinct(), "pairs")
+
+    used = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).union(many.select("node")).distinct()
+    least_row = prints.select("doc_id", "k", node).join(used, "node").groupBy("node").agg(F.min(F.struct("doc_id", "k")).alias("r"))
+    least_row = staged(least_row.select("node", F.col("r.doc_id").alias("_d"), F.col("r.k").alias("_k")), "used")
+    text = keyed.join(least_row.hint("shuffle_hash"), (F.col("k") == F.col("_k")) & F.col("doc_id").eqNullSafe(F.col("_d"))).select("node", "text")
+    sets = staged(text.mapInArrow(_list_shingles(shingle), "node binary, s binary"), "shingles").dropDuplicates(["node"])
+
+    def checked(pairs: DataFrame) -> DataFrame:
+        both = pairs.join(sets.withColumnsRenamed({"node": "a", "s": "a_s"}), "a").join(sets.withColumnsRenamed({"node": "b", "s": "b_s"}), "b")
+        return staged(both.select("a", "b", "a_s", "b_s").mapInArrow(_check_similarity(similarity), "a binary, b binary"), "edges")
+
+    edges = checked(pairs)
     comp = connected_components(edges)
-    label = nodes.join(comp.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("h1", "h2", F.coalesce("root", "node").alias("component_id"))
-    return prints.join(label, ["h1", "h2"]).select("doc_id", "component_id")
+    rest = many.join(comp, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    apart = rest.groupBy("g").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("g")
+    rest = staged(rest.join(apart, "g", "left_semi"), "rest")
+    if rest.take(1):
+        more = checked(staged(_list_pairs(rest, similarity, "root"), "pairs"))
+        if more.take(1):
+            comp = connected_components(edges.unionByName(more))
+    nodes = prints.groupBy("h1", "h2").agg(F.min("doc_id").alias("least")).select("h1", "h2", node, "least")
+    rooted = nodes.join(comp, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    label = rooted.select("h1", "h2", "root").join(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "root")
+    return prints.select("doc_id", "h1", "h2").join(label, ["h1", "h2"]).select("doc_id", "component_id")
 
 
 def keep_one_per_component(docs: DataFrame, components: DataFrame | None = None) -> DataFrame:

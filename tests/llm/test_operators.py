@@ -522,6 +522,21 @@ def test_near_copies_of_whole_texts(spark):
     assert len(wrong) <= 2 and not [i for i in wrong if got[i] < i and want[got[i]] != want[i]]
 
 
+def test_near_copies_of_one_base(spark):
+    """Variants that reach 0.8 with their base but seldom with each other are one component."""
+    rng = random.Random(3)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(200)]
+    docs = []
+    for v in range(2000):
+        w = list(base)
+        for p in rng.sample(range(5, 195), 4):
+            w[p] = f"x{v}.{p}"
+        docs.append(" ".join(w))
+    docs.insert(1234, " ".join(base))
+    got = simhash.near_copies(frame(spark, docs))
+    assert {r.component_id for r in got.collect()} == {0} and got.count() == len(docs)
+
+
 def test_components_on_documents(spark):
     ts = texts(3, 80, 3, 12)
     ts += [t + " lorem" for t in ts[:30]] + ts[:10] + [None, "", "  "]
