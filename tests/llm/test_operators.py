@@ -522,6 +522,24 @@ def test_near_copies_of_whole_texts(spark):
     assert len(wrong) <= 2 and not [i for i in wrong if got[i] < i and want[got[i]] != want[i]]
 
 
+def jaccard_components(docs, k=5, least=0.8):
+    sets = [{tuple(w[i : i + k]) for i in range(max(1, len(w) - k + 1))} for w in (d.split() for d in docs)]
+    root = list(range(len(docs)))
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i, x in enumerate(sets):
+        for j in range(i):
+            y = sets[j]
+            if min(len(x), len(y)) >= least * max(len(x), len(y)) and len(x & y) >= least * len(x | y):
+                a, b = sorted((top(i), top(j)))
+                root[b] = a
+    return [top(i) for i in range(len(docs))]
+
+
 def test_near_copies_of_one_base(spark):
     """Variants that reach 0.8 with their base but seldom with each other are one component."""
     rng = random.Random(3)
@@ -537,6 +555,24 @@ def test_near_copies_of_one_base(spark):
     assert {r.component_id for r in got.collect()} == {0} and got.count() == len(docs)
 
 
+@pytest.mark.parametrize("few", [16, 2])
+def test_near_copies_equal_brute_force(spark, monkeypatch, few):
+    monkeypatch.setattr(simhash, "ALL_PAIRS_UP_TO", few)
+    rng = random.Random(few)
+    docs = []
+    for g in range(12):
+        base = [f"w{rng.randrange(5000)}" for _ in range(rng.choice([5, 9, 15, 40, 150, 400]))]
+        for c in range(20):
+            w = list(base)
+            for _ in range(rng.randint(0, 2)):
+                part = [f"v{rng.randrange(10**6)}" for _ in range(rng.randint(0, max(1, len(base) // 8)))]
+                at = rng.choice([0, len(w), rng.randrange(len(w) + 1)])
+                w[at : at + rng.choice([0, len(part)])] = part
+            docs.append(" ".join(w))
+    got = {r.doc_id: r.component_id for r in simhash.near_copies(frame(spark, docs)).collect()}
+    assert [got[i] for i in range(len(docs))] == jaccard_components(docs)
+
+
 def test_components_on_documents(spark):
     ts = texts(3, 80, 3, 12)
     ts += [t + " lorem" for t in ts[:30]] + ts[:10] + [None, "", "  "]
