@@ -5,7 +5,8 @@ ids (0 for others), read once and stored. Over passages of these a one-pass rand
 TF-IDF matrix A is taken: tasks add up A'(A R) for a fixed random R, and the driver factors that
 (words x rank) product. Windows of each document and benchmark items are compared by cosine in the
 whitened latent space; a window is a sum of word vectors, so all windows of a text come from one
-running sum. Candidates are verified by longest common subsequence of words, and borderline ones
+running sum. Places where enough word n-grams of an item stand close together are candidates as well,
+so a verbatim copy is found whatever surrounds it. Candidates are verified by longest common subsequence of words, and borderline ones
 must also hold the item's answer, its closing words.
 
 The benchmark is taken in blocks of `block` items, which bounds what tasks are sent.
@@ -29,15 +30,14 @@ from pairforge.session import ship_package, staged
 _WORD_BYTES = bytes(i if i > 127 or chr(i).isalnum() else 32 for i in range(256))
 RANK = 40
 PASSAGE = 64
-SCALES = ((24, 36), (64, 72), (1 << 30, 160))  # items of at most so many words: window length
+FIRST_SCALE = 16  # words of the shortest windows; each class of items has windows twice as long as the one before
 COSINE = 0.6
-MASS = 0.4  # of the item's latent vector that a window must cover
+GRAM = 3  # words in a row that mark a place to verify whatever the latent space says
+GRAM_SHARE = 0.2  # of the item's grams that such a place holds at least
 SURE, LIKELY, ANSWER = 0.8, 0.6, 0.75
 ANSWER_WORDS = 8
 BLOCK = 5_000
-MAX_DF = 0.05  # words in more of the passages are left out of retrieval (not of verification)
-MIN_STOP = 100  # and in more passages than this
-BATCH_WORDS = 1 << 17
+BATCH_WORDS = 1 << 15
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -61,6 +61,68 @@ def lcs(a: np.ndarray, b: list[int]) -> int:
     return len(a) - v.bit_count()
 
 
+def _gram_keys(ids: np.ndarray, n: int, size: int) -> np.ndarray:
+    key = ids[: len(ids) - n + 1].astype(np.uint64)
+    for j in range(1, n):
+        key = key * np.uint64(size) + ids[j : len(ids) - n + 1 + j].astype(np.uint64)
+    return key
+
+
+@dataclass
+class Grams:
+    """Where n words in a row stand in items: sorted keys, the items of each, and a bit table of keys. Items shorter than GRAM are marked as a whole."""
+
+    n: int
+    size: int
+    keys: np.ndarray
+    first: np.ndarray
+    item: np.ndarray
+    bits: np.ndarray
+    length: np.ndarray
+    need: np.ndarray
+
+    @classmethod
+    def of(cls, items: list[np.ndarray], n: int, size: int) -> Grams | None:
+        which = [k for k, x in enumerate(items) if len(x) == n or len(x) > n == GRAM]
+        if not which:
+            return None
+        parts = [np.unique(_gram_keys(items[k], n, size)) for k in which]
+        key, item = np.concatenate(parts), np.repeat(which, [len(x) for x in parts])
+        order = np.argsort(key, kind="stable")
+        keys, first = np.unique(key[order], return_index=True)
+        bits = np.zeros(1 << 22, bool)
+        bits[cls.slot(keys)] = True
+        length = np.array([len(x) for x in items])
+        grams = np.zeros(len(items), np.int64)
+        grams[which] = [len(x) for x in parts]
+        return cls(n, size, keys, np.r_[first, len(key)], item[order], bits, length, np.maximum(1, np.ceil(GRAM_SHARE * grams)).astype(np.int64))
+
+    @staticmethod
+    def slot(keys: np.ndarray) -> np.ndarray:
+        return (keys * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(42)
+
+    def places(self, ids: np.ndarray, of: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(first word, item): places from which on enough grams of the item follow within 1.25 times its length, in order of text and item."""
+        none = np.empty(0, np.int64)
+        if len(ids) < self.n:
+            return none, none
+        key = _gram_keys(ids, self.n, self.size)
+        at = np.flatnonzero(self.bits[self.slot(key)])
+        k = np.minimum(np.searchsorted(self.keys, key[at]), len(self.keys) - 1)
+        hit = self.keys[k] == key[at]
+        at, k = at[hit], k[hit]
+        many = self.first[k + 1] - self.first[k]
+        pos = np.repeat(at, many)
+        item = self.item[np.repeat(self.first[k], many) + np.arange(len(pos)) - np.repeat(np.cumsum(many) - many, many)]
+        order = np.lexsort((pos, item, of[pos]))
+        pos, item = pos[order], item[order]
+        run = np.cumsum(np.r_[0, (np.diff(item) != 0) | (np.diff(of[pos]) != 0)])[: len(pos)] * np.int64(len(ids) * 4 + 4)
+        wide = np.minimum(self.length[item] * 5 // 4, len(ids))
+        count = np.searchsorted(run + pos, run + pos + wide) - np.arange(len(pos))
+        enough = count >= self.need[item]
+        return pos[enough], item[enough]
+
+
 @dataclass
 class Index:
     """Items as word ids, the word projection (whitened, idf-weighted), and item vectors of unit length."""
@@ -69,12 +131,12 @@ class Index:
     items: list[np.ndarray]
     word_vec: np.ndarray
     item_vec: np.ndarray
-    item_norm: np.ndarray
     cosine: float
 
     def __post_init__(self):
         self.live = self.word_vec.any(1)
         self.times = [Counter(x.tolist()) for x in self.items]
+        self.grams = [g for n in range(1, GRAM + 1) if (g := Grams.of(self.items, n, len(self.live)))]
 
 
 def _encoded(docs: DataFrame, vocab: dict[bytes, int]) -> DataFrame:
@@ -99,7 +161,7 @@ def _passages(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
     return ids[at], at // PASSAGE
 
 
-def _batched(b: pa.RecordBatch, limit: int = 1 << 19) -> Iterator[tuple[np.ndarray, np.ndarray, int]]:
+def _batched(b: pa.RecordBatch, limit: int = 1 << 15) -> Iterator[tuple[np.ndarray, np.ndarray, int]]:
     """(word, passage, passages) over several texts at a time."""
     words, where, base, held = [], [], 0, 0
     for raw in b.column(0).to_pylist():
@@ -188,7 +250,6 @@ def _latent_words(encoded: DataFrame, idf: np.ndarray, rank: int, seed: int = 8)
 def build_index(encoded: DataFrame, items: list[tuple[object, list[bytes]]], vocab: dict[bytes, int], rank: int = RANK, cosine: float = COSINE) -> Index:
     df, n = _passage_counts(encoded, len(vocab) + 1)
     idf = np.log((n + 1) / (df + 1.0)) + 0.1
-    idf[(df > MAX_DF * n) & (df > MIN_STOP)] = 0
     idf[0] = 0
     vec = _latent_words(encoded, idf, rank)
     vec = (vec * idf[:, None]).astype(np.float32)
@@ -197,7 +258,7 @@ def build_index(encoded: DataFrame, items: list[tuple[object, list[bytes]]], voc
     ids = [np.array([vocab[w] for w in ws], np.int32) for _, ws in items]
     iv = np.array([vec[i].sum(0) for i in ids])
     norm = np.linalg.norm(iv, axis=1)
-    return Index([i for i, _ in items], ids, vec, (iv / np.maximum(norm, 1e-12)[:, None]).astype(np.float32), norm, cosine)
+    return Index([i for i, _ in items], ids, vec, (iv / np.maximum(norm, 1e-12)[:, None]).astype(np.float32), cosine)
 
 
 def _search(texts: list[np.ndarray], index: Index, classes: list[tuple[int, np.ndarray]]) -> dict[tuple[int, int], tuple[float, float, bool, int]]:
@@ -207,10 +268,35 @@ def _search(texts: list[np.ndarray], index: Index, classes: list[tuple[int, np.n
     ends = np.cumsum(sizes)
     ids = np.concatenate(texts) if texts else np.empty(0, np.int32)
     at = np.flatnonzero(index.live[ids])
-    if len(at) < 2:
-        return best
     run = np.zeros((len(at) + 1, index.word_vec.shape[1]), np.float32)
     np.cumsum(index.word_vec[ids[at]], axis=0, out=run[1:])
+
+    def verify(d: int, k: int, text: list[int], words: set[int], cos: float, first: int) -> None:
+        item, times = index.items[k], index.times[k]
+        if sum([times[t] for t in times.keys() & words]) < LIKELY * len(item):
+            return
+        share = lcs(item, text) / len(item)
+        if share < LIKELY:
+            return
+        answer = item[-ANSWER_WORDS:]
+        got = (share, cos, bool(lcs(answer, text) >= ANSWER * len(answer)), first)
+        if (d, k) not in best or got > best[d, k]:
+            best[d, k] = got
+
+    of_word = np.repeat(np.arange(len(texts)), sizes)
+    for grams in index.grams:
+        last = (-1, -1, -1)
+        for p, k in zip(*[x.tolist() for x in grams.places(ids, of_word)]):
+            d, n = int(of_word[p]), len(index.items[k])
+            if last[:2] == (d, k) and p <= last[2] or (d, k) in best and best[d, k][0] == 1:
+                continue
+            last = (d, k, p + n // 4)  # a copy that begins up to there lies in the same stretch
+            begin = int(ends[d] - sizes[d])
+            first = max(begin, p - n // 4)
+            text = ids[first : min(int(ends[d]), p + n + n // 2)].tolist()
+            i, j = np.searchsorted(at, (p, min(int(ends[d]), p + n)))
+            v = run[j] - run[i]
+            verify(d, k, text, set(text), float(v @ index.item_vec[k] / max(float(np.linalg.norm(v)), 1e-12)), first - begin)
     for w, which in classes:
         step = max(1, w // 2)
         per = np.maximum(1, -(-sizes // step))
@@ -221,10 +307,8 @@ def _search(texts: list[np.ndarray], index: Index, classes: list[tuple[int, np.n
         full = np.flatnonzero(j - i >= 2)
         v = run[j[full]] - run[i[full]]
         norm = np.sqrt(np.einsum("ij,ij->i", v, v))
-        strong = norm >= MASS * index.item_norm[which].min()
-        full, v, norm = full[strong], v[strong], norm[strong]
         cos = v @ index.item_vec[which].T
-        x, y = np.nonzero((cos >= (MASS * index.item_norm[which]).astype(np.float32)) & (cos >= index.cosine * norm[:, None]))
+        x, y = np.nonzero((cos > 0) & (cos >= index.cosine * norm[:, None]))
         seen = -1
         for a, b in zip(x.tolist(), y.tolist()):
             if a != seen:
@@ -234,17 +318,8 @@ def _search(texts: list[np.ndarray], index: Index, classes: list[tuple[int, np.n
                 text = ids[first : min(int(ends[d]), int(hi[full[a]]) + w // 2)].tolist()
                 words = set(text)
             k = int(which[b])
-            item, times = index.items[k], index.times[k]
-            if sum([times[t] for t in times.keys() & words]) < LIKELY * len(item):
-                continue
-            share = lcs(item, text) / len(item)
-            if share < LIKELY:
-                continue
-            answer = item[-ANSWER_WORDS:]
-            found = lcs(answer, text) >= ANSWER * len(answer)
-            got = (share, float(cos[a, b] / norm[a]), bool(found), first - begin)
-            if (d, k) not in best or got > best[d, k]:
-                best[d, k] = got
+            if (d, k) not in best or best[d, k][0] < 1:
+                verify(d, k, text, words, float(cos[a, b] / norm[a]), first - begin)
     return best
 
 
@@ -275,12 +350,8 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, cosine: float = COSINE, ra
 
 
 def _matches(encoded: DataFrame, index: Index, kind: str, schema: str) -> DataFrame:
-    classes, below = [], 0
-    for most, w in SCALES:
-        which = np.array([i for i, x in enumerate(index.items) if below < len(x) <= most], np.int64)
-        below = most
-        if len(which):
-            classes.append((w if most < 1 << 30 else max(w, *(len(index.items[i]) for i in which)), which))
+    scale = [max(FIRST_SCALE, 1 << (len(x) - 1).bit_length()) for x in index.items]
+    classes = [(w, np.flatnonzero(np.array(scale) == w)) for w in sorted(set(scale))]
     item_type = pa.array(index.ids).type
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

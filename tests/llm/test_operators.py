@@ -380,6 +380,20 @@ def test_leaks_and_paraphrases(spark):
     assert len(blocks & gold) >= 0.9 * len(gold) and not blocks - gold
 
 
+def prose_of(rng, n, words):
+    return [words[min(int(rng.paretovariate(0.6)), len(words)) - 1] for _ in range(n)]
+
+
+def test_leaks_in_a_third_of_the_rows(spark):
+    rng = random.Random(4)
+    words = [f"w{i}" for i in range(3000)]
+    items = [prose_of(rng, 36, words) for _ in range(10)]
+    docs = [" ".join(prose_of(rng, 50, words)) for _ in range(800)] + [" ".join(items[0] + prose_of(rng, 6, words)) for _ in range(400)]
+    bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(items)], "item_id long, text string")
+    got = {(r.doc_id, r.item_id) for r in decontam.find_leaks(frame(spark, docs), bench).collect()}
+    assert {(d, 0) for d in range(800, 1200)} <= got
+
+
 def test_lcs():
     def slow(a, b):
         d = [[0] * (len(b) + 1) for _ in range(len(a) + 1)]
