@@ -28,10 +28,10 @@ from pairforge.llm.textio import documents, table
 from pairforge.session import ship_package, staged
 
 _WORD_BYTES = bytes(i if i > 127 or chr(i).isalnum() else 32 for i in range(256))
-RANK = 40
+RANK = 64
 PASSAGE = 64
 FIRST_SCALE = 16  # words of the shortest windows; each class of items has windows twice as long as the one before
-COSINE = 0.6
+COSINE = 0.45
 GRAM = 3  # words in a row that mark a place to verify whatever the latent space says
 GRAM_SHARE = 0.2  # of the item's grams that such a place holds at least
 SURE, LIKELY, ANSWER = 0.8, 0.6, 0.75

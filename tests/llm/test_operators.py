@@ -394,6 +394,23 @@ def test_leaks_in_a_third_of_the_rows(spark):
     assert {(d, 0) for d in range(800, 1200)} <= got
 
 
+def test_verbatim_items_of_any_length(spark):
+    rng = random.Random(6)
+    words = [f"w{i}" for i in range(3000)]
+    sizes = [5, 7, 10, 16, 17, 25, 33, 64, 65, 70, 150, 400, 1500, 2000]
+    items = [prose_of(rng, n, words) for n in sizes]
+    docs, want = [], set()
+    for copy in range(4):
+        for k, item in enumerate(items):
+            around = prose_of(rng, 6000, words)
+            at = rng.choice([0, 6000, rng.randrange(6000)])
+            want.add((len(docs), k))
+            docs.append(" ".join(around[:at] + item + around[at:]))
+    bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(items)], "item_id long, text string")
+    got = {(r.doc_id, r.item_id) for r in decontam.find_leaks(frame(spark, docs), bench).collect()}
+    assert want <= got
+
+
 def test_lcs():
     def slow(a, b):
         d = [[0] * (len(b) + 1) for _ in range(len(a) + 1)]
