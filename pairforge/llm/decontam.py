@@ -381,6 +381,8 @@ def op8_latent_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_uncontaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of docs, whole, that match no benchmark item."""
-    bad = staged(find_leaks(docs, benchmark).select(F.col("doc_id").alias("_bad")).distinct(), "leaks")
-    return docs.join(bad.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_bad")), "left_anti")
+    """The rows of docs, whole, that match no benchmark item. Rows of one id, or of none, are told apart by their text."""
+    key = F.xxhash64(F.coalesce("text", F.lit("")))
+    leaks = find_leaks(docs.select(F.struct("doc_id", key.alias("k")).alias("doc_id"), "text"), benchmark)
+    bad = staged(leaks.select(F.col("doc_id.doc_id").alias("_bad"), F.col("doc_id.k").alias("_k")).distinct(), "leaks")
+    return docs.join(bad.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_bad")) & (key == F.col("_k")), "left_anti")

@@ -370,8 +370,13 @@ def _list_pairs(lists: DataFrame, least: float, apart: str = "node") -> DataFram
     return both.select(F.col("x_node").alias("a"), F.col("y_node").alias("b")).distinct()
 
 
+def _text_key() -> Column:
+    """Tells rows of one id, or of none, apart."""
+    return F.xxhash64(F.coalesce("text", F.lit("")))
+
+
 def near_copies(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """doc_id, component_id: documents linked by near copies, one row per input row.
+    """doc_id, k (64 bits of the text), component_id: documents linked by near copies, one row per input row.
 
     Two texts are near copies if their sets of word shingles have a Jaccard similarity of at least
     `similarity`; components are those of all such pairs. Each text is listed under a prefix of its set,
@@ -380,7 +385,7 @@ def near_copies(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> D
     Texts of the same words in the same order are always linked.
     """
     ship_package(docs.sparkSession)
-    keyed = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("k"), "text")
+    keyed = docs.select("doc_id", _text_key().alias("k"), "text")
     prints = staged(_text_prints(keyed, shingle, _often_seen(keyed, shingle), similarity), "prints")
     rows = prints.select("h1", "h2", "n", F.posexplode("p").alias("i", "g"))
     shared = rows.groupBy("g").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo <> hi").select("g")
@@ -414,19 +419,23 @@ def near_copies(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> D
     nodes = prints.groupBy("h1", "h2").agg(F.min("doc_id").alias("least")).select("h1", "h2", node, "least")
     rooted = nodes.join(comp, "node", "left").withColumn("root", F.coalesce("root", "node"))
     label = rooted.select("h1", "h2", "root").join(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "root")
-    return prints.select("doc_id", "h1", "h2").join(label, ["h1", "h2"]).select("doc_id", "component_id")
+    return prints.select("doc_id", "k", "h1", "h2").join(label, ["h1", "h2"]).select("doc_id", "k", "component_id")
 
 
 def keep_one_per_component(docs: DataFrame, components: DataFrame | None = None) -> DataFrame:
     """The documents whose id is the least of their component (near_copies by default), whole; of rows that repeat that id one stays.
 
-    Rows without an id stay unless their component has one.
+    Rows without an id stay unless their component has one; of those with the same text one stays.
     """
     comp = near_copies(docs) if components is None else components
-    ids = staged(comp.where("doc_id = component_id or component_id is null").select(F.col("doc_id").alias("_keep")).distinct(), "keep")
-    out = docs.join(ids.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_keep")), "left_semi")
+    by_text = "k" in comp.columns
+    kept = comp.where("doc_id = component_id or component_id is null").select(F.col("doc_id").alias("_keep"), *[F.col("k").alias("_k")] * by_text)
+    on = F.col("doc_id").eqNullSafe(F.col("_keep"))
+    out = docs.join(staged(kept.distinct(), "keep").hint("shuffle_hash"), on & (_text_key() == F.col("_k")) if by_text else on, "left_semi")
     twice = docs.groupBy("doc_id").count().where("count > 1")
-    return out.dropDuplicates(["doc_id"]) if twice.take(1) else out
+    if not twice.take(1):
+        return out
+    return out.withColumn("_t", F.when(F.col("doc_id").isNull(), _text_key())).dropDuplicates(["doc_id", "_t"]).drop("_t")
 
 
 def op10_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

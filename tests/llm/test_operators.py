@@ -623,6 +623,17 @@ def test_near_dedup_on_awkward_rows(spark):
     assert simhash.simhash_components(empty(spark)).count() == 0 and simhash.keep_one_per_component(empty(spark)).count() == 0
 
 
+def test_rows_without_an_id_stay(spark):
+    item = "the quick brown fox jumps over the lazy dog near the old river bank today"
+    ts = [(None, "one text of a row without an id"), (None, "and quite another text of such a row"), (None, "one text of a row without an id"), (None, f"so {item}"), (5, f"so {item} yes"), (5, "the same id but clean")]
+    d = spark.createDataFrame(ts, "doc_id long, text string")
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    clean = [(r.doc_id, r.text) for r in decontam.keep_uncontaminated(d, bench).collect()]
+    assert Counter(clean) == Counter(ts[:3] + ts[5:])
+    kept = [(r.doc_id, r.text) for r in simhash.keep_one_per_component(d.where("doc_id is null")).collect()]
+    assert Counter(kept) == Counter([ts[0], ts[1], ts[3]])
+
+
 def test_gray_rank(spark):
     ranks = [r[0] for r in spark.range(16).select(simhash.gray_rank(F.col("id"))).collect()]
     line = sorted(range(16), key=lambda i: ranks[i])
