@@ -30,6 +30,7 @@ from pairforge.session import ship_package, staged
 SEED = 42
 ALL_PAIRS_UP_TO = 16  # longer lists give a spanning forest
 LEVELS = (0, 16, 32, 48, 64)
+PARITY = 2048  # bits that screen pairs of shingle sets before the sets meet
 
 
 def simhash64(text: bytes, k: int = 3, distinct: bool = False) -> int:
@@ -306,9 +307,27 @@ def _prefix(s: np.ndarray, often: np.ndarray, least: float) -> np.ndarray:
 
 
 def _list_shingles(k: int):
+    """node, n, q (parity of the shingles that fall on each of PARITY places, as bits), s."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in sliced(batches):
+            sets = [_shingles(t.lower().split(), k) for t in utf8(b)]
+            q = [np.packbits(np.bincount((s % np.uint64(PARITY)).astype(np.int64), minlength=PARITY) & 1).tobytes() for s in sets]
+            cols = [b.column(0), pa.array([len(s) for s in sets], pa.int32()), pa.array(q, pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())]
+            yield pa.RecordBatch.from_arrays(cols, ["node", "n", "q", "s"])
+
+    return run
+
+
+def _may_be_similar(least: float):
+    """Drops pairs whose parities differ in more places than sets of the similarity can differ in shingles."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in sliced(batches):
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([_shingles(t.lower().split(), k).tobytes() for t in utf8(b)], pa.binary())], ["node", "s"])
+            x, y = (np.frombuffer(b"".join(b.column(c).to_pylist()), np.uint64).reshape(b.num_rows, -1) for c in (3, 5))
+            sizes = b.column(2).to_numpy() + b.column(4).to_numpy()
+            keep = pa.array(np.bitwise_count(x ^ y).sum(1, dtype=np.int64) <= (1 - least) / (1 + least) * sizes + 1e-6)
+            yield pa.RecordBatch.from_arrays([b.column(0).filter(keep), b.column(1).filter(keep)], ["a", "b"])
 
     return run
 
@@ -401,9 +420,14 @@ def near_copies(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> D
     least_row = prints.select("doc_id", "k", node).join(used, "node").groupBy("node").agg(F.min(F.struct("doc_id", "k")).alias("r"))
     least_row = staged(least_row.select("node", F.col("r.doc_id").alias("_d"), F.col("r.k").alias("_k")), "used")
     text = keyed.join(least_row.hint("shuffle_hash"), (F.col("k") == F.col("_k")) & F.col("doc_id").eqNullSafe(F.col("_d"))).select("node", "text")
-    sets = staged(text.mapInArrow(_list_shingles(shingle), "node binary, s binary"), "shingles").dropDuplicates(["node"])
+    sets = staged(text.mapInArrow(_list_shingles(shingle), "node binary, n int, q binary, s binary"), "shingles")
+    screens, sets = sets.select("node", "n", "q").dropDuplicates(["node"]), sets.select("node", "s").dropDuplicates(["node"])
 
     def checked(pairs: DataFrame) -> DataFrame:
+        for v in "ab":
+            pairs = pairs.join(screens.withColumnsRenamed({"node": v, "n": f"{v}_n", "q": f"{v}_q"}), v)
+        pairs = pairs.select("a", "b", "a_n", "a_q", "b_n", "b_q").mapInArrow(_may_be_similar(similarity), "a binary, b binary")
+        pairs = staged(pairs, "close")
         both = pairs.join(sets.withColumnsRenamed({"node": "a", "s": "a_s"}), "a").join(sets.withColumnsRenamed({"node": "b", "s": "b_s"}), "b")
         return staged(both.select("a", "b", "a_s", "b_s").mapInArrow(_check_similarity(similarity), "a binary, b binary"), "edges")
 
