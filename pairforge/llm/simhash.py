@@ -5,10 +5,10 @@ fingerprints within the radius agree on at least `match` of them; each distinct
 under every choice of that many blocks. The list of one choice and value is sorted by Gray rank; equal
 leading bits then lie together, and each run is one node of a tree whose masked pattern is stored once.
 The self-join walks pairs of nodes from the top, adds up differing bits, and drops a pair of nodes with
-all below it once they exceed the radius. A long list is searched breadth first from one fingerprint to
-those not yet reached, which gives a spanning forest: as many edges as fingerprints at most, and the
-same components as all pairs. Lists that would be longer still are split by further blocks of which one
-must agree, so no task holds an unbounded list and no component loses a link.
+all below it once they exceed the radius. In a long list it also drops nodes whose fingerprints are joined
+already, which gives a spanning forest: fewer edges than fingerprints, and the same components as all
+pairs. Lists that would be longer still are split by parts of their free bits of which one must agree,
+again and again, so no task holds an unbounded list and no component loses a link.
 """
 
 from __future__ import annotations
@@ -23,14 +23,15 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairforge.llm.textio import documents, sliced, utf8
+from pairforge.llm.textio import documents, fresh, sliced, utf8
 from pairforge.operators.components import connected_components
-from pairforge.session import ship_package, staged
+from pairforge.session import drop_staged, release, ship_package, staged
 
 SEED = 42
 ALL_PAIRS_UP_TO = 16  # longer lists give a spanning forest
 LEVELS = (0, 16, 32, 48, 64)
-PARITY = 2048  # bits that screen pairs of shingle sets before the sets meet
+MAX_PLACES = 2048  # of the sketches that screen pairs before their shingle sets meet
+BROADCAST_ROWS = 100_000  # keys of texts to be read again, some 60 bytes each; more of them meet the texts in a shuffle
 
 
 def simhash64(text: bytes, k: int = 3, distinct: bool = False) -> int:
@@ -91,114 +92,192 @@ def cut_bits(parts: int) -> list[tuple[int, int]]:
 
 
 class Cover:
-    """Blocks and choices of blocks for a radius: any two fingerprints within it agree on `match` blocks."""
+    """Lists of fingerprints for a radius. Any two within it agree on some choice of `match` blocks.
+
+    A list's tag holds its choice and the parts it was split by: the bits that no list of the tag has
+    fixed yet are cut into radius + 1 parts, of which any two within the radius agree on one.
+    """
 
     def __init__(self, radius: int):
         self.radius = radius
         self.match = 2 if radius <= 2 else 3
         self.blocks = cut_bits(radius + self.match)
         self.choices = list(combinations(range(len(self.blocks)), self.match))
-        self.subs = cut_bits(radius + 1)  # at least one of these agrees
-
-    def values(self, fp: np.ndarray, which: list[tuple[int, int]]) -> np.ndarray:
-        return np.stack([(fp >> np.uint64(s)) & np.uint64((1 << w) - 1) for s, w in which])
-
-    def keys(self, fp: np.ndarray) -> np.ndarray:
-        """choices x fingerprints: the choice's number above the 48 bits of its block values."""
-        v = self.values(fp, self.blocks)
-        out = np.empty((len(self.choices), len(fp)), np.uint64)
-        for c, blocks in enumerate(self.choices):
-            k = np.zeros(len(fp), np.uint64)
-            for b in blocks:
-                k = k << np.uint64(self.blocks[b][1]) | v[b]
-            out[c] = k | np.uint64(c << 48)
-        return out
+        self._masks: dict[int, np.uint64] = {}
+
+    def path(self, tag: int) -> list[int]:
+        """Numbers of the parts that a tag was split by."""
+        out, rest = [], tag & 0xFFFFFFFF
+        while rest > 1:
+            rest, q = divmod(rest, self.radius + 1)
+            out.append(q)
+        return out[::-1]
+
+    def child(self, tag: int, part: int) -> int:
+        return tag >> 32 << 32 | (tag & 0xFFFFFFFF) * (self.radius + 1) + part
+
+    def tags(self) -> list[int]:
+        return [c << 32 | 1 for c in range(len(self.choices))]
+
+    def mask(self, tag: int) -> np.uint64:
+        """The bits that a list of the tag agrees on."""
+        if tag not in self._masks:
+            at = tag >> 32 << 32 | 1
+            m = np.uint64(sum(((1 << w) - 1) << s for s, w in (self.blocks[b] for b in self.choices[tag >> 32])))
+            for q in self.path(tag):
+                m |= self.parts(at, m)[q]
+                at = self.child(at, q)
+            self._masks[tag] = m
+        return self._masks[tag]
+
+    def parts(self, tag: int, mask: np.uint64 | None = None) -> list[np.uint64]:
+        """The parts that lists of the tag can be split by; none once too few bits are left."""
+        fixed = int(self.mask(tag) if mask is None else mask)
+        free = [i for i in range(63, -1, -1) if not fixed >> i & 1]
+        if len(free) <= self.radius:
+            return []
+        edges = [round(len(free) * i / (self.radius + 1)) for i in range(self.radius + 2)]
+        return [np.uint64(sum(1 << i for i in free[a:b])) for a, b in zip(edges, edges[1:])]
 
     def first_choice(self, x: np.ndarray) -> np.ndarray:
         """The number of the first choice of agreeing blocks, for differences x."""
-        eq = self.values(x, self.blocks) == 0
+        eq = np.stack([x & np.uint64(((1 << w) - 1) << s) for s, w in self.blocks]) == 0
         took = eq & (np.cumsum(eq, 0) <= self.match)
         bits, back = np.unique((took * (1 << np.arange(len(self.blocks)))[:, None]).sum(0), return_inverse=True)
         by_mask = {sum(1 << b for b in blocks): c for c, blocks in enumerate(self.choices)}
         return np.array([by_mask.get(int(m), -1) for m in bits], np.int64)[back]
 
+    def owned(self, tag: np.ndarray, x: np.ndarray) -> np.ndarray:
+        """Whether lists of the tags report pairs of differences x: each pair's first choice does, and its first agreeing part of each split."""
+        out = self.first_choice(x) == tag >> 32
+        for t in np.unique(tag).tolist():
+            mine, at = np.flatnonzero((tag == t) & out), t >> 32 << 32 | 1
+            for q in self.path(t):
+                for p in self.parts(at)[:q]:
+                    mine = mine[(x[mine] & p) != 0]
+                at = self.child(at, q)
+            out[tag == t] = False
+            out[mine] = True
+        return out
 
-def tree_pairs(group: np.ndarray, fp: np.ndarray, radius: int, chunk: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs i < j of equal group within the radius. Rows must lie sorted by group, then by Gray rank.
 
-    A node is a run of equal group and leading bits (0, 16, 32, 48 or 64 of them).
+class Tree:
+    """Fingerprints sorted by group, then Gray rank, as a hierarchy of patterns.
+
+    A node is a run of equal group and leading bits (0, 16, 32, 48 or 64 of them); its pattern is stored once.
     """
-    n = len(group)
-    none = np.empty(0, np.int64)
-    if n < 2:
-        return none, none
-    new_group = np.r_[True, group[1:] != group[:-1]]
-    starts, pats = [], []
-    for bits in LEVELS:
-        p = fp >> np.uint64(64 - bits) if bits else np.zeros(n, np.uint64)
-        first = np.flatnonzero(new_group | np.r_[True, p[1:] != p[:-1]])
-        starts.append(first)
-        pats.append(p[first])
-    last = len(LEVELS) - 1
-    below = [np.searchsorted(starts[lv + 1], np.r_[starts[lv], n]) for lv in range(last)]
-    roots = np.arange(len(starts[0]))
-    todo, out_a, out_b = [(0, roots, roots)], [none], [none]
-    while todo:
-        lv, a, b = todo.pop()
-        if lv == last:
-            keep = a < b
-            out_a.append(starts[last][a[keep]])
-            out_b.append(starts[last][b[keep]])
-            continue
-        na, nb = below[lv][a + 1] - below[lv][a], below[lv][b + 1] - below[lv][b]
-        size = na * nb
-        if len(a) > 1 and size.sum() > chunk:
-            h = len(a) // 2
-            todo += [(lv, a[:h], b[:h]), (lv, a[h:], b[h:])]
-            continue
-        at = np.repeat(np.arange(len(a)), size)
-        k = np.arange(len(at)) - np.repeat(np.cumsum(size) - size, size)
-        ca, cb = below[lv][a][at] + k // nb[at], below[lv][b][at] + k % nb[at]
-        keep = (ca <= cb) & (np.bitwise_count(pats[lv + 1][ca] ^ pats[lv + 1][cb]) <= radius)
-        if keep.any():
-            todo.append((lv + 1, ca[keep], cb[keep]))
-    return np.concatenate(out_a), np.concatenate(out_b)
+
+    def __init__(self, group: np.ndarray, fp: np.ndarray):
+        new_group = np.r_[True, group[1:] != group[:-1]]
+        self.starts, self.pats = [], []
+        for bits in LEVELS:
+            p = fp >> np.uint64(64 - bits) if bits else np.zeros(len(fp), np.uint64)
+            first = np.flatnonzero(new_group | np.r_[True, p[1:] != p[:-1]])
+            self.starts.append(first)
+            self.pats.append(p[first])
+        self.below = [np.searchsorted(self.starts[lv + 1], np.r_[self.starts[lv], len(fp)]) for lv in range(len(LEVELS) - 1)]
+
+    def walk(self, radius: int, chunk: int, drop=None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Pairs of rows i < j of one group within the radius, some at a time. Pairs of nodes go, with all below,
+        once their patterns differ in more bits, or if drop(level, a, b) says so."""
+        roots = np.arange(len(self.starts[0]))
+        last, todo = len(LEVELS) - 1, [(0, roots, roots)]
+        while todo:
+            lv, a, b = todo.pop()
+            if drop is not None and len(a):
+                keep = ~drop(lv, a, b)
+                a, b = a[keep], b[keep]
+            if lv == last:
+                keep = a < b
+                if keep.any():
+                    yield self.starts[last][a[keep]], self.starts[last][b[keep]]
+                continue
+            na, nb = self.below[lv][a + 1] - self.below[lv][a], self.below[lv][b + 1] - self.below[lv][b]
+            size = na * nb
+            if len(a) > 1 and size.sum() > chunk:
+                h = len(a) // 2
+                todo += [(lv, a[h:], b[h:]), (lv, a[:h], b[:h])]
+                continue
+            at = np.repeat(np.arange(len(a)), size)
+            k = np.arange(len(at)) - np.repeat(np.cumsum(size) - size, size)
+            ca, cb = self.below[lv][a][at] + k // nb[at], self.below[lv][b][at] + k % nb[at]
+            keep = (ca <= cb) & (np.bitwise_count(self.pats[lv + 1][ca] ^ self.pats[lv + 1][cb]) <= radius)
+            if keep.any():
+                todo.append((lv + 1, ca[keep], cb[keep]))
 
 
-def forest(fp: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Edges of a spanning forest of the graph of fingerprints within the radius, by index."""
-    left = np.arange(len(fp))
-    a, b = [], []
-    while len(left):
-        queue, left = [int(left[0])], left[1:]
-        while queue and len(left):
-            at = queue.pop()
-            near = np.bitwise_count(fp[left] ^ fp[at]) <= radius
-            if near.any():
-                got = left[near]
-                a.append(np.full(len(got), at))
-                b.append(got)
-                queue += got.tolist()
-                left = left[~near]
-    return (np.concatenate(a), np.concatenate(b)) if a else (np.empty(0, np.int64), np.empty(0, np.int64))
+def tree_pairs(group: np.ndarray, fp: np.ndarray, radius: int, chunk: int = 1 << 20) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs i < j of equal group within the radius. Rows must lie sorted by group, then by Gray rank."""
+    found = list(Tree(group, fp).walk(radius, chunk)) if len(group) > 1 else []
+    a, b = zip(*found) if found else ((), ())
+    return np.concatenate([np.empty(0, np.int64), *a]), np.concatenate([np.empty(0, np.int64), *b])
+
+
+def _unite(root: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Labels after joining a[i] with b[i], and those of the pairs that joined two components."""
+    used_a, used_b = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+    while True:
+        apart = root[a] != root[b]
+        if not apart.any():
+            return root, np.concatenate(used_a), np.concatenate(used_b)
+        a, b = a[apart], b[apart]
+        high, first = np.unique(np.maximum(root[a], root[b]), return_index=True)
+        up = np.arange(len(root))
+        up[high] = np.minimum(root[a], root[b])[first]
+        used_a.append(a[first])
+        used_b.append(b[first])
+        while (up[up] != up).any():
+            up = up[up]
+        root = up[root]
+
+
+def forest(fp: np.ndarray, radius: int, chunk: int = 1 << 16) -> tuple[np.ndarray, np.ndarray]:
+    """Edges (by index) of a spanning forest of the graph of fingerprints within the radius, sorted by Gray rank.
+
+    Neighbours on the Gray curve are joined first. The walk over the tree then also drops pairs of nodes
+    all of whose fingerprints are joined already, so a dense list costs little more than its length.
+    """
+    root = np.arange(len(fp))
+    out_a, out_b = [], []
+
+    def join(a: np.ndarray, b: np.ndarray) -> None:
+        nonlocal root
+        root, x, y = _unite(root, a, b)
+        out_a.append(x)
+        out_b.append(y)
+
+    for step in (1, 2, 3, 4):
+        at = np.flatnonzero(np.bitwise_count(fp[step:] ^ fp[: len(fp) - step]) <= radius) if len(fp) > step else np.empty(0, np.int64)
+        join(at, at + step)
+    tree = Tree(np.zeros(len(fp), np.int64), fp)
+    spans: list = []
+
+    def measure() -> None:
+        spans[:] = [(np.minimum.reduceat(root, s), np.maximum.reduceat(root, s)) for s in tree.starts]
+
+    def drop(lv: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        low, high = spans[lv]
+        return (low[a] == high[a]) & (low[b] == high[b]) & (low[a] == low[b])
+
+    measure()
+    for a, b in tree.walk(radius, chunk, drop):
+        join(a, b)
+        measure()
+    return np.concatenate(out_a), np.concatenate(out_b)
 
 
 def _search(cover: Cover, all_pairs: bool):
-    """Sorted (key, sub, fp) -> edges (a, b)."""
+    """Sorted (tag, v, fp) -> edges (a, b)."""
 
-    def solve(key, sub, fp):
-        start = np.flatnonzero(np.r_[True, (key[1:] != key[:-1]) | (sub[1:] != sub[:-1])])
-        size = np.diff(np.r_[start, len(key)])
+    def solve(tag, v, fp):
+        start = np.flatnonzero(np.r_[True, (tag[1:] != tag[:-1]) | (v[1:] != v[:-1])])
+        size = np.diff(np.r_[start, len(tag)])
         group = np.repeat(np.arange(len(start)), size)
         few = np.ones(len(start), bool) if all_pairs else size <= ALL_PAIRS_UP_TO
         at = np.flatnonzero((few & (size > 1))[group])
         i, j = tree_pairs(group[at], fp[at], cover.radius)
         i, j = at[i], at[j]
-        x = fp[i] ^ fp[j]
-        keep = np.ones(len(i), bool)
-        if len(i):  # each is reported under its first choice, and first sub-block, only
-            least = np.argmax(cover.values(x, cover.subs) == 0, axis=0)
-            keep = (cover.first_choice(x) == key[i] >> 48) & ((sub[i] < 0) | (sub[i] >> 32 == least))
+        keep = cover.owned(tag[i], fp[i] ^ fp[j]) if len(i) else np.empty(0, bool)
         a, b = [fp[i[keep]]], [fp[j[keep]]]
         for g in np.flatnonzero(~few):
             part = fp[start[g] : start[g] + size[g]]
@@ -230,38 +309,66 @@ def _search(cover: Cover, all_pairs: bool):
     return run
 
 
-def near_links(fps: DataFrame, radius: int = 2, group_limit: int = 20_000, all_pairs: bool = False) -> DataFrame:
-    """fps(fp), distinct -> (a, b): links between different fingerprints within the radius.
-
-    With all_pairs every such pair comes exactly once; without it, pairs enough for the same components.
-    Lists likely longer than group_limit (judged from one fingerprint in 64; only the layout depends on it) are split.
-    """
-    cover = Cover(radius)
+def _listing(cover: Cover):
+    """fp -> tag, v, fp, g: the lists of each fingerprint, and its Gray rank."""
 
-    def listing(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tags = cover.tags()
+        masks = np.array([cover.mask(t) for t in tags])
         for b in batches:
             fp = b.column(0).to_numpy().view(np.uint64)
             for lo in range(0, len(fp), 2048):
                 x = fp[lo : lo + 2048]
-                k = cover.keys(x)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(k.ravel().view(np.int64)), pa.array(np.tile(x, len(k)).view(np.int64)), pa.array(np.tile(_gray_rank(x), len(k)).view(np.int64))], ["key", "fp", "g"]
-                )
+                cols = [np.repeat(tags, len(x)), (x[None, :] & masks[:, None]).ravel().view(np.int64), np.tile(x, len(tags)).view(np.int64), np.tile(_gray_rank(x), len(tags)).view(np.int64)]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], ["tag", "v", "fp", "g"])
+
+    return run
+
 
-    def listed(df: DataFrame) -> DataFrame:
-        return df.select("fp").mapInArrow(listing, "key long, fp long, g long")
+def _splitting(cover: Cover):
+    """tag, v, fp, g, hot -> the same; rows of hot lists move to the lists of each part."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for lo in range(0, b.num_rows, 4096):
+                c = [b.column(i).slice(lo, 4096).to_numpy(zero_copy_only=False) for i in range(5)]
+                hot = c[4].astype(bool)
+                out = [[x[~hot]] for x in c[:4]]
+                for t in np.unique(c[0][hot]).tolist():
+                    mine = [x[hot & (c[0] == t)] for x in c[:4]]
+                    for q, m in enumerate(cover.parts(t)):
+                        out[0].append(np.full(len(mine[0]), cover.child(t, q)))
+                        out[1].append((mine[2].view(np.uint64) & (m | cover.mask(t))).view(np.int64))
+                        out[2].append(mine[2])
+                        out[3].append(mine[3])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in out], ["tag", "v", "fp", "g"])
+
+    return run
+
+
+def near_links(fps: DataFrame, radius: int = 2, group_limit: int = 20_000, all_pairs: bool = False) -> DataFrame:
+    """fps(fp), distinct -> (a, b): links between different fingerprints within the radius.
+
+    With all_pairs every such pair comes exactly once; without it, pairs enough for the same components.
+    Lists likely longer than group_limit are split by parts of their free bits, again and again: each split
+    fixes at least one free bit in radius + 1, so few splits bound every list. Which lists are long is judged from one
+    fingerprint in 64; only the layout depends on it.
+    """
+    cover = Cover(radius)
+    lists = "tag long, v long, fp long, g long"
     share = 64 if group_limit >= 640 else 1
-    sample = fps.where(F.pmod(F.xxhash64("fp"), F.lit(share)) == 0)
-    hot = staged(listed(sample).groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") * share > group_limit).select("key", F.lit(True).alias("hot")), "hot")
-    live = listed(fps)
-    if hot.take(1):
-        parts = F.array(*[F.shiftrightunsigned("fp", s).bitwiseAND(F.lit((1 << w) - 1)).bitwiseOR(F.lit(q << 32)) for q, (s, w) in enumerate(cover.subs)])
-        live = live.join(hot, "key", "left").select("key", "fp", "g", F.explode(F.when(F.col("hot"), parts).otherwise(F.array(F.lit(-1).cast("long")))).alias("sub"))
-    else:
-        live = live.withColumn("sub", F.lit(-1).cast("long"))
-    dealt = live.select("key", "sub", "fp", "g").repartition("key", "sub").sortWithinPartitions("key", "sub", "g")
-    return dealt.select("key", "sub", "fp").mapInArrow(_search(cover, all_pairs), "a long, b long")
+    sample = fps.select("fp").where(F.pmod(F.xxhash64("fp"), F.lit(share)) == 0).mapInArrow(_listing(cover), lists)
+    live = fps.select("fp").mapInArrow(_listing(cover), lists)
+    while True:
+        hot = sample.groupBy("tag", "v").agg(F.count("*").alias("n")).where(F.col("n") * share > group_limit)
+        hot = staged(hot.select("tag", "v", F.lit(True).alias("hot")), "hot")
+        tags = [r["tag"] for r in hot.select("tag").distinct().collect()]  # at most as many as there are ways to split
+        if not any(cover.parts(t) for t in tags):
+            break
+        hot = hot.where(F.col("tag").isin([t for t in tags if cover.parts(t)]))
+        sample, live = (x.join(hot, ["tag", "v"], "left").select("tag", "v", "fp", "g", F.coalesce("hot", F.lit(False)).alias("hot")).mapInArrow(_splitting(cover), lists) for x in (sample, live))
+    dealt = live.repartition("tag", "v").sortWithinPartitions("tag", "v", "g")
+    return dealt.select("tag", "v", "fp").mapInArrow(_search(cover, all_pairs), "a long, b long")
 
 
 def simhash_components(docs: DataFrame, k: int = 3, radius: int = 2, group_limit: int = 20_000) -> DataFrame:
@@ -306,27 +413,46 @@ def _prefix(s: np.ndarray, often: np.ndarray, least: float) -> np.ndarray:
     return s[: len(s) - math.ceil(least * len(s) - 1e-9) + 1]
 
 
+def _majority(h: np.ndarray) -> int:
+    """Majority bits over 64-bit hashes; none: 0."""
+    ones = np.zeros(64, np.int64)
+    for i in range(0, len(h), 1 << 16):
+        ones += np.unpackbits(h[i : i + (1 << 16)].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+    return int(np.packbits(2 * ones > len(h), bitorder="little").view(np.int64)[0])
+
+
+def _sketch(s: np.ndarray) -> bytes:
+    """How many shingles of a set fall on each of some places (255: or more); twice to four times as many places as an eighth of the set."""
+    places = min(MAX_PLACES, max(256, 1 << (len(s) // 8).bit_length()))
+    return np.minimum(np.bincount((s & np.uint64(places - 1)).astype(np.int64), minlength=places), 255).astype(np.uint8).tobytes()
+
+
+def _apart(x: bytes, y: bytes) -> int:
+    """A lower bound on the shingles that only one of two sketched sets has."""
+    a, b = np.frombuffer(x, np.uint8), np.frombuffer(y, np.uint8)
+    if a.max() == 255 or b.max() == 255:
+        return 0
+    places = min(len(a), len(b))
+    return int(np.abs(a.reshape(-1, places).sum(0, dtype=np.int64) - b.reshape(-1, places).sum(0, dtype=np.int64)).sum())
+
+
 def _list_shingles(k: int):
-    """node, n, q (parity of the shingles that fall on each of PARITY places, as bits), s."""
+    """node, text -> node, s (shingles)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in sliced(batches):
-            sets = [_shingles(t.lower().split(), k) for t in utf8(b)]
-            q = [np.packbits(np.bincount((s % np.uint64(PARITY)).astype(np.int64), minlength=PARITY) & 1).tobytes() for s in sets]
-            cols = [b.column(0), pa.array([len(s) for s in sets], pa.int32()), pa.array(q, pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())]
-            yield pa.RecordBatch.from_arrays(cols, ["node", "n", "q", "s"])
+        for b in sliced(batches, 64):
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([_shingles(t.lower().split(), k).tobytes() for t in utf8(b)], pa.binary())], ["node", "s"])
 
     return run
 
 
 def _may_be_similar(least: float):
-    """Drops pairs whose parities differ in more places than sets of the similarity can differ in shingles."""
+    """Drops pairs whose sketches are farther apart than sets of the similarity can be."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in sliced(batches):
-            x, y = (np.frombuffer(b"".join(b.column(c).to_pylist()), np.uint64).reshape(b.num_rows, -1) for c in (3, 5))
-            sizes = b.column(2).to_numpy() + b.column(4).to_numpy()
-            keep = pa.array(np.bitwise_count(x ^ y).sum(1, dtype=np.int64) <= (1 - least) / (1 + least) * sizes + 1e-6)
+            _, _, n, x, m, y = (c.to_pylist() for c in b.columns)
+            keep = pa.array([_apart(p, q) <= (1 - least) / (1 + least) * (i + j) + 1e-6 for i, p, j, q in zip(n, x, m, y)], pa.bool_())
             yield pa.RecordBatch.from_arrays([b.column(0).filter(keep), b.column(1).filter(keep)], ["a", "b"])
 
     return run
@@ -346,36 +472,37 @@ def _often_seen(keyed: DataFrame, k: int, share: int = 64, at_least: int = 4, mo
 
 
 def _text_prints(keyed: DataFrame, k: int, often: np.ndarray, least: float) -> DataFrame:
-    """doc_id, k, h1, h2 (128 bits of the words), n (distinct shingles), p (prefix), one row per row."""
+    """doc_id, k, node (128 bits of the words), fp (SimHash of the distinct shingles), n (their number), q (their sketch), p (prefix), one row per row."""
     kind = keyed.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in sliced(batches):
-            h, n, p = [], [], []
+            node, fp, n, q, p = [], [], [], [], []
             for t in utf8(b):
                 words = t.lower().split()
                 flat, s = b" ".join(words), _shingles(words, k)
-                h.append((xxhash.xxh64_intdigest(flat, 1), xxhash.xxh64_intdigest(flat, 2)))
+                node.append(xxhash.xxh3_128_digest(flat))
+                fp.append(_majority(s))
                 n.append(len(s))
+                q.append(_sketch(s))
                 p.append(_prefix(s, often, least).view(np.int64))
-            h = np.array(h, np.uint64).view(np.int64).reshape(-1, 2)
             ends = np.cumsum([0, *map(len, p)]).astype(np.int32)
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(p) if p else np.empty(0, np.int64)))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(h[:, 0]), pa.array(h[:, 1]), pa.array(n, pa.int32()), lists], ["doc_id", "k", "h1", "h2", "n", "p"])
+            cols = [b.column(0), b.column(1), pa.array(node, pa.binary()), pa.array(fp, pa.int64()), pa.array(n, pa.int32()), pa.array(q, pa.binary()), lists]
+            yield pa.RecordBatch.from_arrays(cols, ["doc_id", "k", "node", "fp", "n", "q", "p"])
 
-    return keyed.mapInArrow(run, f"doc_id {kind}, k long, h1 long, h2 long, n int, p array<long>")
+    return keyed.mapInArrow(run, f"doc_id {kind}, k long, node binary, fp long, n int, q binary, p array<long>")
 
 
 def _check_similarity(least: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in sliced(batches):
+        for b in sliced(batches, 64):
             keep = []
             for x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist()):
                 x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
                 both = len(np.intersect1d(x, y, assume_unique=True))
-                whole = len(x) + len(y) - both
-                keep.append(both >= least * whole)
-            yield pa.RecordBatch.from_arrays([b.column(0).filter(pa.array(keep, pa.bool_())), b.column(1).filter(pa.array(keep, pa.bool_()))], ["a", "b"])
+                keep.append(both >= least * (len(x) + len(y) - both))
+            yield pa.RecordBatch.from_arrays([b.column(i).filter(pa.array(keep, pa.bool_())) for i in (0, 1)], ["a", "b"])
 
     return run
 
@@ -394,72 +521,97 @@ def _text_key() -> Column:
     return F.xxhash64(F.coalesce("text", F.lit("")))
 
 
-def near_copies(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+def _alike(pairs: DataFrame, nodes: DataFrame, keyed: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """The pairs (a, b) of texts that reach the similarity, checked on whole texts, written."""
+    for v in "ab":
+        pairs = pairs.join(nodes.select(F.col("node").alias(v), F.col("n").alias(f"{v}_n"), F.col("q").alias(f"{v}_q")), v)
+    sized = pairs.where(F.least("a_n", "b_n") >= similarity * F.greatest("a_n", "b_n") - 1e-6)
+    close = staged(sized.select("a", "b", "a_n", "a_q", "b_n", "b_q").mapInArrow(_may_be_similar(similarity), "a binary, b binary"), "close")
+    used = close.select(F.col("a").alias("node")).union(close.select("b")).distinct()
+    rows = staged(nodes.join(used, "node", "left_semi").select("node", F.col("r.doc_id").alias("_d"), F.col("r.k").alias("_k")), "used")
+    rows_hint = F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows.hint("shuffle_hash")
+    text = keyed.join(rows_hint, (F.col("k") == F.col("_k")) & F.col("doc_id").eqNullSafe(F.col("_d"))).select("node", "text")
+    sets = staged(text.mapInArrow(_list_shingles(shingle), "node binary, s binary").dropDuplicates(["node"]), "shingles")
+    both = close.join(sets.withColumnsRenamed({"node": "a", "s": "a_s"}), "a").join(sets.withColumnsRenamed({"node": "b", "s": "b_s"}), "b")
+    edges = staged(both.select("a", "b", "a_s", "b_s").mapInArrow(_check_similarity(similarity), "a binary, b binary"), "edges")
+    for t in (close, rows, sets):
+        drop_staged(t)
+    release(keyed.sparkSession)
+    return edges
+
+
+def near_copies(docs: DataFrame, shingle: int = 5, similarity: float = 0.8, radius: int = 3) -> DataFrame:
     """doc_id, k (64 bits of the text), component_id: documents linked by near copies, one row per input row.
 
     Two texts are near copies if their sets of word shingles have a Jaccard similarity of at least
-    `similarity`; components are those of all such pairs. Each text is listed under a prefix of its set,
-    of which similar sets share one, so no pair is missed. Short lists meet in all pairs, longer ones first
-    at the member that most long lists share; then all their pairs that checked links have not joined yet.
-    Texts of the same words in the same order are always linked.
+    `similarity`; components are those of all such pairs. Most are found by SimHash: texts whose fingerprints
+    over these shingles lie within `radius`, by the Gray-order index. Fingerprints alone miss copies that
+    differ by a block, so each text is also listed under a prefix of its set, of which similar sets share
+    one: no pair is missed. Short lists meet in all pairs, longer ones first at the member that most long lists
+    share; then their pairs that checked links have not joined yet. Links count only once checked on whole
+    texts. Texts of the same words in the same order are always linked.
     """
     ship_package(docs.sparkSession)
     keyed = docs.select("doc_id", _text_key().alias("k"), "text")
     prints = staged(_text_prints(keyed, shingle, _often_seen(keyed, shingle), similarity), "prints")
-    rows = prints.select("h1", "h2", "n", F.posexplode("p").alias("i", "g"))
-    shared = rows.groupBy("g").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo <> hi").select("g")
-    node = F.unhex(F.concat(*[F.lpad(F.hex(h), 16, "0") for h in ("h1", "h2")])).alias("node")
-    rows = staged(rows.join(staged(shared, "shared"), "g", "left_semi").groupBy("g", "h1", "h2").agg(F.min("n").alias("n"), F.min("i").alias("i")).select("g", node, "n", "i"), "rows")
-    lists = staged(rows.join(rows.groupBy("g").agg(F.count("*").alias("c")), "g"), "lists")
+    nodes = staged(prints.groupBy("node").agg(F.min(F.struct("doc_id", "k")).alias("r"), F.min("doc_id").alias("least"), F.max("fp").alias("fp"), F.max("n").alias("n"), F.max("q").alias("q")), "nodes")
+
+    heads = staged(nodes.groupBy("fp").agg(F.min("node").alias("head")), "heads")
+    links = near_links(heads.select("fp"), radius)
+    by_print = nodes.join(heads, "fp").where("node <> head").select(F.col("head").alias("a"), F.col("node").alias("b"))
+    for v in "ab":
+        links = links.join(heads.select(F.col("fp").alias(v), F.col("head").alias(f"{v}_node")), v)
+    by_print = by_print.unionByName(links.select(F.least("a_node", "b_node").alias("a"), F.greatest("a_node", "b_node").alias("b")))
+
+    tag = F.xxhash64("node")  # tells whether a shingle has two texts; the rows themselves carry the node
+    rows = prints.select("node", "n", F.posexplode("p").alias("i", "g"))
+    shared = staged(rows.select("g", tag.alias("t")).groupBy("g").agg(F.min("t").alias("lo"), F.max("t").alias("hi")).where("lo <> hi").select("g"), "shared")
+    rows = staged(rows.join(shared, "g", "left_semi").groupBy("g", "node").agg(F.min("n").alias("n"), F.min("i").alias("i")), "rows")
+    release(docs.sparkSession)
+    lists = staged(rows.join(staged(rows.groupBy("g").agg(F.count("*").alias("c")), "sizes"), "g"), "lists")
+    drop_staged(rows)
     few, many = lists.where(F.col("c") <= ALL_PAIRS_UP_TO), lists.where(F.col("c") > ALL_PAIRS_UP_TO)
-    lead = many.join(many.groupBy("node").agg(F.sum("c").alias("w")), "node").groupBy("g").agg(F.max(F.struct("w", "node", "n")).alias("m"))
-    star = many.join(lead, "g").where("node <> m.node").where(F.least("n", "m.n") >= similarity * F.greatest("n", "m.n") - 1e-6)
-    pairs = staged(_list_pairs(few, similarity).unionByName(star.select(F.least("node", "m.node").alias("a"), F.greatest("node", "m.node").alias("b"))).distinct(), "pairs")
-
-    used = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).union(many.select("node")).distinct()
-    least_row = prints.select("doc_id", "k", node).join(used, "node").groupBy("node").agg(F.min(F.struct("doc_id", "k")).alias("r"))
-    least_row = staged(least_row.select("node", F.col("r.doc_id").alias("_d"), F.col("r.k").alias("_k")), "used")
-    text = keyed.join(least_row.hint("shuffle_hash"), (F.col("k") == F.col("_k")) & F.col("doc_id").eqNullSafe(F.col("_d"))).select("node", "text")
-    sets = staged(text.mapInArrow(_list_shingles(shingle), "node binary, n int, q binary, s binary"), "shingles")
-    screens, sets = sets.select("node", "n", "q").dropDuplicates(["node"]), sets.select("node", "s").dropDuplicates(["node"])
-
-    def checked(pairs: DataFrame) -> DataFrame:
-        for v in "ab":
-            pairs = pairs.join(screens.withColumnsRenamed({"node": v, "n": f"{v}_n", "q": f"{v}_q"}), v)
-        pairs = pairs.select("a", "b", "a_n", "a_q", "b_n", "b_q").mapInArrow(_may_be_similar(similarity), "a binary, b binary")
-        pairs = staged(pairs, "close")
-        both = pairs.join(sets.withColumnsRenamed({"node": "a", "s": "a_s"}), "a").join(sets.withColumnsRenamed({"node": "b", "s": "b_s"}), "b")
-        return staged(both.select("a", "b", "a_s", "b_s").mapInArrow(_check_similarity(similarity), "a binary, b binary"), "edges")
-
-    edges = checked(pairs)
+    lead = many.join(staged(many.groupBy("node").agg(F.sum("c").alias("w")), "weights"), "node").groupBy("g").agg(F.max(F.struct("w", "node", "n")).alias("m"))
+    star = many.join(staged(lead, "lead"), "g").where("node <> m.node").where(F.least("n", "m.n") >= similarity * F.greatest("n", "m.n") - 1e-6)
+    star = star.select(F.least("node", "m.node").alias("a"), F.greatest("node", "m.node").alias("b"))
+    pairs = staged(_list_pairs(few, similarity).unionByName(star).unionByName(by_print).distinct(), "pairs")
+
+    edges = _alike(pairs, nodes, keyed, shingle, similarity)
+    drop_staged(pairs)
     comp = connected_components(edges)
     rest = many.join(comp, "node", "left").withColumn("root", F.coalesce("root", "node"))
     apart = rest.groupBy("g").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("g")
     rest = staged(rest.join(apart, "g", "left_semi"), "rest")
+    drop_staged(lists)
     if rest.take(1):
-        more = checked(staged(_list_pairs(rest, similarity, "root"), "pairs"))
+        pairs = staged(_list_pairs(rest, similarity, "root"), "pairs")
+        more = _alike(pairs, nodes, keyed, shingle, similarity)
+        drop_staged(pairs)
         if more.take(1):
             comp = connected_components(edges.unionByName(more))
-    nodes = prints.groupBy("h1", "h2").agg(F.min("doc_id").alias("least")).select("h1", "h2", node, "least")
-    rooted = nodes.join(comp, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    label = rooted.select("h1", "h2", "root").join(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "root")
-    return prints.select("doc_id", "k", "h1", "h2").join(label, ["h1", "h2"]).select("doc_id", "k", "component_id")
+    rooted = nodes.select("node", "least").join(comp, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    label = rooted.select("node", "root").join(staged(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "roots"), "root")
+    return prints.select("doc_id", "k", "node").join(label, "node").select("doc_id", "k", "component_id")
 
 
 def keep_one_per_component(docs: DataFrame, components: DataFrame | None = None) -> DataFrame:
-    """The documents whose id is the least of their component (near_copies by default), whole; of rows that repeat that id one stays.
+    """The documents whose id is the least of their component (near_copies by default), whole; of rows that repeat that id the one of least text hash stays.
 
     Rows without an id stay unless their component has one; of those with the same text one stays.
     """
     comp = near_copies(docs) if components is None else components
     by_text = "k" in comp.columns
-    kept = comp.where("doc_id = component_id or component_id is null").select(F.col("doc_id").alias("_keep"), *[F.col("k").alias("_k")] * by_text)
-    on = F.col("doc_id").eqNullSafe(F.col("_keep"))
-    out = docs.join(staged(kept.distinct(), "keep").hint("shuffle_hash"), on & (_text_key() == F.col("_k")) if by_text else on, "left_semi")
+    keep, key = fresh(docs, "keep"), fresh(docs, "key")
+    kept = comp.where("doc_id = component_id or component_id is null").select(F.col("doc_id").alias(keep), *[F.col("k").alias(key)] * by_text)
+    on = F.col("doc_id").eqNullSafe(F.col(keep))
+    out = docs.join(staged(kept.distinct(), "keep").hint("shuffle_hash"), on & (_text_key() == F.col(key)) if by_text else on, "left_semi")
     twice = docs.groupBy("doc_id").count().where("count > 1")
     if not twice.take(1):
         return out
-    return out.withColumn("_t", F.when(F.col("doc_id").isNull(), _text_key())).dropDuplicates(["doc_id", "_t"]).drop("_t")
+    out = out.withColumn(key, _text_key())
+    first = staged(out.where("doc_id is not null").groupBy("doc_id").agg(F.min(key).alias(key)).select(F.col("doc_id").alias(keep), F.col(key).alias(keep + "_")), "first")
+    out = out.join(first, (F.col("doc_id") == F.col(keep)) & (F.col(key) > F.col(keep + "_")), "left_anti")
+    return out.dropDuplicates(["doc_id", key]).drop(key)
 
 
 def op10_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
