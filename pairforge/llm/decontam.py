@@ -4,8 +4,8 @@ Words outside the benchmark cannot take part in a match, so texts become arrays
 ids (0 for others), read once and stored. Over passages of these a one-pass randomised SVD of the
 TF-IDF matrix A is taken: tasks add up A'(A R) for a fixed random R, and the driver factors that
 (words x rank) product. Windows of each document and benchmark items are compared by cosine in the
-whitened latent space; a window is a sum of word vectors, so all windows of a text come from one
-running sum. Places where enough word n-grams of an item stand close together are candidates as well,
+whitened latent space; a window is the sum of its halves, and those of longer windows are sums of shorter
+ones. Places where enough word n-grams of an item stand close together are candidates as well,
 so a verbatim copy is found whatever surrounds it. Candidates are verified by longest common subsequence of words, and borderline ones
 must also hold the item's answer, its closing words.
 
@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairforge.llm.textio import documents, table
+from pairforge.llm.textio import documents, fresh, table
 from pairforge.session import ship_package, staged
 
 _WORD_BYTES = bytes(i if i > 127 or chr(i).isalnum() else 32 for i in range(256))
@@ -37,7 +37,8 @@ GRAM_SHARE = 0.2  # of the item's grams that such a place holds at least
 SURE, LIKELY, ANSWER = 0.8, 0.6, 0.75
 ANSWER_WORDS = 8
 BLOCK = 5_000
-BATCH_WORDS = 1 << 15
+BATCH_WORDS = 1 << 14
+SLOTS = 256  # marks of the words that stand in a window; a power of two
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -136,6 +137,9 @@ class Index:
     def __post_init__(self):
         self.live = self.word_vec.any(1)
         self.times = [Counter(x.tolist()) for x in self.items]
+        self.length = np.array([len(x) for x in self.items])
+        self.slot = (np.arange(len(self.live), dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - SLOTS.bit_length() + 1)).astype(np.int64)
+        self.weight = np.array([np.bincount(self.slot[x], minlength=SLOTS) for x in self.items], np.float32)
         self.grams = [g for n in range(1, GRAM + 1) if (g := Grams.of(self.items, n, len(self.live)))]
 
 
@@ -154,49 +158,32 @@ def _encoded(docs: DataFrame, vocab: dict[bytes, int]) -> DataFrame:
     return src.mapInArrow(run, f"doc_id {kind}, ids binary")
 
 
-def _passages(raw: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """Word ids inside the vocabulary, and the passage of each (numbered within the text)."""
-    ids = np.frombuffer(raw, "<i4")
-    at = np.flatnonzero(ids)
-    return ids[at], at // PASSAGE
-
-
-def _batched(b: pa.RecordBatch, limit: int = 1 << 15) -> Iterator[tuple[np.ndarray, np.ndarray, int]]:
-    """(word, passage, passages) over several texts at a time."""
-    words, where, base, held = [], [], 0, 0
+def _batched(b: pa.RecordBatch, limit: int = BATCH_WORDS) -> Iterator[np.ndarray]:
+    """Word ids of several texts at a time, as passages x PASSAGE; each text is padded with 0 to whole passages (one at least)."""
+    rows, held = [], 0
     for raw in b.column(0).to_pylist():
-        w, p = _passages(raw)
-        n = len(raw) // 4 // PASSAGE + 1
-        words.append(w)
-        where.append(p + base)
-        base += n
-        held += len(w)
+        ids = np.frombuffer(raw, "<i4")
+        rows.append(ids)
+        rows.append(np.zeros(-len(ids) % PASSAGE if len(ids) else PASSAGE, "<i4"))
+        held += len(ids)
         if held >= limit:
-            yield np.concatenate(words), np.concatenate(where), base
-            words, where, base, held = [], [], 0, 0
-    if base:
-        yield np.concatenate(words), np.concatenate(where), base
-
-
-def _run_sums(x: np.ndarray, first: np.ndarray) -> np.ndarray:
-    """Sums of runs of rows, given where each run begins."""
-    total = np.zeros((len(x) + 1, x.shape[1]), x.dtype)
-    np.cumsum(x, axis=0, out=total[1:])
-    ends = total[np.r_[first[1:], len(x)]]
-    ends[1:] -= total[first[1:]]
-    return ends
+            yield np.concatenate(rows).reshape(-1, PASSAGE)
+            rows, held = [], 0
+    if rows:
+        yield np.concatenate(rows).reshape(-1, PASSAGE)
 
 
 def _passage_counts(encoded: DataFrame, size: int) -> tuple[np.ndarray, int]:
     """Passages that hold each word, and passages in all."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        df = np.zeros(size, np.int64)
+        df, total = np.zeros(size, np.int64), 0
         for b in batches:
-            for w, p, n in _batched(b):
-                key = np.sort(p * size + w)
-                df += np.bincount(key[np.r_[True, key[1:] != key[:-1]]] % size, minlength=size) if len(key) else 0
-                df[0] += n
+            for w in _batched(b):
+                w = np.sort(w, axis=1)
+                df += np.bincount(w[:, 1:][w[:, 1:] != w[:, :-1]], minlength=size) + np.bincount(w[:, 0], minlength=size)
+                total += len(w)
+        df[0] = total
         at = np.flatnonzero(df)
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(df[at])], ["w", "n"])
 
@@ -218,19 +205,18 @@ def _latent_words(encoded: DataFrame, idf: np.ndarray, rank: int, seed: int = 8)
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out = np.zeros((size, rank))
         for b in batches:
-            for w, p, n in _batched(b):
-                kept = idf[w] > 0
-                w, p = w[kept], p[kept]
-                if not len(w):
-                    continue
-                first = np.flatnonzero(np.r_[True, p[1:] != p[:-1]])
-                y = _run_sums(weighted[w], first)
-                y /= np.bincount(p, idf[w] ** 2, n)[p[first]].astype(np.float32)[:, None]  # passages of unit length
-                order = np.argsort(w, kind="stable")
-                ws = w[order]
-                head = np.flatnonzero(np.r_[True, ws[1:] != ws[:-1]])
-                line = np.repeat(np.arange(len(first)), np.diff(np.r_[first, len(p)]))
-                out[ws[head]] += _run_sums(y[line[order]], head)
+            for w in _batched(b):
+                norm = (idf[w] ** 2).sum(1)
+                w, norm = w[norm > 0], norm[norm > 0].astype(np.float32)
+                y = np.take(weighted, w.ravel(), axis=0).reshape(-1, PASSAGE, rank).sum(1)
+                y /= norm[:, None]  # passages of unit length
+                at = np.flatnonzero(w)
+                ws = w.ravel()[at]
+                order = np.argsort(ws, kind="stable")
+                ws = ws[order]
+                head = np.flatnonzero(np.r_[True, ws[1:] != ws[:-1]][: len(ws)])
+                if len(head):
+                    out[ws[head]] += np.add.reduceat(y[at[order] // PASSAGE], head, axis=0)
         at = np.flatnonzero(out.any(1))
         yield pa.RecordBatch.from_arrays([pa.array(at), pa.array((out[at] * idf[at, None]).tolist(), pa.list_(pa.float64()))], ["w", "v"])
 
@@ -261,23 +247,45 @@ def build_index(encoded: DataFrame, items: list[tuple[object, list[bytes]]], voc
     return Index([i for i, _ in items], ids, vec, (iv / np.maximum(norm, 1e-12)[:, None]).astype(np.float32), cosine)
 
 
+def _halves(x: np.ndarray, first: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """Sums of neighbouring rows, two by two within each run (first row, rows)."""
+    per = (many + 1) // 2
+    of = np.repeat(np.arange(len(many)), per)
+    j = np.arange(len(of)) - np.repeat(np.cumsum(per) - per, per)
+    at = first[of] + 2 * j
+    out = x[at]
+    pair = 2 * j + 1 < many[of]
+    out[pair] += x[at[pair] + 1]
+    return out
+
+
+def _may_hold(index: Index, marks: np.ndarray, at: np.ndarray, item: np.ndarray, low: np.ndarray, high: np.ndarray) -> np.ndarray:
+    """Which windows (the halves at, at + 1 and one on either side, inside low..high) may hold enough words of the items, by the marks of their words."""
+    keep = np.zeros(len(at), bool)
+    for lo in range(0, len(at), 4096):
+        s = slice(lo, lo + 4096)
+        seen = marks[np.maximum(at[s] - 1, low[s])] | marks[at[s]] | marks[np.minimum(at[s] + 1, high[s])] | marks[np.minimum(at[s] + 2, high[s])]
+        keep[s] = np.einsum("ij,ij->i", seen.astype(np.float32), index.weight[item[s]]) >= LIKELY * index.length[item[s]] - 1e-6
+    return keep
+
+
 def _search(texts: list[np.ndarray], index: Index, classes: list[tuple[int, np.ndarray]]) -> dict[tuple[int, int], tuple[float, float, bool, int]]:
     """(text, item) -> best common share, cosine, answer found, first word of the window."""
     best: dict[tuple[int, int], tuple[float, float, bool, int]] = {}
     sizes = np.array([len(t) for t in texts], np.int64)
     ends = np.cumsum(sizes)
     ids = np.concatenate(texts) if texts else np.empty(0, np.int32)
-    at = np.flatnonzero(index.live[ids])
-    run = np.zeros((len(at) + 1, index.word_vec.shape[1]), np.float32)
-    np.cumsum(index.word_vec[ids[at]], axis=0, out=run[1:])
 
-    def verify(d: int, k: int, text: list[int], words: set[int], cos: float, first: int) -> None:
+    def verify(d: int, k: int, text: list[int], words: set[int], cos: float | None, first: int, near: slice) -> None:
         item, times = index.items[k], index.times[k]
         if sum([times[t] for t in times.keys() & words]) < LIKELY * len(item):
             return
         share = lcs(item, text) / len(item)
         if share < LIKELY:
             return
+        if cos is None:
+            v = index.word_vec[ids[near]].sum(0)
+            cos = float(v @ index.item_vec[k] / max(float(np.linalg.norm(v)), 1e-12))
         answer = item[-ANSWER_WORDS:]
         got = (share, cos, bool(lcs(answer, text) >= ANSWER * len(answer)), first)
         if (d, k) not in best or got > best[d, k]:
@@ -294,32 +302,44 @@ def _search(texts: list[np.ndarray], index: Index, classes: list[tuple[int, np.n
             begin = int(ends[d] - sizes[d])
             first = max(begin, p - n // 4)
             text = ids[first : min(int(ends[d]), p + n + n // 2)].tolist()
-            i, j = np.searchsorted(at, (p, min(int(ends[d]), p + n)))
-            v = run[j] - run[i]
-            verify(d, k, text, set(text), float(v @ index.item_vec[k] / max(float(np.linalg.norm(v)), 1e-12)), first - begin)
+            verify(d, k, text, set(text), None, first - begin, slice(p, min(int(ends[d]), p + n)))
+
+    # sums of half a window, from the beginning of each text on, so that they don't depend on the texts around
+    half, many = FIRST_SCALE // 2, -(-sizes // (FIRST_SCALE // 2))
+    first = np.cumsum(many) - many
+    padded = np.zeros((int(many.sum()), half), np.int64)
+    padded.ravel()[np.repeat(first * half - (ends - sizes), sizes) + np.arange(len(ids))] = ids
+    part = np.concatenate([index.word_vec[:0], *(np.take(index.word_vec, x.ravel(), axis=0).reshape(len(x), half, -1).sum(1) for x in (padded[i : i + BATCH_WORDS // half] for i in range(0, len(padded), BATCH_WORDS // half)))])
+    live = index.live[padded].sum(1)
+    marks = np.zeros((len(padded), SLOTS), bool)
+    marks[np.repeat(np.arange(len(padded)), half), index.slot[padded].ravel()] = True
     for w, which in classes:
-        step = max(1, w // 2)
-        per = np.maximum(1, -(-sizes // step))
-        of = np.repeat(np.arange(len(texts)), per)
-        lo = (ends - sizes)[of] + (np.arange(len(of)) - np.repeat(np.cumsum(per) - per, per)) * step
-        hi = np.minimum(lo + w, ends[of])
-        i, j = np.searchsorted(at, lo), np.searchsorted(at, hi)
-        full = np.flatnonzero(j - i >= 2)
-        v = run[j[full]] - run[i[full]]
+        while half < w // 2:
+            part, live, marks = _halves(part, first, many), _halves(live, first, many), _halves(marks, first, many)
+            many = (many + 1) // 2
+            first, half = np.cumsum(many) - many, 2 * half
+        of = np.repeat(np.arange(len(texts)), many)
+        inner = np.r_[of[1:] == of[:-1], False] if len(of) else np.empty(0, bool)
+        v, alive = part.copy(), live.copy()
+        v[:-1][inner[:-1]] += part[1:][inner[:-1]]
+        alive[:-1][inner[:-1]] += live[1:][inner[:-1]]
+        full = np.flatnonzero(alive >= 2)
+        v = v[full]
         norm = np.sqrt(np.einsum("ij,ij->i", v, v))
         cos = v @ index.item_vec[which].T
         x, y = np.nonzero((cos > 0) & (cos >= index.cosine * norm[:, None]))
+        keep = _may_hold(index, marks, full[x], which[y], first[of[full[x]]], (first + many - 1)[of[full[x]]])
         seen = -1
-        for a, b in zip(x.tolist(), y.tolist()):
+        for a, b in zip(x[keep].tolist(), y[keep].tolist()):
             if a != seen:
                 seen, d = a, int(of[full[a]])
                 begin = int(ends[d] - sizes[d])
-                first = max(begin, int(lo[full[a]]) - w // 2)
-                text = ids[first : min(int(ends[d]), int(hi[full[a]]) + w // 2)].tolist()
+                at = begin + (int(full[a]) - int(first[d])) * half
+                text = ids[max(begin, at - half) : min(int(ends[d]), at + w + half)].tolist()
                 words = set(text)
             k = int(which[b])
             if (d, k) not in best or best[d, k][0] < 1:
-                verify(d, k, text, words, float(cos[a, b] / norm[a]), first - begin)
+                verify(d, k, text, words, float(cos[a, b] / norm[a]), max(begin, at - half) - begin, slice(0))
     return best
 
 
@@ -382,7 +402,8 @@ def op8_latent_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def keep_uncontaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of docs, whole, that match no benchmark item. Rows of one id, or of none, are told apart by their text."""
+    d, k = fresh(docs, "bad_id"), fresh(docs, "bad_key")
     key = F.xxhash64(F.coalesce("text", F.lit("")))
     leaks = find_leaks(docs.select(F.struct("doc_id", key.alias("k")).alias("doc_id"), "text"), benchmark)
-    bad = staged(leaks.select(F.col("doc_id.doc_id").alias("_bad"), F.col("doc_id.k").alias("_k")).distinct(), "leaks")
-    return docs.join(bad.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_bad")) & (key == F.col("_k")), "left_anti")
+    bad = staged(leaks.select(F.col("doc_id.doc_id").alias(d), F.col("doc_id.k").alias(k)).distinct(), "leaks")
+    return docs.join(bad.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col(d)) & (key == F.col(k)), "left_anti")
