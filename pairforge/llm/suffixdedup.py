@@ -8,13 +8,17 @@ them. What is left meets by seed, in bounded batches: over the concatenated cont
 transform is built, and intervals of suffixes are expanded backward, breadth first. The first pattern
 length at which an interval ends at a place is the common prefix there; lengths come in increasing
 order, so the expansion stops at `length`, and places not reached by then have at least that much in
-common. A seed with very many different contexts takes another exact way, counting windows by hash.
+common.
+
+A seed with very many different contexts is split by more context bytes: windows whose seed stands at an
+offset in some range share all but a few of their bytes, and only those that agree on these meet. The
+range is halved until the lists fit a batch; at a range of one offset a list holds equal windows only.
+Texts go by 128 bits of their bytes, so rows of one text are alike whatever their ids.
 """
 
 from __future__ import annotations
 
 import hashlib
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,7 +33,7 @@ from pairforge.session import drop_staged, release, ship_package, staged
 LENGTH = 200
 SEED = 64  # a power of two
 BATCH = 1 << 18
-HOT = 4096
+HOT = 1024  # contexts of a seed, about a batch of them
 SLICE = 1 << 22  # windows of one text taken at a time
 _U = np.uint64
 LOW = _U(0xFFFFFF)
@@ -154,21 +158,19 @@ def _list_contexts(length: int, k: int):
         for b in batches:
             texts = utf8(b)
             for lo in range(0, len(texts), 1024):
-                rows, tags, seeds, firsts, counts, names = [], [], [], [], [], []
+                rows, seeds, firsts, counts, names = [], [], [], [], []
                 for i, t in enumerate(texts[lo : lo + 1024], lo):
                     s, a, n = contexts_of(t, length, k)
                     if len(s):
                         rows.append(np.full(len(s), i))
-                        tags.append(np.full(len(s), zlib.crc32(t)))
                         seeds.append(s)
                         firsts.append(a)
                         counts.append(n)
                         names.append(np.array([xxhash.xxh3_64_intdigest(t[x : x + m + length - 1]) for x, m in zip(a.tolist(), n.tolist())], _U))
                 if rows:
-                    c = [np.concatenate(x) for x in (rows, tags, seeds, names, firsts, counts)]
-                    yield pa.RecordBatch.from_arrays(
-                        [b.column(0).take(pa.array(c[0])), pa.array(c[1]), pa.array(c[2].view(np.int64)), pa.array(c[3].view(np.int64)), pa.array(c[4]), pa.array(c[5].astype(np.int32))], ["doc_id", "tag", "seed", "ctx", "first", "n"]
-                    )
+                    at, *c = [np.concatenate(x) for x in (rows, seeds, names, firsts, counts)]
+                    of = [b.column(b.schema.get_field_index(x)).take(pa.array(at)) for x in ("doc_id", "h1", "h2")]
+                    yield pa.RecordBatch.from_arrays([*of, pa.array(c[0].view(np.int64)), pa.array(c[1].view(np.int64)), pa.array(c[2]), pa.array(c[3].astype(np.int32))], ["doc_id", "h1", "h2", "seed", "ctx", "first", "n"])
 
     return run
 
@@ -225,62 +227,101 @@ def _expand(length: int, batch: int):
     return run
 
 
-def _windows(length: int):
+_PART = "seed long, ctx long, shift int, low int, high int, pos int, key long, name long, data binary"
+
+
+def _halve(length: int, k: int):
+    """Contexts (columns of _PART, low..high the offsets of the seed that their windows may have) -> those of either half of the offsets, keyed by the bytes that all such windows share."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for seed, ctx, d in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
-                h = [xxhash.xxh3_128_digest(d[i : i + length]) for i in range(len(d) - length + 1)]
-                yield pa.RecordBatch.from_arrays([pa.array([seed] * len(h), pa.int64()), pa.array([ctx] * len(h), pa.int64()), pa.array(range(len(h)), pa.int32()), pa.array(h, pa.binary())], ["seed", "ctx", "i", "w"])
+        for b in sliced(batches):
+            out = []
+            for seed, ctx, shift, low, high, pos, _, _, d in zip(*(c.to_pylist() for c in b.columns)):
+                if pos < 0:  # the seed of the last window, the first of its hash there
+                    least = len(d) - length
+                    pos = least + int(np.flatnonzero(seed_hashes(np.frombuffer(d, np.uint8)[least:], k) == _U(seed & 0xFFFFFFFFFFFFFFFF))[0])
+                mid = (low + high) // 2
+                for x, y in ((low, mid), (mid, high)):
+                    i, j = max(0, pos - y + 1), min(len(d) - length, pos - x)
+                    if i <= j:
+                        part = d[i : j + length]
+                        key = xxhash.xxh3_64_intdigest(d[pos - x : pos - y + 1 + length], x << 16 | y)
+                        out.append((seed, ctx, shift + i, x, y, pos - i, key, xxhash.xxh3_64_intdigest(part), part))
+            c = list(zip(*out)) or [()] * 9
+            long = [pa.array(np.array(x, _U).view(np.int64) if j > 1 else x, pa.int64()) for j, x in enumerate((c[0], c[1], c[6], c[7]))]
+            ints = [pa.array(x, pa.int32()) for x in c[2:6]]
+            yield pa.RecordBatch.from_arrays([*long[:2], *ints, *long[2:], pa.array(c[8], pa.binary())], [x.split()[0] for x in _PART.split(", ")])
 
     return run
 
 
-def _count_windows(contexts: DataFrame, length: int) -> DataFrame:
-    """The other way for hot seeds: (seed, ctx, runs) by counting windows of different contexts."""
-    each = contexts.select("seed", "ctx", "data").mapInArrow(_windows(length), "seed long, ctx long, i int, w binary")
-    again = each.groupBy("seed", "w").agg(F.count("*").alias("c")).where("c > 1")
-    hit = each.join(again, ["seed", "w"], "left_semi")
-    return hit.groupBy("seed", "ctx").agg(F.array_sort(F.collect_list(F.struct(F.col("i").alias("a"), (F.col("i") + 1).alias("b")))).alias("runs"))
+def _found_in_hot(contexts: DataFrame, length: int, k: int, hot: int, batch: int) -> DataFrame:
+    """Runs of repeated windows of distinct contexts(seed, ctx, data) of hot seeds; several rows a context may come."""
+    none = F.lit(0)
+    rest = contexts.select("seed", "ctx", none.alias("shift"), none.alias("low"), F.lit(length - k + 1).alias("high"), F.lit(-1).alias("pos"), F.lit(0).cast("long").alias("key"), F.lit(0).cast("long").alias("name"), "data")
+    out = None
+    while True:
+        parts = staged(rest.mapInArrow(_halve(length, k), _PART), "parts")
+        names = staged(parts.groupBy("key", "name").agg(F.count("*").alias("c")), "names")
+        lists = staged(names.groupBy("key").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1").select("key", "m"), "lists")
+        n = F.octet_length("data") - (length - 1)
+        whole = parts.join(names.where("c > 1").select("key", "name"), ["key", "name"], "left_semi")
+        got = whole.select("seed", "ctx", F.array(F.struct(F.col("shift").alias("a"), (F.col("shift") + n).cast("int").alias("b"))).alias("runs"))
+        once = parts.join(lists, "key").dropDuplicates(["key", "name"])
+        cool = once.where(F.col("m") <= hot).select("key", "name", "data").repartition("key").sortWithinPartitions("key")
+        runs = cool.mapInArrow(_expand(length, batch), _FOUND.replace("seed", "key").replace("ctx", "name")).where("size(runs) > 0")
+        moved = F.transform("runs", lambda r: F.struct((r["a"] + F.col("shift")).alias("a"), (r["b"] + F.col("shift")).alias("b")))
+        got = got.unionByName(parts.join(names.where("c = 1").select("key", "name"), ["key", "name"], "left_semi").join(runs, ["key", "name"]).select("seed", "ctx", moved.alias("runs")))
+        got = staged(got, "found")
+        out = got if out is None else out.unionByName(got)
+        if not lists.where(F.col("m") > hot).take(1):
+            return out
+        rest = once.where(F.col("m") > hot).select(*[x.split()[0] for x in _PART.split(", ")])
+
+
+def _text_key() -> list:
+    """128 bits that stand for a text."""
+    return [F.xxhash64("text").alias("h1"), F.xxhash64(F.lit(7), "text").alias("h2")]
 
 
 def repeated_spans(docs: DataFrame, length: int = LENGTH, seed: int = SEED, hot: int = HOT, batch: int = BATCH) -> DataFrame:
-    """doc_id, tag (crc32 of the text), spans: byte ranges covered by strings of `length` bytes that start elsewhere too.
+    """doc_id, h1, h2 (128 bits of the text), spans: byte ranges covered by strings of `length` bytes that start elsewhere too.
 
-    One row per text with such a range. Ranges may overlap and come unordered.
+    One row per id and text with such a range. Ranges may overlap and come unordered.
     """
     spark = docs.sparkSession
     ship_package(spark)
-    src = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
+    src = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).select("doc_id", "text", *_text_key())
     kind = src.schema["doc_id"].dataType.simpleString()
-    schema = f"doc_id {kind}, tag long, seed long, ctx long, first long, n int"
-    listed = staged(src.mapInArrow(_list_contexts(length, seed), schema), "seeds")
+    schema = f"doc_id {kind}, h1 long, h2 long, seed long, ctx long, first long, n int"
+    listed = staged(src.select("text", "doc_id", "h1", "h2").mapInArrow(_list_contexts(length, seed), schema), "seeds")
     twice = staged(listed.groupBy("seed").agg(F.count("*").alias("c")).where("c > 1").select("seed"), "twice")  # written, so that a hot seed's join can be split
     met = staged(listed.join(twice.hint("shuffle_hash"), "seed", "left_semi"), "met")
     drop_staged(listed)
     release(spark)
 
-    groups = staged(met.groupBy("seed", "ctx").agg(F.count("*").alias("c"), F.min(F.struct("doc_id", "tag", "first", "n")).alias("at")), "groups")
+    groups = staged(met.groupBy("seed", "ctx").agg(F.count("*").alias("c"), F.min(F.struct("h1", "h2", "doc_id", "first", "n")).alias("at")), "groups")
     open_seeds = staged(groups.groupBy("seed").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1").select("seed", (F.col("m") > hot).alias("hot")), "open")
-    wants = groups.join(open_seeds, "seed").groupBy(F.col("at.doc_id").alias("_d"), F.col("at.tag").alias("_t")).agg(F.collect_list(F.struct("seed", "ctx", "hot", "at.first", "at.n")).alias("wants"))
-    tagged = src.withColumn("tag", F.crc32("text"))
-    held = tagged.join(wants.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("tag") == F.col("_t")))
+    wants = groups.join(open_seeds, "seed").groupBy(F.col("at.doc_id").alias("_d"), F.col("at.h1").alias("_h1"), F.col("at.h2").alias("_h2")).agg(F.collect_list(F.struct("seed", "ctx", "hot", "at.first", "at.n")).alias("wants"))
+    held = src.join(wants.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("h1") == F.col("_h1")) & (F.col("h2") == F.col("_h2")))
     cut = held.select("text", "wants").mapInArrow(_cut_contexts(length), "seed long, ctx long, hot boolean, data binary")
     contexts = staged(cut, "contexts", ["hot"])
     release(spark)
 
-    cool = contexts.where("not hot").select("seed", "ctx", "data").dropDuplicates(["seed", "ctx"]).repartition("seed").sortWithinPartitions("seed")
+    once = contexts.dropDuplicates(["seed", "ctx"])
+    cool = once.where("not hot").select("seed", "ctx", "data").repartition("seed").sortWithinPartitions("seed")
     found = cool.mapInArrow(_expand(length, batch), _FOUND)
     if contexts.where("hot").take(1):
-        found = found.unionByName(_count_windows(contexts.where("hot").dropDuplicates(["seed", "ctx"]), length))
+        found = found.unionByName(_found_in_hot(once.where("hot").select("seed", "ctx", "data"), length, seed, hot, batch))
     found = staged(found.where("size(runs) > 0"), "found")
     drop_staged(contexts)
     release(spark)
 
     reach = F.lit(length - 1)
-    whole = met.join(groups.where("c > 1").select("seed", "ctx"), ["seed", "ctx"], "left_semi").select("doc_id", "tag", F.col("first").alias("a"), (F.col("first") + F.col("n") + reach).alias("b"))
-    part = groups.where("c = 1").join(found, ["seed", "ctx"]).select("at.doc_id", "at.tag", "at.first", F.explode("runs").alias("r"))
-    part = part.select("doc_id", "tag", (F.col("first") + F.col("r.a")).alias("a"), (F.col("first") + F.col("r.b") + reach).alias("b"))
-    return whole.unionByName(part).groupBy("doc_id", "tag").agg(F.collect_list(F.struct("a", "b")).alias("spans"))
+    whole = met.join(groups.where("c > 1").select("seed", "ctx"), ["seed", "ctx"], "left_semi").select("doc_id", "h1", "h2", F.col("first").alias("a"), (F.col("first") + F.col("n") + reach).alias("b"))
+    part = groups.where("c = 1").join(found, ["seed", "ctx"]).select("at.doc_id", "at.h1", "at.h2", "at.first", F.explode("runs").alias("r"))
+    part = part.select("doc_id", "h1", "h2", (F.col("first") + F.col("r.a")).alias("a"), (F.col("first") + F.col("r.b") + reach).alias("b"))
+    return whole.unionByName(part).groupBy("doc_id", "h1", "h2").agg(F.collect_set(F.struct("a", "b")).alias("spans"))
 
 
 def _removed(spans: list[dict] | None, n: int) -> list[tuple[int, int]]:
@@ -301,10 +342,10 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, seed: int = SEED, hot:
     repeats, whatever their ids. Other columns are ignored; an empty table gives an empty result.
     """
     spans = repeated_spans(docs, length, seed, hot, batch)
-    src = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("tag", F.crc32("text"))
+    src = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).select("doc_id", "text", *_text_key())
     kind = src.schema["doc_id"].dataType.simpleString()
-    right = spans.select(F.col("doc_id").alias("_d"), F.col("tag").alias("_t"), "spans")
-    both = src.join(right.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("tag") == F.col("_t")), "left").select("doc_id", "text", "spans")
+    right = staged(spans, "spans").withColumnRenamed("doc_id", "_d").hint("shuffle_hash")  # written, so that many rows of one text can be split
+    both = src.join(right, (src.h1 == right.h1) & (src.h2 == right.h2) & F.col("doc_id").eqNullSafe(F.col("_d")), "left").select("doc_id", "text", "spans")
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"] + ["kept"] * with_kept
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
