@@ -6,6 +6,10 @@ model gives every token sequence a probability, with one slot for all unseen tok
 Each Baum-Welch round runs the scaled forward-backward recursion over all training texts in parallel
 tasks; their expected counts are summed by class in Spark, and parameters come from the sums.
 
+The first guess comes from all training texts too: each class sums a random projection of the passages
+it stands in, and clusters of these sums are the states' first classes. So states are parted before the
+first round, and few rounds suffice.
+
 What tasks are sent is bounded: at most max_classes words and max_classes x states numbers, and the
 hashes and counts of at most `max_listed` further tokens. Exact counts of all rarer tokens stay in a
 table and meet the texts in a join.
@@ -32,10 +36,10 @@ from pairforge.session import ship_package, staged
 STATES = 5
 MAX_CLASSES = 1 << 15
 MAX_LISTED = 1 << 20
-ROUNDS = 2
-START_TEXTS, START_TOKENS, START_ROUNDS = 384, 1 << 11, 12  # for the first guess alone
+ROUNDS = 3
+PASSAGE, DIMS = 64, 16  # tokens of a passage and dimensions of its projection, for the first guess alone
 END = b""  # no word is empty, so this stands for the end of a text
-BATCH_TOKENS = 1 << 18
+BATCH_TOKENS = 1 << 20
 
 
 def tokens_of(text: bytes) -> list[bytes]:
@@ -167,27 +171,70 @@ class Hmm:
     emit: np.ndarray
 
 
-def first_guess(vocab: Vocabulary, states: int, seqs: list[np.ndarray] = (), seed: int = 3) -> Hmm:
-    """A starting point: sticky states with perturbed base emissions, then a few rounds on some sequences.
-
-    Random states alone take many rounds over everything to part; here they part on little data first.
-    """
-    rng = np.random.default_rng(seed)
+def first_guess(vocab: Vocabulary, states: int, cluster: np.ndarray | None = None, seed: int = 3) -> Hmm:
+    """A starting point: sticky states that emit the classes of their cluster ten times as often as others (without clusters: perturbed base emissions)."""
     base = vocab.counts + 0.5
     base[0] = vocab.shared_mass
     base /= base.sum()
-    emit = base[:, None] * rng.uniform(0.5, 1.5, (len(base), states))
+    if cluster is None:
+        weight = np.random.default_rng(seed).uniform(0.5, 1.5, (len(base), states))
+    else:
+        weight = np.where(cluster[:, None] == np.arange(states), 1.0, 0.1)
+        weight[0] = 1
+    emit = base[:, None] * weight
     move = np.full((states, states), 0.02 / max(states - 1, 1)) + (0.98 - 0.02 / max(states - 1, 1)) * np.eye(states)
-    model = Hmm(np.full(states, 1 / states), move / move.sum(1, keepdims=True), emit / emit.sum(0))
-    total = sum(len(s) for s in seqs)
-    for _ in range(START_ROUNDS if total and states > 1 else 0):
-        start, moves, counts = np.full(states, 1.0), np.eye(states) * 50 + 1, np.zeros_like(emit)
-        for grid, lengths, _ in _lanes(list(seqs)):
-            got = expected_counts(model, grid, lengths)
-            start, moves, counts = start + got[0], moves + got[1], counts + got[2]
-        counts += base[:, None] * (0.1 * total / states)  # the base fills in for tokens these texts lack
-        model = Hmm(start / start.sum(), moves / moves.sum(1, keepdims=True), counts / counts.sum(0))
-    return model
+    return Hmm(np.full(states, 1 / states), move / move.sum(1, keepdims=True), emit / emit.sum(0))
+
+
+def _class_sums(train: DataFrame, run_sums, width: int, size: int) -> np.ndarray:
+    """Sums over all tasks of what run_sums(sequences) yields as (keys, rows of numbers); at most `size` keys."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, rows = run_sums(batches)
+        yield pa.RecordBatch.from_arrays([pa.array(keys), *(pa.array(rows[:, j].copy()) for j in range(width))], ["key", *(f"v{j}" for j in range(width))])
+
+    sums = train.select("classes").mapInArrow(run, "key long, " + ", ".join(f"v{j} double" for j in range(width)))
+    out = np.zeros((size, width))
+    for r in sums.groupBy("key").agg(*[F.sum(f"v{j}").alias(f"v{j}") for j in range(width)]).collect():  # at most `size` rows
+        out[r[0]] = r[1:]
+    return out
+
+
+def latent_clusters(train: DataFrame, vocab: Vocabulary, states: int, seed: int = 3) -> np.ndarray:
+    """A cluster for each class, from the passages of all training texts that it stands in."""
+    size = len(vocab.counts)
+    probe = np.vstack([np.random.default_rng(seed).standard_normal((size, DIMS)), np.zeros((1, DIMS))]).astype(np.float32)  # the last for padding
+
+    def sums(batches: Iterator[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray]:
+        out = np.zeros((size, DIMS))
+        for seqs, _, _ in _sequences(batches, 0, 1 << 17):
+            ids = np.concatenate([np.r_[s.astype(np.int64), np.full(-len(s) % PASSAGE, size)] for s in seqs]).reshape(-1, PASSAGE)
+            live = ids < size
+            many = live.sum(1)
+            mean = probe.take(ids.ravel(), axis=0).reshape(-1, PASSAGE, DIMS).sum(1) / many[:, None]
+            words, line = ids[live], np.repeat(np.arange(len(ids)), many)
+            for j in range(DIMS):
+                out[:, j] += np.bincount(words, mean[line, j], size)
+        at = np.flatnonzero(out.any(1))
+        return at, out[at]
+
+    n = vocab.counts
+    v = _class_sums(train, sums, DIMS, size) / np.maximum(n, 1)[:, None]
+    if n.sum() == 0:
+        return np.zeros(size, np.int64)
+    v = (v - np.average(v, axis=0, weights=n)) * (n > 0)[:, None]
+    _, axes = np.linalg.eigh((v * n[:, None]).T @ v)
+    v = v @ axes[:, ::-1][:, :states]  # the main directions
+    v /= np.maximum(np.linalg.norm(v, axis=1, keepdims=True), 1e-12)
+    weight = np.sqrt(n)
+    centre = [v[np.argmax(weight)]]
+    while len(centre) < states:
+        centre.append(v[np.argmax(weight * np.min([((v - c) ** 2).sum(1) for c in centre], axis=0))])
+    centre = np.array(centre)
+    for _ in range(30):
+        at = ((v[:, None] - centre) ** 2).sum(2).argmin(1)
+        centre = np.array([np.average(v[at == j], axis=0, weights=weight[at == j]) if weight[at == j].sum() > 0 else centre[j] for j in range(states)])
+    return at
 
 
 def _lanes(seqs: list[np.ndarray], width: int = 2048) -> Iterator[tuple[np.ndarray, np.ndarray, list[int]]]:
@@ -209,33 +256,35 @@ def _alive(lengths: np.ndarray, steps: int) -> np.ndarray:
     return len(lengths) - np.searchsorted(lengths[::-1], np.arange(steps), "right")
 
 
-def forward(model: Hmm, grid: np.ndarray, lengths: np.ndarray, keep: bool = False) -> tuple[np.ndarray, np.ndarray | None, np.ndarray | None]:
-    """Log10 probability of each lane by the scaled forward recursion; with keep, the scaled alphas and scales too."""
+def forward(model: Hmm, grid: np.ndarray, lengths: np.ndarray, keep: bool = False) -> tuple[np.ndarray, np.ndarray | None, np.ndarray | None, np.ndarray | None]:
+    """Log10 probability of each lane by the scaled forward recursion; with keep, in single precision, the scaled
+    alphas (steps x states x lanes), scales and emissions instead."""
     steps, lanes = grid.shape
     alive = _alive(lengths, steps)
-    k = len(model.start)
+    kind = np.float32 if keep else np.float64
+    start, back, emit = (x.astype(kind) for x in (model.start[:, None], model.move.T, np.ascontiguousarray(model.emit.T)))
     total = np.zeros(lanes)
-    alphas = np.zeros((steps, lanes, k), np.float32) if keep else None
-    scales = np.ones((steps, lanes), np.float32) if keep else None
-    a = model.start * model.emit[grid[0]]
+    if keep:
+        alphas, seen = (np.empty((steps, len(start), lanes), kind) for _ in range(2))
+        scales = np.ones((steps, lanes), kind)
     held = np.ones(lanes)
+    a = start
     for t in range(steps):
         m = alive[t]
-        if t:
-            a = a[:m] @ model.move
-            a *= model.emit[grid[t, :m]]
-        s = a.sum(1)
-        a /= s[:, None]
+        e = emit.take(grid[t, :m], axis=1)
+        a = (back @ a[:, :m] if t else start) * e
+        s = a.sum(0)
+        a /= s
         if keep:
-            alphas[t, :m], scales[t, :m] = a, s
+            alphas[t, :, :m], scales[t, :m], seen[t, :, :m] = a, s, e
             continue
         held[:m] *= s
         if t % 16 == 15:  # ahead of underflow
             total += np.log10(held)
             held[:] = 1
-    if not keep:
-        total += np.log10(held)
-    return total, alphas, scales
+    if keep:
+        return total, alphas, scales, seen
+    return total + np.log10(held), None, None, None
 
 
 def expected_counts(model: Hmm, grid: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, float]:
@@ -243,33 +292,34 @@ def expected_counts(model: Hmm, grid: np.ndarray, lengths: np.ndarray) -> tuple[
     steps, lanes = grid.shape
     k = len(model.start)
     alive = _alive(lengths, steps)
-    _, alphas, scales = forward(model, grid, lengths, keep=True)
+    _, alphas, scales, emit = forward(model, grid, lengths, keep=True)
     moves = np.zeros((k, k))
-    beta = np.ones((lanes, k), np.float32)
-    move, emit = model.move.astype(np.float32), model.emit.astype(np.float32)
+    beta = np.ones((k, lanes), np.float32)
+    move = model.move.astype(np.float32)
     for t in range(steps - 1, -1, -1):
         m = alive[t]
         if t + 1 < steps:
             n = alive[t + 1]
-            ahead = emit[grid[t + 1, :n]] * beta[:n] / scales[t + 1, :n, None]
-            moves += alphas[t, :n].T.astype(np.float64) @ ahead
-            beta[:n] = ahead @ move.T
-        alphas[t, :m] *= beta[:m]  # now the posterior of each state
+            ahead = emit[t + 1, :, :n]
+            ahead *= beta[:, :n]
+            ahead /= scales[t + 1, :n]
+            moves += alphas[t, :, :n] @ ahead.T
+            beta[:, :n] = move @ ahead
+        alphas[t, :, :m] *= beta[:, :m]  # now the posterior of each state
     moves *= model.move
     seen = np.arange(steps)[:, None] < lengths[None, :]
     ids = grid[seen]
-    post = alphas[seen]
-    return alphas[0].sum(0), moves, np.stack([np.bincount(ids, post[:, j], len(model.emit)) for j in range(k)], 1), float(np.log10(scales[seen].astype(np.float64)).sum())
+    return alphas[0].sum(1), moves, np.stack([np.bincount(ids, alphas[:, j][seen], len(model.emit)) for j in range(k)], 1), float(np.log10(scales[seen].astype(np.float64)).sum())
 
 
-def _sequences(batches: Iterator[pa.RecordBatch], col: int) -> Iterator[tuple[list[np.ndarray], pa.RecordBatch, int]]:
-    """Class sequences of a batch, some BATCH_TOKENS at a time, with the batch slice they come from."""
+def _sequences(batches: Iterator[pa.RecordBatch], col: int, limit: int = BATCH_TOKENS) -> Iterator[tuple[list[np.ndarray], pa.RecordBatch, int]]:
+    """Class sequences of a batch, some `limit` tokens at a time, with the batch slice they come from."""
     for b in batches:
         raws, lo, held, seqs = b.column(col).to_pylist(), 0, 0, []
         for hi, raw in enumerate(raws, 1):
             seqs.append(np.frombuffer(raw, "<u2"))
             held += len(seqs[-1])
-            if held >= BATCH_TOKENS or hi == len(raws):
+            if held >= limit or hi == len(raws):
                 yield seqs, b.slice(lo, hi - lo), lo
                 lo, held, seqs = hi, 0, []
 
@@ -278,7 +328,7 @@ def baum_welch_round(train: DataFrame, model: Hmm) -> tuple[Hmm, float]:
     """One round over train(classes). Returns the new model and the log10 likelihood of the old one."""
     k, size = len(model.start), len(model.emit)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def sums(batches: Iterator[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray]:
         start, moves, emit, ll = np.zeros(k), np.zeros((k, k)), np.zeros((size, k)), 0.0
         for seqs, _, _ in _sequences(batches, 0):
             for grid, lengths, _ in _lanes(seqs):
@@ -289,14 +339,9 @@ def baum_welch_round(train: DataFrame, model: Hmm) -> tuple[Hmm, float]:
                 ll += got[3]
         at = np.flatnonzero(emit.any(1))
         rows = np.concatenate([emit[at], moves, start[None], np.r_[ll, np.zeros(k - 1)][None]])
-        keys = np.concatenate([at, size + np.arange(k + 2)])
-        yield pa.RecordBatch.from_arrays([pa.array(keys), *(pa.array(rows[:, j].copy()) for j in range(k))], ["key", *(f"v{j}" for j in range(k))])
-
-    sums = train.select("classes").mapInArrow(run, "key long, " + ", ".join(f"v{j} double" for j in range(k)))
-    got = sums.groupBy("key").agg(*[F.sum(f"v{j}").alias(f"v{j}") for j in range(k)]).collect()  # at most a row per class and a few more
-    full = np.zeros((size + k + 2, k))
-    for r in got:
-        full[r[0]] = r[1:]
+        return np.concatenate([at, size + np.arange(k + 2)]), rows
+
+    full = _class_sums(train, sums, k, size + k + 2)
     prior = model.emit * 0.5 * k  # half a token of each class in all, as the base adds
     emit = full[:size] + np.maximum(prior, 1e-9)
     moves = full[size : size + k] + 1.0
@@ -322,16 +367,15 @@ def hmm_scores(docs: DataFrame, train: str | None = None, states: int = STATES,
     """doc_id, train, n_tokens, n_known, train_tokens, base_score, score, one row per input row.
 
     `train` is an SQL predicate on docs for the rows to learn from (all by default; null counts as false).
-    Null and empty texts are one end token. With no training row every token is unseen and both scores
+    Null and empty texts are one end token. A row without an id is not learned from by the query, and counts as held out. With no training row every token is unseen and both scores
     are the uniform one of the smoothed base. Other columns are ignored.
     """
     ship_package(docs.sparkSession)
     docs = docs.select("doc_id", "text", F.coalesce(F.expr(train), F.lit(False)).alias("train") if train else F.lit(True).alias("train"))
     counts = staged(count_tokens(docs.where("train")), "counts")
     vocab = vocabulary(counts, max_classes)
-    texts = staged(encode(docs, vocab), "encoded")
-    some = texts.where("train").orderBy(F.xxhash64("classes"), "rid").select(F.substring("classes", 1, 2 * START_TOKENS).alias("c")).limit(START_TEXTS).collect()  # a bounded start; training covers all
-    model = first_guess(vocab, states, [np.frombuffer(r["c"], "<u2") for r in some])
+    texts = staged(encode(docs, vocab).sortWithinPartitions("n_tokens"), "encoded")  # texts of like length run side by side
+    model = first_guess(vocab, states, latent_clusters(texts.where("train"), vocab, states) if vocab.total else None)
     for _ in range(rounds if vocab.total else 0):
         model, _ = baum_welch_round(texts.where("train"), model)
     log_base = np.log10((vocab.counts + 0.5) / vocab.mass)
