@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pairforge.llm.textio import documents
+from pairforge.llm.textio import documents, fresh
 from pairforge.session import staged
 
 MIN_SITES = 10
@@ -64,15 +64,19 @@ def remove_boilerplate(docs: DataFrame, min_sites: int = MIN_SITES, keep_first:
     hit = at.join(spread.select("h1", "h2", "first"), ["h1", "h2"])
     if keep_first:
         hit = hit.where(~F.struct("doc_id", "k", "pos").eqNullSafe(F.col("first")))
-    gone = hit.groupBy("doc_id", "k").agg(F.collect_set("pos").alias("_gone")).select(F.col("doc_id").alias("_d"), F.col("k").alias("_k"), "_gone")
-    on = F.col("doc_id").eqNullSafe(F.col("_d")) & (_row_key(F.col("text")) == F.col("_k"))
+    d, k, at_gone = fresh(docs, "row_id"), fresh(docs, "row_key"), fresh(docs, "gone")
+    gone = hit.groupBy("doc_id", "k").agg(F.collect_set("pos").alias(at_gone)).select(F.col("doc_id").alias(d), F.col("k").alias(k), at_gone)
+    on = F.col("doc_id").eqNullSafe(F.col(d)) & (_row_key(F.col("text")) == F.col(k))
     lines = _lines(F.col("text"))
-    kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("_gone")), lambda i: F.get(lines, i))
-    names = docs.columns
+    kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col(at_gone)), lambda i: F.get(lines, i))
     out = docs.join(gone.hint("shuffle_hash"), on, "left")
-    out = out.withColumn("n_lines", F.when(F.col("text").isNull(), 0).otherwise(F.size(lines)).cast("long")).withColumn("n_removed", F.coalesce(F.size("_gone"), F.lit(0)).cast("long"))
-    out = out.withColumn("text", F.when(F.col("_gone").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n")))
-    return out.select(*[F.col(c) for c in names if c not in ("n_lines", "n_removed")], "n_lines", "n_removed")
+    counts = {
+        "n_lines": F.when(F.col("text").isNull(), 0).otherwise(F.size(lines)).cast("long"),
+        "n_removed": F.coalesce(F.size(at_gone), F.lit(0)).cast("long"),
+    }
+    text = F.when(F.col(at_gone).isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))
+    names = [c for c in docs.columns if c not in counts]
+    return out.select(*[text.alias(c) if c == "text" else F.col(c) for c in names], *[v.alias(c) for c, v in counts.items()])
 
 
 def op2_site_spread_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
