@@ -2,9 +2,10 @@
 
 All rolling 3-word grams of a text meet the grams of licence templates in one join on their hash and
 words. A hit at text position p and template position q votes for diagonal p - q. Votes are counted
-by diagonal, neighbouring diagonals (small insertions and deletions) are merged, and a merged span is
-accepted if it covers enough of the template within little more than the template's length. A phrase
-stands word for word where one diagonal holds all its grams. DataFrame functions only.
+by diagonal. Each voted diagonal is merged with the neighbours up to BAND above it (insertions and
+deletions), as far as they vote within little more than the template's length from its first vote; the
+span is accepted if that covers enough of the template. So each place is judged by itself, whatever
+repeats beside it. A phrase stands word for word where one diagonal holds all its grams. DataFrame functions only.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ from pyspark.sql import functions as F
 from pairforge.llm.textio import ASCII_LOWER, ASCII_UPPER, ascii_lower, documents
 
 K = 3
-SHIFT = 3  # neighbouring diagonals
+BAND = 12  # neighbouring diagonals
 COVER = 0.7  # of a notice of at least SHORT words; shorter ones differ in a word or two and must be whole
 SHORT = 12
 STRETCH = 1.5
@@ -41,6 +42,17 @@ NOTICES = [
     ("cc-by", "this work is licensed under a creative commons attribution 4 0 international license"),
     ("cc-by-sa", "this work is licensed under a creative commons attribution sharealike 4 0 international license"),
     ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted"),
+    ("mit", "the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software"),
+    ("apache-2", "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind"),
+    ("bsd-3", "neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission"),
+    ("agpl", "under the terms of the gnu affero general public license as published by the free software foundation"),
+    ("zlib", "this software is provided as is without any express or implied warranty in no event will the authors be held liable for any damages arising from the use of this software"),
+    ("boost", "permission is hereby granted free of charge to any person or organization obtaining a copy of the software and accompanying documentation covered by this license"),
+    ("unlicense", "this is free and unencumbered software released into the public domain"),
+    ("cc0", "to the extent possible under law the person who associated cc0 with this work has waived all copyright and related or neighboring rights to this work"),
+    ("epl-2", "this program and the accompanying materials are made available under the terms of the eclipse public license 2 0"),
+    ("ofl", "this font software is licensed under the sil open font license version 1 1"),
+    ("wtfpl", "everyone is permitted to copy and distribute verbatim or modified copies of this license document and changing it is allowed as long as the name is changed"),
 ]
 
 
@@ -77,14 +89,17 @@ def license_spans(docs: DataFrame) -> DataFrame:
         F.collect_set("tpos").alias("at"), F.min("pos").alias("lo"), F.max("pos").alias("hi")
     )
     exact = voted.where("exact and size(at) = grams").select("doc_id", "k", "label", "exact", F.col("diag").alias("start"), F.lit(1.0).alias("cover"))
+    row = ["doc_id", "k", "tmpl", "label", "exact", "grams"]
     by = Window.partitionBy("doc_id", "k", "tmpl").orderBy("diag")
-    near = voted.where("not exact").withColumn("step", F.when(F.col("diag") - F.lag("diag").over(by) <= SHIFT, 0).otherwise(1)).withColumn("run", F.sum("step").over(by))
-    merged = near.groupBy("doc_id", "k", "tmpl", "label", "exact", "grams", "run").agg(
-        F.size(F.array_distinct(F.flatten(F.collect_list("at")))).alias("votes"), F.min("lo").alias("lo"), F.max("hi").alias("hi")
-    )
-    cover = F.col("votes") / F.col("grams")
-    ok = (cover >= F.when(F.col("grams") + K - 1 < SHORT, 1.0).otherwise(COVER)) & (F.col("hi") - F.col("lo") + K <= STRETCH * (F.col("grams") + K - 1))
-    return exact.unionByName(merged.where(ok).select("doc_id", "k", "label", "exact", F.col("lo").alias("start"), cover.alias("cover")))
+    words = F.col("grams") + (K - 1)
+    near = voted.where("not exact").withColumn("band", F.collect_list(F.struct("diag", "at")).over(by.rangeBetween(0, BAND)))
+    last = F.col("lo") + F.floor(STRETCH * words).cast("int") - K  # the last gram may begin there
+    near = near.withColumn("held", F.array_distinct(F.flatten(F.transform("band", lambda d: F.filter(d["at"], lambda t: d["diag"] + t <= last)))))
+    near = near.withColumn("cover", F.size("held") / F.col("grams")).where(F.col("cover") >= F.when(words < SHORT, 1.0).otherwise(COVER))
+    apart = F.when(F.col("diag") - F.lag("diag").over(by) <= BAND, 0).otherwise(1)  # accepted spans of one place are one
+    places = near.select(*row, "diag", "lo", "cover", apart.alias("apart")).withColumn("place", F.sum("apart").over(by))
+    merged = places.groupBy(*row, "place").agg(F.min("lo").alias("start"), F.max("cover").alias("cover"))
+    return exact.unionByName(merged.select("doc_id", "k", "label", "exact", "start", "cover"))
 
 
 def scan_licenses(docs: DataFrame) -> DataFrame:
@@ -131,16 +146,16 @@ WITH tmpl(tmpl, label, exact, grams, tpos, gram) AS (VALUES
 ), voted AS (
   SELECT doc_id, tmpl, label, exact, grams, pos - tpos AS diag, list(DISTINCT tpos) AS at_pos, min(pos) AS lo, max(pos) AS hi
   FROM gram JOIN tmpl USING (gram) GROUP BY ALL
-), stepped AS (
-  SELECT *, CASE WHEN diag - lag(diag) OVER (PARTITION BY doc_id, tmpl ORDER BY diag) <= {SHIFT} THEN 0 ELSE 1 END AS step FROM voted WHERE NOT exact
-), run AS (
-  SELECT *, sum(step) OVER (PARTITION BY doc_id, tmpl ORDER BY diag) AS run FROM stepped
-), merged AS (
-  SELECT doc_id, label, exact, min(lo) AS start, len(list_distinct(flatten(list(at_pos)))) / any_value(grams)::DOUBLE AS cover, max(hi) - min(lo) + {K} AS span, any_value(grams) + {K - 1} AS words
-  FROM run GROUP BY doc_id, tmpl, label, exact, run
+), banded AS (
+  SELECT *, list({{'diag': diag, 'at_pos': at_pos}}) OVER (PARTITION BY doc_id, tmpl ORDER BY diag RANGE BETWEEN CURRENT ROW AND {BAND} FOLLOWING) AS band,
+         lo + floor({STRETCH} * (grams + {K - 1}))::BIGINT - {K} AS last_pos FROM voted WHERE NOT exact
+), covered AS (
+  SELECT doc_id, label, exact, lo AS start, grams + {K - 1} AS words,
+         len(list_distinct(flatten(list_transform(band, lambda d: list_filter(d.at_pos, lambda t: d.diag + t <= last_pos))))) / grams::DOUBLE AS cover
+  FROM banded
 ), span AS (
   SELECT doc_id, label, exact, diag AS start, 1.0::DOUBLE AS cover FROM voted WHERE exact AND len(at_pos) = grams
-  UNION ALL SELECT doc_id, label, exact, start, cover FROM merged WHERE cover >= CASE WHEN words < {SHORT} THEN 1.0 ELSE {COVER} END AND span <= {STRETCH} * words
+  UNION ALL SELECT doc_id, label, exact, start, cover FROM covered WHERE cover >= CASE WHEN words < {SHORT} THEN 1.0 ELSE {COVER} END
 ), by_doc AS (
   SELECT doc_id, count(*) FILTER (WHERE exact) AS n_base, min(start) FILTER (WHERE exact) AS first_word, max(start) FILTER (WHERE exact) AS last_word,
          coalesce(string_agg(DISTINCT label, ',' ORDER BY label) FILTER (WHERE exact), '') AS base_labels, string_agg(DISTINCT label, ',' ORDER BY label) AS labels, max(cover) AS score
