@@ -2,20 +2,19 @@
 
 Byte n-grams (1 to 3) of the lower-cased words (digits and ASCII marks dropped) are hashed into buckets; a text's vector holds
 log-scaled counts times inverse document frequency, of unit length. Each language keeps several
-centroids, found by spherical k-means on at most `max_train` labelled rows (those with the least id
+centroids, found by spherical k-means on at most `max_train` labelled texts (those with the least
 hash). A text takes the language of its nearest centroid by cosine; texts farther from it than the
 training distances allow are marked as rejected.
 """
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from pairforge.llm.textio import documents, fold
@@ -25,12 +24,16 @@ BUCKETS = 1 << 12
 CENTROIDS = 4
 MAX_TRAIN = 4_000
 SHARPNESS = 20.0
-LETTER = re.compile(r"[^\W\d_]")
 _MIX = (np.uint32(0x9E3779B1), np.uint32(0x85EBCA77), np.uint32(0xC2B2AE3D))
 _LETTERS_ONLY = bytes(i if i > 127 or chr(i).isalpha() else 32 for i in range(256))
 CHUNK = 1 << 20
 
 
+def has_letter(text: str | None) -> bool:
+    """Whether a character of Unicode category L stands in the text."""
+    return bool(text) and any(map(str.isalpha, text))
+
+
 def gram_counts(text: str) -> np.ndarray:
     """Hashed counts of byte 1-, 2- and 3-grams over the words of the whole lower-cased text."""
     words = text.lower().encode("utf-8", "replace").translate(_LETTERS_ONLY).split()
@@ -63,7 +66,7 @@ class LanguageModel:
 
     def predict(self, texts: list[str | None]) -> list[tuple[str, float, bool]]:
         """(language, score, rejected); und, 0 and rejected for texts without a letter."""
-        live = [i for i, t in enumerate(texts) if t and LETTER.search(t)]
+        live = [i for i, t in enumerate(texts) if has_letter(t)]
         out: list[tuple[str, float, bool]] = [("und", 0.0, True)] * len(texts)
         if not live or not self.langs:
             return out
@@ -95,29 +98,30 @@ def _clusters(v: np.ndarray, k: int, rounds: int = 12) -> tuple[np.ndarray, np.n
 
 
 def fit_language(docs: DataFrame, max_train: int = MAX_TRAIN, centroids: int = CENTROIDS) -> LanguageModel:
-    """Fit on labelled rows of docs(doc_id, text, lang); at most max_train of them, and as many of each language as there are up to an equal share.
+    """Fit on labelled rows of docs(text, lang): of each language the texts of least hash, as many as an equal share of max_train.
 
-    Rows without a language or without a letter are left out. Without any row the model knows no language.
+    Texts that repeat within a language count once. With more languages than max_train one text each is
+    taken. Rows without a language or without a text are left out, as are texts without a letter. Without any row the model knows
+    no language. Two passes over the rows: one counts each language's texts, the other takes those of small hash.
     """
     ship_package(docs.sparkSession)
-    known = docs.where("lang is not null and text is not null").select("lang", F.xxhash64("doc_id", "n_bytes").alias("h") if "n_bytes" in docs.columns else F.xxhash64("doc_id").alias("h"), "doc_id")
-    langs = [r["lang"] for r in known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(1000).collect()]
-    share = max(1, max_train // max(1, len(langs)))
-    picked = None
-    for lang in langs:
-        part = known.where(F.col("lang") == lang).orderBy("h", "doc_id").limit(share).select("doc_id")
-        picked = part if picked is None else picked.union(part)
-    if picked is None:
+    known = docs.where("lang is not null and text is not null").select("lang", "text", F.xxhash64("text").alias("h"))
+    many = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.approx_count_distinct("h", 0.02).alias("n")).collect()}  # one row a language
+    if not many:
         return LanguageModel(np.zeros(BUCKETS), np.zeros((0, BUCKETS)), [], np.zeros(0))
-    rows = docs.where("lang is not null and text is not null").select(F.col("doc_id").alias("_d"), "lang", "text").join(F.broadcast(picked.distinct()), F.col("_d") == F.col("doc_id")).select("lang", "text")
+    share = max(1, max_train // len(many))
+    enough = {lang: min(1.0, (2 * share + 200) / n) for lang, n in many.items()}  # more than the share but for a chance of nought
+    below = docs.sparkSession.createDataFrame([(lang, min(2**64 - 1, int(p * 2**64)) - 2**63) for lang, p in enough.items()], "lang string, most long")
+    near = known.join(F.broadcast(below), "lang").where("h <= most").groupBy("lang", "h").agg(F.min("text").alias("text"))
+    rows = near.withColumn("place", F.row_number().over(Window.partitionBy("lang").orderBy("h"))).where(F.col("place") <= share).select("lang", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            at = [i for i, t in enumerate(b.column(1).to_pylist()) if LETTER.search(t)]
+            at = [i for i, t in enumerate(b.column(1).to_pylist()) if has_letter(t)]
             counts = [np.minimum(gram_counts(b.column(1)[i].as_py()), 65535).astype("<u2").tobytes() for i in at]
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(at, pa.int64())), pa.array(counts, pa.binary())], ["lang", "v"])
 
-    got = rows.mapInArrow(run, "lang string, v binary").toArrow().to_pydict()  # at most max_train rows (or a few more for repeated ids)
+    got = rows.mapInArrow(run, "lang string, v binary").toArrow().to_pydict()  # at most max_train rows, or one a language
     order = sorted(range(len(got["lang"])), key=lambda i: (got["lang"][i], got["v"][i]))
     y = np.array([got["lang"][i] for i in order], object)
     if not len(y):
@@ -164,4 +168,4 @@ def identify_language(docs: DataFrame, model: LanguageModel) -> DataFrame:
 def op6_centroid_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     model = fit_language(docs.where(fold() != 0).select("doc_id", "text", "lang"))
-    return identify_language(docs, model).select("doc_id", (fold() == 0).alias("held_out"), "lang_pred", "score", "rejected")
+    return identify_language(docs, model).select("doc_id", F.coalesce(fold() == 0, F.lit(True)).alias("held_out"), "lang_pred", "score", "rejected")
