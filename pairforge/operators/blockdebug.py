@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from pairforge.functions.text import word_tokens
-from pairforge.operators.blocking import join_jaccard
+from pairforge.operators.simjoin import jaccard_pairs, ordered_tokens
 
 PAIR = ["l_id", "r_id"]
 
@@ -18,15 +18,20 @@ def debug_blocking(l: DataFrame, r: DataFrame, c: DataFrame, configs: Sequence[S
     """rank, l_id, r_id, score: the k most similar pairs outside c.
 
     Each config names attributes whose word sets are joined into one; the best score over configs counts
-    (ties by ids). The similarity threshold starts high and falls only while fewer than k pairs are found.
+    (ties by ids). The similarity threshold starts high and falls only while fewer than k pairs are found;
+    fewer come out where not so many reach the floor. Token sets are ordered and written once a config,
+    and serve all thresholds.
     """
-    got = None
+    sets = []
+    for attrs in configs:
+        words = word_tokens(F.lower(F.concat_ws(" ", *attrs)))
+        sets.append(ordered_tokens(l, r, words, words))
     tau = start
     while True:
         parts = None
-        for attrs in configs:
-            text = F.concat_ws(" ", *attrs)
-            one = join_jaccard(l, r, F.lower(text), tau, tokenizer=word_tokens)
+        for a, b in sets:
+            one = jaccard_pairs(a, b, tau)
+            one = one.select(*PAIR, (F.col("shared") / (F.col("l_n") + F.col("r_n") - F.col("shared"))).alias("jaccard"))
             parts = one if parts is None else parts.unionByName(one)
         got = parts.join(c.select(*PAIR), PAIR, "left_anti").groupBy(*PAIR).agg(F.max("jaccard").alias("score"))
         top = got.orderBy(F.desc("score"), *PAIR).limit(k)

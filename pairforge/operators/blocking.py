@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable, Sequence
+from collections.abc import Callable, Mapping, Sequence
 from fractions import Fraction
 
 from pyspark.sql import Column, DataFrame
@@ -10,8 +10,10 @@ from pyspark.sql import functions as F
 
 from pairforge.functions.text import qgram_tokens, word_tokens
 from pairforge.operators import simjoin
+from pairforge.session import staged
 
 CARTESIAN_LIMIT = 20_000_000
+HEAVY = 50_000  # pairs that one token may list in a sweep
 
 
 def _col(x: Column | str) -> Column:
@@ -34,10 +36,15 @@ def block_equal(l: DataFrame, r: DataFrame, l_on: Column | str, r_on: Column | s
 
 
 def block_shared_value(l: DataFrame, r: DataFrame, l_values: Column | str, r_values: Column | str) -> DataFrame:
-    """Pairs that share a value of two arrays, such as person keys."""
-    a = l.select(F.col("rid").alias("l_id"), F.explode(_col(l_values)).alias("_k"))
-    b = r.select(F.col("rid").alias("r_id"), F.explode(_col(r_values)).alias("_k"))
-    return a.join(b, "_k").select("l_id", "r_id").distinct()
+    """Pairs that share a value of two arrays, such as person keys.
+
+    A pair comes out at its first common value only, so no distinct over pairs is needed. Both sides are
+    written first: where a value is very frequent, adaptive execution splits its join. The pairs themselves
+    are as many as the values make them.
+    """
+    a = staged(l.select(F.col("rid").alias("l_id"), F.array_distinct(_col(l_values)).alias("l_v")).select("l_id", "l_v", F.explode("l_v").alias("_k")), "values")
+    b = staged(r.select(F.col("rid").alias("r_id"), F.array_distinct(_col(r_values)).alias("r_v")).select("r_id", "r_v", F.explode("r_v").alias("_k")), "values")
+    return a.join(b, "_k").where(F.get(F.array_intersect("l_v", "r_v"), F.lit(0)) == F.col("_k")).select("l_id", "r_id")
 
 
 def _tokens(df: DataFrame, attr: Column | str, tokenizer: str | Callable[[Column], Column]) -> Column:
@@ -78,22 +85,55 @@ def short_title_audit(l: DataFrame, r: DataFrame, attr, tau: Fraction, short: in
     return got if n is None else sample_pairs(got, n, seed)
 
 
-def _all_shared(l, r, attr, r_attr, tokenizer) -> DataFrame:
-    """Every pair with a common token: l_id, r_id, shared, smaller. Grows fast; meant for slices."""
-    a = l.select(F.col("rid").alias("l_id"), _tokens(l, attr, tokenizer).alias("t")).withColumn("l_n", F.size("t")).withColumn("tok", F.explode("t")).drop("t")
-    b = r.select(F.col("rid").alias("r_id"), _tokens(r, r_attr if r_attr is not None else attr, tokenizer).alias("t")).withColumn("r_n", F.size("t")).withColumn("tok", F.explode("t")).drop("t")
-    return a.join(b, "tok").groupBy("l_id", "r_id").agg(F.count("*").alias("shared"), F.min(F.least("l_n", "r_n")).alias("smaller"))
+def _sweep(l, r, attr, r_attr, tokenizer, tests: Mapping[str, Callable[[Column, Column, Column], Column]], heavy: int) -> DataFrame:
+    """One row with the number of pairs that pass each test of (shared tokens, left size, right size), over all pairs that share a token.
+
+    Tokens whose lists would meet in more than `heavy` pairs are never paired record by record. Records
+    with the same heavy tokens and size form a class, and classes are paired instead, weighted by their
+    numbers of records. Pairs that share a light token are listed, and correct the classes' count. So what is listed grows with
+    the light tokens' lists and with the classes, not with all pairs.
+    """
+
+    def sets(df: DataFrame, side: int, a) -> DataFrame:
+        return df.select(F.lit(side).alias("side"), "rid", F.array_distinct(_tokens(df, a, tokenizer)).alias("t")).where(F.size("t") > 0)
+
+    both = staged(sets(l, 0, attr).unionByName(sets(r, 1, r_attr if r_attr is not None else attr)), "sets")
+    each = both.select("side", "rid", F.explode("t").alias("tok"))
+    met = each.groupBy("tok").agg(F.count_if(F.col("side") == 0).alias("nl"), F.count_if(F.col("side") == 1).alias("nr"))
+    hot = staged(met.select("tok", (F.col("nl") * F.col("nr") > heavy).alias("hot")), "frequencies")
+    marked = each.join(hot, "tok").groupBy("side", "rid").agg(
+        F.count("*").cast("int").alias("n"), F.array_sort(F.collect_list(F.when(F.col("hot"), F.col("tok")))).alias("h"), F.collect_list(F.when(~F.col("hot"), F.col("tok"))).alias("light")
+    )
+    marked = staged(marked, "marked", ["side"])
+
+    def part(df: DataFrame, side: int, *cols: str) -> DataFrame:
+        p = "lr"[side]
+        return df.where(F.col("side") == side).select(*[F.col(c).alias(f"{p}_{c}") for c in cols])
+
+    classes = staged(marked.groupBy("side", "n", "h").agg(F.count("*").alias("c")).withColumn("cls", F.xxhash64("side", "n", "h")), "classes", ["side"])
+    a, b = (part(classes, k, "cls", "n", "h", "c").withColumn("tok", F.explode(f"{'lr'[k]}_h")) for k in (0, 1))
+    pairs = a.join(b, "tok").groupBy("l_cls", "r_cls").agg(F.count("*").alias("shared"), F.min("l_n").alias("l_n"), F.min("r_n").alias("r_n"), F.min(F.col("l_c") * F.col("r_c")).alias("w"))
+    a, b = (part(marked, k, "rid", "n", "h", "light").withColumn("tok", F.explode(f"{'lr'[k]}_light")).drop(f"{'lr'[k]}_light") for k in (0, 1))
+    light = a.join(b, "tok").groupBy("l_rid", "r_rid").agg(F.count("*").alias("s"), F.any_value("l_n").alias("l_n"), F.any_value("r_n").alias("r_n"), F.any_value("l_h").alias("lh"), F.any_value("r_h").alias("rh"))
+    light = light.withColumn("hs", F.size(F.array_intersect("lh", "rh")))
 
+    def weigh(name: str, test) -> tuple[Column, Column]:
+        ok = lambda shared: test(shared, F.col("l_n"), F.col("r_n")).cast("long")
+        return F.coalesce(F.sum(ok(F.col("shared")) * F.col("w")), F.lit(0)).alias(name), F.coalesce(F.sum(ok(F.col("s") + F.col("hs")) - F.when(F.col("hs") > 0, ok(F.col("hs"))).otherwise(0)), F.lit(0)).alias(name)
 
-def sweep_overlap(l: DataFrame, r: DataFrame, attr, ks: Sequence[int], r_attr=None, tokenizer="word") -> DataFrame:
-    """k, n_pairs for several thresholds from one token join."""
-    got = _all_shared(l, r, attr, r_attr, tokenizer).agg(*[F.count_if(F.col("shared") >= k).alias(str(k)) for k in ks])
-    return got.select(F.explode(F.array(*[F.struct(F.lit(k).cast("long").alias("k"), F.col(str(k)).alias("n_pairs")) for k in ks])).alias("x")).select("x.*")
+    cols = [weigh(n, t) for n, t in tests.items()]
+    return pairs.agg(*[x for x, _ in cols]).unionByName(light.agg(*[y for _, y in cols])).agg(*[F.sum(n).alias(n) for n in tests])
 
 
-def sweep_coeff(l: DataFrame, r: DataFrame, attr, taus: Sequence[Fraction], r_attr=None, tokenizer="word") -> DataFrame:
-    """tau (as text), n_pairs for several thresholds from one token join."""
-    got = _all_shared(l, r, attr, r_attr, tokenizer).agg(*[F.count_if(F.col("shared") * t.denominator >= F.col("smaller") * t.numerator).alias(f"t{i}") for i, t in enumerate(taus)])
+def sweep_overlap(l: DataFrame, r: DataFrame, attr, ks: Sequence[int], r_attr=None, tokenizer="word", heavy: int = HEAVY) -> DataFrame:
+    """k, n_pairs for several thresholds (1 or more) over the whole tables."""
+    got = _sweep(l, r, attr, r_attr, tokenizer, {f"k{k}": lambda s, n, m, k=k: s >= k for k in ks}, heavy)
+    return got.select(F.explode(F.array(*[F.struct(F.lit(k).cast("long").alias("k"), F.col(f"k{k}").alias("n_pairs")) for k in ks])).alias("x")).select("x.*")
+
+
+def sweep_coeff(l: DataFrame, r: DataFrame, attr, taus: Sequence[Fraction], r_attr=None, tokenizer="word", heavy: int = HEAVY) -> DataFrame:
+    """tau (as text), n_pairs for several thresholds (above 0) over the whole tables."""
+    got = _sweep(l, r, attr, r_attr, tokenizer, {f"t{i}": lambda s, n, m, t=t: s * t.denominator >= F.least(n, m) * t.numerator for i, t in enumerate(taus)}, heavy)
     return got.select(F.explode(F.array(*[F.struct(F.lit(str(t)).alias("tau"), F.col(f"t{i}").alias("n_pairs")) for i, t in enumerate(taus)])).alias("x")).select("x.*")
 
 
@@ -105,8 +145,6 @@ def block_sorted(l: DataFrame, r: DataFrame, l_key, r_key, window: int = 5) -> D
     from pyspark.sql import Window
 
     both = l.select(F.lit(0).alias("side"), "rid", _col(l_key).alias("_k")).unionByName(r.select(F.lit(1).alias("side"), "rid", _col(r_key).alias("_k"))).where("_k is not null")
-    from pairforge.session import staged
-
     ranged = both.repartitionByRange("_k", "side", "rid").sortWithinPartitions("_k", "side", "rid").withColumn("p", F.spark_partition_id())
     placed = staged(ranged.withColumn("i", F.row_number().over(Window.partitionBy("p").orderBy("_k", "side", "rid"))), "sorted")
     sizes = {x["p"]: x["n"] for x in placed.groupBy("p").agg(F.count("*").alias("n")).collect()}

@@ -54,6 +54,13 @@ def blocking_loss(c: DataFrame, rule_pairs: DataFrame) -> DataFrame:
     return pair_completeness(c, rule_pairs).select(F.col("n_wanted").alias("n_rule_all"), F.col("n_kept").alias("n_in_c"), (F.col("n_wanted") - F.col("n_kept")).alias("n_lost"))
 
 
+def match_density_of_all(l: DataFrame, r: DataFrame, gold: DataFrame) -> DataFrame:
+    """n, n_match, share of true matches among all pairs of the tables, from counts alone."""
+    hit = gold.select(*PAIR).distinct().join(l.select(F.col("rid").alias("l_id")), "l_id", "left_semi").join(r.select(F.col("rid").alias("r_id")), "r_id", "left_semi")
+    n = hit.agg(F.count("*").alias("n_match")).crossJoin(l.agg(F.count("*").alias("a"))).crossJoin(r.agg(F.count("*").alias("b")))  # one row each
+    return n.select((F.col("a") * F.col("b")).alias("n"), "n_match").withColumn("share", F.try_divide(F.col("n_match").cast("double"), F.col("n")))
+
+
 def match_density(pairs: DataFrame, gold: DataFrame) -> DataFrame:
     """n, n_match, share of true matches among pairs."""
     hit = pairs.select(*PAIR).join(gold.select(*PAIR).distinct().withColumn("_m", F.lit(1)), PAIR, "left")

@@ -2,7 +2,8 @@
 
 Each round replaces every neighbourhood by edges to its least member, first toward larger
 neighbours, then toward smaller ones. Labels stay in DataFrames; each round is written to the
-shared folder, and only two totals per round come to the driver.
+shared folder, as are the least neighbours before their join, so that it can be split at a hub. Only
+two totals per round come to the driver.
 """
 
 from __future__ import annotations
@@ -15,13 +16,13 @@ from pairforge.session import drop_staged, staged
 
 def _large_star(e: DataFrame) -> DataFrame:
     both = e.select(F.col("a").alias("u"), F.col("b").alias("v")).union(e.select(F.col("b").alias("u"), F.col("a").alias("v")))
-    low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
+    low = staged(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "low")
     return both.where("v > u").join(low, "u").where("v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).distinct()
 
 
 def _small_star(e: DataFrame) -> DataFrame:
     down = e.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))
-    low = down.groupBy("u").agg(F.min("v").alias("m"))
+    low = staged(down.groupBy("u").agg(F.min("v").alias("m")), "low")
     hooked = down.join(low, "u").where("v <> m").select(F.col("v").alias("a"), F.col("m").alias("b"))
     return hooked.union(low.select(F.col("u").alias("a"), F.col("m").alias("b"))).distinct()
 
@@ -36,7 +37,9 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     cur = staged(e.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "cc")
     seen = None
     for _ in range(max_rounds):
-        nxt = staged(_small_star(_large_star(cur)), "cc")
+        large = staged(_large_star(cur), "cc")
+        nxt = staged(_small_star(large), "cc")
+        drop_staged(large)
         now = tuple(nxt.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
         drop_staged(cur)
         cur = nxt

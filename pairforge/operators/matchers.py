@@ -158,10 +158,31 @@ def tree_of(m: Matcher):
     return _parse_tree(m.model.stages[-1].toDebugString, m.features)
 
 
+def _vote(node, names: Sequence[str]):
+    """Nested form of one tree of a forest; leaves hold the share of matches less that of the others."""
+    if node.getClass().getSimpleName() == "LeafNode":
+        no, yes = list(node.impurityStats().stats())
+        return (yes - no) / (yes + no) if yes + no else 0.0
+    split = node.split()
+    return names[split.featureIndex()], split.threshold(), _vote(node.leftChild(), names), _vote(node.rightChild(), names)
+
+
+def votes_of(m: Matcher) -> list:
+    """The nested forms of a fitted random forest's trees; their sum is above zero where it predicts a match."""
+    if m.kind != "random_forest":
+        raise ValueError("not a random forest")
+    return [_vote(t._java_obj.rootNode(), m.features) for t in m.model.stages[-1].trees]
+
+
 def to_column(m: Matcher) -> Column:
-    """The prediction (0 or 1) as an expression over the feature columns: decision trees and the linear models."""
+    """The prediction (0 or 1) as an expression over the feature columns: decision trees, random forests and the linear models."""
     if m.kind == "decision_tree":
         return _tree_column(tree_of(m)).cast("int")
+    if m.kind == "random_forest":
+        total = F.lit(0.0)
+        for t in votes_of(m):
+            total = total + _tree_column(t)
+        return (total > 0).cast("int")
     last = m.model.stages[-1]
     if m.kind in ("logistic", "svm", "linear"):
         scaler = m.model.stages[1]
@@ -173,9 +194,24 @@ def to_column(m: Matcher) -> Column:
 
 
 def to_sql(m: Matcher) -> str:
+    """The prediction as SQL over the feature columns: decision trees and random forests."""
+    if m.kind == "random_forest":
+        return f"CASE WHEN {' + '.join(_tree_sql(t) for t in votes_of(m))} > 0 THEN 1 ELSE 0 END"
     return _tree_sql(tree_of(m))
 
 
+def explain_column(m: Matcher) -> Column:
+    """The comparisons that lead each pair to its leaf, as an array of text, for whole tables."""
+
+    def path(t) -> Column:
+        if not isinstance(t, tuple):
+            return F.array(F.lit(f"prediction {t:g}"))
+        step = lambda sign: F.array(F.concat(F.lit(f"{t[0]} = "), F.format_number(t[0], 6), F.lit(f" {sign} {t[1]:g}")))
+        return F.when(F.col(t[0]) <= t[1], F.concat(step("<="), path(t[2]))).otherwise(F.concat(step(">"), path(t[3])))
+
+    return path(tree_of(m))
+
+
 def explain_tree(m: Matcher, row: dict) -> list[str]:
     """The comparisons that lead a pair to its leaf."""
     t, out = tree_of(m), []

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from pairforge.operators.labels import hash_order
+from pairforge.session import staged
 
 
 def inventory(tables: Mapping[str, DataFrame]) -> DataFrame:
@@ -111,13 +112,16 @@ def suggest_joins(tables: Mapping[str, DataFrame], min_containment: float = 0.9,
     spark = next(iter(tables.values())).sparkSession
     parts = None
     for name, df in tables.items():
-        for f in df.schema.fields:
-            if isinstance(f.dataType, (T.IntegerType, T.LongType, T.StringType)):
-                fam = "text" if isinstance(f.dataType, T.StringType) else "number"
-                one = df.agg(F.hll_sketch_agg(F.col(f.name).cast("string")).alias("s"), F.count(f.name).alias("n")).select(F.lit(name).alias("t"), F.lit(f.name).alias("c"), F.lit(fam).alias("f"), "s", "n")
-                parts = one if parts is None else parts.unionByName(one)
+        fields = [f for f in df.schema.fields if isinstance(f.dataType, (T.IntegerType, T.LongType, T.StringType))]
+        if not fields:
+            continue
+        one = df.agg(*[x for i, f in enumerate(fields) for x in (F.hll_sketch_agg(F.col(f.name).cast("string")).alias(f"s{i}"), F.count(f.name).alias(f"n{i}"))])
+        rows = [F.struct(F.lit(name).alias("t"), F.lit(f.name).alias("c"), F.lit("text" if isinstance(f.dataType, T.StringType) else "number").alias("f"), F.col(f"s{i}").alias("s"), F.col(f"n{i}").alias("n")) for i, f in enumerate(fields)]
+        one = one.select(F.explode(F.array(*rows)).alias("x")).select("x.*")
+        parts = one if parts is None else parts.unionByName(one)
     if parts is None:
         return spark.createDataFrame([], "child string, child_col string, parent string, parent_col string, containment double")
+    parts = staged(parts, "sketches")  # a few rows; read twice below
     s = parts.withColumn("d", F.hll_sketch_estimate("s"))
     a, b = s.select(*[F.col(c).alias(f"a_{c}") for c in s.columns]), s.select(*[F.col(c).alias(f"b_{c}") for c in s.columns])
     both = F.hll_sketch_estimate(F.hll_union("a_s", "b_s"))

@@ -114,7 +114,7 @@ class Model:
         """pairs with prediction. fit_on='self' imputes with the scored pairs' own means instead of the training ones."""
         v = vectorize(pairs, l, r, self.features)
         v = apply_impute(v, self.means if fit_on == "train" else fit_impute(v, self.features.names))
-        if self.matcher.kind in ("decision_tree", "logistic", "svm", "linear"):
+        if self.matcher.kind in ("decision_tree", "random_forest", "logistic", "svm", "linear"):
             return v.withColumn("prediction", matchers.to_column(self.matcher))
         return self.matcher.predict(v)
 
@@ -155,10 +155,13 @@ def title_features(casefold: bool = True) -> FeatureSet:
 
 
 def train_model(h: DataFrame, l: DataFrame, r: DataFrame, fs: FeatureSet, kind: str = "decision_tree", seed: int = 7) -> Model:
-    """h(l_id, r_id, y): vectors, mean imputation, fit."""
+    """h(l_id, r_id, y): vectors, mean imputation, fit. With kind 'best' the learner with the greatest cross-validated F1 is selected first, then fitted on all of h."""
     v = staged(vectorize(h, l, r, fs), "h")
     means = fit_impute(v, fs.names)
-    return Model(matchers.train(apply_impute(v, means), kind, fs.names, seed), fs, means)
+    ready = apply_impute(v, means)
+    if kind == "best":
+        kind = matchers.best_matcher(matchers.select_matcher(ready, fs.names, seed=seed))
+    return Model(matchers.train(ready, kind, fs.names, seed), fs, means)
 
 
 def _decided(pairs: DataFrame, by: str, version: int) -> DataFrame:
