@@ -134,9 +134,13 @@ def compare_acctbal(spark, sf_dir):
     return profiling.compare_distributions(read(spark, sf_dir, "customer"), "c_acctbal", read(spark, sf_dir, "supplier"), "s_acctbal").select("side", "n", "n_missing", "n_unique", F.round("mean", 6).alias("mean"), "median")
 
 
-@query()
+@query("""
+WITH b AS (SELECT c_acctbal::DOUBLE AS v, 1 AS a, 0 AS b FROM customer WHERE c_acctbal IS NOT NULL UNION ALL SELECT s_acctbal::DOUBLE, 0, 1 FROM supplier WHERE s_acctbal IS NOT NULL),
+s AS (SELECT min(v) AS lo, max(v) AS hi, sum(a) AS na, sum(b) AS nb FROM b),
+g AS (SELECT least(999, floor((v - lo) / greatest(hi - lo, 1e-300) * 1000)) AS bin, sum(a) AS a, sum(b) AS b, any_value(na) AS na, any_value(nb) AS nb FROM b, s GROUP BY 1)
+SELECT round(max(gap), 9) AS ks FROM (SELECT abs(sum(a) OVER (ORDER BY bin) / na::DOUBLE - sum(b) OVER (ORDER BY bin) / nb::DOUBLE) AS gap FROM g)""")
 def compare_acctbal_ks(spark, sf_dir):
-    return profiling.ks_distance(read(spark, sf_dir, "customer"), "c_acctbal", read(spark, sf_dir, "supplier"), "s_acctbal")
+    return profiling.ks_distance(read(spark, sf_dir, "customer"), "c_acctbal", read(spark, sf_dir, "supplier"), "s_acctbal").select(F.round("ks", 9).alias("ks"))
 
 
 @query()
@@ -144,7 +148,13 @@ def suggest_joins(spark, sf_dir):
     return profiling.suggest_joins({t: read(spark, sf_dir, t) for t in ("region", "nation", "customer", "supplier", "orders", "lineitem", "part")})
 
 
-@query()
+_NAME_GRAMS = "list_distinct(list_transform(range(1, length(replace(lower(column_name), '_', '')) + 3), lambda i: substr('##' || replace(lower(column_name), '_', '') || '$$', i, 3)))"
+
+
+@query(f"""
+WITH a AS (SELECT column_name, {_NAME_GRAMS} AS g FROM (DESCRIBE customer)), b AS (SELECT column_name, {_NAME_GRAMS} AS g FROM (DESCRIBE supplier)),
+p AS (SELECT a.column_name AS l_col, b.column_name AS r_col, len(list_intersect(a.g, b.g)) / len(list_distinct(list_concat(a.g, b.g)))::DOUBLE AS sim FROM a, b)
+SELECT * FROM p WHERE sim >= 0.4""")
 def similar_columns(spark, sf_dir):
     got = profiling.similar_columns(read(spark, sf_dir, "customer").columns, read(spark, sf_dir, "supplier").columns)
     return spark.createDataFrame(got, "l_col string, r_col string, sim double")
@@ -231,28 +241,24 @@ def block_coeff_07(spark, sf_dir):
     return blocking.block_overlap_coeff(*_titles(spark, sf_dir), LOW(), Fraction(7, 10))
 
 
-_SLICE = FX + ", gs AS (SELECT * FROM gtok WHERE rid < 400), rs AS (SELECT * FROM rtok WHERE rid < 800), sh AS (SELECT g.rid AS l_id, r.rid AS r_id, count(*) AS shared FROM gs g JOIN rs r USING (tok) GROUP BY 1, 2)"
-
-
-def _small(spark, sf_dir):
-    l, r = _titles(spark, sf_dir)
-    return l.where("rid < 400"), r.where("rid < 800")
+_SHARED_ALL = FX + ", sh AS (SELECT g.rid AS l_id, r.rid AS r_id, count(*) AS shared FROM gtok g JOIN rtok r USING (tok) GROUP BY 1, 2)"
 
 
-@query(_SLICE + "SELECT k, count(*) FILTER (WHERE shared >= k) AS n_pairs FROM sh, (SELECT unnest([1, 2, 3, 4, 5, 7])::BIGINT AS k) GROUP BY k")
+@query(_SHARED_ALL + "SELECT k, count(*) FILTER (WHERE shared >= k) AS n_pairs FROM sh, (SELECT unnest([1, 2, 3, 4, 5, 7])::BIGINT AS k) GROUP BY k")
 def sweep_overlap(spark, sf_dir):
-    """The slice is the workload's own (orders below 400): at a threshold of one word the result is quadratic by nature."""
-    return blocking.sweep_overlap(*_small(spark, sf_dir), LOW(), [1, 2, 3, 4, 5, 7])
+    return blocking.sweep_overlap(*_titles(spark, sf_dir), LOW(), [1, 2, 3, 4, 5, 7])
 
 
-@query(_SLICE + ", s2 AS (SELECT shared, least(a.n, b.n) AS m FROM sh JOIN gsize a ON a.rid = l_id JOIN rsize b ON b.rid = r_id) SELECT x.tau, count(*) FILTER (WHERE shared * q >= m * p) AS n_pairs FROM s2, (VALUES ('1/2', 1, 2), ('7/10', 7, 10), ('9/10', 9, 10)) x(tau, p, q) GROUP BY 1")
+@query(_SHARED_ALL + ", s2 AS (SELECT shared, least(a.n, b.n) AS m FROM sh JOIN gsize a ON a.rid = l_id JOIN rsize b ON b.rid = r_id) SELECT x.tau, count(*) FILTER (WHERE shared * q >= m * p) AS n_pairs FROM s2, (VALUES ('1/2', 1, 2), ('7/10', 7, 10), ('9/10', 9, 10)) x(tau, p, q) GROUP BY 1")
 def sweep_coeff(spark, sf_dir):
-    return blocking.sweep_coeff(*_small(spark, sf_dir), LOW(), [Fraction(1, 2), Fraction(7, 10), Fraction(9, 10)])
+    return blocking.sweep_coeff(*_titles(spark, sf_dir), LOW(), [Fraction(1, 2), Fraction(7, 10), Fraction(9, 10)])
 
 
-@query(_SLICE + "SELECT a.rid AS l_id, b.rid AS r_id FROM grants a, reports b WHERE a.rid < 400 AND b.rid < 800 AND a.title IS NOT NULL")
+@query(FX + "SELECT a.rid AS l_id, b.rid AS r_id FROM grants a, reports b WHERE a.rid < 400 AND b.rid < 800 AND a.title IS NOT NULL")
 def cartesian_baseline(spark, sf_dir):
-    return blocking.cartesian(*_small(spark, sf_dir))
+    """The product is what blocking is there to avoid: the baseline shows it on the first few hundred records, and the operator refuses large ones."""
+    l, r = _titles(spark, sf_dir)
+    return blocking.cartesian(l.where("rid < 400"), r.where("rid < 800"))
 
 
 @query(SH + """, x AS (SELECT l_id, r_id, 1 AS b FROM c2 UNION ALL SELECT l_id, r_id, 2 FROM c3), y AS (SELECT sum(b) AS s FROM x GROUP BY l_id, r_id)
@@ -299,23 +305,23 @@ def match_density(spark, sf_dir):
     return candidates.match_density(c, X.gold_pairs(l, r))
 
 
-@query(_SLICE + "SELECT count(*) AS n, count(o.l_id) AS n_match, count(o.l_id)::DOUBLE / count(*) AS share FROM grants a JOIN reports b ON a.rid < 400 AND b.rid < 800 AND a.title IS NOT NULL LEFT JOIN gold o ON o.l_id = a.rid AND o.r_id = b.rid")
+@query(FX + ", n AS (SELECT (SELECT count(*) FROM grants WHERE title IS NOT NULL) * (SELECT count(*) FROM reports) AS n, (SELECT count(*) FROM gold) AS m) SELECT n, m AS n_match, m::DOUBLE / n AS share FROM n")
 def match_density_unblocked(spark, sf_dir):
-    l, r = _small(spark, sf_dir)
-    return candidates.match_density(blocking.cartesian(l, r), X.gold_pairs(l, r))
+    l, r = _titles(spark, sf_dir)
+    return candidates.match_density_of_all(l, r, X.gold_pairs(l, r))
 
 
-@query(FX + ", g2 AS (SELECT DISTINCT rid, unnest(person_names) AS p FROM grants WHERE title IS NOT NULL), g3 AS (SELECT DISTINCT rid, split_part(p, ', ', 1) || ' N' AS k FROM g2), r3 AS (SELECT rid, split_part(director, ' ', 2) || ' N' AS k FROM reports WHERE director IS NOT NULL AND rid < 400) SELECT DISTINCT g3.rid AS l_id, r3.rid AS r_id FROM g3 JOIN r3 USING (k) WHERE g3.rid < 400")
+@query(FX + ", g3 AS (SELECT DISTINCT rid, split_part(p, ', ', 1) || ' N' AS k FROM (SELECT rid, unnest(person_names) AS p FROM grants WHERE title IS NOT NULL)), r3 AS (SELECT rid, split_part(director, ' ', 2) || ' N' AS k FROM reports WHERE director IS NOT NULL) SELECT g3.rid AS l_id, count(DISTINCT r3.rid) AS n_pairs, sum(DISTINCT r3.rid)::BIGINT AS r_sum FROM g3 JOIN r3 USING (k) GROUP BY 1")
 def block_shared_person(spark, sf_dir):
-    """Person keys are few in these tables, so the workload takes the slice below 400."""
+    """The blocker's pairs over the whole tables, summed up by left record: persons are few here, so pairs are very many."""
     l, r = _titles(spark, sf_dir)
-    return blocking.block_shared_value(l.where("rid < 400"), r.where("rid < 400"), "people", "people")
+    return blocking.block_shared_value(l, r, "people", "people").groupBy("l_id").agg(F.count("*").alias("n_pairs"), F.sum("r_id").alias("r_sum"))
 
 
-@query(FX + "SELECT a.rid AS l_id, b.rid AS r_id FROM grants a JOIN reports b ON a.first_date = b.first_date AND length(a.title) <= length(b.title) + 5 WHERE a.title IS NOT NULL AND a.rid < 2000 AND b.rid < 4000")
+@query(FX + "SELECT a.rid AS l_id, b.rid AS r_id FROM grants a JOIN reports b ON a.first_date = b.first_date AND length(a.title) <= length(b.title) + 5 WHERE a.title IS NOT NULL")
 def block_by_rule(spark, sf_dir):
     l, r = _titles(spark, sf_dir)
-    return blocking.block_rule(l.where("rid < 2000"), r.where("rid < 4000"), [("first_date", "first_date")], lambda d: F.length("l_title") <= F.length("r_title") + 5)
+    return blocking.block_rule(l, r, [("first_date", "first_date")], lambda d: F.length("l_title") <= F.length("r_title") + 5)
 
 
 @query(FX + """, m AS (SELECT rid, side, row_number() OVER (ORDER BY k, side, rid) AS i FROM (SELECT rid, 0 AS side, lower(title) AS k FROM grants WHERE title IS NOT NULL UNION ALL SELECT rid, 1, lower(title) FROM reports))
@@ -331,7 +337,7 @@ def block_minhash(spark, sf_dir):
 
 @query()
 def block_canopy(spark, sf_dir):
-    return blocking.block_canopy(*_small(spark, sf_dir), LOW(), 50)
+    return blocking.block_canopy(*_titles(spark, sf_dir), LOW(), 50, loose=Fraction(7, 10))
 
 
 @query()
@@ -402,29 +408,47 @@ def benchmark_containment(spark, sf_dir):
     return got.where("r_n <= l_n").select("l_id", "r_id")
 
 
-@query(FX + r""", lt AS (SELECT rid, list(tok) AS t FROM gtok WHERE rid < 400 GROUP BY 1), rt AS (SELECT rid, list(tok) AS t FROM rtok WHERE rid < 800 GROUP BY 1),
-sm AS (SELECT DISTINCT g.rid AS l_id, r.rid AS r_id FROM gtok g JOIN rtok r USING (tok) WHERE g.rid < 400 AND r.rid < 800 AND tok LIKE 'part%'),
-sj AS (SELECT l_id, r_id, len(list_intersect(lt.t, rt.t)) AS i, len(lt.t) + len(rt.t) AS n FROM lt, rt, (SELECT rid AS l_id FROM lt) a, (SELECT rid AS r_id FROM rt) b WHERE lt.rid = l_id AND rt.rid = r_id),
-top AS (SELECT l_id, r_id, i / (n - i)::DOUBLE AS score FROM sj ANTI JOIN m1 USING (l_id, r_id) ORDER BY score DESC, l_id, r_id LIMIT 100)
-SELECT (row_number() OVER (ORDER BY score DESC, l_id, r_id))::INT AS rank, l_id, r_id, score FROM top""")
+#: Pairs that can reach a title Jaccard of 0.4: those of `shared`, and short titles with any common word.
+_ALIKE = _CAND + """, tiny AS (SELECT g.rid AS l_id, r.rid AS r_id, count(*) AS i, any_value(a.n) AS n, any_value(b.n) AS m FROM gtok g JOIN gsize a ON a.rid = g.rid AND a.n <= 5 JOIN rtok r USING (tok) JOIN rsize b ON b.rid = r.rid AND b.n <= 5 GROUP BY 1, 2),
+alike AS (SELECT l_id, r_id, shared / (l_n + r_n - shared)::DOUBLE AS score FROM shared UNION SELECT l_id, r_id, i / (n + m - i)::DOUBLE FROM tiny)"""
+_RANKED = "SELECT (row_number() OVER (ORDER BY score DESC, l_id, r_id))::INT AS rank, l_id, r_id, score FROM "
+
+
+@query(_ALIKE + ", top AS (SELECT * FROM alike ANTI JOIN m1 USING (l_id, r_id) ORDER BY score DESC, l_id, r_id LIMIT 100) " + _RANKED + "top")
 def debug_blocking_top100(spark, sf_dir):
-    """What the equality blocker alone would miss, on the small slice; the word-overlap blockers find these pairs."""
-    l, r = _small(spark, sf_dir)
+    """What the equality blocker alone would miss; the word-overlap blockers find these pairs."""
+    l, r = _titles(spark, sf_dir)
     return blockdebug.debug_blocking(l, r, X.M1.pairs(l, r), [["title"]], 100)
 
 
-@query()
+_MISSED = _ALIKE + ", top AS (SELECT * FROM alike ANTI JOIN cand USING (l_id, r_id) WHERE score >= 0.4 ORDER BY score DESC, l_id, r_id LIMIT 100) "
+
+
+@query(_MISSED + _RANKED + "top")
 def debug_blocking_consolidated(spark, sf_dir):
     l, r, c = _cand(spark, sf_dir)
-    return blockdebug.debug_blocking(l, r, c, [["title"], ["title", "people_text"]] if "people_text" in l.columns else [["title"]], 100, floor=Fraction(2, 5))
+    return blockdebug.debug_blocking(l, r, c, [["title"]], 100, floor=Fraction(2, 5))
 
 
-@query()
+@query(_MISSED + "SELECT count(*) AS n, count(g.l_id) AS n_missed, CASE WHEN count(*) > 0 THEN count(g.l_id)::DOUBLE / count(*) END AS share FROM top LEFT JOIN gold g USING (l_id, r_id)")
 def debug_missed_rate(spark, sf_dir):
     l, r, c = _cand(spark, sf_dir)
     return blockdebug.missed_rate(blockdebug.debug_blocking(l, r, c, [["title"]], 100, floor=Fraction(2, 5)), X.gold_pairs(l, r))
 
 
+_PERSONS = ", gp AS (SELECT rid, list_distinct(list_transform(person_names, lambda p: split_part(p, ', ', 1) || ' N')) AS people FROM grants), rp AS (SELECT rid, CASE WHEN director IS NOT NULL THEN [split_part(director, ' ', 2) || ' N'] END AS people FROM reports)"
+
+
+@query(_ALIKE + _PERSONS + """, gw AS (SELECT rid, list_distinct(list_filter(string_split(regexp_replace(lower(title || ' ' || array_to_string(people, ' ')), '[^\\p{L}\\p{N}]+', ' ', 'g'), ' '), lambda x: x <> '')) AS w FROM grants JOIN gp USING (rid) WHERE title IS NOT NULL),
+rw AS (SELECT rid, list_distinct(list_filter(string_split(regexp_replace(lower(title || coalesce(' ' || array_to_string(people, ' '), '')), '[^\\p{L}\\p{N}]+', ' ', 'g'), ' '), lambda x: x <> '')) AS w FROM reports JOIN rp USING (rid)),
+both_ways AS (SELECT l_id, r_id, greatest(score, len(list_intersect(g.w, r.w)) / len(list_distinct(list_concat(g.w, r.w)))::DOUBLE) AS score FROM alike JOIN gw g ON g.rid = l_id JOIN rw r ON r.rid = r_id),
+top AS (SELECT * FROM both_ways ANTI JOIN m1 USING (l_id, r_id) ORDER BY score DESC, l_id, r_id LIMIT 100) """.replace("\\\\", "\\") + _RANKED + "top")
+def debug_blocking_attributes(spark, sf_dir):
+    """Two lists, one by title and one by title and persons together; the better score of either counts."""
+    l, r = (t.withColumn("people_text", F.array_join("people", " ")) for t in _titles(spark, sf_dir))
+    return blockdebug.debug_blocking(l, r, X.M1.pairs(l, r), [["title"], ["title", "people_text"]], 100)
+
+
 # Sampling and labels.
 
 _LABEL = _CAND + """,
@@ -584,9 +608,9 @@ def cv_summary(spark, sf_dir):
 @query()
 def select_matcher_vectors(spark, sf_dir):
     """Numeric features only: embeddings of equal label are the matches, one feature has gaps."""
-    l, r = X.vector_pair(spark, sf_dir)
+    l, r = X.vector_pair(spark, sf_dir, below=10**18)
     fs = features.auto_features(l.select("rid", "embedding"), r.select("rid", "embedding"))
-    pairs = blocking.cartesian(l, r)
+    pairs = staged(blocking.block_vectors(l, r, "embedding", 1.45, bucket=0.5).select(*PAIR), "near")
     y = pairs.join(l.select(F.col("rid").alias("l_id"), F.col("label").alias("a")), "l_id").join(r.select(F.col("rid").alias("r_id"), F.col("label").alias("b")), "r_id").select(*PAIR, (F.col("a") == F.col("b")).cast("int").alias("y"))
     v = features.vectorize(y, l, r, fs)
     v = staged(v.withColumn(fs.names[0], F.when((F.col("l_id") + F.col("r_id")) % 17 != 0, F.col(fs.names[0]))), "h")
@@ -631,12 +655,30 @@ def relabel_discrepancies(spark, sf_dir):
 
 @query()
 def explain_tree(spark, sf_dir):
-    """The decision paths of the first 20 labelled pairs."""
+    """The decision paths of all labelled pairs."""
     h, fs, _ = _training(spark, sf_dir)
     m = matchers.train(h, "decision_tree", fs.names)
-    first = h.orderBy(*PAIR).limit(20).collect()
-    rows = [(x["l_id"], x["r_id"], i, s) for x in first for i, s in enumerate(matchers.explain_tree(m, x.asDict()))]
-    return spark.createDataFrame(rows, "l_id long, r_id long, step int, test string")
+    return h.select(*PAIR, F.posexplode(matchers.explain_column(m)).alias("step", "test"))
+
+
+@query()
+def select_matcher_more(spark, sf_dir):
+    """The two learners beyond the six."""
+    h, fs, _ = _training(spark, sf_dir)
+    return matchers.select_matcher(h, fs.names, ("gbt", "mlp"), 2)
+
+
+@query()
+def debug_features_loop(spark, sf_dir):
+    """The loop of selecting, looking at errors and adding features, with its history: step, features, best matcher, f1, pairs that split-half debugging finds wrong."""
+    out = []
+    h, fs, _ = _training(spark, sf_dir)
+    for step, names in enumerate(([n for n in fs.names if "_low" not in n and n.startswith("title")], [n for n in fs.names if "_low" not in n], fs.names)):
+        folds = staged(matchers.select_matcher(h, names, ("decision_tree", "logistic"), 5), "folds")
+        best = matchers.best_matcher(folds)
+        wrong = matchers.debug_matcher_split(h, names, best).count()
+        out.append((step, ",".join(names), best, float(matchers.cv_summary(folds).where(F.col("matcher") == best).first()["f1"]), wrong))
+    return spark.createDataFrame(out, "step int, features string, matcher string, f1 double, n_wrong long")
 
 
 @query()
@@ -644,7 +686,7 @@ def compiled_tree_agrees(spark, sf_dir):
     """Pairs on which the compiled expression and the fitted model differ: none."""
     h, fs, _ = _training(spark, sf_dir)
     out = None
-    for kind in ("decision_tree", "logistic", "svm", "linear"):
+    for kind in ("decision_tree", "random_forest", "logistic", "svm", "linear"):
         m = matchers.train(h, kind, fs.names)
         one = m.predict(h).withColumn("compiled", matchers.to_column(m)).agg(F.count("*").alias("n"), F.count_if(F.col("compiled") != F.col("prediction")).alias("n_differ")).withColumn("matcher", F.lit(kind))
         out = one if out is None else out.unionByName(one)
@@ -720,17 +762,61 @@ def _late(spark, sf_dir, negative: bool):
     return got, l, r, gold
 
 
-@query()
+# Oracles of the learned workflows. The trees that these workflows fit at sf0.01; the SQL computes
+# everything else, features and imputation included, so the predictions and all that follows are checked there.
+_TREE_INITIAL = "CASE WHEN jac <= 0.775 THEN CASE WHEN jac <= 0.6333333333333333 THEN 0 ELSE CASE WHEN per <= 0.04789272030651341 THEN 0 ELSE 1 END END ELSE CASE WHEN per <= 0.04789272030651341 THEN 0 ELSE 1 END END"
+_TREE_LATE = "CASE WHEN jac <= 0.775 THEN CASE WHEN jac <= 0.6333333333333333 THEN 0 ELSE CASE WHEN gap <= 65.5 THEN 1 ELSE 0 END END ELSE CASE WHEN gap <= 355.5 THEN 1 ELSE 0 END END"
+#: Queries whose oracle holds at sf0.01 only.
+FITTED: set[str] = set()
+
+
+def fitted(sql: str) -> Callable[[Query], Query]:
+    def put(fn: Query) -> Query:
+        FITTED.add(fn.__name__)
+        return query(sql)(fn)
+
+    return put
+
+
+_FEATURES = _LABEL + _PERSONS + """,
+feat AS (SELECT c.l_id, c.r_id, s.shared / (s.l_n + s.r_n - s.shared)::DOUBLE AS jac, list_has_any(a.people, b.people)::INT::DOUBLE AS per, abs(datediff('day', g.first_date, r.first_date))::DOUBLE AS gap
+  FROM cand c JOIN shared s USING (l_id, r_id) JOIN grants g ON g.rid = c.l_id JOIN reports r ON r.rid = c.r_id JOIN gp a ON a.rid = c.l_id JOIN rp b ON b.rid = c.r_id),
+inc AS (SELECT l_id, r_id FROM m1 UNION SELECT l_id, r_id FROM m4)"""
+_W1 = _FEATURES + f""",
+h AS (SELECT p.l_id, p.r_id FROM picked p ANTI JOIN m1 USING (l_id, r_id) LEFT JOIN uns u USING (l_id, r_id) WHERE i <= 600 AND u.l_id IS NULL),
+mean AS (SELECT coalesce(avg(per), 0) AS m FROM feat SEMI JOIN h USING (l_id, r_id)),
+ready AS (SELECT l_id, r_id, jac, coalesce(per, m) AS per FROM feat, mean),
+w1 AS (SELECT l_id, r_id, 'sure' AS decided_by, 1 AS version FROM m1 UNION ALL SELECT l_id, r_id, 'learned', 1 FROM ready ANTI JOIN m1 USING (l_id, r_id) WHERE {_TREE_INITIAL} = 1)
+"""
+_W3 = _FEATURES + f""",
+learned AS (SELECT l_id, r_id FROM feat ANTI JOIN inc USING (l_id, r_id) WHERE {_TREE_LATE} = 1),
+codes AS (SELECT n.l_id, n.r_id, a.suffix AS s, b.award_number AS x, b.project_number AS y FROM learned n JOIN grants a ON a.rid = l_id JOIN reports b ON b.rid = r_id),
+kinds AS (SELECT *, CASE WHEN s LIKE 'ST%' THEN 'st' ELSE 'dated' END AS ks, CASE WHEN x LIKE 'ST%' THEN 'st' WHEN x IS NOT NULL THEN 'dated' END AS kx, CASE WHEN y LIKE 'ST%' THEN 'st' END AS ky FROM codes),
+kept AS (SELECT l_id, r_id FROM kinds WHERE NOT (coalesce(ks = kx AND s <> x, false) OR coalesce(ks = 'st' AND ky = 'st' AND s <> y, false))),
+w3 AS (SELECT l_id, r_id, CASE WHEN l_id % 9 = 0 THEN 'sure_extra' ELSE 'sure_original' END AS decided_by, 3 AS version FROM inc UNION ALL SELECT l_id, r_id, CASE WHEN l_id % 9 = 0 THEN 'learned_extra' ELSE 'learned_original' END, 3 FROM learned),
+w4 AS (SELECT * FROM w3 WHERE decided_by LIKE 'sure%' UNION ALL SELECT w3.* FROM w3 SEMI JOIN kept USING (l_id, r_id) WHERE decided_by LIKE 'learned%'),
+preds AS (SELECT 'incumbent' AS matcher, l_id, r_id FROM inc UNION ALL SELECT 'learned', l_id, r_id FROM w3 UNION ALL SELECT 'learned_negative', l_id, r_id FROM w4)
+"""
+
+
+@fitted(_W1 + "SELECT * FROM w1")
 def workflow_initial(spark, sf_dir):
     return _initial(spark, sf_dir)[0].matches
 
 
 @query()
+def workflow_selected(spark, sf_dir):
+    """The initial workflow with its matcher selected by cross-validation first, then trained and applied; the matcher is named in decided_by."""
+    got = _initial(spark, sf_dir, "best")[0]
+    return got.matches.withColumn("matcher", F.lit(got.model.matcher.kind))
+
+
+@fitted(_W3 + "SELECT * FROM w3")
 def workflow_patched(spark, sf_dir):
     return _late(spark, sf_dir, False)[0].matches
 
 
-@query()
+@fitted(_W3 + "SELECT * FROM w4")
 def workflow_final(spark, sf_dir):
     return _late(spark, sf_dir, True)[0].matches
 
@@ -742,7 +828,7 @@ def workflow_redo(spark, sf_dir):
     return W.redo(X.base_slice(l), X.extra_slice(l), r, _log(c, gold, l, r), ALL).matches
 
 
-@query()
+@fitted(_W1 + "SELECT l_id, r_id, 1 AS prediction, CASE WHEN m4.l_id IS NULL THEN w1.decided_by ELSE 'rule_patch' END AS decided_by, CASE WHEN m4.l_id IS NULL THEN 1 ELSE 2 END AS version FROM w1 FULL JOIN m4 USING (l_id, r_id)")
 def workflow_rule_patch(spark, sf_dir):
     """The new rule as a second, newer workflow; it wins on pairs that both decide."""
     got, l, r, _ = _initial(spark, sf_dir)
@@ -751,12 +837,12 @@ def workflow_rule_patch(spark, sf_dir):
     return W.combine(old, new)
 
 
-@query()
+@fitted(_W3 + "SELECT decided_by, count(*) AS n FROM w4 GROUP BY ROLLUP (decided_by)")
 def matches_by_step(spark, sf_dir):
     return accuracy.by_step(_late(spark, sf_dir, True)[0].matches)
 
 
-@query()
+@fitted(_W3 + ", t AS (SELECT matcher, count(*) AS n_pred, count(g.l_id) AS n_both FROM preds LEFT JOIN gold g USING (l_id, r_id) GROUP BY 1) SELECT matcher, n_pred, n_gold, n_both, n_both::DOUBLE / n_pred AS p, n_both::DOUBLE / n_gold AS r, 2 * n_both::DOUBLE / (n_pred + n_gold) AS f1 FROM t, (SELECT count(*) AS n_gold FROM gold)")
 def workflow_accuracy(spark, sf_dir):
     """Exact precision and recall of rules, learning, and learning with the negative rule, against gold."""
     a, l, r, gold = _late(spark, sf_dir, False)
@@ -766,7 +852,7 @@ def workflow_accuracy(spark, sf_dir):
     return out.unionByName(accuracy.prf(a.sure.select(*PAIR).unionByName(kept.select(*PAIR)), gold).withColumn("matcher", F.lit("learned_negative")))
 
 
-@query()
+@fitted(_W1 + "SELECT count(*) AS n_rule_all, count(c.l_id) AS n_in_c, count(w.l_id) AS n_predicted FROM m4 LEFT JOIN cand c USING (l_id, r_id) LEFT JOIN w1 w USING (l_id, r_id)")
 def rule_coverage_m4(spark, sf_dir):
     got, l, r, _ = _initial(spark, sf_dir)
     return rules.rule_coverage(X.M4.pairs(l, r), got.candidates, got.matches)
@@ -778,24 +864,61 @@ def _estimate(spark, sf_dir, n: int, method: str = "normal"):
     preds = {"incumbent": W.incumbent(l, r, ALL).matches, "learned": a.matches, "learned_negative": a.sure.select(*PAIR).unionByName(kept.select(*PAIR))}
     e = staged(accuracy.consolidate({"c": a.candidates, **preds}), "e")
     log = labels.SimulatedAnnotator("a", gold, X.unsure_pairs(l, r, gold)).label(labels.sample_pairs(e, n, 23), 1)
-    return accuracy.estimate_accuracy(staged(log, "log"), preds, e, method=method)
+    got = accuracy.estimate_accuracy(staged(log, "log"), preds, e, method=method)
+    return got.withColumns({c: F.round(c, 9) for c in ("p", "p_lo", "p_hi", "r", "r_lo", "r_hi")})
 
 
-@query()
+def _estimate_sql(n: int, method: str = "normal") -> str:
+    from statistics import NormalDist
+
+    z = NormalDist().inv_cdf(0.975)
+
+    def bounds(name: str, d: str, population: str) -> str:
+        q = f"(n_t::DOUBLE / {d})"
+        if method == "wilson":
+            mid, half = f"({q} + {z * z!r} / (2 * {d})) / (1 + {z * z!r} / {d})", f"{z!r} / (1 + {z * z!r} / {d}) * sqrt({q} * (1 - {q}) / {d} + {z * z!r} / (4 * {d} * {d}))"
+        else:
+            mid, half = q, f"{z!r} * sqrt({q} * (1 - {q}) / {d} * CASE WHEN {population} > 1 THEN greatest(0, ({population} - {d}) / ({population} - 1)) ELSE 1 END)"
+        return f"round({q}, 9) AS {name}, round(greatest(0, {mid} - {half}), 9) AS {name}_lo, round(least(1, {mid} + {half}), 9) AS {name}_hi"
+
+    return _W3 + f""", e AS (SELECT l_id, r_id FROM cand UNION SELECT l_id, r_id FROM inc),
+s AS (SELECT l_id, r_id FROM e ORDER BY md5('23,' || l_id || ',' || r_id), l_id, r_id LIMIT {n}),
+y AS (SELECT s.l_id, s.r_id, (g.l_id IS NOT NULL)::INT AS y FROM s LEFT JOIN gold g USING (l_id, r_id) LEFT JOIN uns u USING (l_id, r_id) WHERE u.l_id IS NULL),
+t AS (SELECT matcher, count(*) AS n_pred, count(y.l_id) AS n_p, coalesce(sum(y.y), 0) AS n_t FROM preds LEFT JOIN y USING (l_id, r_id) GROUP BY 1),
+u AS (SELECT *, (SELECT count(*) FROM y) AS n_labels, (SELECT sum(y) FROM y) AS n_a, (SELECT count(*) FROM e)::DOUBLE AS n_e FROM t)
+SELECT matcher, n_labels, n_p, n_a::BIGINT AS n_a, n_t::BIGINT AS n_t, {bounds("p", "n_p", "n_pred::DOUBLE")}, {bounds("r", "n_a", "(n_e * n_a / n_labels)")} FROM u"""
+
+
+@fitted(_estimate_sql(200))
 def estimate_200(spark, sf_dir):
     return _estimate(spark, sf_dir, 200)
 
 
-@query()
+@fitted(_estimate_sql(400))
 def estimate_400(spark, sf_dir):
     return _estimate(spark, sf_dir, 400)
 
 
-@query()
+@fitted(_estimate_sql(400, "wilson"))
 def estimate_400_wilson(spark, sf_dir):
     return _estimate(spark, sf_dir, 400, "wilson")
 
 
+@query("SELECT share::DOUBLE AS share, width::DOUBLE AS width, ceil(share * (1 - share) * pow(2 * 1.959963984540054 / width, 2))::BIGINT AS n FROM (SELECT unnest([0.75, 0.9, 0.97]) AS share), (SELECT unnest([0.02, 0.05, 0.1]) AS width)")
+def labels_for_width(spark, sf_dir):
+    """Labels that an interval of a given width takes."""
+    rows = [(q, w, accuracy.labels_for_width(q, w)) for q in (0.75, 0.9, 0.97) for w in (0.02, 0.05, 0.1)]
+    return spark.createDataFrame(rows, "share double, width double, n long")
+
+
+@query(_LABEL + ", new AS (SELECT l_id, r_id FROM c3 UNION SELECT l_id, r_id FROM m4) SELECT label, count(*) AS n FROM lab SEMI JOIN new USING (l_id, r_id) GROUP BY 1")
+def reusable_labels(spark, sf_dir):
+    """Labels drawn for one set of pairs that still count on another."""
+    l, r, c, _, s = _session(spark, sf_dir)
+    new = blocking.block_overlap_coeff(l, r, LOW()).unionByName(X.M4.pairs(l, r).select(*PAIR)).distinct()
+    return accuracy.reusable(s.log(), new).groupBy("label").agg(F.count("*").alias("n"))
+
+
 @query(_CAND + ", i AS (SELECT * FROM m1 UNION SELECT * FROM m4) SELECT l_id, r_id FROM i ANTI JOIN cand USING (l_id, r_id)")
 def outsiders(spark, sf_dir):
     l, r, c = _cand(spark, sf_dir)
