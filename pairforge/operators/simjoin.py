@@ -58,6 +58,13 @@ def overlap_pairs(lt: DataFrame, rt: DataFrame, k: int) -> DataFrame:
     return _meet(_first(a, "l", size - k + 1), _first(b, "r", size - k + 1), F.col("shared") >= k)
 
 
+def overlap_verified(lt: DataFrame, rt: DataFrame, k: int) -> DataFrame:
+    """All pairs that the join of overlap_pairs verifies, with their shared tokens, whether enough or not."""
+    size = F.size("toks")
+    a, b = (t.where(size >= k) for t in (lt, rt))
+    return _meet(_first(a, "l", size - k + 1), _first(b, "r", size - k + 1), F.lit(True))
+
+
 def jaccard_pairs(lt: DataFrame, rt: DataFrame, tau: Fraction) -> DataFrame:
     """Intersection over union of at least tau."""
     size = F.size("toks")

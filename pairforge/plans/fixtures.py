@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from contextlib import contextmanager
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -122,11 +124,26 @@ def vector_pair(spark: SparkSession, sf_dir: str, below: int = 100) -> tuple[Dat
     return e.where("rid % 2 = 0"), e.where("rid % 2 = 1")
 
 
+_kept: dict[str, tuple[DataFrame, DataFrame]] = {}
+
+
+@contextmanager
+def kept(spark: SparkSession, sf_dir: str):
+    """Within this context match_tables(sf_dir) is built once: for timing methods apart from the tables they run on."""
+    _kept[sf_dir] = match_tables(spark, sf_dir)
+    try:
+        yield
+    finally:
+        del _kept[sf_dir]
+
+
 def match_tables(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
     """Grants with a title, and reports; both with people, the person keys that either side's spelling gives.
 
     The projected tables are written once, as a project keeps them: every later step reads them several times.
     """
+    if sf_dir in _kept:
+        return _kept[sf_dir]
     g = staged(_grants(spark, sf_dir).where("title is not null").withColumn("people", person_keys("person_names")), "grants")
     r = _reports(g, read_table(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey"))
     return g.drop("lead_supp"), staged(r.withColumn("people", F.when(F.col("director").isNotNull(), person_keys(F.array("director")))), "reports")

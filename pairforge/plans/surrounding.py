@@ -15,7 +15,8 @@ from pairforge.functions.registry import register_functions
 from pairforge.functions.text import word_tokens
 from pairforge.operators import blocking
 from pairforge.plans import fixtures as X
-from pairforge.plans.workloads import FX, LOW, ORACLES, PAIR, QUERIES, SH, query, read
+from pairforge.plans import workflow as W
+from pairforge.plans.workloads import _W1, FX, LOW, ORACLES, PAIR, QUERIES, SH, _estimate, _initial, fitted, query, read
 from pairforge.session import shared_dir, ship_package
 from pairforge.sources import tables as src
 from pairforge.streaming import monitor
@@ -98,12 +99,13 @@ def join_nested_loop(spark, sf_dir):
 
 
 def _outer(spark, sf_dir, how: str):
-    o = read(spark, sf_dir, "orders").where("o_orderkey % 2 = 0").select("o_orderkey")
-    li = read(spark, sf_dir, "lineitem").where("l_orderkey % 3 = 0").groupBy("l_orderkey").agg(F.count("*").alias("n"))
-    return o.join(li, F.col("o_orderkey") == F.col("l_orderkey"), how).select("o_orderkey", "l_orderkey", "n")
+    """Users with events against customers of an even nation: either side has keys that the other lacks."""
+    e = read(spark, sf_dir, "events").groupBy("user_id").agg(F.count("*").alias("n"))
+    c = read(spark, sf_dir, "customer").select("c_custkey", "c_nationkey").join(read(spark, sf_dir, "nation").where("n_regionkey > 0"), F.col("c_nationkey") == F.col("n_nationkey"), "left_semi")
+    return e.join(c, F.col("user_id") == F.col("c_custkey"), how).select("user_id", "c_custkey", "n")
 
 
-_OUTER = "WITH o AS (SELECT o_orderkey FROM orders WHERE o_orderkey % 2 = 0), l AS (SELECT l_orderkey, count(*) AS n FROM lineitem WHERE l_orderkey % 3 = 0 GROUP BY 1) SELECT o_orderkey, l_orderkey, n FROM o {} JOIN l ON o_orderkey = l_orderkey"
+_OUTER = "WITH e AS (SELECT user_id, count(*) AS n FROM events GROUP BY 1), c AS (SELECT c_custkey FROM customer SEMI JOIN (SELECT n_nationkey AS c_nationkey FROM nation WHERE n_regionkey > 0) USING (c_nationkey)) SELECT user_id, c_custkey, n FROM e {} JOIN c ON user_id = c_custkey"
 
 
 @query(_OUTER.format("LEFT"))
@@ -140,16 +142,18 @@ def join_range(spark, sf_dir):
     return got.select(F.col("p_partkey").alias("a"), "b")
 
 
-@query(FX + "SELECT g.rid AS l_id, r.rid AS r_id FROM grants g JOIN reports r ON g.first_date <= r.last_date AND r.first_date <= g.last_date AND g.local_code[1:4] = r.award_number[1:4] WHERE g.rid % 10 = 0 AND r.rid % 10 = 6")
+@query(FX + "SELECT g.rid AS l_id, count(*) AS n_pairs, sum(r.rid)::BIGINT AS r_sum FROM grants g JOIN reports r ON g.first_date <= r.last_date AND r.first_date <= g.last_date AND g.local_code[1:4] = r.award_number[1:4] GROUP BY 1")
 def join_interval(spark, sf_dir):
-    """Overlapping date ranges, by the years that a range touches; a pair counts in its first common year only. The workload takes one residue a side."""
-    l, r = X.build_grants(spark, sf_dir).where("rid % 10 = 0"), X.build_reports(spark, sf_dir).where("rid % 10 = 6")
-    years = lambda a, b: F.explode(F.sequence(F.year(a), F.year(b)))
-    a = l.where("first_date <= last_date").select(F.col("rid").alias("l_id"), F.col("first_date").alias("a1"), F.col("last_date").alias("a2"), F.substring("local_code", 1, 4).alias("p"), years("first_date", "last_date").alias("y"))
-    b = r.where("first_date <= last_date").select(F.col("rid").alias("r_id"), F.col("first_date").alias("b1"), F.col("last_date").alias("b2"), F.substring("award_number", 1, 4).alias("p"), years("first_date", "last_date").alias("y"))
-    odd = l.where("first_date > last_date").select(F.col("rid").alias("l_id"), F.col("first_date").alias("a1"), F.col("last_date").alias("a2"), F.substring("local_code", 1, 4).alias("p"), years("last_date", "first_date").alias("y"))
-    got = a.unionByName(odd).join(b, ["p", "y"]).where((F.col("a1") <= F.col("b2")) & (F.col("b1") <= F.col("a2")))
-    return got.select("l_id", "r_id").distinct()
+    """Overlapping date ranges, by the years that a range touches; a pair counts in its first common year only. Pairs of the whole tables, summed up by left record."""
+    years = lambda a, b: F.explode(F.sequence(F.year(F.least(a, b)), F.year(F.greatest(a, b))))
+
+    def side(df, p, code):
+        return df.select(F.col("rid").alias(f"{p}_id"), F.col("first_date").alias(f"{p}1"), F.col("last_date").alias(f"{p}2"), F.substring(code, 1, 4).alias("p"), years("first_date", "last_date").alias("y"))
+
+    got = side(X.build_grants(spark, sf_dir), "l", "local_code").join(side(X.build_reports(spark, sf_dir), "r", "award_number"), ["p", "y"])
+    got = got.where((F.col("l1") <= F.col("r2")) & (F.col("r1") <= F.col("l2")))
+    got = got.where(F.col("y") == F.greatest(F.year(F.least("l1", "l2")), F.year(F.least("r1", "r2"))))
+    return got.groupBy("l_id").agg(F.count("*").alias("n_pairs"), F.sum("r_id").alias("r_sum"))
 
 
 @query("SELECT o.o_orderkey, o.o_custkey, max(p.o_orderdate)::DATE::VARCHAR AS prev_date FROM orders o LEFT JOIN orders p ON o.o_custkey = p.o_custkey AND p.o_orderdate < o.o_orderdate AND p.o_orderstatus = 'F' GROUP BY 1, 2")
@@ -167,9 +171,31 @@ def join_lateral_topk(spark, sf_dir):
     return j.withColumn("i", F.row_number().over(w)).where("i <= 2").select("c_custkey", "o_orderkey")
 
 
+@query("SELECT c_custkey, t.n, t.top FROM customer, LATERAL (SELECT count(*) AS n, max(o_totalprice) AS top FROM orders WHERE o_custkey = c_custkey) t")
+def join_lateral(spark, sf_dir):
+    """A lateral join; Spark turns it into an outer join with an aggregate."""
+    for t in ("customer", "orders"):
+        read(spark, sf_dir, t).createOrReplaceTempView(f"pf_{t}")
+    return spark.sql("SELECT c_custkey, t.n, t.top FROM pf_customer, LATERAL (SELECT count(*) AS n, max(o_totalprice) AS top FROM pf_orders WHERE o_custkey = c_custkey) t")
+
+
 # Aggregates.
 
 
+@query("SELECT l_suppkey AS item, count(*) AS count FROM lineitem GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 5")
+def agg_top_k_sketched(spark, sf_dir):
+    """Frequent items by a sketch; exact here, as it can track all suppliers. Ties in count are settled by asking for more items than are shown."""
+    read(spark, sf_dir, "lineitem").select("l_suppkey").createOrReplaceTempView("pf_top_k")
+    got = spark.sql("SELECT explode(approx_top_k(l_suppkey, 1000, 4096)) AS x FROM pf_top_k").select("x.*")
+    return got.orderBy(F.desc("count"), "item").limit(5)
+
+
+@query()
+def agg_count_min(spark, sf_dir):
+    """A count-min sketch of event users by type: its size in bytes, which does not grow with the table."""
+    return read(spark, sf_dir, "events").groupBy("event_type").agg(F.octet_length(F.count_min_sketch("user_id", F.lit(0.01), F.lit(0.95), F.lit(7))).alias("n_bytes"))
+
+
 @query("SELECT l_orderkey, count(*) AS n, sum(l_quantity)::DOUBLE AS qty, max(l_extendedprice) AS top FROM lineitem GROUP BY 1")
 def agg_partial_final(spark, sf_dir):
     return read(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("qty"), F.max("l_extendedprice").alias("top"))
@@ -242,6 +268,12 @@ def window_analytic(spark, sf_dir):
     return read(spark, sf_dir, "orders").select("o_orderkey", F.lag("o_orderkey").over(w).alias("prev_key"), F.lead("o_totalprice").over(w).alias("next_price"), F.first("o_orderkey").over(w).alias("first_key"))
 
 
+@query("SELECT o_orderkey, nth_value(o_orderkey, 2) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING) AS second FROM orders")
+def window_nth(spark, sf_dir):
+    w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey").rowsBetween(Window.unboundedPreceding, 0)
+    return read(spark, sf_dir, "orders").select("o_orderkey", F.nth_value("o_orderkey", 2).over(w).alias("second"))
+
+
 @query("SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS n3, max(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING) AS top FROM orders")
 def window_frame_rows(spark, sf_dir):
     w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
@@ -282,6 +314,12 @@ def set_intersect(spark, sf_dir):
     return a.intersect(b)
 
 
+@query("SELECT l_suppkey AS k FROM lineitem INTERSECT ALL SELECT o_custkey FROM orders")
+def set_intersect_all(spark, sf_dir):
+    """Repeats count: a key comes as often as in the table that has it less often."""
+    return read(spark, sf_dir, "lineitem").select(F.col("l_suppkey").alias("k")).intersectAll(read(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k")))
+
+
 @query(SH + "SELECT * FROM c2 EXCEPT SELECT * FROM c3")
 def set_except(spark, sf_dir):
     a, b = _c2_c3(spark, sf_dir)
@@ -345,6 +383,20 @@ def fn_dates_persons(spark, sf_dir):
     return f.select(*PAIR, S.casefold(S.exact)("l_title", "r_title").alias("same"), S.within_years("l_last_date", "r_last_date", 2).alias("near_dates"), S.shares_person("l_people", "r_people").alias("person"))
 
 
+@query("SELECT event_id, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM events")
+def variant_fields(spark, sf_dir):
+    """JSON text as VARIANT, and a typed field out of it."""
+    return read(spark, sf_dir, "events").select("event_id", F.try_variant_get(F.try_parse_json("props"), "$.k", "long").alias("k"))
+
+
+@query()
+def name_soundex(spark, sf_dir):
+    """Names of parts and customers that sound alike: pairs of a part's first word and a segment."""
+    p = read(spark, sf_dir, "part").select(F.split_part("p_name", F.lit(" "), F.lit(1)).alias("a")).distinct()
+    c = read(spark, sf_dir, "part").select(F.split_part("p_name", F.lit(" "), F.lit(2)).alias("b")).distinct()
+    return p.join(c, F.soundex("a") == F.soundex("b")).select("a", "b", S.same_soundex("a", "b").alias("same"))
+
+
 # Streams. Each drains what is there now.
 
 
@@ -385,17 +437,37 @@ def monitor_windows(spark, sf_dir):
     return monitor.drain(got, "monitor", "complete").select(_at("w_start"), "n")
 
 
-@query()
-def stream_late(spark, sf_dir):
-    """Rows arrive out of order; windows close an hour behind, and rows later than that are dropped."""
+_ARRIVALS = "WITH e AS (SELECT *, CASE WHEN event_id % 10 = 0 THEN event_id + n // 2 ELSE event_id END AS o, n FROM events, (SELECT count(*) AS n FROM events)), f AS (SELECT ts, least(5, o * 6 // (n + n // 2)) AS b FROM e)"
+
+
+def _arrivals(spark, sf_dir):
+    """events in six slices, a tenth of the rows half a table late: each slice is one micro-batch."""
     path = _folder(spark, "late")
     e = read(spark, sf_dir, "events")
-    e.withColumn("o", F.when(F.col("event_id") % 10 == 0, F.col("event_id") + 5000).otherwise(F.col("event_id"))).repartitionByRange(6, "o").sortWithinPartitions("o").drop("o").write.parquet(path)
-    got = monitor.tumbling(src.stream_table(spark, path, e.schema, 1), "1 day", "1 hour", [], F.count("*").alias("n"))
-    return monitor.drain(got, "late")
+    n = e.count()
+    o = F.when(F.col("event_id") % 10 == 0, F.col("event_id") + n // 2).otherwise(F.col("event_id"))
+    e = e.withColumn("slice", F.least(F.lit(5), F.floor(o * 6 / (n + n // 2))))
+    for i in range(6):
+        e.where(F.col("slice") == i).drop("slice").coalesce(1).write.mode("append").parquet(path)
+    return src.stream_table(spark, path, read(spark, sf_dir, "events").schema, 1)
+
+
+@query(_ARRIVALS + ", g AS (SELECT b, count(*) AS n, max(ts) AS top FROM f GROUP BY 1), w AS (SELECT b, n, max(top) OVER (ORDER BY b ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen FROM g) SELECT w.b::BIGINT AS batch, any_value(w.n) AS n, count(*) FILTER (WHERE f.ts < w.seen - INTERVAL 1 HOUR) AS n_late FROM w JOIN f USING (b) GROUP BY 1")
+def stream_late(spark, sf_dir):
+    """Rows arrive out of order; those more than an hour behind the latest time seen before are counted."""
+    out = _folder(spark, "lateness")
+    monitor.count_late(_arrivals(spark, sf_dir), "1 hour", out, _folder(spark, "ck")).awaitTermination()
+    return spark.read.schema("batch long, n long, n_late long").parquet(f"{out}/b*")
 
 
 @query()
+def stream_late_windows(spark, sf_dir):
+    """The same arrivals in daily windows that close an hour behind: rows later than that are dropped."""
+    got = monitor.tumbling(_arrivals(spark, sf_dir), "1 day", "1 hour", [], F.count("*").alias("n"))
+    return monitor.drain(got, "late")
+
+
+@query("SELECT event_id FROM events")
 def stream_dedup(spark, sf_dir):
     s = _batch_or_file(spark, sf_dir).withColumn("k", F.explode(F.array(F.lit(1), F.lit(2)))).drop("k")
     return monitor.drain(monitor.dedup(s, ["event_id"], "1 day"), "dedup").select("event_id")
@@ -422,17 +494,50 @@ def stream_match(spark, sf_dir):
     return spark.read.schema("l_id long, r_id long").parquet(f"{out}/batch=*")
 
 
-@query(FX + ", w AS (SELECT g.l_id, g.r_id, date_trunc('year', a.first_date)::DATE AS w FROM gold g JOIN grants a ON a.rid = l_id), n AS (SELECT *, row_number() OVER (PARTITION BY w ORDER BY md5('3,' || l_id || ',' || r_id), l_id, r_id) AS i FROM w) SELECT l_id, r_id, w::VARCHAR AS \"window\" FROM n WHERE i <= 5")
-def audit_sample(spark, sf_dir):
+@fitted(_W1 + "SELECT l_id, r_id FROM w1")
+def stream_match_model(spark, sf_dir):
+    """Grants arrive in slices; each is blocked against the static reports and matched by the sure rule and a model trained before. Together they equal one batch run."""
+    first, l, r, _ = _initial(spark, sf_dir)
+    path, out = _folder(spark, "arrivals"), _folder(spark, "matched")
+    l.repartitionByRange(3, "first_date").write.parquet(path)
+
+    def match(batch):
+        got = W._part(batch, r, [X.M1], first.model, "batch", (), None)
+        return got.matches.select(*PAIR)
+
+    monitor.stream_match(src.stream_table(spark, path, l.schema, 1), match, out, _folder(spark, "ck")).awaitTermination()
+    return spark.read.schema("l_id long, r_id long").parquet(f"{out}/batch=*")
+
+
+_AUDIT = FX + ", w AS (SELECT g.l_id, g.r_id, date_trunc('year', a.first_date)::DATE AS w FROM gold g JOIN grants a ON a.rid = l_id), n AS (SELECT *, row_number() OVER (PARTITION BY w ORDER BY md5('3,' || l_id || ',' || r_id), l_id, r_id) AS i FROM w) SELECT l_id, r_id, w::VARCHAR AS \"window\" FROM n WHERE i <= 5"
+
+
+def _dated_gold(spark, sf_dir):
     l, r = X.match_tables(spark, sf_dir)
-    m = X.gold_pairs(l, r).join(l.select(F.col("rid").alias("l_id"), "first_date"), "l_id")
-    return monitor.audit_sample(m, F.trunc("first_date", "year"), 5, 3).select(*PAIR, F.col("window").cast("string").alias("window"))
+    return X.gold_pairs(l, r).join(l.select(F.col("rid").alias("l_id"), "first_date"), "l_id")
+
+
+@query(_AUDIT)
+def audit_sample(spark, sf_dir):
+    got = monitor.audit_sample(_dated_gold(spark, sf_dir), F.trunc("first_date", "year"), 5, 3)
+    return got.select(*PAIR, F.col("window").cast("string").alias("window"))
+
+
+@query(_AUDIT)
+def stream_audit(spark, sf_dir):
+    """The same sample from matches that arrive in slices, with the picks so far as state."""
+    path, out = _folder(spark, "matches"), _folder(spark, "audit")
+    m = _dated_gold(spark, sf_dir)
+    m.repartition(4, "l_id").write.parquet(path)
+    monitor.stream_audit(src.stream_table(spark, path, m.schema, 1), F.trunc("first_date", "year"), 5, 3, out, _folder(spark, "ck")).awaitTermination()
+    last = max(int(f.getPath().getName()[1:]) for f in src.list_folder(spark, out))
+    return spark.read.schema("l_id long, r_id long, window date").parquet(f"{out}/b{last}").select(*PAIR, F.col("window").cast("string").alias("window"))
 
 
-@query("SELECT matcher, p_hi::DOUBLE AS p_hi, alarm FROM (VALUES ('learned', 0.9, true), ('rules', 1.0, false)) t(matcher, p_hi, alarm)")
+@fitted(f"SELECT matcher, p_hi, p_hi < 0.985 AS alarm FROM ({ORACLES['estimate_400']})")
 def monitor_alarm(spark, sf_dir):
-    acc = spark.createDataFrame([("learned", 0.9), ("rules", 1.0)], "matcher string, p_hi double")
-    return monitor.alarms(acc, 0.95)
+    """Precision estimated from 400 labels against a floor: an interval wholly below it sends a matcher back to development."""
+    return monitor.alarms(_estimate(spark, sf_dir, 400), 0.985).select("matcher", "p_hi", "alarm")
 
 
 # User functions.

@@ -261,6 +261,35 @@ def cartesian_baseline(spark, sf_dir):
     return blocking.cartesian(l.where("rid < 400"), r.where("rid < 800"))
 
 
+_HEADS = FX + """, tf AS (SELECT tok, count(*) AS df FROM (SELECT tok FROM gtok UNION ALL SELECT tok FROM rtok) GROUP BY 1),
+gh AS (SELECT rid, n, tok, row_number() OVER (PARTITION BY rid ORDER BY df, tok) AS i FROM gtok JOIN tf USING (tok) JOIN gsize USING (rid)),
+rh AS (SELECT rid, n, tok, row_number() OVER (PARTITION BY rid ORDER BY df, tok) AS i FROM rtok JOIN tf USING (tok) JOIN rsize USING (rid)),
+ks AS (SELECT unnest([3, 4, 5, 7])::BIGINT AS k),
+met AS (SELECT DISTINCT k, g.rid AS l_id, r.rid AS r_id FROM ks JOIN gh g ON g.i <= g.n - k + 1 JOIN rh r ON r.tok = g.tok AND r.i <= r.n - k + 1)
+"""
+
+
+@query(_HEADS + ", x AS (SELECT k, m.l_id, m.r_id, count(*) AS shared FROM met m JOIN gtok g ON g.rid = m.l_id JOIN rtok r ON r.rid = m.r_id AND r.tok = g.tok GROUP BY ALL) SELECT k, count(*) AS n_verified, count(*) FILTER (WHERE shared >= k) AS n_pairs FROM x GROUP BY 1")
+def blocking_cost(spark, sf_dir):
+    """How many pairs the prefix join verifies at each threshold, and how many pass."""
+    from pairforge.operators.metrics import verified_pairs
+    from pairforge.operators.simjoin import ordered_tokens
+
+    l, r = _titles(spark, sf_dir)
+    return verified_pairs(*ordered_tokens(l, r, word_tokens(LOW()), word_tokens(LOW())), [3, 4, 5, 7])
+
+
+@query()
+def run_metrics(spark, sf_dir):
+    """Wall time, rows and shuffled bytes of the three blockers."""
+    from pairforge.operators.metrics import measure
+
+    l, r = _titles(spark, sf_dir)
+    runs = {"m1": lambda: X.M1.pairs(l, r), "overlap_k3": lambda: blocking.block_overlap(l, r, LOW(), 3), "coeff_07": lambda: blocking.block_overlap_coeff(l, r, LOW())}
+    rows = [(name, float(m["wall_s"]), int(m["rows_out"]), int(m["shuffle_write_bytes"]), int(m["shuffle_read_bytes"])) for name, m in ((n, measure(spark, f)) for n, f in runs.items())]
+    return spark.createDataFrame(rows, "blocker string, wall_s double, rows_out long, shuffle_write_bytes long, shuffle_read_bytes long")
+
+
 @query(SH + """, x AS (SELECT l_id, r_id, 1 AS b FROM c2 UNION ALL SELECT l_id, r_id, 2 FROM c3), y AS (SELECT sum(b) AS s FROM x GROUP BY l_id, r_id)
 SELECT count(*) FILTER (WHERE s <> 2) AS n_a, count(*) FILTER (WHERE s <> 1) AS n_b, count(*) FILTER (WHERE s = 3) AS n_both, count(*) FILTER (WHERE s = 1) AS n_a_only, count(*) FILTER (WHERE s = 2) AS n_b_only FROM y""")
 def compare_c2_c3(spark, sf_dir):

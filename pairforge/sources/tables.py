@@ -68,3 +68,9 @@ def export_matches(matches: DataFrame, l: DataFrame, r: DataFrame, l_key: Column
     if path:
         out.write.option("header", True).mode("overwrite").csv(path)
     return out
+
+
+def list_folder(spark: SparkSession, path: str) -> list:
+    """File statuses of a folder in any store that Spark reads."""
+    at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return list(at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).listStatus(at))

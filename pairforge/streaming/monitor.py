@@ -59,6 +59,38 @@ def audit_sample(pairs: DataFrame, window: Column, n: int, seed: int) -> DataFra
     return pairs.withColumn("window", window).withColumn("_n", F.row_number().over(w)).where(F.col("_n") <= n).drop("_n")
 
 
+def count_late(stream: DataFrame, late: str, out: str, checkpoint: str, ts: str = "ts") -> StreamingQuery:
+    """batch, n, n_late, seen_until for every micro-batch, written to out: rows older than the watermark that the batches before have set, `late` behind the latest time they held.
+
+    Each batch leaves one folder, which the next one reads, so a batch that runs again gives the same row.
+    """
+
+    def one(batch: DataFrame, batch_id: int) -> None:
+        spark = batch.sparkSession
+        kind = batch.schema[ts].dataType.simpleString()
+        before = spark.createDataFrame([], f"batch long, n long, n_late long, seen_until {kind}")
+        if batch_id:
+            before = spark.read.schema(f"batch long, n long, n_late long, seen_until {kind}").parquet(*[f"{out}/b{i}" for i in range(batch_id)])
+        seen = before.agg(F.max("seen_until")).first()[0]
+        mark = F.lit(None).cast(kind) if seen is None else F.lit(seen).cast(kind)
+        got = batch.agg(F.count("*").alias("n"), F.count_if(F.coalesce(F.col(ts) < mark - F.expr(f"interval {late}"), F.lit(False))).alias("n_late"), F.max(ts).alias("seen_until"))
+        got.select(F.lit(batch_id).cast("long").alias("batch"), "n", "n_late", "seen_until").write.mode("overwrite").parquet(f"{out}/b{batch_id}")
+
+    return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def stream_audit(pairs: DataFrame, window: Column, n: int, seed: int, out: str, checkpoint: str) -> StreamingQuery:
+    """The audit sample of a stream of pairs: state is the n least hashes of each window, kept as one folder a batch (the last is the sample)."""
+
+    def one(batch: DataFrame, batch_id: int) -> None:
+        new = batch.withColumn("window", window).select("l_id", "r_id", "window")
+        if batch_id:
+            new = new.unionByName(batch.sparkSession.read.schema(new.schema).parquet(f"{out}/b{batch_id - 1}")).distinct()
+        audit_sample(new, F.col("window"), n, seed).write.mode("overwrite").parquet(f"{out}/b{batch_id}")
+
+    return pairs.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def lateness(batch: DataFrame, seen_until: Column, ts: str = "ts") -> DataFrame:
     """n, n_late: rows of a slice older than the point that earlier slices had reached."""
     return batch.agg(F.count("*").alias("n"), F.count_if(F.col(ts) < seen_until).alias("n_late"))
