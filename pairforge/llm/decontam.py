@@ -36,7 +36,7 @@ GRAM = 3  # words in a row that mark a place to verify whatever the latent space
 GRAM_SHARE = 0.2  # of the item's grams that such a place holds at least
 SURE, LIKELY, ANSWER = 0.8, 0.6, 0.75
 ANSWER_WORDS = 8
-BLOCK = 5_000
+BLOCK = 20_000  # items; tasks are sent some 4 kB each, and 260 bytes for each word of theirs
 BATCH_WORDS = 1 << 14
 SLOTS = 256  # marks of the words that stand in a window; a power of two
 
@@ -326,20 +326,21 @@ def _search(texts: list[np.ndarray], index: Index, classes: list[tuple[int, np.n
         full = np.flatnonzero(alive >= 2)
         v = v[full]
         norm = np.sqrt(np.einsum("ij,ij->i", v, v))
-        cos = v @ index.item_vec[which].T
-        x, y = np.nonzero((cos > 0) & (cos >= index.cosine * norm[:, None]))
-        keep = _may_hold(index, marks, full[x], which[y], first[of[full[x]]], (first + many - 1)[of[full[x]]])
-        seen = -1
-        for a, b in zip(x[keep].tolist(), y[keep].tolist()):
-            if a != seen:
-                seen, d = a, int(of[full[a]])
-                begin = int(ends[d] - sizes[d])
-                at = begin + (int(full[a]) - int(first[d])) * half
-                text = ids[max(begin, at - half) : min(int(ends[d]), at + w + half)].tolist()
-                words = set(text)
-            k = int(which[b])
-            if (d, k) not in best or best[d, k][0] < 1:
-                verify(d, k, text, words, float(cos[a, b] / norm[a]), max(begin, at - half) - begin, slice(0))
+        for part_of in (which[i : i + 4096] for i in range(0, len(which), 4096)):
+            cos = v @ index.item_vec[part_of].T
+            x, y = np.nonzero((cos > 0) & (cos >= index.cosine * norm[:, None]))
+            keep = _may_hold(index, marks, full[x], part_of[y], first[of[full[x]]], (first + many - 1)[of[full[x]]])
+            seen = -1
+            for a, b in zip(x[keep].tolist(), y[keep].tolist()):
+                if a != seen:
+                    seen, d = a, int(of[full[a]])
+                    begin = int(ends[d] - sizes[d])
+                    at = begin + (int(full[a]) - int(first[d])) * half
+                    text = ids[max(begin, at - half) : min(int(ends[d]), at + w + half)].tolist()
+                    words = set(text)
+                k = int(part_of[b])
+                if (d, k) not in best or best[d, k][0] < 1:
+                    verify(d, k, text, words, float(cos[a, b] / norm[a]), max(begin, at - half) - begin, slice(0))
     return best
 
 
