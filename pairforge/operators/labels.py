@@ -9,6 +9,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from pairforge.session import staged
+
 PAIR = ["l_id", "r_id"]
 LOG_SCHEMA = "l_id long, r_id long, annotator string, round int, label string"
 
@@ -220,12 +222,16 @@ def forest_score(x: np.ndarray, y: np.ndarray, row: np.ndarray, trees: int, seed
     return out / trees
 
 
-def debug_labels_loo(h: DataFrame, features: Sequence[str], n_trees: int = 10, seed: int = 7, slices: int | None = None) -> DataFrame:
+def debug_labels_loo(h: DataFrame, features: Sequence[str], n_trees: int = 10, seed: int = 7, slices: int | None = None, limit: int = 20_000) -> DataFrame:
     """h(l_id, r_id, y, features): pairs whose label a forest trained on all the others disagrees with.
 
-    Labels number in the hundreds (people gave them), so h is collected and each task leaves out its slice. Features must not be null.
+    Labels number in the hundreds (people gave them), so h is collected and each task leaves out its slice. More than
+    `limit` labels are refused: a forest for each would not pay. Features must not be null.
     """
-    rows = h.select(*PAIR, "y", *features).toPandas().sort_values(PAIR).reset_index(drop=True)
+    h = staged(h.select(*PAIR, "y", *features), "labelled")
+    if (n := h.count()) > limit:
+        raise ValueError(f"{n} labels; raise the limit, or debug a sample of them")
+    rows = h.toPandas().sort_values(PAIR).reset_index(drop=True)
     x, y = rows[list(features)].to_numpy(float), rows["y"].to_numpy(float)
     spark = h.sparkSession
     at = spark.range(0, len(rows), numPartitions=slices or spark.sparkContext.defaultParallelism)

@@ -35,12 +35,14 @@ def get_spark(app: str = "pairforge", cores: str | int = "*", **conf: str) -> Sp
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder (spark.checkpoint.dir); a local one is made only where none is set."""
+    """The cluster's shared folder (spark.checkpoint.dir). Where none is set, a local master gets a folder of its own; a cluster is refused, as its executors could not share it."""
     at = spark.conf.get("spark.checkpoint.dir", None)
     if not at:
         made = spark.sparkContext._jsc.sc().getCheckpointDir()
         if made.isDefined():
             at = made.get()
+        elif not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         else:
             at = f"file://{tempfile.mkdtemp(prefix='pairforge-')}"
             spark.sparkContext.setCheckpointDir(at)

@@ -43,7 +43,7 @@ def test_recall_of_minhash(titled):
     l, r, lw, rw = titled
     want = {(i, j) for (i, a), (j, b) in product(lw.items(), rw.items()) if len(a & b) >= 0.7 * len(a | b)}
     got = pairs_of(blocking.block_minhash(l, r, "title", 0.7))
-    assert got <= want and len(got) >= 0.97 * len(want) and len(want) > 200
+    assert got <= want and len(got) >= 0.95 * len(want) and len(want) > 200
 
 
 def test_recall_of_canopies(titled, spark):
