@@ -46,3 +46,41 @@ def test_schema_check(spark):
 
 def test_name_similarity():
     assert profiling.similar_columns(["c_name", "x"], ["s_name", "q"], 0.3)[0][:2] == ("c_name", "s_name")
+
+
+def test_bucketed_tables_join_without_a_shuffle(spark, tmp_path):
+    spark.sql(f"CREATE DATABASE IF NOT EXISTS pf_test LOCATION '{tmp_path}'")
+    try:
+        for t in ("a", "b"):
+            tables.write_bucketed(spark.range(1000).selectExpr("id % 100 AS k", "id AS v"), f"pf_test.{t}", "k", 8)
+        j = spark.table("pf_test.a").join(spark.table("pf_test.b").hint("merge"), "k")
+        assert "Exchange" not in j._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[-1].replace("BroadcastExchange", "")
+        assert j.count() == 10_000
+    finally:
+        spark.sql("DROP DATABASE pf_test CASCADE")
+
+
+def test_database_table_in_ranges(spark):
+    url = "jdbc:derby:memory:pf;create=true"
+    spark.range(100).selectExpr("CAST(id AS INT) AS k", "CAST(id * 2 AS INT) AS v").write.format("jdbc").options(url=url, dbtable="t", driver="org.apache.derby.iapi.jdbc.AutoloadedDriver").mode("overwrite").save()
+    got = tables.read_jdbc(spark, url, "t", "k", 0, 100, 4)
+    assert got.rdd.getNumPartitions() == 4 and sorted(map(tuple, got.collect())) == [(i, 2 * i) for i in range(100)]
+
+
+def test_sketches_near_exact_values(spark, sf):
+    e = tables.read_table(spark, sf, "events")
+    exact, near = ({x["column"]: x for x in profiling.profile(e, exact=x).collect()} for x in (True, False))
+    for c, x in exact.items():
+        assert near[c].n == x.n and near[c].n_missing == x.n_missing and abs(near[c].n_unique - x.n_unique) <= 0.1 * x.n_unique + 1
+
+
+def test_joins_are_suggested(spark, sf):
+    got = {(x.child, x.child_col, x.parent, x.parent_col) for x in profiling.suggest_joins({t: tables.read_table(spark, sf, t) for t in ("nation", "customer", "orders", "lineitem")}).collect()}
+    assert {("orders", "o_custkey", "customer", "c_custkey"), ("lineitem", "l_orderkey", "orders", "o_orderkey"), ("customer", "c_nationkey", "nation", "n_nationkey")} <= got
+
+
+def test_relevant_tables(spark):
+    a = spark.createDataFrame([("x1", 5), ("x2", 6)], "c_code string, c_size int")
+    b = spark.createDataFrame([("y1",), ("y2",)], "d_code string")
+    r = spark.createDataFrame([("x2", 9), ("z", 8)], "s_code string, s_size int")
+    assert profiling.relevant_tables({"a": a, "b": b}, r) == {"a": 1}
