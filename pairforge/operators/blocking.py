@@ -67,6 +67,12 @@ def block_overlap_coeff(l: DataFrame, r: DataFrame, attr, tau: Fraction = Fracti
     return simjoin.coeff_pairs(*_ordered(l, r, attr, r_attr, tokenizer), Fraction(tau)).select("l_id", "r_id")
 
 
+def block_both(l: DataFrame, r: DataFrame, attr, k: int = 3, tau: Fraction = Fraction(7, 10), r_attr=None, tokenizer="word") -> tuple[DataFrame, DataFrame]:
+    """block_overlap and block_overlap_coeff over token sets that are ordered once."""
+    sets = _ordered(l, r, attr, r_attr, tokenizer)
+    return simjoin.overlap_pairs(*sets, k).select("l_id", "r_id"), simjoin.coeff_pairs(*sets, Fraction(tau)).select("l_id", "r_id")
+
+
 def join_jaccard(l: DataFrame, r: DataFrame, attr, tau: Fraction, r_attr=None, q: int = 3, tokenizer=None) -> DataFrame:
     """q-gram Jaccard of at least tau: l_id, r_id, jaccard."""
     tok = tokenizer or (lambda c: qgram_tokens(c, q))

@@ -145,7 +145,8 @@ def candidates_of(l: DataFrame, r: DataFrame, sure: Sequence[SureRule], title: C
     """The consolidated set: sure-rule pairs, word overlap of at least k, overlap coefficient of at least tau. prov has a bit for each."""
     title = F.lower("title") if title is None else title
     parts = {s.name: s.pairs(l, r) for s in sure}
-    return union_candidates(parts | {"overlap": blocking.block_overlap(l, r, title, k), "coefficient": blocking.block_overlap_coeff(l, r, title, tau)})
+    overlap, coefficient = blocking.block_both(l, r, title, k, tau)
+    return union_candidates(parts | {"overlap": overlap, "coefficient": coefficient})
 
 
 def title_features(casefold: bool = True) -> FeatureSet:
