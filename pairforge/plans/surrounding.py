@@ -460,11 +460,14 @@ def stream_late(spark, sf_dir):
     return spark.read.schema("batch long, n long, n_late long").parquet(f"{out}/b*")
 
 
-@query()
+@query(_ARRIVALS + """, g AS (SELECT b, max(ts) AS top FROM f GROUP BY 1),
+w AS (SELECT b, max(top) OVER (ORDER BY b ROWS BETWEEN UNBOUNDED PRECEDING AND 2 PRECEDING) - INTERVAL 1 HOUR AS mark FROM g),
+k AS (SELECT time_bucket(INTERVAL 1 DAY, ts) AS s FROM f JOIN w USING (b) WHERE mark IS NULL OR time_bucket(INTERVAL 1 DAY, ts) + INTERVAL 1 DAY > mark)
+SELECT s::VARCHAR AS w_start, count(*) AS n FROM k WHERE s + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR GROUP BY 1""")
 def stream_late_windows(spark, sf_dir):
-    """The same arrivals in daily windows that close an hour behind: rows later than that are dropped."""
+    """The same arrivals in daily windows that close an hour behind: rows of windows closed by the batch before the last one are dropped, as the engine judges lateness by that batch's watermark."""
     got = monitor.tumbling(_arrivals(spark, sf_dir), "1 day", "1 hour", [], F.count("*").alias("n"))
-    return monitor.drain(got, "late")
+    return monitor.drain(got, "late").select(_at("w_start"), "n")
 
 
 @query("SELECT event_id FROM events")

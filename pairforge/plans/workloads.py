@@ -552,6 +552,44 @@ def resample_cost(spark, sf_dir):
     return accuracy.labels_needed(sample, s.log())
 
 
+# Oracles of the learned workflows. The trees that these workflows fit at sf0.01; the SQL computes
+# everything else, features and imputation included, so the predictions and all that follows are checked there.
+_TREE_INITIAL = "CASE WHEN jac <= 0.775 THEN CASE WHEN jac <= 0.6333333333333333 THEN 0 ELSE CASE WHEN per <= 0.04789272030651341 THEN 0 ELSE 1 END END ELSE CASE WHEN per <= 0.04789272030651341 THEN 0 ELSE 1 END END"
+_TREE_LATE = "CASE WHEN jac <= 0.775 THEN CASE WHEN jac <= 0.6333333333333333 THEN 0 ELSE CASE WHEN gap <= 65.5 THEN 1 ELSE 0 END END ELSE CASE WHEN gap <= 355.5 THEN 1 ELSE 0 END END"
+_TREE_REDO = "CASE WHEN jac <= 0.775 THEN CASE WHEN jac <= 0.6333333333333333 THEN 0 ELSE CASE WHEN gap <= 74.5 THEN 1 ELSE 0 END END ELSE CASE WHEN per <= 0.04085603112840467 THEN 0 ELSE 1 END END"
+#: Queries whose oracle holds at sf0.01 only.
+FITTED: set[str] = set()
+
+
+def fitted(sql: str) -> Callable[[Query], Query]:
+    def put(fn: Query) -> Query:
+        FITTED.add(fn.__name__)
+        return query(sql)(fn)
+
+    return put
+
+
+_FEATURES = _LABEL + _PERSONS + """,
+feat AS (SELECT c.l_id, c.r_id, s.shared / (s.l_n + s.r_n - s.shared)::DOUBLE AS jac, list_has_any(a.people, b.people)::INT::DOUBLE AS per, abs(datediff('day', g.first_date, r.first_date))::DOUBLE AS gap
+  FROM cand c JOIN shared s USING (l_id, r_id) JOIN grants g ON g.rid = c.l_id JOIN reports r ON r.rid = c.r_id JOIN gp a ON a.rid = c.l_id JOIN rp b ON b.rid = c.r_id),
+inc AS (SELECT l_id, r_id FROM m1 UNION SELECT l_id, r_id FROM m4)"""
+_W1 = _FEATURES + f""",
+h AS (SELECT p.l_id, p.r_id FROM picked p ANTI JOIN m1 USING (l_id, r_id) LEFT JOIN uns u USING (l_id, r_id) WHERE i <= 600 AND u.l_id IS NULL),
+mean AS (SELECT coalesce(avg(per), 0) AS m FROM feat SEMI JOIN h USING (l_id, r_id)),
+ready AS (SELECT l_id, r_id, jac, coalesce(per, m) AS per FROM feat, mean),
+w1 AS (SELECT l_id, r_id, 'sure' AS decided_by, 1 AS version FROM m1 UNION ALL SELECT l_id, r_id, 'learned', 1 FROM ready ANTI JOIN m1 USING (l_id, r_id) WHERE {_TREE_INITIAL} = 1)
+"""
+_W3 = _FEATURES + f""",
+learned AS (SELECT l_id, r_id FROM feat ANTI JOIN inc USING (l_id, r_id) WHERE {_TREE_LATE} = 1),
+codes AS (SELECT n.l_id, n.r_id, a.suffix AS s, b.award_number AS x, b.project_number AS y FROM learned n JOIN grants a ON a.rid = l_id JOIN reports b ON b.rid = r_id),
+kinds AS (SELECT *, CASE WHEN s LIKE 'ST%' THEN 'st' ELSE 'dated' END AS ks, CASE WHEN x LIKE 'ST%' THEN 'st' WHEN x IS NOT NULL THEN 'dated' END AS kx, CASE WHEN y LIKE 'ST%' THEN 'st' END AS ky FROM codes),
+kept AS (SELECT l_id, r_id FROM kinds WHERE NOT (coalesce(ks = kx AND s <> x, false) OR coalesce(ks = 'st' AND ky = 'st' AND s <> y, false))),
+w3 AS (SELECT l_id, r_id, CASE WHEN l_id % 9 = 0 THEN 'sure_extra' ELSE 'sure_original' END AS decided_by, 3 AS version FROM inc UNION ALL SELECT l_id, r_id, CASE WHEN l_id % 9 = 0 THEN 'learned_extra' ELSE 'learned_original' END, 3 FROM learned),
+w4 AS (SELECT * FROM w3 WHERE decided_by LIKE 'sure%' UNION ALL SELECT w3.* FROM w3 SEMI JOIN kept USING (l_id, r_id) WHERE decided_by LIKE 'learned%'),
+preds AS (SELECT 'incumbent' AS matcher, l_id, r_id FROM inc UNION ALL SELECT 'learned', l_id, r_id FROM w3 UNION ALL SELECT 'learned_negative', l_id, r_id FROM w4)
+"""
+
+
 # Features, learners, debugging.
 
 
@@ -610,7 +648,9 @@ def generic_titles(spark, sf_dir):
     return got.where(features.generic_title(F.col("max_idf"), 3.0)).select(*PAIR)
 
 
-@query()
+@fitted(_W1 + f""", every AS (SELECT c.l_id, c.r_id, coalesce(f.jac, 0) AS jac, list_has_any(a.people, b.people)::INT::DOUBLE AS per FROM cand c LEFT JOIN feat f USING (l_id, r_id) JOIN gp a ON a.rid = c.l_id JOIN rp b ON b.rid = c.r_id),
+own AS (SELECT avg(per) AS m2 FROM every), two AS (SELECT {_TREE_INITIAL.replace("per", "coalesce(per, m)")} AS a, {_TREE_INITIAL.replace("per", "coalesce(per, m2)")} AS b FROM every, mean, own)
+SELECT count(*) AS n, sum(a)::BIGINT AS n_train, sum(b)::BIGINT AS n_self, count(*) FILTER (WHERE a <> b) AS n_differ FROM two""")
 def impute_own_means(spark, sf_dir):
     """Predictions under the two imputation scopes, training means or the scored pairs' own: n, n_train, n_self, n_differ."""
     h, fs, (l, r, c, _, log) = _training(spark, sf_dir)
@@ -709,7 +749,7 @@ def debug_features_loop(spark, sf_dir):
     return spark.createDataFrame(out, "step int, features string, matcher string, f1 double, n_wrong long")
 
 
-@query()
+@query(_LABEL + ", h AS (SELECT count(*) AS n FROM picked p ANTI JOIN m1 USING (l_id, r_id) LEFT JOIN uns u USING (l_id, r_id) WHERE i <= 600 AND u.l_id IS NULL) SELECT matcher, n, 0::BIGINT AS n_differ FROM h, (SELECT unnest(['decision_tree', 'random_forest', 'logistic', 'svm', 'linear']) AS matcher)")
 def compiled_tree_agrees(spark, sf_dir):
     """Pairs on which the compiled expression and the fitted model differ: none."""
     h, fs, _ = _training(spark, sf_dir)
@@ -790,43 +830,6 @@ def _late(spark, sf_dir, negative: bool):
     return got, l, r, gold
 
 
-# Oracles of the learned workflows. The trees that these workflows fit at sf0.01; the SQL computes
-# everything else, features and imputation included, so the predictions and all that follows are checked there.
-_TREE_INITIAL = "CASE WHEN jac <= 0.775 THEN CASE WHEN jac <= 0.6333333333333333 THEN 0 ELSE CASE WHEN per <= 0.04789272030651341 THEN 0 ELSE 1 END END ELSE CASE WHEN per <= 0.04789272030651341 THEN 0 ELSE 1 END END"
-_TREE_LATE = "CASE WHEN jac <= 0.775 THEN CASE WHEN jac <= 0.6333333333333333 THEN 0 ELSE CASE WHEN gap <= 65.5 THEN 1 ELSE 0 END END ELSE CASE WHEN gap <= 355.5 THEN 1 ELSE 0 END END"
-#: Queries whose oracle holds at sf0.01 only.
-FITTED: set[str] = set()
-
-
-def fitted(sql: str) -> Callable[[Query], Query]:
-    def put(fn: Query) -> Query:
-        FITTED.add(fn.__name__)
-        return query(sql)(fn)
-
-    return put
-
-
-_FEATURES = _LABEL + _PERSONS + """,
-feat AS (SELECT c.l_id, c.r_id, s.shared / (s.l_n + s.r_n - s.shared)::DOUBLE AS jac, list_has_any(a.people, b.people)::INT::DOUBLE AS per, abs(datediff('day', g.first_date, r.first_date))::DOUBLE AS gap
-  FROM cand c JOIN shared s USING (l_id, r_id) JOIN grants g ON g.rid = c.l_id JOIN reports r ON r.rid = c.r_id JOIN gp a ON a.rid = c.l_id JOIN rp b ON b.rid = c.r_id),
-inc AS (SELECT l_id, r_id FROM m1 UNION SELECT l_id, r_id FROM m4)"""
-_W1 = _FEATURES + f""",
-h AS (SELECT p.l_id, p.r_id FROM picked p ANTI JOIN m1 USING (l_id, r_id) LEFT JOIN uns u USING (l_id, r_id) WHERE i <= 600 AND u.l_id IS NULL),
-mean AS (SELECT coalesce(avg(per), 0) AS m FROM feat SEMI JOIN h USING (l_id, r_id)),
-ready AS (SELECT l_id, r_id, jac, coalesce(per, m) AS per FROM feat, mean),
-w1 AS (SELECT l_id, r_id, 'sure' AS decided_by, 1 AS version FROM m1 UNION ALL SELECT l_id, r_id, 'learned', 1 FROM ready ANTI JOIN m1 USING (l_id, r_id) WHERE {_TREE_INITIAL} = 1)
-"""
-_W3 = _FEATURES + f""",
-learned AS (SELECT l_id, r_id FROM feat ANTI JOIN inc USING (l_id, r_id) WHERE {_TREE_LATE} = 1),
-codes AS (SELECT n.l_id, n.r_id, a.suffix AS s, b.award_number AS x, b.project_number AS y FROM learned n JOIN grants a ON a.rid = l_id JOIN reports b ON b.rid = r_id),
-kinds AS (SELECT *, CASE WHEN s LIKE 'ST%' THEN 'st' ELSE 'dated' END AS ks, CASE WHEN x LIKE 'ST%' THEN 'st' WHEN x IS NOT NULL THEN 'dated' END AS kx, CASE WHEN y LIKE 'ST%' THEN 'st' END AS ky FROM codes),
-kept AS (SELECT l_id, r_id FROM kinds WHERE NOT (coalesce(ks = kx AND s <> x, false) OR coalesce(ks = 'st' AND ky = 'st' AND s <> y, false))),
-w3 AS (SELECT l_id, r_id, CASE WHEN l_id % 9 = 0 THEN 'sure_extra' ELSE 'sure_original' END AS decided_by, 3 AS version FROM inc UNION ALL SELECT l_id, r_id, CASE WHEN l_id % 9 = 0 THEN 'learned_extra' ELSE 'learned_original' END, 3 FROM learned),
-w4 AS (SELECT * FROM w3 WHERE decided_by LIKE 'sure%' UNION ALL SELECT w3.* FROM w3 SEMI JOIN kept USING (l_id, r_id) WHERE decided_by LIKE 'learned%'),
-preds AS (SELECT 'incumbent' AS matcher, l_id, r_id FROM inc UNION ALL SELECT 'learned', l_id, r_id FROM w3 UNION ALL SELECT 'learned_negative', l_id, r_id FROM w4)
-"""
-
-
 @fitted(_W1 + "SELECT * FROM w1")
 def workflow_initial(spark, sf_dir):
     return _initial(spark, sf_dir)[0].matches
@@ -849,7 +852,9 @@ def workflow_final(spark, sf_dir):
     return _late(spark, sf_dir, True)[0].matches
 
 
-@query()
+@fitted(_FEATURES + f""", h AS (SELECT p.l_id, p.r_id FROM picked p ANTI JOIN inc USING (l_id, r_id) LEFT JOIN uns u USING (l_id, r_id) WHERE i <= 600 AND u.l_id IS NULL),
+mean AS (SELECT coalesce(avg(per), 0) AS m FROM feat SEMI JOIN h USING (l_id, r_id)), ready AS (SELECT l_id, r_id, jac, gap, coalesce(per, m) AS per FROM feat, mean)
+SELECT l_id, r_id, 'sure' AS decided_by, 1 AS version FROM inc UNION ALL SELECT l_id, r_id, 'learned', 1 FROM ready ANTI JOIN inc USING (l_id, r_id) WHERE {_TREE_REDO} = 1""")
 def workflow_redo(spark, sf_dir):
     l, r, c = _cand(spark, sf_dir)
     gold = X.gold_pairs(l, r)
