@@ -29,7 +29,9 @@ def ordered_tokens(l: DataFrame, r: DataFrame, l_tok: Column | str, r_tok: Colum
     each = both.select("side", "rid", F.explode("t").alias("tok"))
     df = staged(each.groupBy("tok").agg(F.count("*").alias("df")), "frequencies")  # written, so that the join can be split at a token found everywhere
     ranked = each.join(df, "tok").groupBy("side", "rid").agg(F.array_sort(F.collect_list(F.struct("df", "tok"))).alias("t"))
-    ranked = staged(ranked.select("rid", F.transform("t", lambda x: x["tok"]).alias("toks"), "side"), "ordered", ["side"])
+    parts = int(l.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # small files in few parts would leave the joins that list heads to few tasks
+    ranked = ranked.select("rid", F.transform("t", lambda x: x["tok"]).alias("toks"), "side").repartition(parts, "rid")
+    ranked = staged(ranked, "ordered", ["side"])
     return ranked.where("side = 0").select("rid", "toks"), ranked.where("side = 1").select("rid", "toks")
 
 
