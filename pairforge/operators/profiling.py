@@ -93,6 +93,23 @@ def ks_distance(l: DataFrame, lcol: str, r: DataFrame, rcol: str, bins: int = 10
     return by.select(F.abs(F.sum("a").over(w) / F.col("na") - F.sum("b").over(w) / F.col("nb")).alias("gap")).agg(F.max("gap").alias("ks"))
 
 
+def top_k(df: DataFrame, attr: str, k: int, proposed: int = 1000, tracked: int = 4096, buckets: int = 1 << 16) -> DataFrame:
+    """item, count: the k most frequent values with their exact counts, ties by value.
+
+    A sketch proposes values; the k-th greatest exact count among them is a floor that no value of the result is
+    below. A value of a hash bucket with fewer rows than the floor cannot reach it; all values of the other buckets are counted.
+    """
+    rows = df.select(F.col(attr).alias("item"))
+    rows.createOrReplaceTempView("pf_top_k")
+    named = df.sparkSession.sql(f"SELECT explode(approx_top_k(item, {max(k, proposed)}, {max(k, proposed, tracked)})) AS x FROM pf_top_k").select("x.item")
+    known = rows.join(F.broadcast(named), "item").groupBy("item").agg(F.count("*").alias("count"))  # at most `proposed` rows
+    kth = known.orderBy(F.desc("count")).limit(k).agg(F.when(F.count("*") == k, F.min("count")).otherwise(0).alias("floor"))
+    b = F.pmod(F.xxhash64("item"), F.lit(buckets)).alias("b")
+    open_ = rows.groupBy(b).agg(F.count("*").alias("n")).join(F.broadcast(kth), F.col("n") >= F.col("floor")).select("b")  # at most `buckets` rows
+    left = rows.select("item", b).join(F.broadcast(open_), "b")
+    return left.groupBy("item").agg(F.count("*").alias("count")).orderBy(F.desc("count"), F.asc_nulls_last("item")).limit(k)
+
+
 def similar_columns(l_cols: Sequence[str], r_cols: Sequence[str], min_sim: float = 0.4) -> list[tuple[str, str, float]]:
     """Pairs of attribute names by 3-gram Jaccard of their lower-cased, underscore-free forms. Names only, so the driver does it."""
 

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from pairforge.functions import similarity as S
 from pairforge.functions.registry import register_functions
 from pairforge.functions.text import word_tokens
-from pairforge.operators import blocking
+from pairforge.operators import blocking, profiling
 from pairforge.plans import fixtures as X
 from pairforge.plans import workflow as W
 from pairforge.plans.workloads import _W1, FX, LOW, ORACLES, PAIR, QUERIES, SH, _estimate, _initial, fitted, query, read
@@ -184,10 +184,8 @@ def join_lateral(spark, sf_dir):
 
 @query("SELECT l_suppkey AS item, count(*) AS count FROM lineitem GROUP BY 1 ORDER BY 2 DESC, 1 LIMIT 5")
 def agg_top_k_sketched(spark, sf_dir):
-    """Frequent items by a sketch; exact here, as it can track all suppliers. Ties in count are settled by asking for more items than are shown."""
-    read(spark, sf_dir, "lineitem").select("l_suppkey").createOrReplaceTempView("pf_top_k")
-    got = spark.sql("SELECT explode(approx_top_k(l_suppkey, 1000, 4096)) AS x FROM pf_top_k").select("x.*")
-    return got.orderBy(F.desc("count"), "item").limit(5)
+    """Frequent items: a sketch proposes some, and what it cannot rule out is counted exactly, so the result holds with any number of suppliers."""
+    return profiling.top_k(read(spark, sf_dir, "lineitem"), "l_suppkey", 5)
 
 
 @query()

@@ -84,3 +84,13 @@ def test_relevant_tables(spark):
     b = spark.createDataFrame([("y1",), ("y2",)], "d_code string")
     r = spark.createDataFrame([("x2", 9), ("z", 8)], "s_code string, s_size int")
     assert profiling.relevant_tables({"a": a, "b": b}, r) == {"a": 1}
+
+
+def test_top_k_is_exact_with_more_items_than_the_sketch_tracks(spark, tmp_path):
+    from pairforge.plans import surrounding
+
+    spark.range(60_000).selectExpr("id % 20000 AS l_suppkey").unionByName(spark.range(19_990, 19_995).selectExpr("id AS l_suppkey")).write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = surrounding.QUERIES["agg_top_k_sketched"](spark, str(tmp_path)).collect()
+    assert [tuple(x) for x in got] == [(i, 4) for i in range(19_990, 19_995)]
+    few = profiling.top_k(spark.createDataFrame([(1,), (None,), (1,)], "v int"), "v", 5)
+    assert [tuple(x) for x in few.collect()] == [(1, 2), (None, 1)]
