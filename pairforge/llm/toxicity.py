@@ -5,9 +5,8 @@ letters. Each suspicious token becomes a lattice of the letters its characters m
 best path under a character trigram model (and the channel's costs) is its restored form. Documents
 are then scored on plain and restored words by a noisy-or over learned word probabilities.
 
-The word list and the character model are fitted on at most `max_train` labelled rows, those with
-the least id hash; that bound is the only sample. A word counts once per pair of neighbouring words,
-so copies of one text do not lend it support.
+The word list, the base probability and the character model are fitted on all labelled rows. A word
+counts once per pair of neighbouring words, so copies of one text do not lend it support.
 """
 
 from __future__ import annotations
@@ -17,20 +16,21 @@ import re
 import string
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import chain
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pairforge.llm.textio import documents, fold, sliced, table
-from pairforge.session import ship_package, staged
+from pairforge.session import release, ship_package, staged
 
 # Characters and the letters they stand for.
 LOOKALIKES = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "€": "e", "£": "l"}
 EDGE = string.punctuation + "“”„‘’«»…–—"
 COST_LOOKALIKE, COST_DROP, COST_REPEAT, COST_DOUBLE, COST_UNKNOWN = (math.log(p) for p in (0.4, 0.5, 0.6, 0.002, 1e-8))
-MAX_TRAIN = 20_000
-MAX_WORDS = 20_000  # most frequent words of those rows, for the character model
+BROADCAST_ROWS = 500_000  # labelled ids that are broadcast; more are joined by a shuffle
+OTHER = "\0"  # any letter that no listed word and no look-alike has
 CACHE = 100_000
 TRIPLE = re.compile(r"([^\W\d_])\1\1")
 
@@ -38,17 +38,17 @@ TRIPLE = re.compile(r"([^\W\d_])\1\1")
 class CharModel:
     """Character trigrams with additive smoothing, backing off to bigrams and single letters."""
 
-    def __init__(self, words: dict[str, float]):
+    def __init__(self, words: dict[str, float], trigrams: dict[str, float] | None = None):
+        """words: counts by word, or trigrams: counts by trigram of ^^word$, from which all shorter ones follow."""
         self.uni: dict[str, float] = {}
         self.bi: dict[str, float] = {}
         self.ctx1: dict[str, float] = {}
         self.tri: dict[str, float] = {}
         self.ctx2: dict[str, float] = {}
-        for w, n in words.items():
-            s = f"^^{w}$"
-            for i in range(2, len(s)):
-                for d, k in ((self.uni, s[i]), (self.bi, s[i - 1 : i + 1]), (self.ctx1, s[i - 1]), (self.tri, s[i - 2 : i + 1]), (self.ctx2, s[i - 2 : i])):
-                    d[k] = d.get(k, 0.0) + n
+        spelled = ((s[i - 2 : i + 1], n) for w, n in words.items() for s in (f"^^{w}$",) for i in range(2, len(s)))
+        for t, n in chain(spelled, (trigrams or {}).items()):
+            for d, k in ((self.uni, t[2]), (self.bi, t[1:]), (self.ctx1, t[1]), (self.tri, t), (self.ctx2, t[:2])):
+                d[k] = d.get(k, 0.0) + n
         self.total = sum(self.uni.values()) or 1.0
 
     def logp(self, a: str, b: str, c: str) -> float:
@@ -84,20 +84,21 @@ def restore(token: str, lm: CharModel) -> str:
                     nxt[k] = (s, o)
         paths = nxt
     best = max(paths, key=lambda k: (paths[k][0] + lm.logp(k[0], k[1], "$"), k))
-    chain, letters = paths[best][1], []
-    while chain is not None:
-        chain, c = chain
+    path, letters = paths[best][1], []
+    while path is not None:
+        path, c = path
         letters.append(c)
     return "".join(reversed(letters))
 
 
 @dataclass
 class ToxicityModel:
-    """base: probability without any listed word; words: probability given one; chars: word counts for the character model."""
+    """base: probability without any listed word; words: probability given one; chars, trigrams: word or trigram counts for the character model."""
 
     base: float
     words: dict[str, float]
     chars: dict[str, float] = field(default_factory=dict)
+    trigrams: dict[str, float] = field(default_factory=dict)
 
 
 def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -115,16 +116,31 @@ def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array(ctx, pa.string()), pa.array(tox, pa.int32())], ["word", "ctx", "toxic"])
 
 
-def fit_toxicity(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN, z: float = 2.58) -> ToxicityModel:
-    """Fit on labelled documents. Conflicting labels of one id count as toxic; null labels are left out.
+def _trigrams(counts: DataFrame, letters: set[str]) -> DataFrame:
+    """t, n: trigrams of ^^word$ over all words, weighted by their counts.
 
-    A word is listed if the lower Wilson bound of its toxic share exceeds one half. Without labelled
-    rows the base is 0.05 and no word is listed.
+    Letters outside the given ones count as one letter, as no listed word and no look-alike has them; the counts
+    of all other trigrams and the totals stay what they were. So there are at most (letters + 3) ** 3 rows.
+    """
+    s = F.concat(F.lit("^^"), F.regexp_replace("word", f"[^{''.join(sorted(letters))}]", OTHER), F.lit("$"))
+    each = counts.select("n", s.alias("s")).select("n", "s", F.explode(F.sequence(F.lit(1), F.length("s") - 2)).alias("i"))
+    return each.groupBy(F.substr("s", F.col("i"), F.lit(3)).alias("t")).agg(F.sum("n").alias("n"))
+
+
+def fit_toxicity(docs: DataFrame, labels: DataFrame, z: float = 2.58, broadcast_rows: int = BROADCAST_ROWS) -> ToxicityModel:
+    """Fit on all labelled documents. Conflicting labels of one id count as toxic; null labels are left out.
+
+    A word is listed if the lower Wilson bound of its toxic share exceeds one half. The character model takes
+    all words with two or more pairs of neighbours. Without labelled rows the base is 0.05 and no word is listed.
     """
     ship_package(docs.sparkSession)
-    y = labels.where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max("toxic").cast("int").alias("_y"))
-    y = y.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_train)
-    rows = docs.select(F.col("doc_id").alias("_d"), "text").join(F.broadcast(y), F.col("_d") == F.col("doc_id")).select("text", F.col("_y").alias("toxic"))
+    y = labels.where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
+    y = staged(y.withColumnRenamed("doc_id", "_d"), "labelled")
+    small = y.count() <= broadcast_rows
+    rows = docs.select("doc_id", "text").join(F.broadcast(y) if small else y.hint("shuffle_hash"), F.col("doc_id") == F.col("_d")).select("text", "toxic")
+    if not small:
+        rows = staged(rows, "labelled-texts")
+        release(docs.sparkSession)
     counts = (
         rows.mapInArrow(_contexts, "word string, ctx string, toxic int")
         .groupBy("word", F.xxhash64("ctx").alias("c")).agg(F.max("toxic").alias("toxic"))
@@ -132,19 +148,20 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN,
     )
     low = (F.col("pos") / F.col("n") + z * z / (2 * F.col("n")) - z * F.sqrt(F.col("pos") / F.col("n") * (1 - F.col("pos") / F.col("n")) / F.col("n") + z * z / (4 * F.col("n") * F.col("n")))) / (1 + z * z / F.col("n"))
     counts = staged(counts.where("n > 1").select("word", "n", "pos", (low > 0.5).alias("listed")), "words")
-    listed = {r["word"]: (r["pos"] + 0.5) / (r["n"] + 1) for r in counts.where("listed").collect()}  # words of at most max_train rows
-    usual = counts.orderBy(F.desc("n"), "word").limit(MAX_WORDS).collect()
-    pattern = "(?<![\\p{L}])(" + "|".join(map(re.escape, sorted(listed))) + ")(?![\\p{L}])" if listed else "(?!)"
-    n, pos = rows.where(~F.coalesce(F.lower("text"), F.lit("")).rlike(pattern)).agg(F.count("*"), F.sum("toxic")).first()
+    listed = {r["word"]: (r["pos"] + 0.5) / (r["n"] + 1) for r in counts.where("listed").collect()}  # the toxic part of the vocabulary
+    letters = set("".join(listed)) | set("".join(LOOKALIKES.values()))
+    trigrams = {r["t"]: float(r["n"]) for r in _trigrams(counts, letters).collect()} if listed else {}
+    words = F.split(F.lower(F.coalesce("text", F.lit(""))), "[^\\p{L}]+")  # a listed word has letters only, so it stands alone if it is one of these
+    n, pos = rows.where(~F.arrays_overlap(words, F.array(*map(F.lit, sorted(listed))).cast("array<string>"))).agg(F.count("*"), F.sum("toxic")).first()
     base = ((pos or 0) + 0.5) / (n + 10)
-    return ToxicityModel(min(base, 0.45), listed, {r["word"]: float(r["n"]) for r in usual})
+    return ToxicityModel(min(base, 0.45), listed, trigrams=trigrams)
 
 
 class Scorer:
     def __init__(self, model: ToxicityModel):
         self.words, self.base = model.words, model.base
         self.lengths = sorted({len(w) for w in model.words}, reverse=True)
-        self.lm = CharModel(model.chars)
+        self.lm = CharModel(model.chars, model.trigrams)
         self.cache: dict[str, str] = {}
 
     def _restored(self, token: str) -> str:

@@ -8,6 +8,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from pairforge.llm import decontam, language, licenses, linededup, simhash, suffixdedup, toxicity
@@ -122,6 +123,29 @@ def test_spaced_words_need_boundaries():
         assert (s.score(t)[0] >= 0.5) == hit, t
 
 
+def test_toxicity_learns_from_all_labelled_rows(spark):
+    ids = spark.range(30_000).withColumnRenamed("id", "doc_id")
+    labels = ids.selectExpr("doc_id", "1 AS quality", "int(doc_id % 10 = 0) AS toxic")
+    m = toxicity.fit_toxicity(ids.selectExpr("doc_id", "'lorem ipsum' AS text"), labels)
+    assert not m.words and m.base == pytest.approx(3000.5 / 30_010)
+    words = F.concat(F.lit("w"), F.translate(F.col("doc_id").cast("string"), "0123456789", "abcdefghij"))
+    rare = ids.select("doc_id", F.concat_ws(" ", words, F.when(F.col("doc_id") % 10 == 0, F.lit("idiot Ünique")).otherwise(F.lit("sit")), words, F.lit("amet")).alias("text"))
+    twice = rare.union(rare.withColumn("text", F.concat(F.lit("amet "), "text"))).withColumn("doc_id", F.row_number().over(Window.orderBy("doc_id", "text")).cast("long"))
+    y = twice.select("doc_id", F.lit(1).alias("quality"), F.col("text").contains("idiot").cast("int").alias("toxic"))
+    a, b = toxicity.fit_toxicity(twice, y), toxicity.fit_toxicity(twice, y, broadcast_rows=0)
+    assert a == b and set(a.words) == {"idiot", "ünique"}
+    assert a.base == pytest.approx(0.5 / (54_000 + 10))
+    assert sum(n for t, n in a.trigrams.items() if t.startswith("^^" + toxicity.OTHER)) > 2 * 27_000  # all words that occur twice, also those beyond the 20,000 most frequent
+
+
+def test_trigrams_give_the_character_model_of_words(spark):
+    words = {"idiot": 3.0, "moron": 2.0, "straße": 5.0}
+    t = toxicity._trigrams(spark.createDataFrame([(w, int(n)) for w, n in words.items()], "word string, n long"), set("abcdefghijklmnopqrstuvwxyz"))
+    a, b = toxicity.CharModel(words), toxicity.CharModel({}, {r.t: float(r.n) for r in t.collect()})
+    for x in ("^^i", "idi", "ot$", "oro", "aaa", "str", "tra"):
+        assert a.logp(*x) == pytest.approx(b.logp(*x))
+
+
 def test_texts_of_equal_crc_are_told_apart(spark):
     rng = random.Random(2)
     seen, pair = {}, None
