@@ -64,3 +64,19 @@ def test_run_equals_stages(spark, sf):
         docs = stage(spark, docs, sf)
     cols = ["doc_id", "start", "length", "ids_crc32", "sequence_id", "offset"]
     assert sorted(map(tuple, docs.select(cols).collect())) == sorted(map(tuple, corpus_pipeline.run(spark, sf).select(cols).collect()))
+
+
+def test_toxic_words_of_any_labelled_row_count(spark, tmp_path):
+    from pyspark.sql import Window
+    from pyspark.sql import functions as F
+
+    from pairforge.llm.textio import fold
+
+    ids = spark.range(26_250).withColumnRenamed("id", "doc_id")
+    place = ids.where(fold() != 0).withColumn("i", F.row_number().over(Window.orderBy(F.xxhash64("doc_id"), "doc_id")))
+    late = place.where("i > 20000").select("doc_id", F.lit(1).alias("toxic"))
+    all_ = ids.join(late, "doc_id", "left").select("doc_id", F.lit(1).alias("quality"), F.coalesce("toxic", F.lit(0)).alias("toxic"))
+    all_.write.parquet(f"{tmp_path}/labels.parquet")
+    docs = all_.select("doc_id", F.when(F.col("toxic") == 1, F.concat(F.lit("gremlin "), F.col("doc_id").cast("string"))).otherwise(F.lit("lorem ipsum")).alias("text"))
+    kept = corpus_pipeline.drop_toxic(spark, docs, str(tmp_path))
+    assert kept.count() == all_.where("toxic = 0").count()
