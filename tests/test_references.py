@@ -145,3 +145,13 @@ def test_metrics(spark, titled):
     sets = simjoin.ordered_tokens(l, r, F.split("title", " "), F.split("title", " "))
     rows = metrics.verified_pairs(*sets, [2, 4]).collect()
     assert all(x.n_verified >= x.n_pairs > 0 for x in rows)
+
+
+def test_labels_for_width_reads_its_shares_from_the_tables(spark, tmp_path):
+    from pairforge.operators import accuracy
+    from pairforge.plans import surrounding
+
+    spark.createDataFrame([(i, "ab"[i % 2]) for i in range(10)], "doc_id long, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(i, 1, int(i in (0, 1, 3))) for i in range(8)] + [(8, 1, None)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    got = {(x.source, x.n_labels, x.share, x.width): x.n for x in surrounding.QUERIES["labels_for_width"](spark, str(tmp_path)).collect()}
+    assert got == {(s, 4, q, w): accuracy.labels_for_width(q, w) for s, q in (("a", 0.25), ("b", 0.5)) for w in (0.02, 0.05, 0.1)}
