@@ -93,6 +93,22 @@ def ks_distance(l: DataFrame, lcol: str, r: DataFrame, rcol: str, bins: int = 10
     return by.select(F.abs(F.sum("a").over(w) / F.col("na") - F.sum("b").over(w) / F.col("nb")).alias("gap")).agg(F.max("gap").alias("ks"))
 
 
+def column_values(df: DataFrame) -> DataFrame:
+    """column, n_values of every column, from one scan; written."""
+    one = df.agg(*[F.count(F.col(f"`{c}`")).alias(f"_{i}") for i, c in enumerate(df.columns)])
+    each = F.array(*[F.struct(F.lit(c).alias("column"), F.col(f"_{i}").alias("n_values")) for i, c in enumerate(df.columns)])
+    return staged(one.select(F.explode(each).alias("x")).select("x.*"), "columns")
+
+
+def similar_columns_of(l: DataFrame, r: DataFrame, min_sim: float = 0.4) -> DataFrame:
+    """l_col, r_col, sim: similar_columns of two tables by a join of the columns that a scan of each lists."""
+    name = F.concat(F.lit("##"), F.replace(F.lower("column"), F.lit("_"), F.lit("")), F.lit("$$"))
+    grams = F.array_distinct(F.transform(F.sequence(F.lit(1), F.length(name) - 2), lambda i: F.substr(name, i, F.lit(3))))
+    a, b = (column_values(df).select(F.col("column").alias(f"{p}_col"), grams.alias(f"{p}_g")) for p, df in (("l", l), ("r", r)))
+    sim = F.size(F.array_intersect("l_g", "r_g")) / F.size(F.array_union("l_g", "r_g"))
+    return a.crossJoin(b).select("l_col", "r_col", sim.alias("sim")).where(F.col("sim") >= min_sim)  # a row a column on either side
+
+
 def top_k(df: DataFrame, attr: str, k: int, proposed: int = 1000, tracked: int = 4096, buckets: int = 1 << 16) -> DataFrame:
     """item, count: the k most frequent values with their exact counts, ties by value.
 
@@ -111,7 +127,7 @@ def top_k(df: DataFrame, attr: str, k: int, proposed: int = 1000, tracked: int =
 
 
 def similar_columns(l_cols: Sequence[str], r_cols: Sequence[str], min_sim: float = 0.4) -> list[tuple[str, str, float]]:
-    """Pairs of attribute names by 3-gram Jaccard of their lower-cased, underscore-free forms. Names only, so the driver does it."""
+    """Pairs of attribute names by 3-gram Jaccard of their lower-cased, underscore-free forms. Names only; similar_columns_of does it for tables."""
 
     def grams(s: str) -> set[str]:
         s = f"##{s.lower().replace('_', '')}$$"

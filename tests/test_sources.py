@@ -94,3 +94,10 @@ def test_top_k_is_exact_with_more_items_than_the_sketch_tracks(spark, tmp_path):
     assert [tuple(x) for x in got] == [(i, 4) for i in range(19_990, 19_995)]
     few = profiling.top_k(spark.createDataFrame([(1,), (None,), (1,)], "v int"), "v", 5)
     assert [tuple(x) for x in few.collect()] == [(1, 2), (None, 1)]
+
+
+def test_similar_columns_of_tables_scans_them(spark):
+    l, r = spark.createDataFrame([(1, "a"), (None, "b")], "c_name int, x string"), spark.createDataFrame([], "s_name int, q_ string")
+    assert [tuple(x) for x in profiling.column_values(l).collect()] == [("c_name", 1), ("x", 2)]
+    got = [tuple(x) for x in profiling.similar_columns_of(l, r, 0.0).orderBy(prepare.F.desc("sim"), "l_col", "r_col").collect()]
+    assert got == profiling.similar_columns(l.columns, r.columns, 0.0) and len(got) == 4
