@@ -228,3 +228,16 @@ def test_label_batches_as_csv(spark, tmp_path):
     (tmp_path / "bad.csv").write_text("l_id,r_id,label\n1,2,maybe\n")
     with pytest.raises(ValueError):
         labels.import_batch(spark, str(tmp_path / "bad.csv"), "a", 2)
+
+
+def test_candidates_among_agrees_with_the_candidate_set(spark):
+    from pairforge.operators.rules import SureRule
+    from pairforge.plans import workflow as W
+
+    ts = ["a b", "a b c d", "c d e f g", "a", "", None, "x y z", "x y q r s t", "A B"]
+    t = spark.createDataFrame([(i, x, str(i % 4)) for i, x in enumerate(ts)], "rid long, title string, code string")
+    rule = SureRule("code", lambda: t["code"], "code")
+    every = t.select(t.rid.alias("l_id")).crossJoin(t.select(t.rid.alias("r_id")))
+    for sure in ([], [rule]):
+        want = {(x.l_id, x.r_id) for x in W.candidates_of(t, t, sure).collect()}
+        assert {(x.l_id, x.r_id) for x in W.candidates_among(every.union(every), t, t, sure).collect()} == want and len(want) > 9
