@@ -102,3 +102,14 @@ def test_debugger_finds_planted_pairs(spark):
     assert {(x.l_id, x.r_id) for x in top.where("rank <= 2").collect()} == {(7, 7), (19, 19)}
     gold = spark.createDataFrame([(i, i) for i in range(30)], "l_id long, r_id long")
     assert blockdebug.missed_rate(top, gold).first()["n_missed"] == 2
+
+
+def test_rule_links_count_the_pairs_of_block_rule(spark):
+
+    rng = random.Random(8)
+    l, r = (spark.createDataFrame([(i, rng.choice(["x", "y", None]), "a" * rng.randrange(9) if rng.random() < 0.9 else None) for i in range(80)], "rid long, d string, title string") for _ in "lr")
+    pairs = blocking.block_rule(l, r, [("d", "d")], lambda x: F.length("l_title") <= F.length("r_title") + 2).collect()
+    got = blocking.rule_links(l, r, [("d", "d")], F.length("title"), F.length("title"), lambda a, b: a <= b + 2).collect()
+    assert sorted((x.side, x.rid) for x in got) == [(s, i) for s in "lr" for i in range(80)]
+    assert all(x.n_links == sum((p.l_id if x.side == "l" else p.r_id) == x.rid for p in pairs) for x in got) and pairs
+    assert len({(x.side, x.class_id) for x in got}) < 60 and all(x.class_id <= x.rid for x in got)
