@@ -113,3 +113,10 @@ def test_rule_links_count_the_pairs_of_block_rule(spark):
     assert sorted((x.side, x.rid) for x in got) == [(s, i) for s in "lr" for i in range(80)]
     assert all(x.n_links == sum((p.l_id if x.side == "l" else p.r_id) == x.rid for p in pairs) for x in got) and pairs
     assert len({(x.side, x.class_id) for x in got}) < 60 and all(x.class_id <= x.rid for x in got)
+
+
+def test_minhash_finds_equal_sets_in_any_order(spark):
+    rng = random.Random(5)
+    sets = [["hot", "bolt", *rng.sample([f"p{i}" for i in range(900)], 4)] for _ in range(60)]
+    l, r = (spark.createDataFrame([(i, " ".join(rng.sample(t, len(t)))) for i, t in enumerate(sets)], "rid long, title string") for _ in "lr")
+    assert pairs(blocking.block_minhash(l, r, "title", 0.7, bands=2, rows=2)) >= {(i, i) for i in range(60)}
