@@ -120,3 +120,15 @@ def test_minhash_finds_equal_sets_in_any_order(spark):
     sets = [["hot", "bolt", *rng.sample([f"p{i}" for i in range(900)], 4)] for _ in range(60)]
     l, r = (spark.createDataFrame([(i, " ".join(rng.sample(t, len(t)))) for i, t in enumerate(sets)], "rid long, title string") for _ in "lr")
     assert pairs(blocking.block_minhash(l, r, "title", 0.7, bands=2, rows=2)) >= {(i, i) for i in range(60)}
+
+
+def test_contained_pairs_against_brute_force(spark):
+    rng = random.Random(6)
+    some = lambda n: [None, ""] + [" ".join(rng.choices("abcdefghij", k=rng.randint(1, n))) for _ in range(40)]
+    ds, bs = some(12), [*some(4), "a zz"]
+    d, b = (spark.createDataFrame(list(enumerate(x)), "rid long, title string") for x in (ds, bs))
+    want = {(i, j) for i, x in enumerate(ds) for j, y in enumerate(bs) if x and y and set(y.split()) <= set(x.split())}
+    words = blocking.word_tokens("title")
+    for rows in (20_000, 0):
+        got = [tuple(x) for x in simjoin.contained_pairs(d, b, words, words, rows).collect()]
+        assert len(got) == len(want) and set(got) == want and want
