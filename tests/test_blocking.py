@@ -132,3 +132,27 @@ def test_contained_pairs_against_brute_force(spark):
     for rows in (20_000, 0):
         got = [tuple(x) for x in simjoin.contained_pairs(d, b, words, words, rows).collect()]
         assert len(got) == len(want) and set(got) == want and want
+
+
+def _classed_tables(spark):
+    rng = random.Random(3)
+    some = lambda n: [" ".join(rng.choices("abcdefgh", k=rng.randint(1, 3)) + rng.sample([f"p{i}" for i in range(40)], rng.randint(0, 4))) for _ in range(n)]
+    return [spark.createDataFrame(list(enumerate(some(n))), "rid long, title string") for n in (60, 70)]
+
+
+@pytest.mark.parametrize("heavy", [0, 60, 10**9])
+def test_classed_candidates_hold_each_pair_once(spark, heavy):
+    l, r = _classed_tables(spark)
+    rule = [(i, i + 1) for i in range(60)]
+    near = dict(zip("ab", blocking.block_both(l, r, "title")))
+    c = blocking.block_both_classed(l, r, "title", heavy=heavy)
+    assert candidates.compare_classed(c).first() == candidates.compare_candidates(*near.values()).first()
+    full = candidates.add_rules(c, {0: spark.createDataFrame(rule, "l_id long, r_id long")})
+    want = {(x.l_id, x.r_id): x.prov for x in candidates.union_candidates({"rule": spark.createDataFrame(rule, "l_id long, r_id long")} | near).collect()}
+    listed = full.pairs.collect()
+    got = {(x.l_id, x.r_id): x.prov for x in full.product().collect()}
+    assert all(got.get((x.l_id, x.r_id), 0) == x.base for x in listed) and len(listed) < len(want) or heavy > 60
+    assert got | {(x.l_id, x.r_id): x.prov for x in listed} == want
+    once = [tuple(x) for x in full.all_pairs().collect()]
+    assert len(once) == len(want) and set(once) == set(want)
+    assert candidates.blocking_report(full, l, r).first()["n_pairs"] == len(want)
