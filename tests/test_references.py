@@ -155,3 +155,17 @@ def test_labels_for_width_reads_its_shares_from_the_tables(spark, tmp_path):
     spark.createDataFrame([(i, 1, int(i in (0, 1, 3))) for i in range(8)] + [(8, 1, None)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
     got = {(x.source, x.n_labels, x.share, x.width): x.n for x in surrounding.QUERIES["labels_for_width"](spark, str(tmp_path)).collect()}
     assert got == {(s, 4, q, w): accuracy.labels_for_width(q, w) for s, q in (("a", 0.25), ("b", 0.5)) for w in (0.02, 0.05, 0.1)}
+
+
+def test_sample_of_classed_candidates(spark, sf):
+    from pairforge.operators import labels
+    from pairforge.plans import fixtures as X
+    from pairforge.plans import workflow as W
+
+    l, r = X.match_tables(spark, sf)
+    c = W.candidates_classed(l, r, [X.M1], heavy=2000)
+    drawn = labels.sample_pairs(c.all_pairs(), 60, 11)
+    assert sorted(map(tuple, drawn.collect())) == sorted((x.l_id, x.r_id) for x in labels.sample_pairs(W.candidates_of(l, r, [X.M1]), 60, 11).collect())
+    gold = X.gold_pairs(l, r)
+    asked = X.unsure_pairs(l, r, gold).limit(5).unionByName(drawn)
+    assert sorted(map(tuple, X.unsure_pairs(l, r, gold, asked).collect())) == sorted(map(tuple, X.unsure_pairs(l, r, gold).join(asked.distinct(), ["l_id", "r_id"], "left_semi").collect()))
