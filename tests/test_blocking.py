@@ -156,3 +156,28 @@ def test_classed_candidates_hold_each_pair_once(spark, heavy):
     once = [tuple(x) for x in full.all_pairs().collect()]
     assert len(once) == len(want) and set(once) == set(want)
     assert candidates.blocking_report(full, l, r).first()["n_pairs"] == len(want)
+
+
+def test_unblocked_pairs_are_those_of_the_listed_debugger(spark):
+    from pairforge.operators.rules import SureRule
+    from pairforge.plans.workflow import candidates_of
+
+    rng = random.Random(9)
+    some = lambda n: [(i, " ".join(rng.choices("abcdef", k=rng.randint(0, 6))) if rng.random() < 0.95 else None, rng.choice(["x", None]) if i % 7 == 0 else f"k{i}") for i in range(n)]
+    l, r = (spark.createDataFrame(some(n), "rid long, title string, code string") for n in (50, 60))
+    rules = [SureRule("code", "code", "code")]
+    c = candidates_of(l, r, rules)
+    for k, floor in ((40, Fraction(1, 5)), (1000, Fraction(2, 5)), (10**6, Fraction(1, 5))):
+        want = [tuple(x) for x in blockdebug.debug_blocking(l, r, c, [["title"]], k, floor=floor).collect()]
+        for chunk, most in ((3, 10), (1000, 1000)):
+            got = blockdebug.debug_unblocked(l, r, rules, ["title"], 3, Fraction(7, 10), k, floor, chunk, most)
+            assert [tuple(x) for x in got.collect()] == want and want
+    assert blockdebug.debug_unblocked(l.limit(0), r, rules, ["title"], 3, Fraction(7, 10)).count() == 0
+
+
+@pytest.mark.parametrize("name", ["debug_blocking_consolidated"])
+def test_debugging_lists_no_candidates(spark, sf, name, monkeypatch):
+    from pairforge.plans import workflow, workloads
+
+    monkeypatch.setattr(workflow, "candidates_of", None)
+    assert workloads.QUERIES[name](spark, sf).count() > 0
