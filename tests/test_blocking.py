@@ -175,7 +175,7 @@ def test_unblocked_pairs_are_those_of_the_listed_debugger(spark):
     assert blockdebug.debug_unblocked(l.limit(0), r, rules, ["title"], 3, Fraction(7, 10)).count() == 0
 
 
-@pytest.mark.parametrize("name", ["debug_blocking_consolidated"])
+@pytest.mark.parametrize("name", ["debug_blocking_consolidated", "debug_missed_rate"])
 def test_debugging_lists_no_candidates(spark, sf, name, monkeypatch):
     from pairforge.plans import workflow, workloads
 
