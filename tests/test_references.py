@@ -169,3 +169,29 @@ def test_sample_of_classed_candidates(spark, sf):
     gold = X.gold_pairs(l, r)
     asked = X.unsure_pairs(l, r, gold).limit(5).unionByName(drawn)
     assert sorted(map(tuple, X.unsure_pairs(l, r, gold, asked).collect())) == sorted(map(tuple, X.unsure_pairs(l, r, gold).join(asked.distinct(), ["l_id", "r_id"], "left_semi").collect()))
+
+
+def test_vector_links_count_the_pairs_and_none_is_shuffled(spark, sf):
+    import numpy as np
+
+    from pairforge.plans import fixtures as X
+
+    l, r = X.vector_pair(spark, sf, below=10**9)
+    l = l.unionByName(l.where("rid < 40").withColumn("rid", F.col("rid") + 10**6)).unionByName(l.limit(1).select(F.lit(-2).cast("long").alias("rid"), F.lit(None).cast("array<float>").alias("embedding"), "label"))
+    a, b = ([(x.rid, np.array(x.embedding, float)) for x in t.where("embedding is not null").collect()] for t in (l, r))
+    want = {(i, j) for i, x in a for j, y in b if np.linalg.norm(x - y) < 1.2}
+    for rows, side in ((1024, 8), (7, 2)):
+        pairs = blocking.block_vectors(l, r, "embedding", 1.2, bucket=0.5, rows=rows, side=side)
+        got = pairs.collect()
+        found = {(x.l_id, x.r_id) for x in got}
+        assert len(found) == len(got) and found <= want and len(found) >= 0.9 * len(want)
+        assert all(x.distance < 1.2 for x in got)
+        assert "Aggregate(keys=[l_id" not in pairs._jdf.queryExecution().toString()
+        links = blocking.vector_links(l, r, "embedding", 1.2, bucket=0.5, rows=rows, side=side).collect()
+        assert len(links) == l.count() + r.count()
+        for s, k in (("l", 0), ("r", 1)):
+            n = {}
+            for p in found:
+                n[p[k]] = n.get(p[k], 0) + 1
+            assert {x.rid: x.n_links for x in links if x.side == s and x.n_links} == n
+        assert all(x.class_id == x.rid - 10**6 for x in links if x.rid >= 10**6)
