@@ -265,9 +265,9 @@ def op9_noisy_channel_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def keep_nontoxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) -> DataFrame:
-    """The rows of docs, whole, whose score stays under the threshold."""
+    """The rows of docs, whole, whose score stays under the threshold. The model is fitted on all labels given, held-out rows of the op9 query included."""
     ship_package(docs.sparkSession)
-    model = _model(docs, labels)
+    model = fit_toxicity(docs, labels)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(model)

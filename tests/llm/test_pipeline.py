@@ -80,3 +80,17 @@ def test_toxic_words_of_any_labelled_row_count(spark, tmp_path):
     docs = all_.select("doc_id", F.when(F.col("toxic") == 1, F.concat(F.lit("gremlin "), F.col("doc_id").cast("string"))).otherwise(F.lit("lorem ipsum")).alias("text"))
     kept = corpus_pipeline.drop_toxic(spark, docs, str(tmp_path))
     assert kept.count() == all_.where("toxic = 0").count()
+
+
+def test_toxic_words_of_held_out_rows_count(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    from pairforge.llm.textio import fold
+
+    ids = spark.range(1_000).withColumnRenamed("id", "doc_id")
+    toxic = F.when(fold() == 0, 1).otherwise(0)
+    all_ = ids.select("doc_id", F.lit(1).alias("quality"), toxic.alias("toxic"))
+    all_.write.parquet(f"{tmp_path}/labels.parquet")
+    docs = all_.select("doc_id", F.when(F.col("toxic") == 1, F.concat(F.lit("gremlin "), F.col("doc_id").cast("string"))).otherwise(F.lit("lorem ipsum")).alias("text"))
+    kept = corpus_pipeline.drop_toxic(spark, docs, str(tmp_path))
+    assert kept.count() == all_.where("toxic = 0").count() < 1_000
