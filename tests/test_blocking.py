@@ -181,3 +181,24 @@ def test_debugging_lists_no_candidates(spark, sf, name, monkeypatch):
 
     monkeypatch.setattr(workflow, "candidates_of", None)
     assert workloads.QUERIES[name](spark, sf).count() > 0
+
+
+@pytest.mark.parametrize("rows, side, dense", [(1024, 8, 8192), (7, 2, 0), (1024, 8, 300)])
+def test_overlap_links_count_the_pairs_of_the_blocker(spark, rows, side, dense):
+    rng = random.Random(10)
+    some = lambda n: [None, ""] + [" ".join(rng.choices("abcdefghij", k=rng.randint(1, 8))) for _ in range(n)]
+    x, y = some(60), some(70)
+    l, r = (spark.createDataFrame(list(enumerate(t + t[:20])), "rid long, title string") for t in (x, y))
+    words = blocking.word_tokens("title")
+    pairs = blocking.block_overlap(l, r, "title", 3).collect()
+    got = simjoin.overlap_links(l, r, words, words, 3, rows, side, dense).collect()
+    assert sorted((z.side, z.rid) for z in got) == [(s, i) for s, n in (("l", 82), ("r", 92)) for i in range(n)]
+    assert all(z.n_links == sum((p.l_id if z.side == "l" else p.r_id) == z.rid for p in pairs) for z in got) and pairs
+    assert {z.rid: z.class_id for z in got if z.side == "l"}[65] <= 3 and all(z.class_id <= z.rid for z in got)
+
+
+def test_docs_overlap_lists_no_pairs(spark, sf, monkeypatch):
+    from pairforge.plans import workloads
+
+    monkeypatch.setattr(simjoin, "overlap_pairs", None)
+    assert workloads.QUERIES["docs_overlap_k3"](spark, sf).count() == spark.read.parquet(f"{sf}/documents.parquet").count()
