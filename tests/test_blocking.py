@@ -202,3 +202,22 @@ def test_docs_overlap_lists_no_pairs(spark, sf, monkeypatch):
 
     monkeypatch.setattr(simjoin, "overlap_pairs", None)
     assert workloads.QUERIES["docs_overlap_k3"](spark, sf).count() == spark.read.parquet(f"{sf}/documents.parquet").count()
+
+
+@pytest.mark.parametrize("heavy", [0, 60])
+def test_vectors_of_classed_pairs_are_those_of_the_listed(spark, heavy):
+    from pairforge.operators import features
+
+    l, r = _classed_tables(spark)
+    c = candidates.add_rules(blocking.block_both_classed(l, r, "title", heavy=heavy), {0: spark.createDataFrame([(i, i + 1) for i in range(60)], "l_id long, r_id long")})
+    fs = features.FeatureSet([features.feature("title", "jaccard", "words"), features.feature("title", "exact", "raw")])
+    want = sorted(tuple(x) for x in features.vectorize(c.all_pairs(), l, r, fs).collect())
+    got = features.vectorize_classed(c, l, r, fs)
+    assert sorted(tuple(x) for x in got.collect()) == want and want
+
+
+def test_own_means_list_no_candidates(spark, sf, monkeypatch):
+    from pairforge.plans import workflow, workloads
+
+    monkeypatch.setattr(workflow, "candidates_of", None)
+    assert workloads.QUERIES["impute_own_means"](spark, sf).first()["n"] > 0
