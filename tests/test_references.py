@@ -195,3 +195,30 @@ def test_vector_links_count_the_pairs_and_none_is_shuffled(spark, sf):
                 n[p[k]] = n.get(p[k], 0) + 1
             assert {x.rid: x.n_links for x in links if x.side == s and x.n_links} == n
         assert all(x.class_id == x.rid - 10**6 for x in links if x.rid >= 10**6)
+
+
+def test_bits_of_pairs_are_those_of_md5():
+    import hashlib
+
+    import numpy as np
+
+    from pairforge.functions.md5 import pair_bits
+
+    l, r = np.array([0, 5, -3, 99, 12345, 899999, 10**18, -(2**63)]), np.array([1, 22, 333, 1799999, 17, 2**62])
+    for cells in (4, 1 << 16):
+        got = {(l[a], r[b]): int(x) for i, j, bits in pair_bits(11, l, r, cells) for a, b, x in zip(*(z.ravel() for z in np.broadcast_arrays(i, j, bits)), strict=True)}
+        assert got == {(a, b): int(hashlib.md5(f"11,{a},{b}".encode()).hexdigest()[:8], 16) for a in l for b in r}
+
+
+def test_sample_by_tiles_is_that_of_the_listed_pairs(spark, sf):
+    from pairforge.operators import labels
+    from pairforge.plans import fixtures as X
+    from pairforge.plans import workflow as W
+
+    l, r = X.match_tables(spark, sf)
+    c = W.candidates_classed(l, r, [X.M1], heavy=2000)
+    listed = W.candidates_of(l, r, [X.M1])
+    for lefts, part in ((None, listed), (F.col("l_id") % 9 != 0, listed.where("l_id % 9 <> 0"))):
+        for n, rows in ((0, 2048), (60, 2048), (400, 7)):
+            want = [tuple(x) for x in labels.sample_pairs(part.select("l_id", "r_id"), n, 23).collect()]
+            assert [tuple(x) for x in labels.sample_classed(c, n, 23, lefts, rows).collect()] == want and len(want) == n

@@ -241,3 +241,35 @@ def test_candidates_among_agrees_with_the_candidate_set(spark):
     for sure in ([], [rule]):
         want = {(x.l_id, x.r_id) for x in W.candidates_of(t, t, sure).collect()}
         assert {(x.l_id, x.r_id) for x in W.candidates_among(every.union(every), t, t, sure).collect()} == want and len(want) > 9
+
+
+def test_estimates_list_no_candidates_and_equal_those_of_listed_sets(spark, sf, late, monkeypatch):
+    got, l, r, gold = late
+    sure = got.sure.select(*PAIR)
+    preds = {"incumbent": sure, "learned": sure.unionByName(got.learned.select(*PAIR)).unionByName(got.flipped.select(*PAIR)), "learned_negative": got.matches}
+    e = accuracy.consolidate({"c": got.candidates, **preds})
+    log = labels.SimulatedAnnotator("a", gold, X.unsure_pairs(l, r, gold)).label(labels.sample_pairs(e, 3000, 23), 1)
+    monkeypatch.setattr(W, "candidates_of", None)
+    for method in ("normal", "wilson"):
+        want = accuracy.estimate_accuracy(log, preds, e, method=method).collect()
+        assert any(x.n_p < x.n_labels and 0 < x.p < 1 for x in want)
+        for x, y in zip(workloads._estimate(spark, sf, 3000, method).collect(), want, strict=True):
+            assert tuple(x)[:5] == tuple(y)[:5] and tuple(x)[5:] == pytest.approx(tuple(y)[5:], abs=1e-8)
+
+
+def test_populations_are_counted_where_an_interval_has_a_width(spark):
+    y = spark.createDataFrame([(i, i, int(i < 6)) for i in range(10)], "l_id long, r_id long, y int")
+    asked = []
+
+    def size(name, n):
+        return lambda: asked.append(name) or n
+
+    preds = {"some": y.where("l_id in (4, 5, 6)"), "all_true": y.where("l_id < 6"), "none": y.limit(0)}
+    run = lambda **more: {x.matcher: x for x in accuracy.estimate_sampled(y, preds, {k: size(k, 30) for k in preds}, size("e", 100), **more).collect()}
+    x = run()
+    assert asked == ["some", "e"]
+    assert (x["some"].p, x["some"].p_lo, x["some"].p_hi) == accuracy.interval(2, 3, 30) and (x["some"].r, x["some"].r_lo, x["some"].r_hi) == accuracy.interval(2, 6, 60)
+    assert (x["all_true"].p, x["all_true"].p_lo, x["all_true"].p_hi) == accuracy.interval(6, 6, 30) and math.isnan(x["none"].p)
+    asked.clear()
+    run(method="wilson")
+    assert asked == []
