@@ -221,3 +221,19 @@ def test_own_means_list_no_candidates(spark, sf, monkeypatch):
 
     monkeypatch.setattr(workflow, "candidates_of", None)
     assert workloads.QUERIES["impute_own_means"](spark, sf).first()["n"] > 0
+
+
+@pytest.mark.parametrize("heavy", [0, 60, 10**9])
+def test_light_pairs_against_brute_force(spark, heavy):
+    l, r = _classed_tables(spark)
+    words = blocking.word_tokens("title")
+    lt, rt = simjoin.marked_tokens(l, r, words, words, heavy)
+    a, b = ({x.rid: (set(x.toks), set(x.toks[: x.n_light])) for x in t.collect()} for t in (lt, rt))
+    want = set()
+    for i, (x, light) in a.items():
+        for j, (y, _) in b.items():
+            if light & y and (len(x & y) >= 3 or 10 * len(x & y) >= 7 * min(len(x), len(y))):
+                want.add((i, j, len(x & y), len(x & y - light), len(x), len(y)))
+    for cells in (1, 50, 10**6):
+        got = [tuple(x) for x in simjoin.light_pairs(lt, rt, 3, Fraction(7, 10), cells).collect()]
+        assert len(got) == len(want) and set(got) == want and bool(want) == (heavy > 0)
